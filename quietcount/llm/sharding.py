@@ -68,7 +68,7 @@ def shard_groups(groups: DataFrame, shards: int, block_groups: int = 8192, fan_i
     while path is None or blocks > 1:
         uppers = max(1, -(-blocks // fan_in))
 
-        def across(pdf: pd.DataFrame, shards: int = shards) -> pd.DataFrame:
+        def across(pdf: pd.DataFrame) -> pd.DataFrame:
             upper = pdf["upper"].iloc[0]
             names = np.unique(pdf["block"])
             table = np.zeros((len(names), shards), dtype=np.int64)

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from quietcount.llm import mixing, search, sharding
+from quietcount.llm import bpe, language, mixing, search, sharding
 
 
 def queries() -> dict:
     return {
+        "op3_merge_replay_bpe": bpe.op3_merge_replay_bpe,
+        "op4_string_kernel_language": language.op4_string_kernel_language,
         "op5_karmarkar_karp_shards": sharding.op5_karmarkar_karp_shards,
         "op7_mix_sources": mixing.op7_mix_sources,
         "op9_exact_top_k": search.op9_exact_top_k,

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from quietcount.llm import bpe, language, mixing, search, sharding
+from quietcount.llm import bpe, language, mixing, quality, search, sharding
 
 
 def queries() -> dict:
     return {
+        "op2_ordinal_quality": quality.op2_ordinal_quality,
         "op3_merge_replay_bpe": bpe.op3_merge_replay_bpe,
         "op4_string_kernel_language": language.op4_string_kernel_language,
         "op5_karmarkar_karp_shards": sharding.op5_karmarkar_karp_shards,

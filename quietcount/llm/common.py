@@ -94,3 +94,16 @@ def signed_crc(text: Column) -> Column:
 def id_remainder(column: str, modulus: int) -> Column:
     """crc32 of the id as text, modulo; a null id is remainder of the empty text."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit(""))), F.lit(modulus)).cast("int")
+
+
+def join_classes(rows: DataFrame, info: DataFrame, key: str, total: int, hot_share: int = 512) -> DataFrame:
+    """Join rows to one row per class (`info` has the class's row count `n_members`), whatever the classes' sizes.
+
+    Classes with more than 1/`hot_share` of all rows, of which there are at most `hot_share`, are broadcast; the rest
+    is joined by shuffle, where no class is large.
+    """
+    most = max(1, total // hot_share)
+    hot = F.broadcast(info.filter(F.col("n_members") > most))
+    cold = info.filter(F.col("n_members") <= most)
+    rest = rows.join(F.broadcast(info.filter(F.col("n_members") > most).select(key)), key, "left_anti")
+    return rows.join(hot, key).unionByName(rest.join(cold, key))

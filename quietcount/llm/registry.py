@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from quietcount.llm import bpe, jpeg, language, minhash, mixing, quality, search, sharding
+from quietcount.llm import bpe, jpeg, language, lines, minhash, mixing, quality, search, sharding
 
 
 def queries() -> dict:
     return {
+        "op1_segment_line_dedup": lines.op1_segment_line_dedup,
         "op2_ordinal_quality": quality.op2_ordinal_quality,
         "op3_merge_replay_bpe": bpe.op3_merge_replay_bpe,
         "op4_string_kernel_language": language.op4_string_kernel_language,

@@ -186,6 +186,27 @@ def identify(docs: DataFrame, **sample) -> DataFrame:
     return predict(docs, fit(texts, labels) if texts else None)
 
 
+def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows: int = 256, **sample) -> DataFrame:
+    """The rows whose language is recognised: those that are not `und` and score at least `least_score`, unchanged."""
+    texts, labels = training_sample(docs, **sample)
+    shipped = docs.sparkSession.sparkContext.broadcast(fit(texts, labels) if texts else None)
+    column = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shipped.value
+        for whole in batches:
+            for start in range(0, whole.num_rows, batch_rows):
+                batch = whole.slice(start, batch_rows)
+                rows = batch.column(column).to_pylist()
+                at = [i for i, t in enumerate(rows) if t and has_letter(t)] if own else []
+                keep = np.zeros(len(rows), dtype=bool)
+                if at:
+                    keep[at] = (1 + own.scores([rows[i] for i in at]).max(axis=1)) / 2 >= least_score
+                yield batch.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op4_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = identify(read_documents(spark, sf_dir))
     return found.select("doc_id", (id_remainder("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score")

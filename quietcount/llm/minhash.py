@@ -187,6 +187,12 @@ def near_duplicates(docs: DataFrame, star_rounds: int = 6) -> DataFrame:
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
+def one_of_each_group(docs: DataFrame) -> DataFrame:
+    """The documents that their component keeps, unchanged."""
+    kept = near_duplicates(docs).filter("kept").select(F.col("doc_id").alias("_kept")).distinct()
+    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi")
+
+
 def op10_minhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_documents(spark, sf_dir))
 

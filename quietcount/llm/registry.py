@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from quietcount.llm import bpe, jpeg, language, lines, minhash, mixing, quality, search, sharding
+from quietcount.llm import bpe, jpeg, language, lines, lm, minhash, mixing, quality, search, sharding
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op5_karmarkar_karp_shards": sharding.op5_karmarkar_karp_shards,
         "op6_jpeg_media": jpeg.op6_jpeg_media,
         "op7_mix_sources": mixing.op7_mix_sources,
+        "op8_pitman_yor_scores": lm.op8_pitman_yor_scores,
         "op9_exact_top_k": search.op9_exact_top_k,
         "op10_minhash_components": minhash.op10_minhash_components,
     }

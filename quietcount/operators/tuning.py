@@ -50,10 +50,12 @@ def score_explode(estimate: DataFrame, sizes: Column, d: int, delta: int, budget
     """(run, w, l1) for every candidate."""
     laid = estimate.select("run", "pos", value, F.explode(sizes).alias("w")).withColumn("grp", assign(F.col("pos"), F.col("w"), d))
     scale = F.lit(float(delta)) / (F.lit(float(budget)) * F.col("w"))
-    gap = F.avg(value).over(W.partitionBy("run", "w", "grp")) - F.col(value)
+    group = W.partitionBy("run", "w", "grp")
+    gap = F.avg(value).over(group) - F.col(value)
     if objective == "simulated":
         noise = keyed_laplace(key, "tunenoise", scale, F.col("run"), F.col("w"), F.col("grp"))
-        cost = F.abs(gap + noise)
+        first = F.when(F.col("pos") == F.col("grp") * F.col("w"), noise)  # one draw for each group, not for each row
+        cost = F.abs(gap + F.max(first).over(group))
     else:
         cost = F.abs(gap) + scale * F.exp(-F.abs(gap) / scale)
     return laid.select("run", "w", cost.alias("cost")).groupBy("run", "w").agg(F.sum("cost").alias("l1"))

@@ -93,31 +93,29 @@ def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(no, pa.int32()), pa.array(ids, pa.int64())], ["doc_id", "line_no", "line"])
 
 
-def _filings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """key, line, length, letters, filed (else a probe): each distinct line of a batch once."""
+def _filings(batches: Iterator[pa.RecordBatch], probe: bool) -> Iterator[pa.RecordBatch]:
+    """key, line, length, letters of what lines file, or probe for: each distinct line of a batch once."""
     plans = Plans()
     digest = xxhash.xxh3_64_intdigest
     for batch in batches:
-        seen: set[str] = set()
+        seen: set[int] = set()
         for start in range(0, batch.num_rows, 256):
-            key, line_ids, lengths, letters, filed, many = [], [], [], [], [], []
+            key, line_ids, lengths, letters, many = [], [], [], [], []
             for text in batch.column(0).slice(start, 256):
                 for line in split_lines(text.as_py()):
                     line = normal(line)
-                    if len(line) < LEAST_LENGTH or line in seen:
+                    if len(line) < LEAST_LENGTH or (own := line_id(line)) in seen:
                         continue
-                    seen.add(line)
-                    own, looked = plans[len(line)]
-                    key += [digest((p + line[a:b]).encode("utf-8", "surrogatepass")) for p, a, b in own]
-                    key += [digest((p + line[a:b]).encode("utf-8", "surrogatepass")) for p, a, b in looked]
-                    filed += [True] * len(own) + [False] * len(looked)
-                    many.append(len(own) + len(looked))
-                    line_ids.append(line_id(line))
+                    seen.add(own)
+                    plan = plans[len(line)][probe]
+                    key += [digest((p + line[a:b]).encode("utf-8", "surrogatepass")) for p, a, b in plan]
+                    many.append(len(plan))
+                    line_ids.append(own)
                     lengths.append(len(line))
                     letters.append(letter_counts(line))
             if key:
                 spread = lambda xs, t: pa.array(np.repeat(np.array(xs, dtype=t), many))  # noqa: B023, E731
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(key, dtype=np.uint64).view(np.int64)), spread(line_ids, np.int64), spread(lengths, np.int32), spread(letters, np.int64), pa.array(filed)], ["key", "line", "length", "letters", "filed"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(key, dtype=np.uint64).view(np.int64)), spread(line_ids, np.int64), spread(lengths, np.int32), spread(letters, np.int64)], ["key", "line", "length", "letters"])
 
 
 def _letters_apart(a: Column, b: Column) -> Column:
@@ -200,9 +198,8 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def line_links(docs: DataFrame) -> DataFrame:
     """(u, v): ids of different lines within the distance, each pair once."""
-    filings = docs.select("text").mapInArrow(_filings, "key long, line long, length int, letters long, filed boolean")
-    filed = filings.filter("filed").select("key", F.col("line").alias("u"), F.col("length").alias("n_u"), F.col("letters").alias("l_u"))
-    looked = filings.filter("NOT filed").select("key", F.col("line").alias("v"), F.col("length").alias("n_v"), F.col("letters").alias("l_v"))
+    filings = lambda probe, n: docs.select("text").mapInArrow(lambda b: _filings(b, probe), "key long, line long, length int, letters long").toDF("key", *n)
+    filed, looked = filings(False, ("u", "n_u", "l_u")), filings(True, ("v", "n_v", "l_v"))
     # of two lines of one length, either finds the other, so one direction is enough
     once = (F.col("u") != F.col("v")) & ((F.col("n_u") < F.col("n_v")) | (F.col("u") < F.col("v")))
     met = filed.join(looked, "key").filter(once & (_letters_apart(F.col("l_u"), F.col("l_v")) <= 2 * DISTANCE))

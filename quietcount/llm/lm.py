@@ -237,15 +237,16 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
     new, unseen = rates.new(), rates.parent_new() * UNKNOWN
     own = sum(F.col("sent")[i] - rates.d0 * F.col("top")[i] for i in range(kept)) / kept / (rates.s0 + rates.parent_customers) + rates.parent_new() * rates.base()
     model = seated.filter("word IS NOT NULL").select("word", "c", own.cast("float").alias("parent"), "sparse")
-    met = entries.select("block", "code", "klass", "word").join(model, "word", "left").select(F.col("block").alias("of_block"), "code", "klass", F.coalesce("c", F.lit(0)).alias("c"), "parent", "sparse")
+    met = entries.select("block", "code", "klass", "word").join(model, "word", "left").select(F.col("block").alias("of_block"), (F.col("code") * CONTEXTS + F.col("klass")).alias("code"), F.coalesce("c", F.lit(0)).alias("c"), "parent", "sparse")
     n, v = rates.n, known
 
     def read(left: pa.Table, right: pa.Table) -> pa.Table:
         right = right.combine_chunks()
-        code = right.column("code").to_numpy()
+        mixed = right.column("code").to_numpy()
+        code = mixed // CONTEXTS
         size = len(code)
         klass, c, parent = np.zeros(size, dtype=np.int64), np.zeros(size, dtype=np.int64), np.zeros(size)
-        klass[code], c[code] = right.column("klass").to_numpy(), right.column("c").to_numpy()
+        klass[code], c[code] = mixed % CONTEXTS, right.column("c").to_numpy()
         parent[code] = right.column("parent").fill_null(unseen).to_numpy()
         chance = parent[:, None] * new[None, :]
         raw = right.column("sparse").fill_null(b"")

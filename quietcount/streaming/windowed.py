@@ -47,10 +47,10 @@ def batch_sql(cap: int, eps: float) -> str:
 
 
 def windowed_release(events: DataFrame, path: str, checkpoint: str, cap: int, eps: float, width: str = "1 day", late: str = "2 hours", key: str = "42") -> StreamingQuery:
-    """A stream of releases: late rows are dropped by the watermark, repeats within it too, and each closed window is
+    """A stream of releases: late rows are dropped by the watermark, repeats count once, and each closed window is
     bounded, noised and appended once.  Collecting a user's types is bounded by the number of types."""
-    seen = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).withColumn("span", F.window("ts", width)).dropDuplicatesWithinWatermark(["user_id", "event_type", "span"])
-    per_user = seen.groupBy("span", "user_id").agg(F.collect_set("event_type").alias("types"))
+    seen = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+    per_user = seen.groupBy(F.window("ts", width).alias("span"), "user_id").agg(F.collect_set("event_type").alias("types"))
 
     def publish(batch: DataFrame, number: int) -> None:
         tall = batch.select(F.col("span.start").alias("start"), "user_id", F.explode("types").alias("event_type"))

@@ -1,10 +1,9 @@
 """Near-duplicate documents by MinHash: universal hash minima, bands, verification, connected components.
 
-Documents with equal shingle sets become one node.  Nodes that agree in all rows of a band share a bucket.  A bucket
-is never expanded into all pairs at once: its members are first compared with its most popular member (the one with the
-most company over all its buckets), links are confirmed by signature and then on full sets, and components are formed.
-Only members of one bucket that are still in different components are compared further, with the next popular members
-and at last pair by pair, so no link between components can be lost to the shortcut.
+Documents with equal shingle sets become one node.  Nodes that agree in all rows of a band share a bucket, and chains of
+buckets make clusters, found by the component steps on one star per bucket.  A bucket is never expanded into pairs of
+rows: each node's signature and shingles travel once to its cluster (or to pairs of its cluster's blocks, if it is
+large), where signatures thin the pairs, full sets confirm them, and only links that join two parts come out.
 """
 
 from __future__ import annotations
@@ -24,8 +23,8 @@ from quietcount.llm.components import components
 
 SHINGLE, HASHES, ROWS = 5, 128, 4
 #: Links have 100 * intersection >= LINK * union; signatures that agree in fewer places than LEAST_AGREE of HASHES,
-#: over six standard deviations below that similarity, are not compared in full.
-LINK, LEAST_AGREE = 75, 64
+#: five standard deviations below that similarity, are not compared in full.  Most shingles and nodes of a cluster's block, on average.
+LINK, LEAST_AGREE, BLOCK, NODES = 75, 72, 500_000, 1024
 
 
 class Words(dict):
@@ -121,17 +120,89 @@ def _facts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
     return known.select("text", "_bit").mapInArrow(run, "node long, sig array<int>, shingles array<long>")
 
 
-def _confirmed(pairs: DataFrame, facts: DataFrame) -> DataFrame:
-    """Those of the pairs (u, v) that are links."""
-    of = lambda side: facts.select(F.col("node").alias(side), F.col("sig").alias(f"sig_{side}"), F.col("shingles").alias(f"set_{side}"))
-    both = pairs.join(of("v"), "v").join(of("u"), "u")
-    agree = F.aggregate(F.zip_with("sig_u", "sig_v", lambda a, b: F.when(a == b, 1).otherwise(0)), F.lit(0), lambda s, x: s + x)
-    common = F.size(F.array_intersect("set_u", "set_v"))
-    sure = 100 * common >= LINK * (F.size("set_u") + F.size("set_v") - common)
-    return both.filter(F.when(agree >= LEAST_AGREE, sure).otherwise(False)).select("u", "v")
-
-
-def near_duplicates(docs: DataFrame, star_rounds: int = 6) -> DataFrame:
+def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """In how many places signatures (rows) of two lists agree."""
+    out = np.zeros((len(a), len(b)), dtype=np.uint8)
+    for h in range(a.shape[1]):
+        out += a[:, h, None] == b[None, :, h]
+    return out
+
+
+def common(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """Sizes of intersections of two lists' sets, by products of presence matrices over what at least two sets have."""
+    sizes = [len(x) for x in a] + [len(x) for x in b]
+    owner = np.repeat(np.concatenate([np.arange(len(a)), np.arange(len(b))]), sizes)
+    second = np.repeat(np.arange(len(sizes)) >= len(a), sizes)
+    values = np.concatenate([*a, *b])
+    order = np.argsort(values, kind="stable")
+    values, owner, second = values[order], owner[order], second[order]
+    head = np.concatenate([[True], values[1:] != values[:-1]])
+    place = np.cumsum(head) - 1
+    often = np.bincount(place)[place] > 1
+    place, owner, second = (np.cumsum(head & often) - 1)[often], owner[often], second[often]
+    out = np.zeros((len(a), len(b)), dtype=np.float32)
+    for start in range(0, int(place[-1]) + 1 if len(place) else 0, 2048):
+        low, high = np.searchsorted(place, [start, start + 2048])
+        at, own, far = place[low:high] - start, owner[low:high], second[low:high]
+        x, y = np.zeros((len(a), 2048), dtype=np.float32), np.zeros((len(b), 2048), dtype=np.float32)
+        x[own[~far], at[~far]] = 1.0
+        y[own[far], at[far]] = 1.0
+        out += x @ y.T
+    return out.astype(np.int64)
+
+
+def forest(nodes: np.ndarray, sigs: np.ndarray, sets: list[np.ndarray], side: np.ndarray) -> list[tuple[int, int]]:
+    """Links that join the parts of a block, or of two blocks (side 0 and 1, compared across only)."""
+    order = np.argsort(nodes, kind="stable")
+    one = bool((side == side[0]).all())
+    left, right = (order, order) if one else (order[side[order] == 0], order[side[order] == 1])
+    maybe = agreement(sigs[left], sigs[right]) >= LEAST_AGREE
+    if one:
+        maybe &= nodes[left][:, None] < nodes[right][None, :]
+    rows, cols = np.flatnonzero(maybe.any(axis=1)), np.flatnonzero(maybe.any(axis=0))
+    if not len(rows):
+        return []
+    left, right, maybe = left[rows], right[cols], maybe[np.ix_(rows, cols)]
+    both = common([sets[i] for i in left], [sets[i] for i in right])
+    n_left, n_right = np.array([len(sets[i]) for i in left]), np.array([len(sets[i]) for i in right])
+    x, y = np.nonzero(maybe & (100 * both >= LINK * (n_left[:, None] + n_right[None, :] - both)))
+    parent: dict[int, int] = {}
+
+    def top(n: int) -> int:
+        while (up := parent.get(n, n)) != n:
+            parent[n] = n = parent.get(up, up)
+        return n
+
+    out = []
+    for u, v in zip(nodes[left[x]].tolist(), nodes[right[y]].tolist(), strict=True):
+        a, b = top(u), top(v)
+        if a != b:
+            parent[max(a, b)] = min(a, b)
+            out.append((u, v))
+    return out
+
+
+def _links(clustered: DataFrame, facts: DataFrame) -> DataFrame:
+    """Links (u, v) inside clusters; `clustered` has node, cluster and n, the node's number of shingles."""
+    need = F.greatest(F.ceil(F.sum("n") / F.lit(BLOCK)), F.ceil(F.count(F.lit(1)) / F.lit(NODES)))
+    sizes = clustered.groupBy("cluster").agg(need.cast("int").alias("blocks"))
+    # a block meets itself and every other, and has its side in each pair
+    own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("own")
+    dealt = clustered.join(sizes, "cluster").select("cluster", "node", own, F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    dealt = dealt.select("cluster", F.least("own", "other").alias("a"), F.greatest("own", "other").alias("b"), (F.col("own") > F.col("other")).cast("int").alias("side"), "node")
+
+    def compare(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        nodes, side = table.column("node").to_numpy(), table.column("side").to_numpy()
+        sigs = np.stack([x.values.to_numpy() for x in table.column("sig")])
+        sets = [x.values.to_numpy() for x in table.column("shingles")]
+        found = forest(nodes, sigs, sets, side)
+        return pa.table({"u": pa.array([u for u, _ in found], pa.int64()), "v": pa.array([v for _, v in found], pa.int64())})
+
+    return dealt.join(facts, "node").groupBy("cluster", "a", "b").applyInArrow(compare, "u long, v long")
+
+
+def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row.
 
     Null, empty and wordless texts have no shingles and are alone.  Rows with equal sets are linked whatever their
@@ -141,42 +212,15 @@ def near_duplicates(docs: DataFrame, star_rounds: int = 6) -> DataFrame:
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     rows = pinned(slim.mapInArrow(_sketch, "doc_id long, n_shingles long, node long, bands array<long>"))
     full = rows.filter(F.col("node").isNotNull())
-    classes = pinned(full.groupBy("node").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n_members")))
+    classes = pinned(full.groupBy("node").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n_members"), F.first("n_shingles").alias("n")))
     reps = full.join(classes.select("node", F.col("rep").alias("doc_id")), ["node", "doc_id"], "left_semi")
     keyed = reps.select("node", F.explode("bands").alias("key"))
-    buckets = keyed.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("key"))).filter("n > 1")
-    live = pinned(buckets.select("key", "node", "n").distinct())
-    popular = live.groupBy("node").agg(F.sum("n").alias("popular"))
-    order = W.partitionBy("key").orderBy(F.col("popular").desc(), "node")
-    placed = pinned(live.join(popular, "node").withColumn("place", F.row_number().over(order)).select("key", "node", "popular", "place"))
-    needed = placed.select("node").distinct().join(classes, "node").filter(F.col("rep").isNotNull())
-    n_needed = needed.count()
-    links, names = None, classes.select("node", F.lit(None).cast("long").alias("component")).limit(0)
-    if n_needed:
-        facts = pinned(_facts(docs, id_filter(needed, "rep", n_needed)).join(needed.select("node"), "node", "left_semi"))
-        centres = placed.filter("place = 1").select("key", F.col("node").alias("u"), F.col("popular").alias("pull"))
-        best = placed.join(centres, "key").filter(F.col("node") != F.col("u")).groupBy("node").agg(F.max(F.struct("pull", "u")).alias("best"))
-        links = pinned(_confirmed(best.select(F.col("best.u").alias("u"), F.col("node").alias("v")), facts))
-        for turn in range(1, star_rounds + 2):
-            names = components(links)
-            own = pinned(placed.join(names, "node", "left").withColumn("c", F.coalesce("component", "node")).select("key", "node", "place", "c"))
-            sizes = own.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n"))
-            open_keys = sizes.groupBy("key").agg(F.sum("n").alias("all"), F.sum(F.col("n") * F.col("n")).alias("same"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
-            state = open_keys.agg(F.sum((F.col("all") * F.col("all") - F.col("same")) / 2), F.sum("all")).first()
-            if not state[0]:
-                break
-            still = own.join(open_keys.select("key"), "key", "left_semi")
-            left = still.select("key", F.col("node").alias("u"), F.col("c").alias("c_u"), "place")
-            last = turn > star_rounds or state[0] <= 4 * state[1]
-            if not last:
-                left = left.filter(F.col("place") == turn)
-            right = still.select("key", F.col("node").alias("v"), F.col("c").alias("c_v"))
-            tried = left.join(right, "key").filter((F.col("c_u") != F.col("c_v")) & ((F.col("u") < F.col("v")) if last else F.lit(True)))
-            more = pinned(_confirmed(tried.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), facts))
-            links = links.unionByName(more)
-            if last:
-                names = components(links)
-                break
+    buckets = keyed.withColumn("first", F.min("node").over(W.partitionBy("key")))
+    stars = buckets.filter(F.col("node") != F.col("first")).select(F.col("first").alias("u"), F.col("node").alias("v"))
+    clustered = pinned(components(stars).withColumnRenamed("component", "cluster").join(classes.select("node", "rep", "n"), "node"))
+    needed = clustered.filter(F.col("rep").isNotNull())
+    facts = pinned(_facts(docs, id_filter(needed, "rep", needed.count())).join(clustered.select("node"), "node", "left_semi").dropDuplicates(["node"]))
+    names = components(_links(clustered, facts))
     labelled = classes.join(names, "node", "left").withColumn("c", F.coalesce("component", "node"))
     least = labelled.groupBy("c").agg(F.min("rep").alias("component_id"))
     info = labelled.select("node", "n_members", "c").join(least, "c").select("node", "n_members", "component_id")

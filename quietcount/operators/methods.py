@@ -86,10 +86,8 @@ def smooth_tuned(incidence: DataFrame, counts: DataFrame, domain: DataFrame, d:
     """Groups from a noisy sample, of the size that the sample says is best."""
     est, scores = tuning_scores(incidence, domain, d, delta1, eps, key, runs, split=split, **options)
     groups = tuned_groups(est, tuning.choose(scores), d)
-    averages = groups.join(counts, "col_idx").groupBy("run", "w", "grp").agg(F.avg("cnt").alias("avg_cnt"))
     scale = F.lit(float(delta1)) / (F.lit(shares(eps, split)[1]) * F.col("w"))
-    noisy = averages.withColumn("noisy_avg", F.col("avg_cnt") + keyed_laplace(key, "release", scale, F.col("run"), F.col("grp")))
-    return groups.join(noisy.select("run", "grp", "noisy_avg"), ["run", "grp"]).select("run", "col_idx", F.col("noisy_avg").alias("released"), "w")
+    return smooth(counts, groups, scale, key)
 
 
 def smooth_exact_grouping(counts: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, split: float = 0.5, allow_non_private: bool = False) -> DataFrame:

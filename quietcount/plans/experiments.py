@@ -39,7 +39,7 @@ def releases(x: Loaded, delta: int, d: int, eps: float, runs: int, names: list[s
         "fourier_counts": lambda: methods.fourier_counts(counts, delta, eps, runs=runs),
         "smooth_random": lambda: methods.smooth_random(counts, x.domain, d, delta, eps, runs=runs),
         **{f"smooth_sampled_{k}": lambda k=k: methods.smooth_sampled(x.incidence, counts, x.domain, d, delta, eps, runs=runs, sampling=k) for k in ("column", "row", "none")},
-        "smooth_tuned": lambda: methods.smooth_tuned(x.incidence, counts, x.domain, d, delta, eps, runs=runs, candidates=candidates).drop("w"),
+        "smooth_tuned": lambda: methods.smooth_tuned(x.incidence, counts, x.domain, d, delta, eps, runs=runs, candidates=candidates),
     }
     return {n: make[n]() for n in names}
 

@@ -126,6 +126,10 @@ def test_equivalences(spark, small):
     assert np.allclose([x[2] for x in rows(huge)], [x[2] for x in rows(exact)], atol=1e-3)
     released = methods.smooth_random(c, dom, 24, delta, 1e9)
     assert released.agg(F.sum("released")).first()[0] == pytest.approx(c.agg(F.sum("cnt")).first()[0], abs=1e-3)
+    from quietcount.operators.smoothing import smooth
+
+    groups = methods.sampled_groups(inc, dom, 24, delta, EPS)
+    assert rows(smooth(c, groups, 2.0)) == rows(smooth(c, groups, 2.0, wide=True))
     one = core.one_pass(inc)
     assert sorted((r["col_id"], r["n"]) for r in one.groupBy("col_id").agg(F.count("*").alias("n")).collect()) == sorted((r["col_idx"], r["cnt"]) for r in c.filter("cnt > 0").collect())
     picked = {(r["unit_id"], r["col_id"]) for r in one.filter("sampled").collect()}

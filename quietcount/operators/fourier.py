@@ -100,3 +100,53 @@ def fourier_fft(counts: DataFrame, runs: DataFrame, delta: int, eps: float, rho:
         return pd.DataFrame({"run": pdf["run"], "col_idx": pdf["col_idx"], "released": out})
 
     return runs.join(counts).groupBy("run").applyInPandas(lambda pdf: one(pdf), "run int, col_idx int, released double")
+
+
+def factors(d: int) -> tuple[int, int]:
+    """The divisors of d nearest to its root."""
+    low = next(k for k in range(math.isqrt(d), 0, -1) if d % k == 0)
+    return low, d // low
+
+
+def _two_passes(series: DataFrame, d: int, forward: bool) -> DataFrame:
+    """(run, i, re, im) -> (run, k, re, im): the orthonormal complex transform in two rounds of short transforms.
+
+    With d = a * b, places are split as i = b * p + q and frequencies as k = r + a * s: columns q are transformed over
+    p, turned by their twiddles, and rows r are transformed over q.  No task holds more than a + b values of a run.
+    """
+    a, b = factors(d)
+    if a == 1 and d > 1 << 20:
+        raise ValueError("a long series needs a length that can be factored")
+    change = np.fft.fft if forward else np.fft.ifft
+    sign = -1 if forward else 1
+
+    def columns(pdf: pd.DataFrame) -> pd.DataFrame:
+        q = int(pdf["q"].iloc[0])
+        x = np.zeros(a, dtype=complex)
+        x[pdf["i"].to_numpy() // b] = pdf["re"].to_numpy() + 1j * pdf["im"].to_numpy()
+        r = np.arange(a)
+        y = change(x, norm="ortho") * np.exp(sign * 2j * np.pi * ((q * r) % d) / d)
+        return pd.DataFrame({"run": int(pdf["run"].iloc[0]), "q": q, "r": r, "re": y.real, "im": y.imag})
+
+    def rows(pdf: pd.DataFrame) -> pd.DataFrame:
+        x = np.zeros(b, dtype=complex)
+        x[pdf["q"].to_numpy()] = pdf["re"].to_numpy() + 1j * pdf["im"].to_numpy()
+        y = change(x, norm="ortho")
+        return pd.DataFrame({"run": int(pdf["run"].iloc[0]), "k": int(pdf["r"].iloc[0]) + a * np.arange(b), "re": y.real, "im": y.imag})
+
+    first = series.withColumn("q", F.col("i") % b).groupBy("run", "q").applyInPandas(columns, "run int, q long, r long, re double, im double")
+    return first.groupBy("run", "r").applyInPandas(rows, "run int, k long, re double, im double")
+
+
+def fourier_long(counts: DataFrame, runs: DataFrame, d: int, delta: int, eps: float, rho: int, key: str = "42") -> DataFrame:
+    """(run, col_idx, released) for series too long for one task; the draws are those of the other forms."""
+    rho = min(rho, half_spectrum(d))
+    series = runs.join(counts).select("run", F.col("col_idx").cast("long").alias("i"), F.col("cnt").cast("double").alias("re"), F.lit(0.0).alias("im"))
+    kept = _two_passes(series, d, True).filter(F.col("k") < rho)
+    scale = noise_scale(rho, delta, eps)
+    lone = (F.col("k") == 0) | (F.col("k") * 2 == d)
+    noise = lambda part: keyed_laplace(key, f"fourier_{part}", scale, F.col("run"), F.col("k"))
+    half = kept.select("run", "k", (F.col("re") + noise("re")).alias("re"), F.when(lone, F.lit(0.0)).otherwise(F.col("im") + noise("im")).alias("im"))
+    mirrored = half.filter(~lone).select("run", (F.lit(d) - F.col("k")).alias("k"), "re", (-F.col("im")).alias("im"))
+    back = _two_passes(half.unionByName(mirrored).withColumnRenamed("k", "i"), d, False)
+    return back.select("run", F.col("k").cast("int").alias("col_idx"), F.col("re").alias("released"))

@@ -200,6 +200,7 @@ def _fourier() -> None:
         back = "SELECT run, i::INTEGER AS col_idx, round(sum(CASE WHEN k = 0 OR 2 * k = d THEN 1 ELSE 2 END * (re * cos(2 * pi() * ((k * i) % d) / d) - im * sin(2 * pi() * ((k * i) % d) / d))) / sqrt(d), 4) + 0.0 AS released FROM coef, p, (SELECT unnest(range(0, (SELECT d FROM p))) AS i) GROUP BY run, i, d"
         _add(f"fourier_counts_{w}", lambda x, q=coefs: _r(fourier.inverse(q(x), x.d), "released"), w, s.select(back))
         _add(f"fourier_fft_{w}", lambda x, rho=rho: _r(methods.fourier_counts(x.counts, x.delta, EPS, rho=rho), "released"), w, s.select(back))
+        _add(f"fourier_long_{w}", lambda x, rho=rho: _r(fourier.fourier_long(x.counts, methods.runs_frame(x.spark), x.d, x.delta, EPS, rho), "released"), w, s.select(back))
         _add(f"fourier_optimal_{w}", lambda x: _r(released_by(x, "fourier_counts"), "released"), w)
     _add("fourier_best_mae_customers_weeks", lambda x: _r(methods.fourier_counts(x.counts, x.delta, EPS, rho="best_mae"), "released"), "customers_weeks")
 
@@ -245,6 +246,14 @@ def _release_queries() -> None:
     _add("threshold_release", lambda x: rel(x).filter("released >= 70").select("col_id", "released"), w, base.select("SELECT col_id, released FROM out WHERE released >= 70"))
     _add("ratio_release", lambda x: _r(rel(x).alias("a").join(rel(x).alias("b"), F.col("a.col_idx") + 1 == F.col("b.col_idx")).select(F.col("a.col_idx").alias("col_idx"), (F.col("a.released") / F.col("b.released")).alias("ratio")), "ratio"), w, base.select("SELECT a.col_idx, round(a.released / b.released, 4) + 0.0 AS ratio FROM out a JOIN out b ON a.col_idx + 1 = b.col_idx"))
     _add("release_vs_truth_rank", lambda x: rel(x).join(x.counts, "col_idx").select("col_idx", F.rank().over(W.orderBy(F.col("released").desc())).cast("long").alias("rank_released"), F.rank().over(W.orderBy(F.col("cnt").desc())).cast("long").alias("rank_true")), w, base.select("SELECT col_idx, rank() OVER (ORDER BY released DESC) AS rank_released, rank() OVER (ORDER BY cnt DESC) AS rank_true FROM out JOIN cnt USING (col_idx)"))
+    order = lambda: W.orderBy("released", "col_idx")
+    _add("neighbour_gaps", lambda x: _r(rel(x).select("col_idx", (F.col("released") - F.lag("released").over(order())).alias("gap_before"), (F.lead("released").over(order()) - F.col("released")).alias("gap_after")), "gap_before", "gap_after"), w, base.select("SELECT col_idx, round(released - lag(released) OVER o, 4) + 0.0 AS gap_before, round(lead(released) OVER o - released, 4) + 0.0 AS gap_after FROM out WINDOW o AS (ORDER BY released, col_idx)"))
+    _add("percent_rank_release", lambda x: _r(rel(x).select("col_idx", F.percent_rank().over(W.orderBy("released")).alias("rank"), F.ntile(10).over(order()).alias("tenth")), "rank", digits=6), w, base.select("SELECT col_idx, round(percent_rank() OVER (ORDER BY released), 6) + 0.0 AS rank, ntile(10) OVER (ORDER BY released, col_idx)::INTEGER AS tenth FROM out"))
+    top = lambda df, by: df.orderBy(F.col(by).desc(), "col_idx").limit(100).select("col_idx")
+    tops = "(SELECT col_idx FROM out ORDER BY released DESC, col_idx LIMIT 100) {} (SELECT col_idx FROM cnt ORDER BY cnt DESC, col_idx LIMIT 100)"
+    _add("topk_intersect", lambda x: top(rel(x), "released").intersect(top(x.counts, "cnt")), w, base.select(tops.format("INTERSECT")))
+    _add("topk_except", lambda x: top(rel(x), "released").exceptAll(top(x.counts, "cnt")), w, base.select(tops.format("EXCEPT")))
+    _add("row_length_percentiles", lambda x: core.row_lengths(x.incidence).agg(*[F.percentile("n_cols", p).alias(f"p{int(100 * p)}") for p in (0.5, 0.9, 0.99)]), w, Sql(w).select("SELECT quantile_cont(n_cols, 0.5) AS p50, quantile_cont(n_cols, 0.9) AS p90, quantile_cont(n_cols, 0.99) AS p99 FROM lens"))
     _add("topk_overlap", lambda x: measures.topk_overlap(rel(x), x.counts, 50), w, base.select("SELECT run, count(*)::DOUBLE / 50 AS overlap FROM (SELECT run, col_idx FROM out ORDER BY released DESC, col_idx LIMIT 50) SEMI JOIN (SELECT col_idx FROM cnt ORDER BY cnt DESC, col_idx LIMIT 50) USING (col_idx) GROUP BY run"))
     clamp = "SELECT run, col_idx, greatest(0.0, round(released)) + 0.0 AS released FROM out"
     from quietcount.operators.smoothing import postprocess

@@ -43,3 +43,13 @@ def test_sql_functions(spark):
     a = spark.sql("SELECT keyed_uniform('42|release|1|5') AS u, keyed_laplace('42|release|1|5', 2.0D) AS z, row_sampling_rate(0.5D, 3) AS r").first()
     b = spark.range(1).select(keyed.keyed_uniform("42", "release", F.lit(1), F.lit(5)).alias("u"), keyed.keyed_laplace("42", "release", 2.0, F.lit(1), F.lit(5)).alias("z")).first()
     assert a["u"] == b["u"] and a["z"] == pytest.approx(b["z"]) and a["r"] == pytest.approx(keyed.row_sampling_rate(0.5, 3))
+
+
+def test_table_functions(spark, sf_dir):
+    from quietcount.functions import sqlapi
+
+    sqlapi.register(spark, sf_dir)
+    assert [tuple(r) for r in spark.sql("SELECT * FROM group_bounds(10, 3) ORDER BY grp").collect()] == [(0, 0, 3), (1, 3, 6), (2, 6, 10)]
+    assert [r["w"] for r in spark.sql("SELECT w FROM candidate_sizes(10, 4, 1.0D) ORDER BY w").collect()] == [1, 2, 4, 8, 10]
+    one = spark.sql("SELECT p_partkey, count(*) + keyed_laplace(concat_ws('|', 'secret', 'release', p_partkey), 13 / 0.5D) AS released FROM part LEFT JOIN lineitem ON p_partkey = l_partkey GROUP BY p_partkey")
+    assert one.count() == spark.table("part").count()

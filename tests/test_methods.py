@@ -155,6 +155,8 @@ def test_fourier(spark, d):
         direct = fourier.inverse(fourier.coefficients(c, runs, d, rho, 3, EPS), d).orderBy("col_idx").collect()
         fft = methods.fourier_counts(c, 3, EPS, rho=rho).orderBy("col_idx").collect()
         assert np.allclose([r["released"] for r in direct], [r["released"] for r in fft], atol=1e-6)
+        long = fourier.fourier_long(c, runs, d, 3, EPS, rho).orderBy("col_idx").collect()
+        assert np.allclose([r["released"] for r in long], [r["released"] for r in fft], atol=1e-6)
     assert fourier.best_rho(np.array(wave, dtype=float), 3, EPS) <= 4
 
 
@@ -218,3 +220,13 @@ def test_bounded_contributions(spark, small):
     inc, _ = small
     out = core.bound_contributions(inc, 2)
     assert core.observed_delta(out) == 2 and out.exceptAll(inc).count() == 0
+
+
+def test_synthetic_matrix(spark):
+    from quietcount.sources.synthetic import sparse_matrix
+
+    a = sparse_matrix(spark, 500, 1000, 20)
+    assert a.exceptAll(sparse_matrix(spark, 500, 1000, 20, partitions=7)).count() == 0
+    assert core.observed_delta(a) <= 20 and a.select("unit_id").distinct().count() == 500
+    low, high = (a.filter(c).count() for c in ("col_id < 100", "col_id >= 900"))
+    assert low > 3 * high

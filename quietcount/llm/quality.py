@@ -17,6 +17,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from quietcount.llm.common import lean
+
 WIDTH = 1 << 18
 _SIGNS = re.compile(r"[^\w\s]{2,}")
 
@@ -74,9 +76,12 @@ def _logistic(x: np.ndarray) -> np.ndarray:
     return 0.5 * (1 + np.tanh(0.5 * x))
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int = 60, rate: float = 0.1, decay: float = 1e-4, least_z: float = 4.5, seed: int = 7) -> OrdinalModel:
+def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int = 60, rate: float = 0.3, decay: float = 1e-4, least_z: float = 5.0, seed: int = 7) -> OrdinalModel:
     """Balanced maximum likelihood by mini-batches with per-weight rates; thresholds stay ordered by their gaps.
 
+    Weights are held at 0 or below: a text starts at the top grade and evidence takes it down, so that neither the
+    length of a text nor its many ordinary words can outweigh a few telling ones.
+
     Only features whose count in some grade lies `least_z` standard deviations off its share keep a weight: words
     that say nothing of the grade would add up to noise in long texts.  Repeats of a text count once.
     """
@@ -112,7 +117,7 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int =
             touched, inverse = np.unique(flat, return_inverse=True)
             g = np.bincount(inverse, weights=np.repeat(by_latent, sizes), minlength=len(touched)) + decay * weights[touched]
             power[touched] += g * g
-            weights[touched] -= rate * g / np.sqrt(power[touched])
+            weights[touched] = np.minimum(weights[touched] - rate * g / np.sqrt(power[touched]), 0.0)
             g_cut = np.zeros(n_grades - 1)
             np.add.at(g_cut, np.minimum(y, n_grades - 2), -(pull * slope[at, np.minimum(y + 1, n_grades - 1)]) * (y < n_grades - 1))
             np.add.at(g_cut, np.maximum(y - 1, 0), (pull * slope[at, y]) * (y > 0))
@@ -130,6 +135,7 @@ def graded(labels: DataFrame) -> DataFrame:
     return labels.filter(F.col("doc_id").isNotNull() & F.col("quality").isNotNull()).groupBy("doc_id").agg(F.min(grade).alias("grade"))
 
 
+@lean
 def _featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     known = Features()
     for batch in batches:
@@ -166,6 +172,7 @@ def grade_documents(docs: DataFrame, model: OrdinalModel | None, least_tail: flo
     """
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # of fixed width
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, known = shipped.value, Features()
         for whole in batches:

@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from quietcount.functions.keyed import keyed_uniform
+from quietcount.sources.pinning import shared_dir
 
 
 def dense_position(df: DataFrame, order: list[Column], name: str, within: list[str] | None = None, large: bool = False) -> DataFrame:
@@ -19,6 +20,7 @@ def dense_position(df: DataFrame, order: list[Column], name: str, within: list[s
         return df.withColumn(name, (F.row_number().over(W.partitionBy(*(within or [])).orderBy(*order)) - 1).cast("int"))
     if within:
         raise ValueError("the large form ranks one order")
+    shared_dir(df.sparkSession)
     ranged = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id()).checkpoint()
     part = F.shiftright("_at", 33)
     counts = ranged.groupBy(part.alias("_part")).agg(F.count(F.lit(1)).alias("_n"))

@@ -21,7 +21,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from quietcount.llm.common import read_documents
+from quietcount.llm.common import lean, read_documents
 
 _NONE = np.int64(1 << 40)
 
@@ -176,7 +176,7 @@ class BlockCodec:
         return [gather(ids, starts[row], counts[row]) for row in rows]
 
 
-def encode_documents(docs: DataFrame, tokens: list[bytes], pattern: str, block_chars: int = 24_000_000, keep_ids: bool = True) -> DataFrame:
+def encode_documents(docs: DataFrame, tokens: list[bytes], pattern: str, block_chars: int = 8_000_000, keep_ids: bool = True) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256, ids (binary, little-endian unsigned 32-bit; null unless kept).
 
     A null or empty text has no tokens and the hashes of no bytes.  Rows are independent, so repeated rows repeat and
@@ -184,6 +184,7 @@ def encode_documents(docs: DataFrame, tokens: list[bytes], pattern: str, block_c
     """
     shipped = docs.sparkSession.sparkContext.broadcast((tokens, pattern))  # one vocabulary, whatever the data
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = BlockCodec(*shipped.value)
 

@@ -2,30 +2,22 @@
 
 from __future__ import annotations
 
-import tempfile
+import ctypes
+import functools
 import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from quietcount.sources.pinning import shared_dir
+
 #: White space of the word rule shared by several operators: the space and U+0009 to U+000D.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none (tests)."""
-    place = spark.conf.get("spark.checkpoint.dir", None)
-    if not place:
-        checkpoint = spark.sparkContext._jsc.sc().getCheckpointDir()
-        place = checkpoint.get() if checkpoint.isDefined() else None
-    if not place:
-        place = tempfile.mkdtemp(prefix="quietcount-")
-        spark.sparkContext.setCheckpointDir(place)
-        place = spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    return place
-
-
 def pinned(df: DataFrame) -> DataFrame:
     """Write a frame as a Parquet table in the shared folder and read it again.
 
@@ -37,6 +29,27 @@ def pinned(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def tidy() -> None:
+    """Give memory that a task has freed back to the system: Python workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim is not None:
+        trim(0)
+
+
+def lean(step: Callable[..., Iterator]) -> Callable[..., Iterator]:
+    """A step over batches that tidies up when it is through."""
+
+    @functools.wraps(step)
+    def run(*args):
+        try:
+            yield from step(*args)
+        finally:
+            tidy()
+
+    return run
+
+
 def word_count(text: Column) -> Column:
     """Words of a text, as a long; null counts 0."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
@@ -46,16 +59,18 @@ def read_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
-def id_filter(ids: DataFrame, column: str, expected: int, most_bits: int = 1 << 26) -> np.ndarray:
+def id_filter(ids: DataFrame, column: str, expected: int, hashed: bool = False, most_bits: int = 1 << 26) -> np.ndarray:
     """A one-hash bit set over 64-bit ids, folded by Spark into 64-bit words before it reaches the driver.
 
     Its size follows `expected` only up to `most_bits` (8 MB): past that it lets more rows through and stays correct.
-    False positives are harmless to callers, which join afterwards; there are no false negatives.
+    False positives are harmless to callers, which join afterwards; there are no false negatives.  Ids that are hashes
+    already (`hashed`) are taken by their low bits, which `in_filter` can read off without Spark.
     """
     bits = 1 << 16
     while bits < min(16 * max(1, expected), most_bits):
         bits <<= 1
-    at = F.pmod(F.xxhash64(F.col(column).cast("long")), F.lit(bits)).cast("long")
+    value = F.col(column).cast("long")
+    at = F.pmod(value if hashed else F.xxhash64(value), F.lit(bits)).cast("long")
     words = (
         ids.select(at.alias("at"))
         .groupBy(F.shiftright("at", 6).alias("word"))

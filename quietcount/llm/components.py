@@ -26,7 +26,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     edges = pinned(edges.select("u", "v").filter("u <> v").distinct())
     before = None
     for _ in range(most_rounds):
-        step = _small_star(_large_star(edges).filter("u <> v").distinct()).filter("u <> v").distinct()
+        step = _small_star(_large_star(edges).filter("u <> v")).filter("u <> v").distinct()
         edges = pinned(step)
         now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
         if now == before or not now[0]:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import read_documents
+from quietcount.llm.common import lean, read_documents
 
 #: The typical luminance Huffman tables of the JPEG standard (codes of each length, then symbols).
 DC_COUNTS = [0, 1, 5, 1, 1, 1, 1, 1, 1, 0, 0, 0, 0, 0, 0, 0]
@@ -430,6 +430,7 @@ def store_documents(docs: DataFrame, batch_bytes: int = 1 << 21, keep_media: boo
         types = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.binary()]
         return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64())] + [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], COLUMNS)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, payloads, size = [], [], 0
         for batch in batches:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import id_remainder, read_documents
+from quietcount.llm.common import id_remainder, lean, read_documents
 
 #: A learned model has at most so many letter classes; an n-gram takes ORDERS digits of this base.
 CLASSES, ORDERS = 128, 3
@@ -43,27 +43,30 @@ class KernelModel:
         """Rows of 0 and 1: which known n-grams each whole text has."""
         out = np.zeros((len(texts), self.width), dtype=np.float32)
         points = [np.frombuffer(t.lower().encode("utf-32-le", "surrogatepass"), dtype=np.uint32) for t in texts]
-        for start in range(0, len(texts), 64):
-            part = points[start : start + 64]
-            sizes = np.array([len(p) + 1 for p in part])
-            if sizes.sum() > len(part):
-                joined = np.zeros(sizes.sum(), dtype=np.uint32)
-                joined[:] = 32
-                ends = np.cumsum(sizes)
-                for p, end in zip(part, ends, strict=True):
-                    joined[end - len(p) - 1 : end - 1] = p
-                row = np.repeat(np.arange(len(part), dtype=np.int64), sizes)
-                letter = self.classes[np.minimum(joined, len(self.classes) - 1)].astype(np.int32)
-                flat = out[start : start + 64].reshape(-1)
-                code = letter
-                for order in range(ORDERS):
-                    if order:
-                        code = code[:-1] * CLASSES + letter[order:]
-                    at = self.places[code + _offset(order)]
-                    here = np.flatnonzero(at >= 0)
-                    flat[row[here] * self.width + at[here]] = 1.0
+        ends = np.cumsum([len(p) + 1 for p in points])
+        start = 0
+        while start < len(texts):  # a bounded number of characters at a time, or one longer text
+            stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + 500_000)))
+            self._mark(points[start:stop], out[start:stop])
+            start = stop
         return out
 
+    def _mark(self, points: list[np.ndarray], out: np.ndarray) -> None:
+        sizes = np.array([len(p) + 1 for p in points])
+        joined = np.full(sizes.sum(), 32, dtype=np.uint32)
+        for p, end in zip(points, np.cumsum(sizes), strict=True):
+            joined[end - len(p) - 1 : end - 1] = p
+        row = np.repeat(np.arange(len(points), dtype=np.int64) * self.width, sizes)
+        letter = self.classes[np.minimum(joined, len(self.classes) - 1)].astype(np.int32)
+        flat = out.reshape(-1)
+        code = letter
+        for order in range(ORDERS):
+            if order:
+                code = code[:-1] * CLASSES + letter[order:]
+            at = self.places[code + _offset(order)]
+            here = np.flatnonzero(at >= 0)
+            flat[row[here] + at[here]] = 1.0
+
     def scores(self, texts: list[str]) -> np.ndarray:
         seen = self.presence(texts)
         norm = np.sqrt(np.maximum(seen.sum(axis=1), 1.0))
@@ -162,6 +165,7 @@ def predict(docs: DataFrame, model: KernelModel | None, batch_rows: int = 256) -
     """
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # bounded by landmarks and columns
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shipped.value
         for whole in batches:
@@ -192,6 +196,7 @@ def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows:
     shipped = docs.sparkSession.sparkContext.broadcast(fit(texts, labels) if texts else None)
     column = docs.columns.index("text")
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shipped.value
         for whole in batches:

@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import bit_of, id_filter, in_filter, join_classes, pinned, read_documents
+from quietcount.llm.common import id_filter, in_filter, join_classes, lean, pinned, read_documents
 
 #: Lines of fewer characters meet only their equals: within two edits of a short line almost anything lies.
 DISTANCE, LEAST_LENGTH = 2, 20
@@ -79,6 +79,7 @@ def normal(line: str) -> str:
     return line.strip()
 
 
+@lean
 def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for start in range(0, batch.num_rows, 1024):
@@ -93,6 +94,7 @@ def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(no, pa.int32()), pa.array(ids, pa.int64())], ["doc_id", "line_no", "line"])
 
 
+@lean
 def _filings(batches: Iterator[pa.RecordBatch], probe: bool) -> Iterator[pa.RecordBatch]:
     """key, line, length, letters of what lines file, or probe for: each distinct line of a batch once."""
     plans = Plans()
@@ -131,24 +133,20 @@ def _texts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
     """line, text of the distinct lines whose id may be wanted."""
     shipped = docs.sparkSession.sparkContext.broadcast(wanted)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = shipped.value
+        last = len(words) * 64 - 1
         for batch in batches:
             found: dict[int, str] = {}
             for text in batch.column(0):
-                for line in split_lines(text.as_py()):
-                    line = normal(line)
-                    if len(line) >= LEAST_LENGTH:
-                        found[line_id(line)] = line
-            ids = np.fromiter(found, dtype=np.int64, count=len(found))
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(list(found.values()), pa.string())], ["line", "text"])
-
-    def thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = in_filter(shipped.value, batch.column(2).to_numpy())
-            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep)) for c in batch.columns[:2]], ["line", "text"])
+                own = [x for x in map(normal, split_lines(text.as_py())) if len(x) >= LEAST_LENGTH]
+                ids = np.fromiter(map(line_id, own), dtype=np.int64, count=len(own))
+                for k in np.flatnonzero(in_filter(words, ids & last)):
+                    found[int(ids[k])] = own[k]
+            yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.string())], ["line", "text"])
 
-    lines = bit_of(docs.select("text").mapInArrow(run, "line long, text string"), "line", len(wanted) * 64)
-    return lines.mapInArrow(thin, "line long, text string").dropDuplicates(["line"])
+    return docs.select("text").mapInArrow(run, "line long, text string").dropDuplicates(["line"])
 
 
 def within(a: str, b: str, distance: int) -> bool:
@@ -191,6 +189,7 @@ def within(a: str, b: str, distance: int) -> bool:
     return bool(reach[distance] >> (gap + distance) & 1)
 
 
+@lean
 def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for pdf in batches:
         yield pdf.loc[[within(a, b, DISTANCE) for a, b in zip(pdf["text_u"], pdf["text_v"], strict=True)], ["u", "v"]]
@@ -206,7 +205,7 @@ def line_links(docs: DataFrame) -> DataFrame:
     pairs = pinned(met.select("u", "v").distinct())
     ids = pairs.select(F.col("u").alias("line")).unionByName(pairs.select(F.col("v").alias("line"))).distinct()
     n = ids.count()
-    texts = pinned(_texts(docs, id_filter(ids, "line", n)).join(ids, "line", "left_semi"))
+    texts = pinned(_texts(docs, id_filter(ids, "line", n, hashed=True)).join(ids, "line", "left_semi"))
     both = pairs.join(texts.toDF("u", "text_u"), "u").join(texts.toDF("v", "text_v"), "v")
     return pinned(both.select("u", "v", "text_u", "text_v").mapInPandas(_verify, "u long, v long"))
 

@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import id_remainder, pinned, read_documents, splitmix
+from quietcount.llm.common import id_remainder, lean, pinned, read_documents, splitmix, tidy
 
 #: Classes of the word before: 0 at a text's start, else by the last two bytes.
 CONTEXTS = 16
@@ -116,10 +116,20 @@ def sweep(counts: np.ndarray, parent: np.ndarray, seeds: np.ndarray, rates: Rate
     return filled, top, again
 
 
+def _planes(row: np.ndarray) -> bytes:
+    """32-bit codes byte plane by byte plane, which packs smaller."""
+    return row.astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes()
+
+
+def _from_planes(raw: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(4, -1).T).view("<i4").ravel()
+
+
+@lean
 def _blocks(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.RecordBatch]:
     """Rows of documents (codes) and of words (counts by context of training tokens), block by block."""
     place = TaskContext.get().partitionId() << 24
-    press = zstandard.ZstdCompressor(level=1)
+    press = zstandard.ZstdCompressor(level=3)
     names = ["block", "doc_id", "held_out", "codes", "code", "klass", "word", *_COUNTS]
     types = [pa.int64(), pa.int64(), pa.bool_(), pa.binary(), pa.int32(), pa.int32(), pa.binary(), *[pa.int64()] * CONTEXTS]
 
@@ -141,7 +151,7 @@ def _blocks(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.R
         table += np.bincount(np.concatenate(cells), minlength=table.size).reshape(table.shape)
         for start in range(0, len(docs), 1024):
             part = docs[start : start + 1024]
-            yield packed(block, {"doc_id": [d for d, _, _ in part], "held_out": [h for _, h, _ in part], "codes": [press.compress(r.tobytes()) for _, _, r in part]}, len(part))
+            yield packed(block, {"doc_id": [d for d, _, _ in part], "held_out": [h for _, h, _ in part], "codes": [press.compress(_planes(r)) for _, _, r in part]}, len(part))
         for start in range(0, len(words), 50_000):
             part = words[start : start + 50_000]
             columns = {"code": np.arange(start, start + len(part), dtype=np.int32), "klass": klass[start : start + len(part)].astype(np.int32), "word": part}
@@ -176,6 +186,7 @@ def _discount(ones: int, twos: int) -> float:
 def _seat(words: DataFrame, rates: Rates, sweeps: int, kept: int) -> DataFrame:
     """Seatings by word after Gibbs sweeps; rows without a word carry a batch's totals of tables, mean of kept sweeps."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["word", "c", "sent", "top", "sparse", "totals"]
         for whole in batches:
@@ -258,12 +269,14 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
         open_ = zstandard.ZstdDecompressor()
         rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": []}
         for packed in left.column("codes"):
-            row = np.frombuffer(open_.decompress(packed.as_py()), dtype=np.int32)
+            row = _from_planes(open_.decompress(packed.as_py()))
             before = np.concatenate([[0], klass[row[:-1]]])
             rows["n_tokens"].append(len(row))
             rows["n_known"].append(int((c[row] > 0).sum()))
             rows["base_score"].append(float(base[row].sum()))
             rows["score"].append(float(chance[row, before].sum()))
+        del raw, cell, right
+        tidy()
         return pa.table({"doc_id": left.column("doc_id"), "held_out": left.column("held_out"), "n_tokens": pa.array(rows["n_tokens"], pa.int64()), "n_known": pa.array(rows["n_known"], pa.int64()), "train_tokens": pa.array([n] * len(left), pa.int64()), "base_score": pa.array(rows["base_score"], pa.float64()), "score": pa.array(rows["score"], pa.float64())})
 
     texts = blocks.filter("codes IS NOT NULL").select(F.col("block").alias("in_block"), "doc_id", "held_out", "codes")

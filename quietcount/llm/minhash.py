@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import bit_of, id_filter, in_filter, join_classes, pinned, read_documents, splitmix
+from quietcount.llm.common import bit_of, id_filter, in_filter, join_classes, lean, pinned, read_documents, splitmix
 from quietcount.llm.components import components
 
 SHINGLE, HASHES, ROWS = 5, 128, 4
@@ -81,6 +81,7 @@ def _node(shingles: np.ndarray) -> int:
     return int.from_bytes(hashlib.md5(shingles.tobytes()).digest()[:8], "big", signed=True)
 
 
+@lean
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     words = Words()
     for batch in batches:
@@ -100,6 +101,7 @@ def _facts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
     """node, sig, shingles of the documents whose id may be wanted."""
     shipped = docs.sparkSession.sparkContext.broadcast(wanted)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = Words()
         for batch in batches:

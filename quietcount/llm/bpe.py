@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from quietcount.llm.common import lean, read_documents
 
-_NONE = np.int64(1 << 40)
+_NONE = np.int32(2**31 - 1)
 
 
 def load_ranks(path: str) -> list[bytes]:
@@ -45,7 +45,7 @@ class MergeReplay:
     def __init__(self, tokens: list[bytes]):
         self.tokens = tokens
         ranks = {t: i for i, t in enumerate(tokens) if t}
-        self.byte_id = np.array([ranks[bytes([b])] for b in range(256)], dtype=np.int64)
+        self.byte_id = np.array([ranks[bytes([b])] for b in range(256)], dtype=np.int32)
         self.whole = ranks
         n = len(tokens)
         keys, merged = [], []
@@ -57,14 +57,14 @@ class MergeReplay:
                     merged.append(rank)
         order = np.argsort(np.array(keys, dtype=np.int64))
         self.keys = np.array(keys, dtype=np.int64)[order]
-        self.merged = np.array(merged, dtype=np.int64)[order]
+        self.merged = np.array(merged, dtype=np.int32)[order]
         self.n = n
         self.lengths = np.array([len(t) for t in tokens], dtype=np.int64)
         self.bytes = np.frombuffer(b"".join(tokens), dtype=np.uint8)
         self.starts = np.concatenate([[0], np.cumsum(self.lengths)])[:-1]
 
     def pair_ranks(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        wanted = a * self.n + b
+        wanted = a.astype(np.int64) * self.n + b
         at = np.minimum(np.searchsorted(self.keys, wanted), len(self.keys) - 1)
         return np.where(self.keys[at] == wanted, self.merged[at], _NONE)
 
@@ -77,12 +77,12 @@ class MergeReplay:
             return np.zeros(0, dtype=np.int64), sizes
         token = self.byte_id[raw]
         end = np.cumsum(sizes)
-        right = np.arange(1, total + 1)
+        right = np.arange(1, total + 1, dtype=np.int32)
         right[end[sizes > 0] - 1] = -1
-        left = np.arange(-1, total - 1)
+        left = np.arange(-1, total - 1, dtype=np.int32)
         left[(end - sizes)[sizes > 0]] = -1
         has = np.flatnonzero(right >= 0)
-        rank = np.full(total, _NONE)
+        rank = np.full(total, _NONE, dtype=np.int32)
         rank[has] = self.pair_ranks(token[has], token[right[has]])
         index: dict[int, list[np.ndarray]] = {}
         heap: list[int] = []
@@ -176,7 +176,7 @@ class BlockCodec:
         return [gather(ids, starts[row], counts[row]) for row in rows]
 
 
-def encode_documents(docs: DataFrame, tokens: list[bytes], pattern: str, block_chars: int = 8_000_000, keep_ids: bool = True) -> DataFrame:
+def encode_documents(docs: DataFrame, tokens: list[bytes], pattern: str, block_chars: int = 4_000_000, keep_ids: bool = True) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256, ids (binary, little-endian unsigned 32-bit; null unless kept).
 
     A null or empty text has no tokens and the hashes of no bytes.  Rows are independent, so repeated rows repeat and

@@ -86,6 +86,20 @@ def test_banded_distance():
         assert lines.within(a, b, 2) == (_distance(a, b) <= 2)
 
 
+def test_letter_counts_bound_edits():
+    rng = random.Random(13)
+    texts = ["".join(rng.choice("abcdé日 ") for _ in range(rng.randint(1, 90))) for _ in range(300)]
+    packed = [int(x) for x in lines.letter_counts(texts, most_chars=200)]
+    assert packed == [int(lines.letter_counts([t])[0]) for t in texts]
+    unpack = lambda x: [(x >> (4 * k)) & 15 for k in range(16)]
+    assert all(sum(unpack(x)) % 16 == len(t) % 16 for x, t in zip(packed, texts, strict=True))
+    for t in texts:
+        at = rng.randrange(len(t))
+        other = t[:at] + "x" + t[at + 1 :]
+        apart = sum(min((a - b) % 16, (b - a) % 16) for a, b in zip(unpack(int(lines.letter_counts([t])[0])), unpack(int(lines.letter_counts([other])[0])), strict=True))
+        assert apart <= 2
+
+
 def test_line_dedup_equals_brute_force(spark):
     rng = random.Random(2)
     stems = ["".join(rng.choice("abcdefg ") for _ in range(rng.randint(18, 40))).strip() + "end" for _ in range(25)]

@@ -63,11 +63,21 @@ def line_id(line: str) -> int:
     return _signed(xxhash.xxh3_64_intdigest(line.encode("utf-8", "surrogatepass"), seed=1))
 
 
-def letter_counts(line: str) -> int:
-    """Characters of each of 16 kinds, modulo 16, in 4 bits each."""
-    points = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
-    counts = np.bincount((points * np.uint32(2_654_435_761)) >> np.uint32(28), minlength=_BINS) & 15
-    return _signed(int((counts.astype(np.uint64) << (np.arange(_BINS, dtype=np.uint64) * np.uint64(4))).sum()))
+def letter_counts(lines: list[str], most_chars: int = 500_000) -> np.ndarray:
+    """For each line its characters of each of 16 kinds, modulo 16, in 4 bits each."""
+    out = np.zeros(len(lines), dtype=np.uint64)
+    sizes = np.array([len(x) for x in lines], dtype=np.int64)
+    ends = np.cumsum(sizes)
+    start = 0
+    while start < len(lines):  # a bounded number of characters at a time, or one longer line
+        stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + most_chars)))
+        points = np.frombuffer("".join(lines[start:stop]).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+        kind = (points * np.uint32(2_654_435_761)) >> np.uint32(28)
+        row = np.repeat(np.arange(0, (stop - start) * _BINS, _BINS), sizes[start:stop])
+        counts = np.bincount(row + kind, minlength=(stop - start) * _BINS).reshape(-1, _BINS) & 15
+        out[start:stop] = (counts.astype(np.uint64) << (np.arange(_BINS, dtype=np.uint64) * np.uint64(4))).sum(axis=1, dtype=np.uint64)
+        start = stop
+    return out.view(np.int64)
 
 
 def split_lines(text: str | None) -> list[str]:
@@ -102,7 +112,7 @@ def _filings(batches: Iterator[pa.RecordBatch], probe: bool) -> Iterator[pa.Reco
     for batch in batches:
         seen: set[int] = set()
         for start in range(0, batch.num_rows, 256):
-            key, line_ids, lengths, letters, many = [], [], [], [], []
+            key, line_ids, found, many = [], [], [], []
             for text in batch.column(0).slice(start, 256):
                 for line in split_lines(text.as_py()):
                     line = normal(line)
@@ -113,11 +123,10 @@ def _filings(batches: Iterator[pa.RecordBatch], probe: bool) -> Iterator[pa.Reco
                     key += [digest((p + line[a:b]).encode("utf-8", "surrogatepass")) for p, a, b in plan]
                     many.append(len(plan))
                     line_ids.append(own)
-                    lengths.append(len(line))
-                    letters.append(letter_counts(line))
+                    found.append(line)
             if key:
                 spread = lambda xs, t: pa.array(np.repeat(np.array(xs, dtype=t), many))  # noqa: B023, E731
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(key, dtype=np.uint64).view(np.int64)), spread(line_ids, np.int64), spread(lengths, np.int32), spread(letters, np.int64)], ["key", "line", "length", "letters"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(key, dtype=np.uint64).view(np.int64)), spread(line_ids, np.int64), spread([len(x) for x in found], np.int32), spread(letter_counts(found), np.int64)], ["key", "line", "length", "letters"])
 
 
 def _letters_apart(a: Column, b: Column) -> Column:

@@ -1,18 +1,20 @@
 """A hierarchical Pitman-Yor language model over words.
 
-Restaurants of contexts (classes of the word before) share one parent, the restaurant of all words, whose base measure
-is closed: known words and one unknown word.  Counts come from the whole training part of the corpus.  Seating is
-sampled by Gibbs sweeps: for every word, the tables it fills in each context are redrawn by the Chinese-restaurant rule
-given the parent's probability, then its tables in the parent given the customers its children send.  Words depend on
-each other only through restaurant totals, so a sweep runs over words in parallel with totals from the sweep before.
+Every word of the training part has a restaurant of its own for the words that follow it, and the start of a text has
+one.  They share one parent, the restaurant of all words, whose base measure is closed: known words and one unknown
+word.  Counts come from the whole training part of the corpus.  Seating is sampled by Gibbs sweeps: for every pair of
+words, the tables that the second fills in the first's restaurant are redrawn by the Chinese-restaurant rule given the
+parent's probability, then a word's tables in the parent given the customers that all contexts send.  Pairs depend on
+each other only through totals of restaurants and of words, which are aggregated after every sweep for the next one.
 Predictive probabilities are averaged over the sweeps that are kept.
 
-Texts are read once into blocks with a dictionary each.  Dictionaries, not tokens, meet the model by shuffle.
+Texts are read once into blocks with a dictionary each; pairs are counted in blocks first.  Pairs, not tokens, meet the
+model by shuffle.  Words are 64-bit hashes between blocks.
 """
 
 from __future__ import annotations
 
-import zlib
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -26,16 +28,14 @@ from pyspark.sql import functions as F
 
 from quietcount.llm.common import id_remainder, lean, pinned, read_documents, splitmix, tidy
 
-#: Classes of the word before: 0 at a text's start, else by the last two bytes.
-CONTEXTS = 16
 #: Base measure of the unknown word; the rest is shared by known words.
 UNKNOWN = 0.9
+#: The end as a word; as the word before, the start.
 END = b""
-_COUNTS = [f"k{k:02d}" for k in range(CONTEXTS)]
 
 
-def context_class(word: bytes) -> int:
-    return 1 + zlib.crc32(word[-2:]) % (CONTEXTS - 1) if word else 0
+def word_hash(word: bytes) -> int:
+    return int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little", signed=True)
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -45,12 +45,10 @@ def tokens(text: str | None) -> list[bytes]:
 
 @dataclass
 class Rates:
-    """Discounts and strengths of contexts and of the parent, and restaurant totals."""
+    """Discounts and strengths of contexts and of the parent, and the parent's totals."""
 
     d1: float
     d0: float
-    customers: np.ndarray
-    tables: np.ndarray
     parent_customers: float
     parent_tables: float
     known: int
@@ -58,10 +56,6 @@ class Rates:
     s1: float = 1.0
     s0: float = 1.0
 
-    def new(self) -> np.ndarray:
-        """Probability of a new table in each context."""
-        return (self.s1 + self.d1 * self.tables) / (self.s1 + self.customers)
-
     def parent_new(self) -> float:
         return (self.s0 + self.d0 * self.parent_tables) / (self.s0 + self.parent_customers)
 
@@ -101,21 +95,6 @@ def draw_tables(count: np.ndarray, pull: np.ndarray, discount: float, seed: np.n
     return tables
 
 
-def sweep(counts: np.ndarray, parent: np.ndarray, seeds: np.ndarray, rates: Rates, turn: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """One Gibbs sweep over words (rows): tables by context, tables in the parent, and the parent's new probabilities."""
-    row, k = np.nonzero(counts)
-    pull = (rates.s1 + rates.d1 * rates.tables)[k] * parent[row]
-    with np.errstate(over="ignore"):
-        seed = splitmix(seeds[row] + (k + CONTEXTS * turn).astype(np.uint64) * np.uint64(0xD1B54A32D192ED03))
-    filled = np.zeros(counts.shape)
-    filled[row, k] = draw_tables(counts[row, k], pull, rates.d1, seed)
-    sent = filled.sum(axis=1)
-    base = rates.base()
-    top = draw_tables(sent, np.full(len(sent), (rates.s0 + rates.d0 * rates.parent_tables) * base), rates.d0, splitmix(seeds + np.uint64(turn)))
-    again = (sent - rates.d0 * top + (rates.s0 + rates.d0 * rates.parent_tables) * base) / (rates.s0 + rates.parent_customers)
-    return filled, top, again
-
-
 def _planes(row: np.ndarray) -> bytes:
     """32-bit codes byte plane by byte plane, which packs smaller."""
     return row.astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes()
@@ -125,38 +104,46 @@ def _from_planes(raw: bytes) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(4, -1).T).view("<i4").ravel()
 
 
+BLOCKS = "block long, doc_id long, held_out boolean, codes binary, code int, word long, a int, b int, before long, after long, n long"
+
+
 @lean
 def _blocks(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.RecordBatch]:
-    """Rows of documents (codes) and of words (counts by context of training tokens), block by block."""
+    """Rows of documents (codes), of words (hashes) and of pairs of words (n: how often in training), block by block."""
     place = TaskContext.get().partitionId() << 24
     press = zstandard.ZstdCompressor(level=3)
-    names = ["block", "doc_id", "held_out", "codes", "code", "klass", "word", *_COUNTS]
-    types = [pa.int64(), pa.int64(), pa.bool_(), pa.binary(), pa.int32(), pa.int32(), pa.binary(), *[pa.int64()] * CONTEXTS]
+    names = [c.split()[0] for c in BLOCKS.split(", ")]
+    types = [{"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "binary": pa.binary()}[c.split()[1]] for c in BLOCKS.split(", ")]
 
     def packed(block: int, columns: dict, n: int) -> pa.RecordBatch:
         columns["block"] = np.full(n, block)
         return pa.RecordBatch.from_arrays([pa.array(columns[c], t) if c in columns else pa.nulls(n, t) for c, t in zip(names, types, strict=True)], names)
 
+    def pairs(codes: dict, docs: list, held: bool) -> tuple[np.ndarray, np.ndarray]:
+        rows = [row for _, out, row in docs if out == held]
+        keys = np.empty(sum(map(len, rows)), dtype=np.int64)
+        at = 0
+        for row in rows:
+            keys[at : at + len(row)] = row
+            keys[at] += codes[END] * len(codes)
+            keys[at + 1 : at + len(row)] += row[:-1].astype(np.int64) * len(codes)
+            at += len(row)
+        return np.unique(keys, return_counts=True)
+
     def finish(block: int, codes: dict, docs: list) -> Iterator[pa.RecordBatch]:
-        words = list(codes)
-        klass = np.fromiter(map(context_class, words), dtype=np.int64, count=len(words))
-        table = np.zeros((len(words), CONTEXTS), dtype=np.int64)
-        cells = [np.zeros(0, dtype=np.int64)]
-        for _, held, row in docs:
-            if not held:
-                cells.append(row.astype(np.int64) * CONTEXTS + np.concatenate([[0], klass[row[:-1]]]))
-            if sum(map(len, cells)) > 4_000_000 or len(cells) > 2000:
-                table += np.bincount(np.concatenate(cells), minlength=table.size).reshape(table.shape)
-                cells = [np.zeros(0, dtype=np.int64)]
-        table += np.bincount(np.concatenate(cells), minlength=table.size).reshape(table.shape)
         for start in range(0, len(docs), 1024):
             part = docs[start : start + 1024]
             yield packed(block, {"doc_id": [d for d, _, _ in part], "held_out": [h for _, h, _ in part], "codes": [press.compress(_planes(r)) for _, _, r in part]}, len(part))
+        words = np.fromiter(map(word_hash, codes), dtype=np.int64, count=len(codes))
         for start in range(0, len(words), 50_000):
             part = words[start : start + 50_000]
-            columns = {"code": np.arange(start, start + len(part), dtype=np.int32), "klass": klass[start : start + len(part)].astype(np.int32), "word": part}
-            columns |= {c: table[start : start + len(part), k] for k, c in enumerate(_COUNTS)}
-            yield packed(block, columns, len(part))
+            yield packed(block, {"code": np.arange(start, start + len(part), dtype=np.int32), "word": part}, len(part))
+        known, times = pairs(codes, docs, False)
+        asked = np.setdiff1d(pairs(codes, docs, True)[0], known, assume_unique=True)
+        for keys, n in ((known, times), (asked, np.zeros(len(asked), dtype=np.int64))):
+            for start in range(0, len(keys), 50_000):
+                a, b = np.divmod(keys[start : start + 50_000], len(codes))
+                yield packed(block, {"a": a.astype(np.int32), "b": b.astype(np.int32), "before": words[a], "after": words[b], "n": n[start : start + 50_000]}, len(a))
 
     codes: dict[bytes, int] = {}
     docs, chars = [], 0
@@ -174,53 +161,86 @@ def _blocks(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.R
         yield from finish(place, codes, docs)
 
 
-def _block_schema() -> str:
-    return "block long, doc_id long, held_out boolean, codes binary, code int, klass int, word binary, " + ", ".join(f"{c} long" for c in _COUNTS)
-
-
 def _discount(ones: int, twos: int) -> float:
     """From how many dishes came once and twice; held to the open unit interval."""
     return min(0.95, max(0.05, ones / (ones + 2 * twos))) if ones else 0.5
 
 
-def _seat(words: DataFrame, rates: Rates, sweeps: int, kept: int) -> DataFrame:
-    """Seatings by word after Gibbs sweeps; rows without a word carry a batch's totals of tables, mean of kept sweeps."""
+def _gathered(batches: Iterator[pa.RecordBatch], rows: int = 200_000) -> Iterator[pa.Table]:
+    held, n = [], 0
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n >= rows:
+            yield pa.Table.from_batches(held)
+            held, n = [], 0
+    if n:
+        yield pa.Table.from_batches(held)
+
+
+def _seat(state: DataFrame, rates: Rates, turn: int, keep: bool) -> DataFrame:
+    """Pairs with the tables of one sweep, and their sum over the sweeps kept so far."""
+    d1, s1 = rates.d1, rates.s1
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in _gathered(batches):
+            before, after, count, total, tables, parent = (c.to_numpy() for c in part.columns)
+            with np.errstate(over="ignore"):
+                seed = splitmix(splitmix(before.view(np.uint64)) + after.view(np.uint64) + np.uint64(turn) * np.uint64(0xD1B54A32D192ED03))
+            filled = draw_tables(count, (s1 + d1 * tables) * parent, d1, seed)
+            columns = [before, after, count, filled, total + filled if keep else total]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["before", "after", "c", "t", "total"])
+
+    return state.select("before", "after", "c", "total", "tables", "parent").mapInArrow(run, "before long, after long, c long, t double, total double")
+
+
+def _seat_parent(sent: DataFrame, rates: Rates, turn: int) -> DataFrame:
+    pull, d0 = (rates.s0 + rates.d0 * rates.parent_tables) * rates.base(), rates.d0
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["word", "c", "sent", "top", "sparse", "totals"]
-        for whole in batches:
-            for start in range(0, whole.num_rows, 200_000):
-                batch = whole.slice(start, 200_000)
-                counts = np.stack([batch.column(2 + k).to_numpy() for k in range(CONTEXTS)], axis=1)
-                seeds = batch.column(1).to_numpy().view(np.uint64)
-                total = counts.sum(axis=1)
-                parent = total / max(1, rates.n)
-                mean, sent, top = np.zeros(counts.shape), [], []
-                for turn in range(sweeps):
-                    filled, own, parent = sweep(counts, parent, seeds, rates, turn)
-                    if turn >= sweeps - kept:
-                        mean += filled / kept
-                        sent.append(filled.sum(axis=1))
-                        top.append(own)
-                row, k = np.nonzero(counts)
-                share = ((counts - rates.d1 * mean)[row, k] / (rates.s1 + rates.customers[k])).astype("<f4")
-                cells = np.empty(len(row), dtype=[("k", "u1"), ("share", "<f4")])
-                cells["k"], cells["share"] = k, share
-                ends = np.concatenate([[0], np.cumsum((counts > 0).sum(axis=1))]) * cells.itemsize
-                sparse = pa.BinaryArray.from_buffers(pa.binary(), len(total), [None, pa.py_buffer(ends.astype("<i4").tobytes()), pa.py_buffer(cells.tobytes())])
-                lists = lambda xs: pa.FixedSizeListArray.from_arrays(pa.array(np.stack(xs, axis=1).ravel()), kept).cast(pa.list_(pa.float64()))
-                none = pa.nulls(len(total), pa.list_(pa.float64()))
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(total), lists(sent), lists(top), sparse, none], names)
-                sums = np.concatenate([mean.sum(axis=0), [np.mean([x.sum() for x in top])]])
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.binary()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.list_(pa.float64())), pa.nulls(1, pa.list_(pa.float64())), pa.nulls(1, pa.binary()), pa.array([sums.tolist()])], names)
-
-    return words.select("word", F.xxhash64("word").alias("seed"), *_COUNTS).mapInArrow(run, "word binary, c long, sent array<double>, top array<double>, sparse binary, totals array<double>")
-
-
-def _totals(seated: DataFrame) -> np.ndarray:
-    row = seated.filter("totals IS NOT NULL").agg(*[F.sum(F.col("totals")[k]).alias(f"t{k}") for k in range(CONTEXTS + 1)]).first()
-    return np.array([x or 0.0 for x in row])
+        for part in _gathered(batches):
+            word, customers = (c.to_numpy() for c in part.columns)
+            top = draw_tables(customers, np.full(len(word), pull), d0, splitmix(word.view(np.uint64) + np.uint64(turn)))
+            yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(customers), pa.array(top)], ["after", "sent", "top"])
+
+    return sent.select("after", "sent").mapInArrow(run, "after long, sent double, top double")
+
+
+def _parent(rates: Rates):
+    return (F.col("sent") - rates.d0 * F.col("top")) / (rates.s0 + rates.parent_customers) + rates.parent_new() * rates.base()
+
+
+def seatings(pairs: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, DataFrame, Rates]:
+    """Of counted pairs (before, after, c): seated pairs, words with their parent's probability, contexts, rates."""
+    words = pinned(pairs.groupBy("after").agg(F.sum("c").alias("c"), F.count(F.lit(1)).alias("contexts")))
+    times = lambda c, n: F.sum(F.when(F.col(c) == n, 1).otherwise(0))
+    two = pairs.agg(times("c", 1), times("c", 2), F.count(F.lit(1)), F.sum("c")).first()
+    one = words.agg(times("contexts", 1), times("contexts", 2), F.count(F.lit(1))).first()
+    n, known = int(two[3] or 0), int(one[2])
+    rates = Rates(_discount(int(two[0] or 0), int(two[1] or 0)), _discount(int(one[0] or 0), int(one[1] or 0)), float(two[2]), float(known), known, n)
+    tables = pairs.groupBy("before").agg(F.count(F.lit(1)).cast("double").alias("tables"))
+    parents = words.select("after", (F.col("c") / max(1, n)).alias("parent"))
+    seated, tops = pairs.withColumn("total", F.lit(0.0)), []
+    for turn in range(sweeps):
+        seated = pinned(_seat(seated.join(tables, "before").join(parents, "after"), rates, turn, turn >= sweeps - kept))
+        top = pinned(_seat_parent(seated.groupBy("after").agg(F.sum("t").alias("sent")), rates, turn))
+        sums = top.agg(F.sum("sent"), F.sum("top")).first()
+        rates.parent_customers, rates.parent_tables = float(sums[0] or 0), float(sums[1] or 0)
+        tables = seated.groupBy("before").agg(F.sum("t").alias("tables"))
+        parents = top.select("after", _parent(rates).alias("parent"))
+        if turn >= sweeps - kept:
+            tops.append(top.withColumn("sum_sent", F.lit(rates.parent_customers)).withColumn("sum_top", F.lit(rates.parent_tables)))
+    every = tops[0]
+    for top in tops[1:]:
+        every = every.unionByName(top)
+    ends = every.agg(F.avg("sum_sent"), F.avg("sum_top")).first()
+    rates.parent_customers, rates.parent_tables = float(ends[0] or 0), float(ends[1] or 0)
+    mean = every.groupBy("after").agg(F.avg("sent").alias("sent"), F.avg("top").alias("top"))
+    words = words.join(mean, "after").select("after", "c", _parent(rates).alias("parent"))
+    contexts = seated.groupBy("before").agg(F.sum("c").alias("customers"), (F.sum("total") / kept).alias("tables"))
+    return seated.select("before", "after", (F.col("c") - rates.d1 * F.col("total") / kept).alias("own")), words, contexts, rates
 
 
 def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int = 5, sweeps: int = 4, kept: int = 2, block_chars: int = 48_000_000) -> DataFrame:
@@ -230,52 +250,47 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
     training rows every token is the unknown word.
     """
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (id_remainder("doc_id", modulus) == held_out_remainder).alias("held_out"), "text")
-    blocks = pinned(slim.mapInArrow(lambda batches: _blocks(batches, block_chars), _block_schema()))
-    entries = blocks.filter("word IS NOT NULL")
-    words = pinned(entries.groupBy("word").agg(*[F.sum(c).alias(c) for c in _COUNTS]).filter(" + ".join(_COUNTS) + " > 0"))
-    cells = [F.sum(F.when(F.col(c) == n, 1).otherwise(0)) for n in (1, 2) for c in _COUNTS]
-    filled = F.expr(" + ".join(f"int({c} > 0)" for c in _COUNTS))
-    facts = words.agg(F.count(F.lit(1)), F.sum(F.when(filled == 1, 1).otherwise(0)), F.sum(F.when(filled == 2, 1).otherwise(0)), *cells, *[F.sum(c) for c in _COUNTS], *[F.sum(F.expr(f"int({c} > 0)")) for c in _COUNTS]).first()
-    f = np.array([float(x or 0) for x in facts])
-    known, tail = int(f[0]), 3 + 2 * CONTEXTS
-    customers, tables = f[tail : tail + CONTEXTS], f[tail + CONTEXTS :]
-    rates = Rates(_discount(int(f[3 : 3 + CONTEXTS].sum()), int(f[3 + CONTEXTS : tail].sum())), _discount(int(f[1]), int(f[2])), customers, tables, float(tables.sum()), float(known), known, int(customers.sum()))
-    first = _totals(_seat(words, rates, 1, 1))
-    rates.tables, rates.parent_customers, rates.parent_tables = first[:-1], float(first[:-1].sum()), float(first[-1])
-    seated = pinned(_seat(words, rates, sweeps, kept))
-    last = _totals(seated)
-    rates.tables, rates.parent_customers, rates.parent_tables = last[:-1], float(last[:-1].sum()), float(last[-1])
-    new, unseen = rates.new(), rates.parent_new() * UNKNOWN
-    own = sum(F.col("sent")[i] - rates.d0 * F.col("top")[i] for i in range(kept)) / kept / (rates.s0 + rates.parent_customers) + rates.parent_new() * rates.base()
-    model = seated.filter("word IS NOT NULL").select("word", "c", own.cast("float").alias("parent"), "sparse")
-    met = entries.select("block", "code", "klass", "word").join(model, "word", "left").select(F.col("block").alias("of_block"), (F.col("code") * CONTEXTS + F.col("klass")).alias("code"), F.coalesce("c", F.lit(0)).alias("c"), "parent", "sparse")
-    n, v = rates.n, known
+    blocks = pinned(slim.mapInArrow(lambda batches: _blocks(batches, block_chars), BLOCKS))
+    entries = blocks.filter("before IS NOT NULL")
+    pairs = pinned(entries.filter("n > 0").groupBy("before", "after").agg(F.sum("n").alias("c")))
+    seated, words, contexts, rates = seatings(pairs, sweeps, kept)
+    room = rates.s1 + F.col("customers")
+    facts = words.withColumnRenamed("after", "word").join(contexts.select(F.col("before").alias("word"), room.alias("room"), ((rates.s1 + rates.d1 * F.col("tables")) / room).alias("new")), "word", "full")
+    met_words = blocks.filter("word IS NOT NULL").select("block", "code", "word").join(facts, "word", "left")
+    met_words = met_words.select(F.col("block").alias("of_block"), F.lit(None).cast("int").alias("a"), F.col("code").alias("b"), F.coalesce("c", F.lit(0)).alias("c"), F.col("parent").alias("x"), "new", "room")
+    met_pairs = entries.select("block", "a", "b", "before", "after").join(seated, ["before", "after"])
+    met_pairs = met_pairs.select(F.col("block").alias("of_block"), "a", "b", F.lit(None).cast("long").alias("c"), F.col("own").alias("x"), F.lit(None).cast("double").alias("new"), F.lit(None).cast("double").alias("room"))
+    met = met_words.unionByName(met_pairs)
+    n, v, unseen = rates.n, rates.known, rates.parent_new() * UNKNOWN
 
     def read(left: pa.Table, right: pa.Table) -> pa.Table:
-        right = right.combine_chunks()
-        mixed = right.column("code").to_numpy()
-        code = mixed // CONTEXTS
-        size = len(code)
-        klass, c, parent = np.zeros(size, dtype=np.int64), np.zeros(size, dtype=np.int64), np.zeros(size)
-        klass[code], c[code] = mixed % CONTEXTS, right.column("c").to_numpy()
-        parent[code] = right.column("parent").fill_null(unseen).to_numpy()
-        chance = parent[:, None] * new[None, :]
-        raw = right.column("sparse").fill_null(b"")
-        sizes = pa.compute.binary_length(raw).to_numpy() // 5
-        cell = np.frombuffer(b"".join(raw.to_pylist()), dtype=[("k", "u1"), ("share", "<f4")])
-        chance[np.repeat(code, sizes), cell["k"]] += cell["share"]
-        chance = np.log10(chance)
+        of_word = right.filter(pa.compute.is_null(right.column("a")))
+        of_pair = right.filter(pa.compute.is_valid(right.column("a")))
+        code, size = of_word.column("b").to_numpy(), of_word.num_rows
+        c, parent, new, room = np.zeros(size, dtype=np.int64), np.zeros(size), np.zeros(size), np.zeros(size)
+        c[code] = of_word.column("c").to_numpy()
+        parent[code] = of_word.column("x").fill_null(unseen).to_numpy()
+        new[code] = of_word.column("new").fill_null(1.0).to_numpy()
+        room[code] = of_word.column("room").fill_null(1.0).to_numpy()
+        a = of_pair.column("a").to_numpy()
+        key = a * np.int64(size) + of_pair.column("b").to_numpy()
+        own = of_pair.column("x").to_numpy() / room[a]
+        order = np.argsort(key)
+        key, own = np.append(key[order], np.iinfo(np.int64).max), np.append(own[order], 0.0)
         base = np.log10((c + 0.5) / (n + 0.5 * (v + 1)))
         open_ = zstandard.ZstdDecompressor()
         rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": []}
         for packed in left.column("codes"):
             row = _from_planes(open_.decompress(packed.as_py()))
-            before = np.concatenate([[0], klass[row[:-1]]])
+            before = np.concatenate([row[-1:], row[:-1]])  # a text's last code is the end, which as the word before is the start
+            asked = before * np.int64(size) + row
+            at = np.searchsorted(key, asked)
+            chance = np.where(key[at] == asked, own[at], 0.0) + new[before] * parent[row]
             rows["n_tokens"].append(len(row))
             rows["n_known"].append(int((c[row] > 0).sum()))
             rows["base_score"].append(float(base[row].sum()))
-            rows["score"].append(float(chance[row, before].sum()))
-        del raw, cell, right
+            rows["score"].append(float(np.log10(chance).sum()))
+        del of_word, of_pair, right
         tidy()
         return pa.table({"doc_id": left.column("doc_id"), "held_out": left.column("held_out"), "n_tokens": pa.array(rows["n_tokens"], pa.int64()), "n_known": pa.array(rows["n_known"], pa.int64()), "train_tokens": pa.array([n] * len(left), pa.int64()), "base_score": pa.array(rows["base_score"], pa.float64()), "score": pa.array(rows["score"], pa.float64())})
 

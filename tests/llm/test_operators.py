@@ -376,6 +376,35 @@ def test_model_sums_to_one(spark):
     assert 0 < starts <= 1.0001 and all(x < 0 for x in got.values())
 
 
+def test_every_word_before_has_its_own_restaurant(spark):
+    """Words before that end alike, which classes by their last bytes would merge, are told apart."""
+    follows = {"aaxx": "one", "bbxx": "two", "ccxx": "three"}
+    rows = [(i, f"{k} {follows[k]}") for i, k in enumerate(list(follows) * 100)]
+    held = [i for i in range(1000, 1100) if zlib.crc32(str(i).encode()) % 5 == 1]
+    probes = {(k, w): held[i] for i, (k, w) in enumerate((k, w) for k in follows for w in follows.values())}
+    docs = spark.createDataFrame(rows + [(i, f"{k} {w}") for (k, w), i in probes.items()], "doc_id long, text string")
+    got = {r["doc_id"]: r["score"] for r in lm.score_documents(docs, block_chars=300).collect()}
+    for k in follows:
+        assert all(got[probes[k, follows[k]]] > got[probes[k, w]] + 1 for w in follows.values() if w != follows[k])
+
+
+def test_contexts_sum_to_one(spark):
+    """Seated by totals of the sweep before, each context's probabilities of all words and the unknown one add up to 1."""
+    rng = random.Random(11)
+    pairs = {(rng.randrange(30), rng.randrange(40)): rng.choice([1, 2, 7, 300]) for _ in range(400)}
+    frame = spark.createDataFrame([(a, b, c) for (a, b), c in pairs.items()], "before long, after long, c long")
+    seated, words, contexts, rates = lm.seatings(frame, sweeps=3, kept=2)
+    parent = {r["after"]: r["parent"] for r in words.collect()}
+    own = [(r["before"], r["own"]) for r in seated.collect()]
+    unknown = rates.parent_new() * lm.UNKNOWN
+    assert len(own) == len(pairs) and sum(parent.values()) + unknown == pytest.approx(1)
+    for r in contexts.collect():
+        room = rates.s1 + r["customers"]
+        assert r["customers"] == sum(c for (a, _), c in pairs.items() if a == r["before"])
+        total = sum(x for a, x in own if a == r["before"]) / room + (rates.s1 + rates.d1 * r["tables"]) / room
+        assert total == pytest.approx(1)
+
+
 def test_seating():
     counts = np.array([1, 2, 5, 40, 5000])
     t = lm.draw_tables(counts, np.full(5, 0.5), 0.6, np.arange(5, dtype=np.uint64))

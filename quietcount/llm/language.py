@@ -24,6 +24,12 @@ from quietcount.llm.common import id_remainder, lean, read_documents
 #: A learned model has at most so many letter classes; an n-gram takes ORDERS digits of this base.
 CLASSES, ORDERS = 128, 3
 UNDECIDED = "und"
+#: The quantile of held-out labelled texts below which a kernel or a margin is low.
+LOW = 0.01
+#: What of those quantiles (share of known n-grams, kernel, margin) is asked for.
+SLACK = (0.5, 0.75, 0.75)
+#: Shorter texts have too few n-grams to come near a landmark; of them only the share of known n-grams is asked.
+LEAST_CHARS = 32
 
 
 def has_letter(text: str) -> bool:
@@ -38,20 +44,21 @@ class KernelModel:
     width: int
     landmarks: np.ndarray  # columns x landmarks, each landmark of norm 1
     weights: np.ndarray  # landmarks x languages
+    floors: tuple[float, float, float] = (0.0, 0.0, 0.0)  # of what `evidence` gives
 
-    def presence(self, texts: list[str]) -> np.ndarray:
-        """Rows of 0 and 1: which known n-grams each whole text has."""
+    def presence(self, texts: list[str], hits: np.ndarray | None = None) -> np.ndarray:
+        """Rows of 0 and 1: which known n-grams each whole text has.  hits: gets the places where a known one stands."""
         out = np.zeros((len(texts), self.width), dtype=np.float32)
         points = [np.frombuffer(t.lower().encode("utf-32-le", "surrogatepass"), dtype=np.uint32) for t in texts]
         ends = np.cumsum([len(p) + 1 for p in points])
         start = 0
         while start < len(texts):  # a bounded number of characters at a time, or one longer text
             stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + 500_000)))
-            self._mark(points[start:stop], out[start:stop])
+            self._mark(points[start:stop], out[start:stop], None if hits is None else hits[start:stop])
             start = stop
         return out
 
-    def _mark(self, points: list[np.ndarray], out: np.ndarray) -> None:
+    def _mark(self, points: list[np.ndarray], out: np.ndarray, hits: np.ndarray | None) -> None:
         sizes = np.array([len(p) + 1 for p in points])
         joined = np.full(sizes.sum(), 32, dtype=np.uint32)
         for p, end in zip(points, np.cumsum(sizes), strict=True):
@@ -66,12 +73,39 @@ class KernelModel:
             at = self.places[code + _offset(order)]
             here = np.flatnonzero(at >= 0)
             flat[row[here] + at[here]] = 1.0
+            if hits is not None:
+                hits += np.bincount(row[here] // self.width, minlength=len(points))
 
     def scores(self, texts: list[str]) -> np.ndarray:
-        seen = self.presence(texts)
+        return self._kernel(self.presence(texts)) @ self.weights
+
+    def _kernel(self, seen: np.ndarray) -> np.ndarray:
         norm = np.sqrt(np.maximum(seen.sum(axis=1), 1.0))
-        kernel = (seen @ self.landmarks) / norm[:, None]
-        return kernel @ self.weights
+        return (seen @ self.landmarks) / norm[:, None]
+
+    def evidence(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Regression values, and in columns the share of known n-grams, the kernel with the nearest landmark and the
+        margin of the best language to the second (to -1 if there is one language)."""
+        hits = np.zeros(len(texts))
+        kernel = self._kernel(self.presence(texts, hits))
+        values = kernel @ self.weights
+        ranked = np.sort(np.column_stack([values, np.full(len(texts), -1.0)]) if values.shape[1] == 1 else values, axis=1)
+        share = hits / np.array([ORDERS * (len(t.lower()) + 1) for t in texts])
+        return values, np.column_stack([share, kernel.max(axis=1), ranked[:, -1] - ranked[:, -2]])
+
+    def calibrate(self, texts: list[str]) -> None:
+        """Floors from labelled texts that the model was not fitted on; without such texts nothing is rejected."""
+        texts = [t for t in texts if has_letter(t) and len(t) >= LEAST_CHARS]
+        if texts:
+            seen = np.concatenate([self.evidence(texts[k : k + 256])[1] for k in range(0, len(texts), 256)])
+            self.floors = tuple(float(x) for x in np.quantile(seen, LOW, axis=0, method="lower") * SLACK)
+
+    def recognised(self, texts: list[str], least_score: float) -> np.ndarray:
+        """False where few n-grams are known, or where a text is both far from every landmark and between languages."""
+        values, seen = self.evidence(texts)
+        odd = (seen[:, 1] < self.floors[1]) & (seen[:, 2] < self.floors[2])
+        odd &= np.array([len(t) for t in texts]) >= LEAST_CHARS
+        return ((1 + values.max(axis=1)) / 2 >= least_score) & (seen[:, 0] >= self.floors[0]) & ~odd
 
 
 def _offset(order: int) -> int:
@@ -133,9 +167,12 @@ def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, r
     return model
 
 
-def training_sample(docs: DataFrame, per_language: int = 250, most_languages: int = 1000) -> tuple[list[str], list[str]]:
-    """At most `per_language` labelled rows of each language, by hash of the id.  Bounded, so it may reach the driver."""
-    labelled = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()).filter(id_remainder("doc_id", 4) != 2)
+def training_sample(docs: DataFrame, per_language: int = 250, most_languages: int = 1000, held_out: bool = False) -> tuple[list[str], list[str]]:
+    """At most `per_language` labelled rows of each language, by hash of the id.  Bounded, so it may reach the driver.
+
+    held_out: of the rows that are never trained on, instead.
+    """
+    labelled = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()).filter((id_remainder("doc_id", 4) == 2) == F.lit(held_out))
     labelled = labelled.select("lang", F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("h"), "text")
     counts = labelled.groupBy("lang").count().limit(most_languages + 1).collect()
     if len(counts) > most_languages:
@@ -191,9 +228,17 @@ def identify(docs: DataFrame, **sample) -> DataFrame:
 
 
 def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows: int = 256, **sample) -> DataFrame:
-    """The rows whose language is recognised: those that are not `und` and score at least `least_score`, unchanged."""
+    """The rows whose language is recognised: those that are not `und` and score at least `least_score`, unchanged.
+
+    Recognised texts also have enough known n-grams, and are not both far from all landmarks and between languages, by
+    the measure of held-out labelled rows.
+    """
     texts, labels = training_sample(docs, **sample)
-    shipped = docs.sparkSession.sparkContext.broadcast(fit(texts, labels) if texts else None)
+    model = fit(texts, labels) if texts else None
+    if model:
+        del texts, labels
+        model.calibrate(training_sample(docs, **sample | {"held_out": True})[0])
+    shipped = docs.sparkSession.sparkContext.broadcast(model)
     column = docs.columns.index("text")
 
     @lean
@@ -206,7 +251,7 @@ def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows:
                 at = [i for i, t in enumerate(rows) if t and has_letter(t)] if own else []
                 keep = np.zeros(len(rows), dtype=bool)
                 if at:
-                    keep[at] = (1 + own.scores([rows[i] for i in at]).max(axis=1)) / 2 >= least_score
+                    keep[at] = own.recognised([rows[i] for i in at], least_score)
                 yield batch.filter(pa.array(keep))
 
     return docs.mapInArrow(run, docs.schema)

@@ -1,5 +1,6 @@
 """The pipeline's stages against plain Python on the smallest tables."""
 
+import random
 import zlib
 
 import pytest
@@ -41,3 +42,18 @@ def test_run_gives_the_last_stage(spark, sf_dir, stages):
     out = corpus_pipeline.run(spark, sf_dir)
     digest = lambda df: sorted((r["doc_id"], zlib.crc32(r["ids_sha256"].encode())) for r in df.collect())
     assert digest(out) == digest(stages[-1])
+
+
+def test_unlearned_languages_go(spark):
+    """Texts in a script, in a language and in letters that no labelled row has."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    rng = random.Random(3)
+    planted = [
+        "Съешь же ещё этих мягких французских булок да выпей чаю и приходи завтра снова", "今日は天気がいいので散歩に行きましたそして友達に会いました",
+        "Όλοι οι άνθρωποι γεννιούνται ελεύθεροι και ίσοι στην αξιοπρέπεια", "wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw są oni obdarzeni rozumem",
+        " ".join("".join(rng.choice("bcdfghjklmnpqrstvwxz") for _ in range(rng.randint(3, 9))) for _ in range(40)),
+    ]
+    odd = spark.createDataFrame([(-1 - i, t, None) for i, t in enumerate(planted)], docs.schema)
+    kept = {r["doc_id"] for r in corpus_pipeline.keep_recognised(spark, docs.unionByName(odd), "").select("doc_id").collect()}
+    assert not kept & set(range(-len(planted), 0))
+    assert len(kept) >= 0.99 * docs.filter("text RLIKE '\\\\p{L}'").select("doc_id").distinct().count()

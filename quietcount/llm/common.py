@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import ctypes
 import functools
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -12,23 +11,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.sources.pinning import shared_dir
+from quietcount.sources.pinning import pinned, unpin  # noqa: F401 (for the operators)
 
 #: White space of the word rule shared by several operators: the space and U+0009 to U+000D.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def pinned(df: DataFrame) -> DataFrame:
-    """Write a frame as a Parquet table in the shared folder and read it again.
-
-    Cuts lineage in a way that survives lost executors, and makes later readers agree on one set of rows.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/quietcount-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def tidy() -> None:
     """Give memory that a task has freed back to the system: Python workers outlive their tasks."""
     pa.default_memory_pool().release_unused()
@@ -111,6 +99,18 @@ def id_remainder(column: str, modulus: int) -> Column:
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit(""))), F.lit(modulus)).cast("int")
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Column names that the frame doesn't have, whatever its columns are called."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def join_classes(rows: DataFrame, info: DataFrame, key: str, total: int, hot_share: int = 512) -> DataFrame:
     """Join rows to one row per class (`info` has the class's row count `n_members`), whatever the classes' sizes.
 

@@ -1,15 +1,17 @@
 """A hierarchical Pitman-Yor language model over words.
 
 Every word of the training part has a restaurant of its own for the words that follow it, and the start of a text has
-one.  They share one parent, the restaurant of all words, whose base measure is closed: known words and one unknown
-word.  Counts come from the whole training part of the corpus.  Seating is sampled by Gibbs sweeps: for every pair of
-words, the tables that the second fills in the first's restaurant are redrawn by the Chinese-restaurant rule given the
-parent's probability, then a word's tables in the parent given the customers that all contexts send.  Pairs depend on
-each other only through totals of restaurants and of words, which are aggregated after every sweep for the next one.
-Predictive probabilities are averaged over the sweeps that are kept.
-
-Texts are read once into blocks with a dictionary each; pairs are counted in blocks first.  Pairs, not tokens, meet the
-model by shuffle.  Words are 64-bit hashes between blocks.
+one.  They share one parent, the restaurant of all words, whose base measure spells a word byte by byte (bigrams of
+bytes, learned from the training words), so that it sums to one over all words, seen or not.  Counts come from the
+whole training part of the corpus.  Seating is sampled by Gibbs sweeps: for every pair of words, the tables that the
+second fills in the first's restaurant are drawn from their conditional law given all other tables, then a word's
+tables in the parent given the customers that all contexts send.  Totals of restaurants and of words are aggregated
+after every sweep for the next one.  Predictive probabilities use tables averaged over the sweeps that are kept.
+
+A pair that came once fills one table whatever the seating, so only pairs that came again take part in sweeps.  Texts
+are read once into blocks with a dictionary each.  Blocks send their distinct pairs as compressed lists, by partition of
+the first word (of both words where the first is very frequent), and get the pairs' tables back in the same order.
+Words are 64-bit hashes between blocks.
 """
 
 from __future__ import annotations
@@ -26,12 +28,18 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import id_remainder, lean, pinned, read_documents, splitmix, tidy
+from quietcount.llm.common import id_remainder, lean, pinned, read_documents, splitmix, tidy, unpin
 
-#: Base measure of the unknown word; the rest is shared by known words.
-UNKNOWN = 0.9
 #: The end as a word; as the word before, the start.
 END = b""
+#: Stands between words when they are spelled: no word contains it.
+_EDGE = 10
+#: Bytes that a word can have, and its end.
+_SYMBOLS = 256 - 6 + 1
+#: Up to so many customers of a dish their tables are drawn from the exact conditional law.
+EXACT = 64
+#: At most so many words, the most frequent ones, have their pairs spread over partitions by both words.
+HOT_WORDS = 65_536
 
 
 def word_hash(word: bytes) -> int:
@@ -43,6 +51,81 @@ def tokens(text: str | None) -> list[bytes]:
     return [*(text or "").encode("utf-8", "surrogatepass").lower().split(), END]
 
 
+# spelling
+
+
+def _letters(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Consecutive bytes of all words, each with its edges, as places in a 256 x 256 table, and where words start."""
+    raw = np.frombuffer(b"\n" + b"\n".join(words) + b"\n", dtype=np.uint8).astype(np.int64)
+    starts = np.concatenate([[0], np.cumsum([len(w) + 1 for w in words])[:-1]]).astype(np.int64)
+    return raw[:-1] * 256 + raw[1:], starts
+
+
+def spelling_table(counts: np.ndarray) -> np.ndarray:
+    """Natural logs of the next byte's chances from bigram counts, plus one half each."""
+    table = counts.reshape(256, 256) + 0.5
+    return np.log(table / (counts.reshape(256, 256).sum(axis=1, keepdims=True) + 0.5 * _SYMBOLS)).ravel()
+
+
+def spell(words: list[bytes], table: np.ndarray) -> np.ndarray:
+    """The base measure of each word."""
+    if not words:
+        return np.zeros(0)
+    pairs, starts = _letters(words)
+    return np.exp(np.add.reduceat(table[pairs], starts))
+
+
+# seating
+
+
+def stirling(discount: float, most: int) -> list[np.ndarray]:
+    """For n customers, logs of the summed weights of all seatings at 1..n tables (generalised Stirling numbers)."""
+    rows = [np.zeros(0), np.zeros(1)]
+    for n in range(1, most):
+        t = np.arange(1, n + 1)
+        stay = np.append(rows[n] + np.log(n - t * discount), -np.inf)
+        rows.append(np.logaddexp(stay, np.concatenate([[-np.inf], rows[n]])))
+    return rows
+
+
+def draw_tables(count: np.ndarray, others: np.ndarray, strength: float, discount: float, chance: np.ndarray, seed: np.ndarray) -> np.ndarray:
+    """Tables that `count` customers of one dish fill, given the tables of all other dishes of the restaurant.
+
+    chance: the parent's probability of the dish.  Up to EXACT customers a draw follows the conditional law, by the
+    weights of all seatings.  Beyond, customers are seated one after another, some at once by a rounded normal draw
+    from 32 seated on (an approximation).  Draws depend on seeds only.
+    """
+    tables = np.minimum(count, 1).astype(np.float64)
+    uniform = lambda s: (splitmix(s) >> np.uint64(11)).astype(np.float64) * 2.0**-53
+    weights = stirling(discount, EXACT)
+    for c in np.unique(count[(count > 1) & (count <= EXACT)]).astype(int):
+        whole = np.flatnonzero(count == c)
+        for start in range(0, len(whole), 4_000_000 // c):
+            at = whole[start : start + 4_000_000 // c]
+            steps = np.log(strength + discount * (others[at, None] + np.arange(c)[None, :])) + np.log(np.maximum(chance[at, None], 1e-300))
+            law = weights[c][None, :] + np.cumsum(steps, axis=1)
+            law = np.cumsum(np.exp(law - law.max(axis=1, keepdims=True)), axis=1)
+            tables[at] = 1 + (law[:, :-1] < uniform(seed[at])[:, None] * law[:, -1:]).sum(axis=1)
+    at = np.flatnonzero(count > EXACT)
+    seated, t, c, s = np.ones(len(at)), np.ones(len(at)), count[at].astype(np.float64), seed[at]
+    step = 0
+    while len(at):
+        h = np.minimum(np.maximum(1, seated // 32), c - seated)
+        pull = (strength + discount * (others[at] + t)) * chance[at]
+        p = pull / np.maximum(seated - discount * t + pull, 1e-300)
+        u = uniform(s + np.uint64(step))
+        v = uniform(s ^ np.uint64(0x5DEECE66D + step))
+        normal = np.sqrt(-2 * np.log(np.maximum(u, 1e-300))) * np.cos(2 * np.pi * v)
+        many = np.clip(np.rint(h * p + normal * np.sqrt(h * p * (1 - p))), 0, h)
+        t = t + np.where(h > 1, many, u < p)
+        seated = seated + h
+        done = seated >= c
+        tables[at[done]] = t[done]
+        at, seated, t, c, s = at[~done], seated[~done], t[~done], c[~done], s[~done]
+        step += 1
+    return tables
+
+
 @dataclass
 class Rates:
     """Discounts and strengths of contexts and of the parent, and the parent's totals."""
@@ -51,7 +134,6 @@ class Rates:
     d0: float
     parent_customers: float
     parent_tables: float
-    known: int
     n: int
     s1: float = 1.0
     s0: float = 1.0
@@ -59,109 +141,207 @@ class Rates:
     def parent_new(self) -> float:
         return (self.s0 + self.d0 * self.parent_tables) / (self.s0 + self.parent_customers)
 
-    def base(self) -> float:
-        return (1 - UNKNOWN) / max(1, self.known)
-
 
-def draw_tables(count: np.ndarray, pull: np.ndarray, discount: float, seed: np.ndarray) -> np.ndarray:
-    """Tables that `count` customers of one dish fill, seated one after another.
-
-    pull: strength and discounted tables of the restaurant times the parent's probability of the dish.  From 32
-    customers on, some are seated at once by a rounded normal draw.  Draws depend on seeds only.
-    """
-    tables = np.minimum(count, 1).astype(np.float64)
-    at = np.flatnonzero(count > 1)
-    seated, t, c, a, s = np.ones(len(at)), np.ones(len(at)), count[at].astype(np.float64), pull[at], seed[at]
-    step = 0
-    while len(at):
-        h = np.minimum(np.maximum(1, seated // 32), c - seated)
-        p = a / np.maximum(seated - discount * t + a, 1e-300)
-        u = (splitmix(s + np.uint64(step)) >> np.uint64(11)).astype(np.float64) * 2.0**-53
-        one = (u < p).astype(np.float64)
-        if (h > 1).any():
-            v = (splitmix(s ^ np.uint64(0x5DEECE66D + step)) >> np.uint64(11)).astype(np.float64) * 2.0**-53
-            normal = np.sqrt(-2 * np.log(np.maximum(u, 1e-300))) * np.cos(2 * np.pi * v)
-            many = np.clip(np.rint(h * p + normal * np.sqrt(h * p * (1 - p))), 0, h)
-            t = t + np.where(h > 1, many, one)
-        else:
-            t = t + one
-        seated = seated + h
-        done = seated >= c
-        if done.any():
-            tables[at[done]] = t[done]
-            keep = ~done
-            at, seated, t, c, a, s = at[keep], seated[keep], t[keep], c[keep], a[keep], s[keep]
-        step += 1
-    return tables
+# blocks
 
 
 def _planes(row: np.ndarray) -> bytes:
-    """32-bit codes byte plane by byte plane, which packs smaller."""
-    return row.astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes()
+    """32-bit numbers byte plane by byte plane, packed."""
+    return zstandard.ZstdCompressor(level=3).compress(row.astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes())
 
 
 def _from_planes(raw: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(4, -1).T).view("<i4").ravel()
+    return np.ascontiguousarray(np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), dtype=np.uint8).reshape(4, -1).T).view("<i4").ravel()
+
 
+def _long(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, dtype="<i8")
 
-BLOCKS = "block long, doc_id long, held_out boolean, codes binary, code int, word long, a int, b int, before long, after long, n long"
+
+BLOCKS = "block long, doc_id array<long>, held_out array<boolean>, codes binary, words binary, n_tokens long"
 
 
 @lean
 def _blocks(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.RecordBatch]:
-    """Rows of documents (codes), of words (hashes) and of pairs of words (n: how often in training), block by block."""
+    """A row for each block: its documents, their words as codes, and the words by code (the end is code 0)."""
     place = TaskContext.get().partitionId() << 24
-    press = zstandard.ZstdCompressor(level=3)
-    names = [c.split()[0] for c in BLOCKS.split(", ")]
-    types = [{"long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_(), "binary": pa.binary()}[c.split()[1]] for c in BLOCKS.split(", ")]
-
-    def packed(block: int, columns: dict, n: int) -> pa.RecordBatch:
-        columns["block"] = np.full(n, block)
-        return pa.RecordBatch.from_arrays([pa.array(columns[c], t) if c in columns else pa.nulls(n, t) for c, t in zip(names, types, strict=True)], names)
-
-    def pairs(codes: dict, docs: list, held: bool) -> tuple[np.ndarray, np.ndarray]:
-        rows = [row for _, out, row in docs if out == held]
-        keys = np.empty(sum(map(len, rows)), dtype=np.int64)
-        at = 0
-        for row in rows:
-            keys[at : at + len(row)] = row
-            keys[at] += codes[END] * len(codes)
-            keys[at + 1 : at + len(row)] += row[:-1].astype(np.int64) * len(codes)
-            at += len(row)
-        return np.unique(keys, return_counts=True)
-
-    def finish(block: int, codes: dict, docs: list) -> Iterator[pa.RecordBatch]:
-        for start in range(0, len(docs), 1024):
-            part = docs[start : start + 1024]
-            yield packed(block, {"doc_id": [d for d, _, _ in part], "held_out": [h for _, h, _ in part], "codes": [press.compress(_planes(r)) for _, _, r in part]}, len(part))
-        words = np.fromiter(map(word_hash, codes), dtype=np.int64, count=len(codes))
-        for start in range(0, len(words), 50_000):
-            part = words[start : start + 50_000]
-            yield packed(block, {"code": np.arange(start, start + len(part), dtype=np.int32), "word": part}, len(part))
-        known, times = pairs(codes, docs, False)
-        asked = np.setdiff1d(pairs(codes, docs, True)[0], known, assume_unique=True)
-        for keys, n in ((known, times), (asked, np.zeros(len(asked), dtype=np.int64))):
-            for start in range(0, len(keys), 50_000):
-                a, b = np.divmod(keys[start : start + 50_000], len(codes))
-                yield packed(block, {"a": a.astype(np.int32), "b": b.astype(np.int32), "before": words[a], "after": words[b], "n": n[start : start + 50_000]}, len(a))
-
-    codes: dict[bytes, int] = {}
-    docs, chars = [], 0
+    pack = zstandard.ZstdCompressor(level=3).compress
+
+    def row() -> pa.RecordBatch:
+        columns = [pa.array([place], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([outs], pa.list_(pa.bool_())), pa.array([_planes(np.concatenate(rows))], pa.binary()), pa.array([pack(b"\n".join(codes))], pa.binary()), pa.array([sum(map(len, rows))], pa.int64())]
+        return pa.RecordBatch.from_arrays(columns, [c.split()[0] for c in BLOCKS.split(", ")])
+
+    codes: dict[bytes, int] = {END: 0}
+    ids, outs, rows, chars = [], [], [], 0
     for batch in batches:
-        ids, held = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        for doc_id, out, text in zip(ids, held, batch.column(2), strict=True):
+        for doc_id, out, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
             text = text.as_py() or ""
-            if docs and chars + len(text) > most_chars:
-                yield from finish(place, codes, docs)
-                place, codes, docs, chars = place + 1, {}, [], 0
+            if rows and chars + len(text) > most_chars:
+                yield row()
+                place, codes, ids, outs, rows, chars = place + 1, {END: 0}, [], [], [], 0
             known = codes.setdefault
-            docs.append((doc_id, out, np.array([known(w, len(codes)) for w in tokens(text)], dtype=np.int32)))
+            rows.append(np.array([known(w, len(codes)) for w in tokens(text)], dtype=np.int32))
+            ids.append(doc_id)
+            outs.append(out)
             chars += len(text)
-    if docs:
-        yield from finish(place, codes, docs)
+    if rows:
+        yield row()
+
+
+class Block:
+    """A block's arrays, from its row."""
+
+    def __init__(self, codes: bytes, words: bytes, held_out: list[bool]):
+        self.codes = _from_planes(codes)
+        self.words = zstandard.ZstdDecompressor().decompress(words).split(b"\n")
+        self.hashes = np.fromiter(map(word_hash, self.words), dtype=np.int64, count=len(self.words))
+        self.ends = np.flatnonzero(self.codes == 0) + 1
+        self.lengths = np.diff(self.ends, prepend=0)
+        self.train = np.repeat(~np.array(held_out, dtype=bool), self.lengths)
+
+    def in_training(self) -> np.ndarray:
+        return np.bincount(self.codes[self.train], minlength=len(self.words))
+
+    def pairs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Codes before and after and times in training of the distinct pairs, and each token's pair."""
+        before = np.concatenate([self.codes[-1:], self.codes[:-1]])  # a text's last code is the end, before a word the start
+        keys, of_token = np.unique(before * np.int64(len(self.words)) + self.codes, return_inverse=True)
+        a, b = np.divmod(keys, len(self.words))
+        return a, b, np.bincount(of_token[self.train], minlength=len(keys)), of_token
+
+    def dealt(self, a: np.ndarray, b: np.ndarray, parts: int, hot: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        """Each pair's partition, and the order by partition and hashes in which pairs are sent."""
+        before, after = self.hashes[a], self.hashes[b]
+        spread = np.ones(len(a), dtype=np.uint64)
+        if len(hot[0]):
+            at = np.minimum(np.searchsorted(hot[0], before), len(hot[0]) - 1)
+            spread = np.where(hot[0][at] == before, hot[1][at], 1).astype(np.uint64)
+        with np.errstate(over="ignore"):
+            part = ((splitmix(before.view(np.uint64)) + splitmix(after.view(np.uint64)) % spread) % np.uint64(parts)).astype(np.int32)
+        return part, np.lexsort((after, before, part))
+
+
+def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, Block]]:
+    for batch in batches:
+        for block, held, codes, words in zip(*(batch.column(c) for c in ("block", "held_out", "codes", "words")), strict=True):
+            yield block.as_py(), Block(codes.as_py(), words.as_py(), held.as_py())
+
+
+@lean
+def _bigrams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for _, block in _each(batches):
+        known = [w for w, n in zip(block.words, block.in_training(), strict=True) if n]
+        counts = np.bincount(_letters(known)[0]) if known else np.zeros(0, dtype=np.int64)
+        at = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(counts[at], pa.int64())], ["at", "n"])
+
+
+def _dictionary(blocks: DataFrame, table: np.ndarray | None) -> DataFrame:
+    """word, n, g (times in training and base measure) of the blocks' training words, or block, code, word of all."""
+    shipped = blocks.sparkSession.sparkContext.broadcast(table)  # 256 x 256
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for name, block in _each(batches):
+            n, g = block.in_training(), spell(block.words, shipped.value) if shipped.value is not None else None
+            at = np.arange(len(n)) if g is None else np.flatnonzero(n)
+            for start in range(0, len(at), 50_000):
+                part = at[start : start + 50_000]
+                word = pa.array(block.hashes[part])
+                if g is None:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), name)), pa.array(part, pa.int32()), word], ["block", "code", "word"])
+                else:
+                    yield pa.RecordBatch.from_arrays([word, pa.array(n[part], pa.int64()), pa.array(g[part])], ["after", "n", "g"])
+
+    slim = blocks.select("block", "held_out", "codes", "words")
+    return slim.mapInArrow(run, "block long, code int, word long" if table is None else "after long, n long, g double")
+
+
+# pairs
+
+SENT = "p int, block long, contexts binary, lengths binary, afters binary, code binary, n binary"
+MET = "p int, k int, u int, before long, after long, c long, customers long, singles long, block long, times binary, at binary, context binary, context_customers binary, context_singles binary"
+
+
+def _table(schema: str, n: int, columns: dict) -> dict:
+    kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary()}
+    names = [c.split() for c in schema.split(", ")]
+    return {name: pa.array(columns[name], kinds[kind]) if name in columns else pa.nulls(n, kinds[kind]) for name, kind in names}
 
 
-def _discount(ones: int, twos: int) -> float:
+def _sent(blocks: DataFrame, parts: int, hot: tuple[np.ndarray, np.ndarray]) -> DataFrame:
+    """Each block's distinct pairs for each partition: contexts, how many pairs each has, and what follows."""
+    shipped = blocks.sparkSession.sparkContext.broadcast(hot)  # bounded by HOT_WORDS
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for name, block in _each(batches):
+            a, b, n, _ = block.pairs()
+            part, order = block.dealt(a, b, parts, shipped.value)
+            cuts = np.searchsorted(part[order], np.arange(parts + 1))
+            for p in np.flatnonzero(np.diff(cuts)):
+                own = order[cuts[p] : cuts[p + 1]]
+                contexts, lengths = _runs(block.hashes[a[own]])
+                afters, code = np.unique(block.hashes[b[own]], return_inverse=True)
+                row = {"p": [p], "block": [name], "contexts": [contexts.tobytes()], "lengths": [_planes(lengths)], "afters": [afters.tobytes()], "code": [_planes(code)], "n": [_planes(n[own])]}
+                yield pa.RecordBatch.from_pydict(_table(SENT, 1, row))
+
+    return blocks.select("block", "held_out", "codes", "words").mapInArrow(run, SENT)
+
+
+def _runs(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Values and lengths of runs."""
+    heads = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1]])) if len(values) else np.zeros(0, dtype=np.int64)
+    return values[heads], np.diff(np.append(heads, len(values)))
+
+
+def _merge(hot: np.ndarray):
+    """Of one partition's lists: a row for each pair that came again, for contexts of such pairs, and for each list."""
+
+    def run(table: pa.Table) -> pa.Table:
+        lists = sorted(table.to_pylist(), key=lambda r: r["block"])
+        p = lists[0]["p"]
+        before = np.concatenate([np.repeat(_long(r["contexts"]), _from_planes(r["lengths"])) for r in lists])
+        after = np.concatenate([_long(r["afters"])[_from_planes(r["code"])] for r in lists])
+        n = np.concatenate([_from_planes(r["n"]) for r in lists])
+        sizes = [int(_from_planes(r["lengths"]).sum()) for r in lists]
+        order = np.lexsort((after, before))
+        head = np.concatenate([[True], (before[order][1:] != before[order][:-1]) | (after[order][1:] != after[order][:-1])])
+        pair = np.empty(len(order), dtype=np.int64)
+        pair[order] = np.cumsum(head) - 1
+        u, v = before[order][head], after[order][head]
+        c = np.bincount(pair, weights=n, minlength=len(u)).astype(np.int64)
+        again = np.flatnonzero(c > 1)
+        k = np.zeros(len(u), dtype=np.int64)
+        k[again] = np.arange(len(again))
+        contexts, of_pair = np.unique(u, return_inverse=True)
+        customers = np.bincount(of_pair, weights=c, minlength=len(contexts)).astype(np.int64)
+        singles = np.bincount(of_pair[c == 1], minlength=len(contexts))
+        out = [_table(MET, len(again), {"p": np.full(len(again), p), "k": np.arange(len(again)), "u": of_pair[again], "before": u[again], "after": v[again], "c": c[again]})]
+        named = np.union1d(of_pair[again], np.flatnonzero(np.isin(contexts, hot)))
+        out.append(_table(MET, len(named), {"before": contexts[named], "customers": customers[named], "singles": singles[named]}))
+        ends = np.cumsum(sizes)
+        rows = {x: [] for x in ("p", "block", "times", "at", "context", "context_customers", "context_singles")}
+        for r, end, size in zip(lists, ends, sizes, strict=True):
+            own = pair[end - size : end]
+            asked = np.searchsorted(contexts, _long(r["contexts"]))
+            rows["p"].append(p)
+            rows["block"].append(r["block"])
+            rows["times"].append(_planes(c[own]))
+            rows["at"].append(_planes(k[own[c[own] > 1]]))
+            rows["context"].append(_planes(asked))
+            rows["context_customers"].append(customers[asked].astype("<i8").tobytes())
+            rows["context_singles"].append(_planes(singles[asked]))
+        out.append(_table(MET, len(lists), rows))
+        return pa.concat_tables([pa.table(x) for x in out])
+
+    return run
+
+
+# sweeps
+
+
+def _discount(ones: float, twos: float) -> float:
     """From how many dishes came once and twice; held to the open unit interval."""
     return min(0.95, max(0.05, ones / (ones + 2 * twos))) if ones else 0.5
 
@@ -178,6 +358,11 @@ def _gathered(batches: Iterator[pa.RecordBatch], rows: int = 200_000) -> Iterato
         yield pa.Table.from_batches(held)
 
 
+def _turned(turn: int) -> np.uint64:
+    with np.errstate(over="ignore"):
+        return np.uint64(turn + 1) * np.uint64(0xD1B54A32D192ED03)
+
+
 def _seat(state: DataFrame, rates: Rates, turn: int, keep: bool) -> DataFrame:
     """Pairs with the tables of one sweep, and their sum over the sweeps kept so far."""
     d1, s1 = rates.d1, rates.s1
@@ -185,117 +370,177 @@ def _seat(state: DataFrame, rates: Rates, turn: int, keep: bool) -> DataFrame:
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in _gathered(batches):
-            before, after, count, total, tables, parent = (c.to_numpy() for c in part.columns)
+            p, k, u, before, after, count, t, total, tables, parent = (c.to_numpy() for c in part.columns)
             with np.errstate(over="ignore"):
-                seed = splitmix(splitmix(before.view(np.uint64)) + after.view(np.uint64) + np.uint64(turn) * np.uint64(0xD1B54A32D192ED03))
-            filled = draw_tables(count, (s1 + d1 * tables) * parent, d1, seed)
-            columns = [before, after, count, filled, total + filled if keep else total]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["before", "after", "c", "t", "total"])
+                seed = splitmix(splitmix(before.view(np.uint64)) + after.view(np.uint64) + _turned(turn))
+            filled = draw_tables(count, np.maximum(tables - t, 0), s1, d1, parent, seed)
+            columns = [p, k, u, before, after, count, filled, total + filled if keep else total]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["p", "k", "u", "before", "after", "c", "t", "total"])
 
-    return state.select("before", "after", "c", "total", "tables", "parent").mapInArrow(run, "before long, after long, c long, t double, total double")
+    columns = state.select("p", "k", "u", "before", "after", "c", "t", "total", "tables", "parent")
+    return columns.mapInArrow(run, "p int, k int, u int, before long, after long, c long, t double, total double")
 
 
-def _seat_parent(sent: DataFrame, rates: Rates, turn: int) -> DataFrame:
-    pull, d0 = (rates.s0 + rates.d0 * rates.parent_tables) * rates.base(), rates.d0
+def _seat_words(sent: DataFrame, rates: Rates, turn: int) -> DataFrame:
+    """after, g, sent, top: tables of words in the parent."""
+    d0, s0, tables = rates.d0, rates.s0, rates.parent_tables
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in _gathered(batches):
-            word, customers = (c.to_numpy() for c in part.columns)
-            top = draw_tables(customers, np.full(len(word), pull), d0, splitmix(word.view(np.uint64) + np.uint64(turn)))
-            yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(customers), pa.array(top)], ["after", "sent", "top"])
+            word, g, customers = (c.to_numpy() for c in part.columns)
+            with np.errstate(over="ignore"):
+                seed = splitmix(word.view(np.uint64) + _turned(turn))
+            top = draw_tables(customers, np.full(len(word), max(0.0, tables - 1)), s0, d0, g, seed)
+            yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(g), pa.array(customers), pa.array(top)], ["after", "g", "sent", "top"])
 
-    return sent.select("after", "sent").mapInArrow(run, "after long, sent double, top double")
+    return sent.select("after", "g", F.col("sent").cast("double").alias("sent")).mapInArrow(run, "after long, g double, sent double, top double")
 
 
 def _parent(rates: Rates):
-    return (F.col("sent") - rates.d0 * F.col("top")) / (rates.s0 + rates.parent_customers) + rates.parent_new() * rates.base()
-
-
-def seatings(pairs: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, DataFrame, Rates]:
-    """Of counted pairs (before, after, c): seated pairs, words with their parent's probability, contexts, rates."""
-    words = pinned(pairs.groupBy("after").agg(F.sum("c").alias("c"), F.count(F.lit(1)).alias("contexts")))
-    times = lambda c, n: F.sum(F.when(F.col(c) == n, 1).otherwise(0))
-    two = pairs.agg(times("c", 1), times("c", 2), F.count(F.lit(1)), F.sum("c")).first()
-    one = words.agg(times("contexts", 1), times("contexts", 2), F.count(F.lit(1))).first()
-    n, known = int(two[3] or 0), int(one[2])
-    rates = Rates(_discount(int(two[0] or 0), int(two[1] or 0)), _discount(int(one[0] or 0), int(one[1] or 0)), float(two[2]), float(known), known, n)
-    tables = pairs.groupBy("before").agg(F.count(F.lit(1)).cast("double").alias("tables"))
-    parents = words.select("after", (F.col("c") / max(1, n)).alias("parent"))
-    seated, tops = pairs.withColumn("total", F.lit(0.0)), []
+    return (F.col("sent") - rates.d0 * F.col("top")) / (rates.s0 + rates.parent_customers) + F.lit(rates.parent_new()) * F.col("g")
+
+
+def _sums(df: DataFrame, *columns: str) -> list[float]:
+    return [float(x or 0) for x in df.agg(*[F.sum(c) for c in columns]).first()]
+
+
+def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, Rates]:
+    """Of pairs that came again (p, k, u, before, after, c), their contexts (before, singles) and all words (after, c, g):
+    the pairs with `total`, their tables summed over kept sweeps; the words with their parent's probability; rates.
+    """
+    of_again = again.groupBy("after").agg(F.sum("c").alias("in_again"), F.count(F.lit(1)).alias("n_again"))
+    words = words.join(of_again, "after", "left").fillna(0, ["in_again", "n_again"])
+    words = pinned(words.select("after", "c", "g", (F.col("c") - F.col("in_again")).alias("singles"), "n_again"))
+    met = lambda n: F.when(F.col("singles") + F.col("n_again") == n, 1)
+    n, ones, word_ones, word_twos = _sums(words.withColumn("one", met(1)).withColumn("two", met(2)), "c", "singles", "one", "two")
+    pairs, twos = _sums(again.select(F.lit(1).alias("x"), F.when(F.col("c") == 2, 1).alias("two")), "x", "two")
+    rates = Rates(_discount(ones, twos), _discount(word_ones, word_twos), ones + pairs, float(words.count()), int(n))
+    moving = pinned(words.filter("n_again > 0").select("after", "c", "g", "singles"))
+    still = words.filter("n_again = 0").select("after", "g", F.col("c").alias("sent"))
+    state = again.select("p", "k", "u", "before", "after", "c", F.lit(1.0).alias("t"), F.lit(0.0).alias("total"))
+    parents = moving.select("after", (F.col("c") / F.lit(max(1.0, n))).alias("parent"))
+    tops, sums_kept = [], []
     for turn in range(sweeps):
-        seated = pinned(_seat(seated.join(tables, "before").join(parents, "after"), rates, turn, turn >= sweeps - kept))
-        top = pinned(_seat_parent(seated.groupBy("after").agg(F.sum("t").alias("sent")), rates, turn))
-        sums = top.agg(F.sum("sent"), F.sum("top")).first()
-        rates.parent_customers, rates.parent_tables = float(sums[0] or 0), float(sums[1] or 0)
-        tables = seated.groupBy("before").agg(F.sum("t").alias("tables"))
+        keep = turn >= sweeps - kept
+        tables = contexts.join(state.groupBy("before").agg(F.sum("t").alias("more")), "before").select("before", (F.col("singles") + F.col("more")).alias("tables"))
+        old, state = state, pinned(_seat(state.join(tables, "before").join(parents, "after"), rates, turn, keep))
+        sent = state.groupBy("after").agg(F.sum("t").alias("more")).join(moving, "after").select("after", "g", (F.col("singles") + F.col("more")).alias("sent"))
+        top = pinned(_seat_words(sent, rates, turn))
+        rest = _seat_words(still, rates, turn)  # words whose pairs all came once: drawn where they are read
+        sums = [x + y for x, y in zip(_sums(top, "sent", "top"), _sums(rest, "sent", "top"), strict=True)]
+        if turn:
+            unpin(old)
+        if keep:
+            tops += [top, rest]
+            sums_kept.append(sums)
+        rates.parent_customers, rates.parent_tables = sums
         parents = top.select("after", _parent(rates).alias("parent"))
-        if turn >= sweeps - kept:
-            tops.append(top.withColumn("sum_sent", F.lit(rates.parent_customers)).withColumn("sum_top", F.lit(rates.parent_tables)))
+    rates.parent_customers, rates.parent_tables = (float(x) for x in np.mean(sums_kept, axis=0))
     every = tops[0]
     for top in tops[1:]:
         every = every.unionByName(top)
-    ends = every.agg(F.avg("sum_sent"), F.avg("sum_top")).first()
-    rates.parent_customers, rates.parent_tables = float(ends[0] or 0), float(ends[1] or 0)
     mean = every.groupBy("after").agg(F.avg("sent").alias("sent"), F.avg("top").alias("top"))
-    words = words.join(mean, "after").select("after", "c", _parent(rates).alias("parent"))
-    contexts = seated.groupBy("before").agg(F.sum("c").alias("customers"), (F.sum("total") / kept).alias("tables"))
-    return seated.select("before", "after", (F.col("c") - rates.d1 * F.col("total") / kept).alias("own")), words, contexts, rates
+    return state, words.join(mean, "after").select("after", "c", "g", _parent(rates).alias("parent")), rates
+
+
+# scores
+
+ANSWERS = "block long, p int, times binary, totals binary, customers binary, tables binary"
+SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+
+
+def _answer(kept: int):
+    """For every list that a partition got: each pair's times and summed tables, each context's customers and tables."""
+
+    def run(lists: pa.Table, pairs: pa.Table) -> pa.Table:
+        k, u, total = (pairs.column(c).to_numpy() for c in ("k", "u", "total"))
+        of_pair = np.zeros(len(k), dtype=np.int64)
+        of_pair[k] = np.rint(total)
+        rows = {x: [] for x in ("block", "p", "times", "totals", "customers", "tables")}
+        for r in lists.to_pylist():
+            context = _from_planes(r["context"])
+            of_context = np.bincount(u, weights=total, minlength=int(max(context.max(initial=0), u.max(initial=0))) + 1)
+            rows["block"].append(r["block"])
+            rows["p"].append(r["p"])
+            rows["times"].append(r["times"])
+            rows["totals"].append(_planes(of_pair[_from_planes(r["at"])]))
+            rows["customers"].append(r["context_customers"])
+            rows["tables"].append((_from_planes(r["context_singles"]).astype(np.int64) * kept + np.rint(of_context[context]).astype(np.int64)).astype("<i8").tobytes())
+        return pa.table(_table(ANSWERS, len(rows["p"]), rows))
+
+    return run
 
 
-def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int = 5, sweeps: int = 4, kept: int = 2, block_chars: int = 48_000_000) -> DataFrame:
+def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int = 5, sweeps: int = 4, kept: int = 2, block_chars: int = 24_000_000, part_tokens: int = 1_000_000) -> DataFrame:
     """The columns of the contract for every row: counts, the base score and the model's log10 probability.
 
-    A null or empty text is its end alone; repeated rows count and score each; an empty table gives no rows; without
-    training rows every token is the unknown word.
+    A null or empty text is its end alone; very long texts are one document of one block; repeated rows count and
+    score each; an empty table gives no rows; without training rows the spelling alone scores.  Other columns are
+    ignored.
     """
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (id_remainder("doc_id", modulus) == held_out_remainder).alias("held_out"), "text")
     blocks = pinned(slim.mapInArrow(lambda batches: _blocks(batches, block_chars), BLOCKS))
-    entries = blocks.filter("before IS NOT NULL")
-    pairs = pinned(entries.filter("n > 0").groupBy("before", "after").agg(F.sum("n").alias("c")))
-    seated, words, contexts, rates = seatings(pairs, sweeps, kept)
-    room = rates.s1 + F.col("customers")
-    facts = words.withColumnRenamed("after", "word").join(contexts.select(F.col("before").alias("word"), room.alias("room"), ((rates.s1 + rates.d1 * F.col("tables")) / room).alias("new")), "word", "full")
-    met_words = blocks.filter("word IS NOT NULL").select("block", "code", "word").join(facts, "word", "left")
-    met_words = met_words.select(F.col("block").alias("of_block"), F.lit(None).cast("int").alias("a"), F.col("code").alias("b"), F.coalesce("c", F.lit(0)).alias("c"), F.col("parent").alias("x"), "new", "room")
-    met_pairs = entries.select("block", "a", "b", "before", "after").join(seated, ["before", "after"])
-    met_pairs = met_pairs.select(F.col("block").alias("of_block"), "a", "b", F.lit(None).cast("long").alias("c"), F.col("own").alias("x"), F.lit(None).cast("double").alias("new"), F.lit(None).cast("double").alias("room"))
-    met = met_words.unionByName(met_pairs)
-    n, v, unseen = rates.n, rates.known, rates.parent_new() * UNKNOWN
+    spelled = blocks.select("block", "held_out", "codes", "words")
+    bigrams = np.zeros(65_536)
+    for row in spelled.mapInArrow(_bigrams, "at int, n long").groupBy("at").agg(F.sum("n").alias("n")).collect():  # 65,536 rows at most
+        bigrams[row["at"]] = row["n"]
+    table = spelling_table(bigrams)
+    words = pinned(_dictionary(blocks, table).groupBy("after").agg(F.sum("n").alias("c"), F.max("g").alias("g")))
+    all_tokens = int(_sums(blocks, "n_tokens")[0])
+    parts, most = max(1, -(-all_tokens // part_tokens)), part_tokens / 4
+    frequent = words.filter(F.col("c") > max(most, all_tokens / HOT_WORDS)).select("after", "c").orderBy("after").collect()  # HOT_WORDS at most
+    hot = np.array([r["after"] for r in frequent], dtype=np.int64), np.array([-(-r["c"] // most) for r in frequent], dtype=np.int64)
+    met = pinned(_sent(blocks, parts, hot).groupBy("p").applyInArrow(_merge(hot[0]), MET))
+    again = met.filter("k IS NOT NULL").select("p", "k", "u", "before", "after", "c")
+    contexts = met.filter("customers IS NOT NULL").groupBy("before").agg(F.sum("customers").alias("customers"), F.sum("singles").alias("singles"))
+    state, facts, rates = seatings(again, contexts, words, sweeps, kept)
+    lists = met.filter("times IS NOT NULL").select("p", "block", "times", "at", "context", "context_customers", "context_singles")
+    answers = lists.groupBy("p").cogroup(state.select("p", "k", "u", "total").groupBy("p")).applyInArrow(_answer(kept), ANSWERS)
+    spread = {}
+    if len(hot[0]):
+        few = F.broadcast(docs.sparkSession.createDataFrame([(int(w),) for w in hot[0]], "before long"))
+        more = state.join(few, "before").groupBy("before").agg(F.sum("total").alias("total"))
+        for r in contexts.join(few, "before").join(more, "before", "left").collect():
+            spread[r["before"]] = (r["customers"], r["singles"] * kept + int(r["total"] or 0))
+    known = _dictionary(blocks, None).join(facts.select(F.col("after").alias("word"), "c", "parent"), "word")
+    known = known.select(F.col("block").alias("of_block"), "code", "c", "parent")
+    right = known.unionByName(answers.withColumnRenamed("block", "of_block"), allowMissingColumns=True)
+    n, v, new_word, s1, d1 = rates.n, facts.count(), rates.parent_new(), rates.s1, rates.d1
 
     def read(left: pa.Table, right: pa.Table) -> pa.Table:
-        of_word = right.filter(pa.compute.is_null(right.column("a")))
-        of_pair = right.filter(pa.compute.is_valid(right.column("a")))
-        code, size = of_word.column("b").to_numpy(), of_word.num_rows
-        c, parent, new, room = np.zeros(size, dtype=np.int64), np.zeros(size), np.zeros(size), np.zeros(size)
+        (row,) = left.to_pylist()
+        block = Block(row["codes"], row["words"], row["held_out"])
+        of_word = right.filter(pa.compute.is_valid(right.column("code")))
+        size = len(block.words)
+        c, parent = np.zeros(size, dtype=np.int64), new_word * spell(block.words, table)
+        code = of_word.column("code").to_numpy()
         c[code] = of_word.column("c").to_numpy()
-        parent[code] = of_word.column("x").fill_null(unseen).to_numpy()
-        new[code] = of_word.column("new").fill_null(1.0).to_numpy()
-        room[code] = of_word.column("room").fill_null(1.0).to_numpy()
-        a = of_pair.column("a").to_numpy()
-        key = a * np.int64(size) + of_pair.column("b").to_numpy()
-        own = of_pair.column("x").to_numpy() / room[a]
-        order = np.argsort(key)
-        key, own = np.append(key[order], np.iinfo(np.int64).max), np.append(own[order], 0.0)
-        base = np.log10((c + 0.5) / (n + 0.5 * (v + 1)))
-        open_ = zstandard.ZstdDecompressor()
-        rows = {"n_tokens": [], "n_known": [], "base_score": [], "score": []}
-        for packed in left.column("codes"):
-            row = _from_planes(open_.decompress(packed.as_py()))
-            before = np.concatenate([row[-1:], row[:-1]])  # a text's last code is the end, which as the word before is the start
-            asked = before * np.int64(size) + row
-            at = np.searchsorted(key, asked)
-            chance = np.where(key[at] == asked, own[at], 0.0) + new[before] * parent[row]
-            rows["n_tokens"].append(len(row))
-            rows["n_known"].append(int((c[row] > 0).sum()))
-            rows["base_score"].append(float(base[row].sum()))
-            rows["score"].append(float(np.log10(chance).sum()))
-        del of_word, of_pair, right
+        parent[code] = of_word.column("parent").to_numpy()
+        a, b, _, of_token = block.pairs()
+        part, order = block.dealt(a, b, parts, hot)
+        cuts = np.searchsorted(part[order], np.arange(parts + 1))
+        mass, customers, tables = np.zeros(len(a)), np.zeros(size), np.zeros(size)
+        for r in right.filter(pa.compute.is_valid(right.column("p"))).select(["p", "times", "totals", "customers", "tables"]).to_pylist():
+            own = order[cuts[r["p"]] : cuts[r["p"] + 1]]
+            times = _from_planes(r["times"]).astype(np.float64)
+            filled = np.minimum(times, 1.0)
+            filled[times > 1] = _from_planes(r["totals"]) / kept
+            mass[own] = times - d1 * filled
+            heads = a[own][np.concatenate([[True], a[own][1:] != a[own][:-1]])]
+            customers[heads], tables[heads] = _long(r["customers"]), _long(r["tables"]) / kept
+        for i in np.flatnonzero(np.isin(block.hashes, hot[0])):
+            if (whole := spread.get(int(block.hashes[i]))) is not None:
+                customers[i], tables[i] = whole[0], whole[1] / kept
+        chance = mass[of_token] / (s1 + customers)[a[of_token]] + ((s1 + d1 * tables) / (s1 + customers))[a[of_token]] * parent[b[of_token]]
+        starts = block.ends - block.lengths
+        add = lambda x: np.add.reduceat(x, starts)
+        base = np.log10((c + 0.5) / (n + 0.5 * (v + 1)))[block.codes]
+        columns = [row["doc_id"], row["held_out"], block.lengths, add((c[block.codes] > 0).astype(np.int64)), np.full(len(starts), n), add(base), add(np.log10(chance))]
         tidy()
-        return pa.table({"doc_id": left.column("doc_id"), "held_out": left.column("held_out"), "n_tokens": pa.array(rows["n_tokens"], pa.int64()), "n_known": pa.array(rows["n_known"], pa.int64()), "train_tokens": pa.array([n] * len(left), pa.int64()), "base_score": pa.array(rows["base_score"], pa.float64()), "score": pa.array(rows["score"], pa.float64())})
+        return pa.table([pa.array(x) if not isinstance(x, list) else pa.array(x, t) for x, t in zip(columns, (pa.int64(), pa.bool_(), *[None] * 5), strict=True)], names=[x.split()[0] for x in SCORES.split(", ")])
 
-    texts = blocks.filter("codes IS NOT NULL").select(F.col("block").alias("in_block"), "doc_id", "held_out", "codes")
-    return texts.groupBy("in_block").cogroup(met.groupBy("of_block")).applyInArrow(read, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return blocks.groupBy("block").cogroup(right.groupBy("of_block")).applyInArrow(read, SCORES)
 
 
 def perplexity(scored: DataFrame) -> DataFrame:

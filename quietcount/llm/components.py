@@ -5,35 +5,46 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import pinned
+from quietcount.llm.common import pinned, unpin
 
+#: A node with more than 1 / HUBS of all edges is a hub; there are 2 * HUBS of them at most.
+HUBS = 512
 
-def _large_star(edges: DataFrame) -> DataFrame:
+
+def _to_least(rows: DataFrame, least: DataFrame, total: int) -> DataFrame:
+    """Rows (u, v) with their u's least neighbour m.  Rows of hubs meet it by broadcast, all others by shuffle."""
+    most = max(1, total // HUBS)
+    hubs = F.broadcast(least.filter(F.col("n") > most).select("u", F.col("m").alias("hub_m")))
+    marked = rows.join(hubs, "u", "left")
+    rest = marked.filter("hub_m IS NULL").join(least.filter(F.col("n") <= most).select("u", "m"), "u")
+    return marked.filter("hub_m IS NOT NULL").select("u", "v", F.col("hub_m").alias("m")).unionByName(rest.select("u", "v", "m"))
+
+
+def _large_star(edges: DataFrame, total: int) -> DataFrame:
     both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-    return both.filter(F.col("v") > F.col("u")).join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count(F.lit(1)).alias("n"))
+    return _to_least(both.filter(F.col("v") > F.col("u")), least, total).select(F.col("v").alias("u"), F.col("m").alias("v"))
 
 
-def _small_star(edges: DataFrame) -> DataFrame:
+def _small_star(edges: DataFrame, total: int) -> DataFrame:
     down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
-    moved = down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    least = down.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
+    moved = _to_least(down, least, total).select(F.col("v").alias("u"), F.col("m").alias("v"))
     return moved.unionByName(least.select("u", F.col("m").alias("v")))
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """Edges (u long, v long) -> (node, component): every node with an edge, and the least node it reaches."""
+def components(edges: DataFrame) -> DataFrame:
+    """Edges (u long, v long) -> (node, component): every node with an edge, and the least node it reaches.
+
+    Steps go on until edges stay as they are; their number grows with the square of the logarithm of the nodes at most.
+    """
     edges = pinned(edges.select("u", "v").filter("u <> v").distinct())
-    before = None
-    for _ in range(most_rounds):
-        step = _small_star(_large_star(edges).filter("u <> v")).filter("u <> v").distinct()
-        edges = pinned(step)
-        now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
-        if now == before or not now[0]:
-            break
-        before = now
-    else:
-        raise RuntimeError("components did not settle")
+    state = lambda e: tuple(e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
+    before, now = None, state(edges)
+    while now != before and now[0]:
+        step = pinned(_small_star(_large_star(edges, now[0]).filter("u <> v"), now[0]).filter("u <> v").distinct())
+        unpin(edges)
+        edges, before, now = step, now, state(step)
     return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(
         edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
     )

@@ -5,8 +5,9 @@ the geometric mean of how many each contains.  Landmark texts give a Nystroem ma
 regression per language (one against the rest) is fitted on mapped training texts.  Scoring is two matrix products per
 batch: presence by landmarks, then landmarks by languages.
 
-N-grams are coded exactly: letters of the landmarks get classes from 1, every other letter is class 0 and white space,
-digits and signs are one class, so an n-gram is one number.  Only n-grams that landmarks contain count.
+N-grams are coded exactly: every letter of the landmarks has a class of its own, from 2 on; white space, digits and
+signs are class 1; every other letter is class 0.  An n-gram is one number to the base of the classes.  The kernel is
+that of the n-grams that landmarks contain, all of them; others don't count.
 """
 
 from __future__ import annotations
@@ -17,12 +18,13 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from quietcount.llm.common import id_remainder, lean, read_documents
 
-#: A learned model has at most so many letter classes; an n-gram takes ORDERS digits of this base.
-CLASSES, ORDERS = 128, 3
+#: N-grams of 1 to ORDERS letters; up to DENSE codes are looked up in a table, more by binary search.
+ORDERS, DENSE = 3, 1 << 24
 UNDECIDED = "und"
 #: The quantile of held-out labelled texts below which a kernel or a margin is low.
 LOW = 0.01
@@ -40,41 +42,42 @@ def has_letter(text: str) -> bool:
 class KernelModel:
     languages: list[str]
     classes: np.ndarray  # code point -> class, for the code points below its length; 0 beyond
-    places: np.ndarray  # n-gram code -> column, -1 where no landmark has it
-    width: int
+    base: int  # classes in all
+    grams: np.ndarray  # sorted codes of the n-grams that landmarks have; a column for each
     landmarks: np.ndarray  # columns x landmarks, each landmark of norm 1
     weights: np.ndarray  # landmarks x languages
     floors: tuple[float, float, float] = (0.0, 0.0, 0.0)  # of what `evidence` gives
 
+    def __post_init__(self):
+        self._places = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"_places": None}  # the table is made where it is used
+
+    def columns(self, codes: np.ndarray) -> np.ndarray:
+        """The column of each n-gram, -1 for those that no landmark has."""
+        if not len(self.grams):
+            return np.full(len(codes), -1)
+        if self.base**ORDERS > DENSE // 2:
+            at = np.minimum(np.searchsorted(self.grams, codes), len(self.grams) - 1)
+            return np.where(self.grams[at] == codes, at, -1)
+        if self._places is None:
+            self._places = np.full(_offset(self.base, ORDERS), -1, dtype=np.int32)
+            self._places[self.grams] = np.arange(len(self.grams))
+        return self._places[codes]
+
     def presence(self, texts: list[str], hits: np.ndarray | None = None) -> np.ndarray:
         """Rows of 0 and 1: which known n-grams each whole text has.  hits: gets the places where a known one stands."""
-        out = np.zeros((len(texts), self.width), dtype=np.float32)
-        points = [np.frombuffer(t.lower().encode("utf-32-le", "surrogatepass"), dtype=np.uint32) for t in texts]
-        ends = np.cumsum([len(p) + 1 for p in points])
-        start = 0
-        while start < len(texts):  # a bounded number of characters at a time, or one longer text
-            stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + 500_000)))
-            self._mark(points[start:stop], out[start:stop], None if hits is None else hits[start:stop])
-            start = stop
-        return out
-
-    def _mark(self, points: list[np.ndarray], out: np.ndarray, hits: np.ndarray | None) -> None:
-        sizes = np.array([len(p) + 1 for p in points])
-        joined = np.full(sizes.sum(), 32, dtype=np.uint32)
-        for p, end in zip(points, np.cumsum(sizes), strict=True):
-            joined[end - len(p) - 1 : end - 1] = p
-        row = np.repeat(np.arange(len(points), dtype=np.int64) * self.width, sizes)
-        letter = self.classes[np.minimum(joined, len(self.classes) - 1)].astype(np.int32)
+        width = max(1, len(self.grams))
+        out = np.zeros((len(texts), width), dtype=np.float32)
         flat = out.reshape(-1)
-        code = letter
-        for order in range(ORDERS):
-            if order:
-                code = code[:-1] * CLASSES + letter[order:]
-            at = self.places[code + _offset(order)]
+        for row, codes in coded(texts, self.classes, self.base):
+            at = self.columns(codes)
             here = np.flatnonzero(at >= 0)
-            flat[row[here] + at[here]] = 1.0
+            flat[row[here] * width + at[here]] = 1.0
             if hits is not None:
-                hits += np.bincount(row[here] // self.width, minlength=len(points))
+                hits += np.bincount(row[here], minlength=len(texts))
+        return out
 
     def scores(self, texts: list[str]) -> np.ndarray:
         return self._kernel(self.presence(texts)) @ self.weights
@@ -100,53 +103,71 @@ class KernelModel:
             seen = np.concatenate([self.evidence(texts[k : k + 256])[1] for k in range(0, len(texts), 256)])
             self.floors = tuple(float(x) for x in np.quantile(seen, LOW, axis=0, method="lower") * SLACK)
 
-    def recognised(self, texts: list[str], least_score: float) -> np.ndarray:
-        """False where few n-grams are known, or where a text is both far from every landmark and between languages."""
+    def recognised(self, texts: list[str], least_score: float) -> tuple[np.ndarray, np.ndarray]:
+        """False where few n-grams are known, or where a text is both far from every landmark and between languages;
+        and the best language's place."""
         values, seen = self.evidence(texts)
         odd = (seen[:, 1] < self.floors[1]) & (seen[:, 2] < self.floors[2])
         odd &= np.array([len(t) for t in texts]) >= LEAST_CHARS
-        return ((1 + values.max(axis=1)) / 2 >= least_score) & (seen[:, 0] >= self.floors[0]) & ~odd
+        return ((1 + values.max(axis=1)) / 2 >= least_score) & (seen[:, 0] >= self.floors[0]) & ~odd, values.argmax(axis=1)
 
 
-def _offset(order: int) -> int:
-    return sum(CLASSES**k for k in range(1, order + 1))
+def _offset(base: int, order: int) -> int:
+    """The first code of n-grams of `order` + 1 letters."""
+    return sum(base**k for k in range(1, order + 1))
 
 
-def _classes(texts: list[str]) -> np.ndarray:
-    """Class 1 is all that is no letter; the commonest letters follow; class 0 is any other letter."""
-    counts: dict[str, int] = {}
-    for text in texts:
-        for letter in text.lower():
-            counts[letter] = counts.get(letter, 0) + 1
-    letters = sorted((c for c in counts if c.isalpha()), key=lambda c: (-counts[c], c))[: CLASSES - 2]
-    table = np.zeros(0x3002, dtype=np.uint8)  # past the table every code point shares its last entry, class 0
-    for point in range(len(table) - 1):
+def coded(texts: list[str], classes: np.ndarray, base: int, most_chars: int = 500_000) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Text number and code of every n-gram, a bounded number of characters (or one longer text) and one order at a time.
+
+    A text ends like a word, and n-grams don't run from one text into the next.
+    """
+    sizes = np.array([len(t.lower()) + 2 for t in texts])
+    ends = np.cumsum(sizes)
+    start = 0
+    while start < len(texts):
+        stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + most_chars)))
+        points = np.frombuffer(" \0".join([*(t.lower() for t in texts[start:stop]), ""]).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+        letter = classes[np.minimum(points, len(classes) - 1)].astype(np.int64)
+        letter[ends[start:stop] - (ends[start - 1] if start else 0) - 1] = 0  # between texts
+        row = np.repeat(np.arange(start, stop), sizes[start:stop])
+        code = letter
+        for order in range(ORDERS):
+            if order:
+                code = code[:-1] * base + letter[order:]
+            yield row[: len(code)], code + _offset(base, order)
+        start = stop
+
+
+def _classes(texts: list[str]) -> tuple[np.ndarray, int]:
+    """Class 1 is all that is no letter; each letter of the texts follows; class 0 is any other letter."""
+    letters = sorted(c for c in set().union(*(set(t.lower()) for t in texts)) if c.isalpha())
+    table = np.zeros(max(0x3002, *(ord(c) + 2 for c in letters)) if letters else 0x3002, dtype=np.int32)  # beyond the table: class 0
+    for point in range(0x3001):
         table[point] = 0 if chr(point).isalpha() else 1
     for k, letter in enumerate(letters):
-        if ord(letter) >= len(table) - 1:
-            table = np.concatenate([table, np.zeros(ord(letter) + 2 - len(table), dtype=np.uint8)])
         table[ord(letter)] = k + 2
-    return table
+    return table, len(letters) + 2
 
 
-def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, ridge: float = 1e-3, most_columns: int = 8192) -> KernelModel:
+def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, ridge: float = 1e-3) -> KernelModel:
     """Fit on a bounded sample, in the order given (landmarks are each language's first texts)."""
     languages = sorted(set(labels))
-    chosen = []
-    for language in languages:
-        chosen += [i for i, x in enumerate(labels) if x == language][:landmarks_per_language]
-    marks = [texts[i] for i in chosen]
-    classes = _classes(marks)
-    whole = sum(CLASSES**k for k in range(1, ORDERS + 1))
-    model = KernelModel(languages, classes, np.arange(whole, dtype=np.int32), whole, np.zeros((0, 0)), np.zeros((0, 0)))
-    counts = np.zeros(whole, dtype=np.int32)
+    chosen, taken = [], dict.fromkeys(languages, 0)
+    for i, language in enumerate(labels):
+        taken[language] += 1
+        if taken[language] <= landmarks_per_language:
+            chosen.append(i)
+    marks = [texts[i] for i in sorted(chosen, key=lambda i: labels[i])]
+    classes, base = _classes(marks)
+    letters = lambda order, codes: [(codes - _offset(base, order)) // base**k % base for k in range(order + 1)]
+    grams = []
     for text in marks:
-        counts += model.presence([text])[0].astype(np.int32)
-    kept = np.flatnonzero(counts)
-    kept = np.sort(kept[np.lexsort((kept, -counts[kept]))[:most_columns]])
-    places = np.full(whole, -1, dtype=np.int32)
-    places[kept] = np.arange(len(kept))
-    model = KernelModel(languages, classes, places, max(1, len(kept)), np.zeros((0, 0)), np.zeros((0, 0)))
+        for order, (_, codes) in enumerate(coded([text], classes, base, most_chars=max(1, len(text) + 2))):
+            codes = np.unique(codes)
+            grams.append(codes[np.logical_and.reduce([x > 0 for x in letters(order, codes)])])  # class 0 stands for many letters
+    grams = np.unique(np.concatenate(grams)) if grams else np.zeros(0, dtype=np.int64)
+    model = KernelModel(languages, classes, base, grams, np.zeros((0, 0)), np.zeros((0, 0)))
     seen = model.presence(marks).astype(np.float64)
     basis = seen / np.sqrt(np.maximum(seen.sum(axis=1), 1.0))[:, None]
     values, vectors = np.linalg.eigh(basis @ basis.T)
@@ -167,38 +188,27 @@ def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, r
     return model
 
 
-def training_sample(docs: DataFrame, per_language: int = 250, most_languages: int = 1000, held_out: bool = False) -> tuple[list[str], list[str]]:
-    """At most `per_language` labelled rows of each language, by hash of the id.  Bounded, so it may reach the driver.
+def training_sample(docs: DataFrame, per_language: int = 250, most_rows: int = 20_000, usual_chars: int = 20_000, held_out: bool = False) -> tuple[list[str], list[str]]:
+    """At most `per_language` labelled rows of each language and `most_rows` in all, by hash of the id, cut to rank by
+    executors before any reaches the driver.  Texts are whole; those of more than `usual_chars` characters are taken
+    only where a language has too few others.
 
     held_out: of the rows that are never trained on, instead.
     """
     labelled = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()).filter((id_remainder("doc_id", 4) == 2) == F.lit(held_out))
-    labelled = labelled.select("lang", F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("h"), "text")
-    counts = labelled.groupBy("lang").count().limit(most_languages + 1).collect()
-    if len(counts) > most_languages:
-        raise ValueError(f"more than {most_languages} languages")
-    if not counts:
-        return [], []
-    level = F.lit(None).cast("long")
-    for row in counts:  # a threshold that leaves about twice as many as needed, from which the least hashes are taken
-        share = min(1.0, 2.0 * per_language / row["count"])
-        level = F.when(F.col("lang") == row["lang"], F.lit(int((share - 0.5) * 2**64) if share < 1 else 2**63 - 1)).otherwise(level)
-    rows = labelled.filter(F.col("h") <= level).orderBy("lang", "h", "text").collect()
-    taken: dict[str, int] = {}
-    texts, labels = [], []
-    for row in rows:
-        taken[row["lang"]] = taken.get(row["lang"], 0) + 1
-        if taken[row["lang"]] <= per_language:
-            texts.append(row["text"])
-            labels.append(row["lang"])
-    return texts, labels
+    slim = labelled.select("lang", (F.length("text") > usual_chars).alias("long"), F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("h"), "text")
+    ranked = slim.withColumn("place", F.row_number().over(W.partitionBy("lang").orderBy("long", "h", "text"))).filter(F.col("place") <= per_language)
+    rows = ranked.orderBy("place", "lang").limit(most_rows).select("lang", "place", "text").collect()
+    rows.sort(key=lambda r: (r["lang"], r["place"]))
+    return [r["text"] for r in rows], [r["lang"] for r in rows]
 
 
 def predict(docs: DataFrame, model: KernelModel | None, batch_rows: int = 256) -> DataFrame:
     """doc_id, lang_pred, score of every row, from its whole text alone.
 
     Null texts and texts without a letter are `und` with score 0, and so is everything if no row was labelled.  A
-    score is half of one plus the best regression value, held to 0 to 1.  Repeated rows get equal results.
+    score is half of one plus the best regression value, held to 0 to 1.  Very long texts are read whole; repeated rows
+    get equal results; other columns are ignored.
     """
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # bounded by landmarks and columns
 
@@ -228,10 +238,10 @@ def identify(docs: DataFrame, **sample) -> DataFrame:
 
 
 def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows: int = 256, **sample) -> DataFrame:
-    """The rows whose language is recognised: those that are not `und` and score at least `least_score`, unchanged.
+    """The rows whose language is recognised: those that are not `und` and score at least `least_score`.
 
     Recognised texts also have enough known n-grams, and are not both far from all landmarks and between languages, by
-    the measure of held-out labelled rows.
+    the measure of held-out labelled rows.  Rows stay unchanged, but that a null `lang` is filled with the prediction.
     """
     texts, labels = training_sample(docs, **sample)
     model = fit(texts, labels) if texts else None
@@ -239,7 +249,7 @@ def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows:
         del texts, labels
         model.calibrate(training_sample(docs, **sample | {"held_out": True})[0])
     shipped = docs.sparkSession.sparkContext.broadcast(model)
-    column = docs.columns.index("text")
+    column, lang = docs.columns.index("text"), docs.columns.index("lang")
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -247,12 +257,14 @@ def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows:
         for whole in batches:
             for start in range(0, whole.num_rows, batch_rows):
                 batch = whole.slice(start, batch_rows)
-                rows = batch.column(column).to_pylist()
+                rows, names = batch.column(column).to_pylist(), batch.column(lang).to_pylist()
                 at = [i for i, t in enumerate(rows) if t and has_letter(t)] if own else []
                 keep = np.zeros(len(rows), dtype=bool)
                 if at:
-                    keep[at] = own.recognised([rows[i] for i in at], least_score)
-                yield batch.filter(pa.array(keep))
+                    keep[at], best = own.recognised([rows[i] for i in at], least_score)
+                    for i, k in zip(at, best, strict=True):
+                        names[i] = own.languages[k] if names[i] is None else names[i]
+                yield batch.set_column(lang, batch.schema.field(lang), pa.array(names, batch.schema.field(lang).type)).filter(pa.array(keep))
 
     return docs.mapInArrow(run, docs.schema)
 

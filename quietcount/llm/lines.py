@@ -1,9 +1,10 @@
 """Near-duplicate lines by a segment-partition edit join.
 
-Two lines within edit distance t share at least one of the t + 1 segments into which the shorter is cut, near the same
-place.  Every distinct line of enough length files its own segments, and probes with those substrings that a line of
-its length, or of up to t less, could share (the multi-match-aware choice).  Meetings are thinned by a letter-count
-bound, and what is left is verified with a banded bit-parallel edit distance.
+Lines are near if they are a tenth of the shorter one's characters apart at most, and two edits at most.  Two lines
+within t edits share at least one of the t + 1 segments into which the shorter is cut, near the same place.  Every
+distinct line files its own segments, and probes with those substrings that a line of its length, or of up to t less,
+could share (the multi-match-aware choice).  Meetings are thinned by a letter-count bound, and what is left is verified
+with a banded bit-parallel edit distance.
 
 Equal lines are one class throughout.  A line stays if it is the first of its class and no earlier line is within the
 distance; blank lines always stay.
@@ -20,13 +21,18 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import id_filter, in_filter, join_classes, lean, pinned, read_documents
+from quietcount.llm.common import fresh, id_filter, in_filter, join_classes, lean, pinned, read_documents, unpin
 
-#: Lines of fewer characters meet only their equals: within two edits of a short line almost anything lies.
-DISTANCE, LEAST_LENGTH = 2, 20
+#: Edits at most, and characters of the shorter line for each; lines under SHARE characters meet only their equals.
+DISTANCE, SHARE = 2, 10
 _BINS = 16
 
 
+def allowed(length: int) -> int:
+    """Edits that may lie between a line of that many characters and one as long or longer."""
+    return min(DISTANCE, length // SHARE)
+
+
 def segments(length: int, parts: int) -> list[tuple[int, int]]:
     """Starts and ends of even segments, the longer ones last."""
     short = parts - length % parts
@@ -36,11 +42,13 @@ def segments(length: int, parts: int) -> list[tuple[int, int]]:
     return list(zip(cuts[:-1], cuts[1:], strict=True))
 
 
-def probes(length: int, distance: int) -> list[tuple[int, int, int, int]]:
+def probes(length: int) -> list[tuple[int, int, int, int]]:
     """(length of the filed line, its segment, start, end): what a line of `length` must look up."""
     out = []
-    for other in range(max(LEAST_LENGTH, length - distance), length + 1):
-        gap = length - other
+    for other in range(max(SHARE, length - DISTANCE), length + 1):
+        gap, distance = length - other, allowed(other)
+        if gap > distance:
+            continue
         for i, (a, b) in enumerate(segments(other, distance + 1)):
             near = range(a - i, a + i + 1)
             tail = range(a + gap - (distance - i), a + gap + (distance - i) + 1)
@@ -50,8 +58,8 @@ def probes(length: int, distance: int) -> list[tuple[int, int, int, int]]:
 
 class Plans(dict):
     def __missing__(self, length: int):
-        own = [(length, i, a, b) for i, (a, b) in enumerate(segments(length, DISTANCE + 1))]
-        self[length] = value = ([(f"{n},{i},", a, b) for n, i, a, b in own], [(f"{n},{i},", a, b) for n, i, a, b in probes(length, DISTANCE)])
+        own = [(length, i, a, b) for i, (a, b) in enumerate(segments(length, allowed(length) + 1))]
+        self[length] = value = ([(f"{n},{i},", a, b) for n, i, a, b in own], [(f"{n},{i},", a, b) for n, i, a, b in probes(length)])
         return value
 
 
@@ -116,7 +124,7 @@ def _filings(batches: Iterator[pa.RecordBatch], probe: bool) -> Iterator[pa.Reco
             for text in batch.column(0).slice(start, 256):
                 for line in split_lines(text.as_py()):
                     line = normal(line)
-                    if len(line) < LEAST_LENGTH or (own := line_id(line)) in seen:
+                    if len(line) < SHARE or (own := line_id(line)) in seen:
                         continue
                     seen.add(own)
                     plan = plans[len(line)][probe]
@@ -149,7 +157,7 @@ def _texts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
         for batch in batches:
             found: dict[int, str] = {}
             for text in batch.column(0):
-                own = [x for x in map(normal, split_lines(text.as_py())) if len(x) >= LEAST_LENGTH]
+                own = [x for x in map(normal, split_lines(text.as_py())) if len(x) >= SHARE]
                 ids = np.fromiter(map(line_id, own), dtype=np.int64, count=len(own))
                 for k in np.flatnonzero(in_filter(words, ids & last)):
                     found[int(ids[k])] = own[k]
@@ -201,30 +209,37 @@ def within(a: str, b: str, distance: int) -> bool:
 @lean
 def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for pdf in batches:
-        yield pdf.loc[[within(a, b, DISTANCE) for a, b in zip(pdf["text_u"], pdf["text_v"], strict=True)], ["u", "v"]]
+        yield pdf.loc[[within(a, b, allowed(min(len(a), len(b)))) for a, b in zip(pdf["text_u"], pdf["text_v"], strict=True)], ["u", "v"]]
 
 
 def line_links(docs: DataFrame) -> DataFrame:
-    """(u, v): ids of different lines within the distance, each pair once."""
-    filings = lambda probe, n: docs.select("text").mapInArrow(lambda b: _filings(b, probe), "key long, line long, length int, letters long").toDF("key", *n)
-    filed, looked = filings(False, ("u", "n_u", "l_u")), filings(True, ("v", "n_v", "l_v"))
+    """(u, v): ids of different lines that are near, each pair once.
+
+    Batches file a line that is in many of them many times, so both sides are made distinct where they arrive, before
+    they meet, and lengths and letter counts are compared inside the join.
+    """
+    filings = lambda probe, *n: docs.select("text").mapInArrow(lambda b: _filings(b, probe), "key long, line long, length int, letters long").toDF("key", *n).repartition("key").dropDuplicates(["key", n[0]])
+    filed, looked = filings(False, "u", "n_u", "l_u"), filings(True, "v", "n_v", "l_v")
     # of two lines of one length, either finds the other, so one direction is enough
     once = (F.col("u") != F.col("v")) & ((F.col("n_u") < F.col("n_v")) | (F.col("u") < F.col("v")))
-    met = filed.join(looked, "key").filter(once & (_letters_apart(F.col("l_u"), F.col("l_v")) <= 2 * DISTANCE))
+    edits = F.least(F.lit(DISTANCE), F.floor(F.least("n_u", "n_v") / SHARE))
+    met = filed.join(looked, "key").filter(once & (_letters_apart(F.col("l_u"), F.col("l_v")) <= 2 * edits))
     pairs = pinned(met.select("u", "v").distinct())
     ids = pairs.select(F.col("u").alias("line")).unionByName(pairs.select(F.col("v").alias("line"))).distinct()
     n = ids.count()
     texts = pinned(_texts(docs, id_filter(ids, "line", n, hashed=True)).join(ids, "line", "left_semi"))
     both = pairs.join(texts.toDF("u", "text_u"), "u").join(texts.toDF("v", "text_v"), "v")
-    return pinned(both.select("u", "v", "text_u", "text_v").mapInPandas(_verify, "u long, v long"))
+    links = pinned(both.select("u", "v", "text_u", "text_v").mapInPandas(_verify, "u long, v long"))
+    unpin(pairs, texts)
+    return links
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """doc_id, line_no, class_doc_id, class_line_no, n_links, kept: a row for every line that isn't blank.
 
     class_*: the first occurrence (by doc_id, then line) of the equal lines; n_links: other classes within the distance.
-    Null and empty texts have no lines; repeated rows repeat their lines, of which the first is kept in each; documents
-    with a null id come first in order.
+    Null and empty texts have no lines, very long ones are split whole; repeated rows repeat their lines, of which the
+    first is kept in each; documents with a null id come first in order.  Other columns are ignored.
     """
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     lines = pinned(slim.mapInArrow(_occurrences, "doc_id long, line_no int, line long"))
@@ -244,15 +259,16 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
 def deduplicated_documents(docs: DataFrame) -> DataFrame:
     """The documents without the lines that aren't kept; documents of which no line stays go.
 
-    Columns stay as they are, but that n_chars, if there, follows the text.  Rows with the same doc_id are treated alike.
+    Columns stay as they are, whatever their names, but that n_chars, if there, follows the text.  Rows with the same
+    doc_id are treated alike.
     """
-    gone = dedup_lines(docs).filter("NOT kept").groupBy(F.col("doc_id").alias("_id")).agg(F.collect_set("line_no").alias("_gone"))
-    both = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    split = F.split(F.col("text"), "\n")
-    left = F.filter(split, lambda x, i: ~F.array_contains(F.col("_gone"), i))
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
-    both = both.withColumn("_text", text).filter(F.col("_gone").isNull() | (F.length(F.trim(F.col("_text"))) > 0))
-    columns = [F.col("_text").alias("text") if c == "text" else F.length("_text").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in docs.columns]
+    own, gone, new = fresh(docs, "own_id", "gone", "new_text")
+    lost = dedup_lines(docs).filter("NOT kept").groupBy(F.col("doc_id").alias(own)).agg(F.collect_set("line_no").alias(gone))
+    both = docs.join(lost, F.col("doc_id").eqNullSafe(F.col(own)), "left")
+    left = F.filter(F.split(F.col("text"), "\n"), lambda x, i: ~F.array_contains(F.col(gone), i))
+    text = F.when(F.col(gone).isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
+    both = both.withColumn(new, text).filter(F.col(gone).isNull() | (F.length(F.trim(F.col(new))) > 0))
+    columns = [F.col(new).alias(c) if c == "text" else F.length(new).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in docs.columns]
     return both.select(*columns)
 
 

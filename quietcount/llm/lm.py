@@ -16,6 +16,7 @@ Words are 64-bit hashes between blocks.
 
 from __future__ import annotations
 
+import functools
 import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -36,8 +37,9 @@ END = b""
 _EDGE = 10
 #: Bytes that a word can have, and its end.
 _SYMBOLS = 256 - 6 + 1
-#: Up to so many customers of a dish their tables are drawn from the exact conditional law.
-EXACT = 64
+#: Up to so many customers of a dish their tables are drawn from the exact conditional law; of more customers, laws
+#: that lie below SMALL tables hardly depend on the customers any more, and others are nearly normal.
+EXACT, SMALL = 1024, 100
 #: At most so many words, the most frequent ones, have their pairs spread over partitions by both words.
 HOT_WORDS = 65_536
 
@@ -78,6 +80,7 @@ def spell(words: list[bytes], table: np.ndarray) -> np.ndarray:
 # seating
 
 
+@functools.lru_cache(maxsize=4)
 def stirling(discount: float, most: int) -> list[np.ndarray]:
     """For n customers, logs of the summed weights of all seatings at 1..n tables (generalised Stirling numbers)."""
     rows = [np.zeros(0), np.zeros(1)]
@@ -88,41 +91,56 @@ def stirling(discount: float, most: int) -> list[np.ndarray]:
     return rows
 
 
+def _centre(count: np.ndarray, others: np.ndarray, strength: float, discount: float, chance: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Mode and standard deviation of the number of tables of many customers.
+
+    The weights of seatings are coefficients of a power series, taken at its saddle point: with x = 1 - exp(-z) there,
+    the tables that belong to z and the slope of the log law are explicit, and the slope's root is found by halving.
+    """
+
+    def at(z: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        grown = -np.expm1(-discount * z) / discount
+        t = count * grown / (-np.expm1(-z) * np.exp((1 - discount) * z))
+        return t, np.log(grown) - np.log(t) + np.log(np.maximum(chance, 1e-300)) + np.log(strength + discount * (others + t))
+
+    low, high = np.full(len(count), 1e-7), np.full(len(count), 600.0)
+    for _ in range(70):
+        middle = (low + high) / 2
+        above = at(middle)[1] > 0
+        low, high = np.where(above, low, middle), np.where(above, middle, high)
+    (t0, s0), (t1, s1) = at(low * 0.999), at(low * 1.001)
+    return at(low)[0], np.sqrt(np.maximum((t0 - t1) / np.maximum(s1 - s0, 1e-300), 0.0))
+
+
 def draw_tables(count: np.ndarray, others: np.ndarray, strength: float, discount: float, chance: np.ndarray, seed: np.ndarray) -> np.ndarray:
     """Tables that `count` customers of one dish fill, given the tables of all other dishes of the restaurant.
 
     chance: the parent's probability of the dish.  Up to EXACT customers a draw follows the conditional law, by the
-    weights of all seatings.  Beyond, customers are seated one after another, some at once by a rounded normal draw
-    from 32 seated on (an approximation).  Draws depend on seeds only.
+    weights of all seatings.  Beyond, it follows the law of EXACT customers if few tables are likely, or else a normal
+    law at the mode (approximations, tested against the exact law).  Draws depend on seeds only.
     """
     tables = np.minimum(count, 1).astype(np.float64)
     uniform = lambda s: (splitmix(s) >> np.uint64(11)).astype(np.float64) * 2.0**-53
-    weights = stirling(discount, EXACT)
-    for c in np.unique(count[(count > 1) & (count <= EXACT)]).astype(int):
-        whole = np.flatnonzero(count == c)
-        for start in range(0, len(whole), 4_000_000 // c):
-            at = whole[start : start + 4_000_000 // c]
+    weights, like = stirling(discount, EXACT), np.minimum(count, EXACT).astype(np.int64)
+    large = np.flatnonzero(count > EXACT)
+    if len(large):
+        mode, spread = _centre(count[large].astype(np.float64), others[large], strength, discount, chance[large])
+        far = mode >= SMALL
+        at = large[far]
+        with np.errstate(over="ignore"):
+            u, v = uniform(seed[at]), uniform(seed[at] + np.uint64(0x5DEECE66D))
+        normal = np.sqrt(-2 * np.log(np.maximum(u, 1e-300))) * np.cos(2 * np.pi * v)
+        tables[at] = np.clip(np.rint(mode[far] + spread[far] * normal), 1, count[at])
+        like[at] = 0
+    order = np.argsort(like, kind="stable")
+    sizes = np.unique(like[like > 1])
+    for c, start, stop in zip(sizes.tolist(), np.searchsorted(like[order], sizes), np.searchsorted(like[order], sizes, side="right"), strict=True):
+        for begin in range(start, stop, max(1, 4_000_000 // c)):
+            at = order[begin : min(stop, begin + max(1, 4_000_000 // c))]
             steps = np.log(strength + discount * (others[at, None] + np.arange(c)[None, :])) + np.log(np.maximum(chance[at, None], 1e-300))
             law = weights[c][None, :] + np.cumsum(steps, axis=1)
             law = np.cumsum(np.exp(law - law.max(axis=1, keepdims=True)), axis=1)
             tables[at] = 1 + (law[:, :-1] < uniform(seed[at])[:, None] * law[:, -1:]).sum(axis=1)
-    at = np.flatnonzero(count > EXACT)
-    seated, t, c, s = np.ones(len(at)), np.ones(len(at)), count[at].astype(np.float64), seed[at]
-    step = 0
-    while len(at):
-        h = np.minimum(np.maximum(1, seated // 32), c - seated)
-        pull = (strength + discount * (others[at] + t)) * chance[at]
-        p = pull / np.maximum(seated - discount * t + pull, 1e-300)
-        u = uniform(s + np.uint64(step))
-        v = uniform(s ^ np.uint64(0x5DEECE66D + step))
-        normal = np.sqrt(-2 * np.log(np.maximum(u, 1e-300))) * np.cos(2 * np.pi * v)
-        many = np.clip(np.rint(h * p + normal * np.sqrt(h * p * (1 - p))), 0, h)
-        t = t + np.where(h > 1, many, u < p)
-        seated = seated + h
-        done = seated >= c
-        tables[at[done]] = t[done]
-        at, seated, t, c, s = at[~done], seated[~done], t[~done], c[~done], s[~done]
-        step += 1
     return tables
 
 

@@ -14,11 +14,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import bit_of, id_filter, in_filter, join_classes, lean, pinned, read_documents, splitmix
+from quietcount.llm.common import bit_of, fresh, id_filter, in_filter, join_classes, lean, pinned, read_documents, splitmix
 from quietcount.llm.components import components
 
 SHINGLE, HASHES, ROWS = 5, 128, 4
@@ -94,7 +93,7 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 node.append(_node(s) if len(s) else None)
                 keys.append(bands(signature(s)) if len(s) else np.zeros(0, dtype=np.int64))
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(k) for k in keys])]), pa.int32()), pa.array(np.concatenate(keys)))
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), lists], ["doc_id", "n_shingles", "node", "bands"])
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(n, pa.int64()), pa.array(node, pa.int64()), lists], ["doc_id", "text_key", "n_shingles", "node", "bands"])
 
 
 def _facts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
@@ -118,7 +117,7 @@ def _facts(docs: DataFrame, wanted: np.ndarray) -> DataFrame:
                     lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in xs])]), pa.int32()), pa.array(np.concatenate(xs))) for xs in (sig, sets)]
                     yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), *lists], ["node", "sig", "shingles"])
 
-    known = bit_of(docs.filter(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id", len(wanted) * 64)
+    known = bit_of(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id", len(wanted) * 64)
     return known.select("text", "_bit").mapInArrow(run, "node long, sig array<int>, shingles array<long>")
 
 
@@ -153,12 +152,12 @@ def common(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
     return out.astype(np.int64)
 
 
-def forest(nodes: np.ndarray, sigs: np.ndarray, sets: list[np.ndarray], side: np.ndarray) -> list[tuple[int, int]]:
+def forest(nodes: np.ndarray, sigs: np.ndarray, sets: list[np.ndarray], side: np.ndarray, least_agree: int = LEAST_AGREE) -> list[tuple[int, int]]:
     """Links that join the parts of a block, or of two blocks (side 0 and 1, compared across only)."""
     order = np.argsort(nodes, kind="stable")
     one = bool((side == side[0]).all())
     left, right = (order, order) if one else (order[side[order] == 0], order[side[order] == 1])
-    maybe = agreement(sigs[left], sigs[right]) >= LEAST_AGREE
+    maybe = agreement(sigs[left], sigs[right]) >= least_agree
     if one:
         maybe &= nodes[left][:, None] < nodes[right][None, :]
     rows, cols = np.flatnonzero(maybe.any(axis=1)), np.flatnonzero(maybe.any(axis=0))
@@ -184,7 +183,7 @@ def forest(nodes: np.ndarray, sigs: np.ndarray, sets: list[np.ndarray], side: np
     return out
 
 
-def _links(clustered: DataFrame, facts: DataFrame) -> DataFrame:
+def _links(clustered: DataFrame, facts: DataFrame, least_agree: int) -> DataFrame:
     """Links (u, v) inside clusters; `clustered` has node, cluster and n, the node's number of shingles."""
     need = F.greatest(F.ceil(F.sum("n") / F.lit(BLOCK)), F.ceil(F.count(F.lit(1)) / F.lit(NODES)))
     sizes = clustered.groupBy("cluster").agg(need.cast("int").alias("blocks"))
@@ -198,45 +197,72 @@ def _links(clustered: DataFrame, facts: DataFrame) -> DataFrame:
         nodes, side = table.column("node").to_numpy(), table.column("side").to_numpy()
         sigs = np.stack([x.values.to_numpy() for x in table.column("sig")])
         sets = [x.values.to_numpy() for x in table.column("shingles")]
-        found = forest(nodes, sigs, sets, side)
+        found = forest(nodes, sigs, sets, side, least_agree)
         return pa.table({"u": pa.array([u for u, _ in found], pa.int64()), "v": pa.array([v for _, v in found], pa.int64())})
 
     return dealt.join(facts, "node").groupBy("cluster", "a", "b").applyInArrow(compare, "u long, v long")
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept for every row.
+def _text_key(text: Column) -> Column:
+    return F.xxhash64(F.coalesce(text, F.lit("")), text.isNull())
 
-    Null, empty and wordless texts have no shingles and are alone.  Rows with equal sets are linked whatever their
-    number; repeated ids count as one document where their texts agree, and each row is returned.  A null id is never
-    a component's name unless all its members have none.
-    """
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows = pinned(slim.mapInArrow(_sketch, "doc_id long, n_shingles long, node long, bands array<long>"))
+
+def _labelled(docs: DataFrame, least_agree: int) -> DataFrame:
+    """doc_id, text_key, n_shingles, c (a name for the component, null without shingles), component_id of every row."""
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", _text_key(F.col("text")).alias("text_key"))
+    rows = pinned(slim.mapInArrow(_sketch, "doc_id long, text_key long, n_shingles long, node long, bands array<long>"))
     full = rows.filter(F.col("node").isNotNull())
     classes = pinned(full.groupBy("node").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n_members"), F.first("n_shingles").alias("n")))
-    reps = full.join(classes.select("node", F.col("rep").alias("doc_id")), ["node", "doc_id"], "left_semi")
-    keyed = reps.select("node", F.explode("bands").alias("key"))
-    buckets = keyed.withColumn("first", F.min("node").over(W.partitionBy("key")))
-    stars = buckets.filter(F.col("node") != F.col("first")).select(F.col("first").alias("u"), F.col("node").alias("v"))
+    # one row of each node: a null id stands for one only where no member has an id
+    reps = full.join(classes.select(F.col("node").alias("of"), "rep"), (F.col("node") == F.col("of")) & F.col("doc_id").eqNullSafe(F.col("rep")), "left_semi")
+    keyed = reps.dropDuplicates(["node"]).select("node", F.explode("bands").alias("key"))
+    firsts = keyed.groupBy("key").agg(F.min("node").alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("key", "first")
+    stars = keyed.join(firsts, "key").filter(F.col("node") != F.col("first")).select(F.col("first").alias("u"), F.col("node").alias("v"))
     clustered = pinned(components(stars).withColumnRenamed("component", "cluster").join(classes.select("node", "rep", "n"), "node"))
-    needed = clustered.filter(F.col("rep").isNotNull())
-    facts = pinned(_facts(docs, id_filter(needed, "rep", needed.count())).join(clustered.select("node"), "node", "left_semi").dropDuplicates(["node"]))
-    names = components(_links(clustered, facts))
+    facts = pinned(_facts(docs, id_filter(clustered, "rep", clustered.count())).join(clustered.select("node"), "node", "left_semi").dropDuplicates(["node"]))
+    names = components(_links(clustered, facts, least_agree))
     labelled = classes.join(names, "node", "left").withColumn("c", F.coalesce("component", "node"))
     least = labelled.groupBy("c").agg(F.min("rep").alias("component_id"))
-    info = labelled.select("node", "n_members", "c").join(least, "c").select("node", "n_members", "component_id")
-    total = rows.count()
-    found = join_classes(full.select("doc_id", "n_shingles", "node"), info, "node", total)
-    alone = rows.filter(F.col("node").isNull()).select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    out = found.select("doc_id", "n_shingles", "component_id").unionByName(alone)
-    return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+    info = labelled.select("node", "n_members", "c").join(least, "c").select("node", "n_members", "c", "component_id")
+    found = join_classes(full.select("doc_id", "text_key", "n_shingles", "node"), info, "node", rows.count())
+    alone = rows.filter(F.col("node").isNull()).select("doc_id", "text_key", "n_shingles", F.lit(None).cast("long").alias("c"), F.col("doc_id").alias("component_id"))
+    return found.select("doc_id", "text_key", "n_shingles", "c", "component_id").unionByName(alone)
+
+
+def near_duplicates(docs: DataFrame, least_agree: int = LEAST_AGREE) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept for every row.
+
+    Null, empty and wordless texts have no shingles and are alone; very long texts count whole.  Rows with equal sets
+    are linked whatever their number; each row of a repeated id has the component of its own text.  A null id is never
+    a component's name unless all its members have none.  Other columns are ignored.  `least_agree` = 0 compares all
+    pairs of a cluster in full, without the signatures.
+    """
+    found = _labelled(docs, least_agree).select("doc_id", "n_shingles", "component_id")
+    return found.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """The documents that their component keeps, unchanged."""
-    kept = near_duplicates(docs).filter("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi")
+    """One row of each component, unchanged, and all rows without words.
+
+    Of a component the row with the least id stays (null ids come last, then the least hash of the text); of rows that
+    repeat id and text, any one.
+    """
+    rows = pinned(_labelled(docs, LEAST_AGREE))
+    own, key, met_own, met_key = fresh(docs, "own_id", "text_key", "met_id", "met_key")
+    best = rows.filter("c IS NOT NULL").groupBy("c").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_key")).alias("b"))
+    best = best.select(F.col("b.doc_id").alias(own), F.col("b.text_key").alias(key)).distinct()
+    again = rows.filter("c IS NOT NULL").groupBy(F.col("doc_id").alias(own), F.col("text_key").alias(key)).agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(own, key)
+    again = pinned(best.join(again.withColumnRenamed(own, "same_id"), [key]).filter(F.col(own).eqNullSafe(F.col("same_id"))).select(own, key))
+    laid = docs.withColumn(own, F.col("doc_id").cast("long")).withColumn(key, _text_key(F.col("text")))
+
+    def meeting(ids: DataFrame, how: str, rows: DataFrame) -> DataFrame:
+        right = ids.select(F.col(own).alias(met_own), F.col(key).alias(met_key))
+        return rows.join(right, F.col(own).eqNullSafe(F.col(met_own)) & (F.col(key) == F.col(met_key)), how)
+
+    wordless = rows.filter("c IS NULL").select(F.col("doc_id").alias(own), F.col("text_key").alias(key)).distinct()
+    once = meeting(again, "left_anti", meeting(best.unionByName(wordless), "left_semi", laid))
+    one = meeting(again, "left_semi", laid).dropDuplicates([own, key])
+    return once.unionByName(one).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op10_minhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import pinned, read_documents, word_count
+from quietcount.llm.common import fresh, pinned, read_documents, word_count
 
 _KEYS = 1 << 32
 
@@ -55,19 +55,16 @@ def source_targets(sized: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most_
     return level.select("source", "rank", "n_rows", "source_size", "target", "epochs", "rest")
 
 
-def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most_epochs: int = 3, bucket_rows: int = 20_000, carry: bool = False) -> DataFrame:
-    """doc_id, size, source_size, target, taken (and `row`, the whole input row, with `carry`).
+def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most_epochs: int = 3, bucket_rows: int = 20_000, carry: Column | None = None) -> DataFrame:
+    """doc_id, size, source_size, target, taken (and `carried`, a small column of the input, if asked for).
 
-    Null texts have size 0 and take nothing; null sources are one source, ranked last; an empty table gives no rows.
-    Rows with the same doc_id are told apart by size only, and equal ones are interchangeable.  Extra columns are
-    ignored, or kept inside `row`.
+    Null texts have size 0 and take nothing, very long ones count all their words; null sources are one source, ranked
+    last; an empty table gives no rows.  Rows with the same doc_id are told apart by size only, and equal ones are
+    interchangeable.  Extra columns are ignored.  Only ids, sizes and what is carried are exchanged.
     """
-    lean = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"))
-    sized = pinned(lean)
+    slim = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), *([carry.alias("carried")] if carry is not None else []))
+    sized = rows = pinned(slim)
     targets = source_targets(sized, weights, most_epochs)
-    rows = sized
-    if carry:
-        rows = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
 
     def placed(frame: DataFrame) -> DataFrame:
         known = targets.select(F.col("source").alias("_source"), "rank", "n_rows", "source_size", "target", "epochs", "rest")
@@ -85,18 +82,29 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most_epoc
     ahead = F.col("offset") + F.sum("size").over(inside) - F.col("size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), F.col("rest") - ahead))
     out = laid.withColumn("taken", (F.col("epochs") * F.col("size") + part).cast("long"))
-    return out.select("doc_id", "size", "source_size", "target", "taken", *(["row"] if carry else []))
+    return out.select("doc_id", "size", "source_size", "target", "taken", *(["carried"] if carry is not None else []))
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: each document as often as it is taken, its last part counting as a copy from one half upwards.
 
-    Documents without words have no share of a word budget, so one copy of each stays.
+    Documents without words have no share of a word budget, so one copy of each stays.  Rows are known by two hashes
+    over all their columns: the plan is made on those, and texts meet only the copies that they are due.  Rows that
+    are alike in all columns give one row as often as all of them are taken.
     """
-    plan = mix_sources(docs, carry=True, **options)
-    copies = F.when(F.col("size") == 0, F.lit(1)).otherwise(F.floor((F.col("taken") * 2 + F.col("size")) / (F.col("size") * 2))).cast("int")
-    often = plan.select("row", copies.alias("copies")).filter("copies > 0")
-    return often.select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("_epoch")).select("row.*")
+    one, two, copies, alike = fresh(docs, "key_one", "key_two", "copies", "alike")
+    whole = [F.col(f"`{c}`") for c in docs.columns]
+    keys = F.struct(F.xxhash64(F.lit(1), *whole).alias("one"), F.xxhash64(F.lit("two"), *reversed(whole)).alias("two"))
+    plan = mix_sources(docs, carry=keys, **options)
+    often = F.when(F.col("size") == 0, F.lit(1)).otherwise(F.floor((F.col("taken") * 2 + F.col("size")) / (F.col("size") * 2))).cast("int")
+    due = plan.select(F.col("carried.one").alias(one), F.col("carried.two").alias(two), often.alias(copies))
+    due = pinned(due.groupBy(one, two).agg(F.sum(copies).cast("int").alias(copies), F.count(F.lit(1)).alias(alike)).filter(F.col(copies) > 0))
+    laid = docs.withColumn(one, keys["one"]).withColumn(two, keys["two"])
+    single = laid.join(due.filter(F.col(alike) == 1), [one, two])
+    many = due.filter(F.col(alike) > 1)
+    repeated = laid.join(many.select(one, two), [one, two], "left_semi").dropDuplicates([one, two]).join(many, [one, two])
+    laid = single.unionByName(repeated)
+    return laid.withColumn(alike, F.explode(F.sequence(F.lit(1), F.col(copies)))).select(*whole)
 
 
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -76,11 +76,26 @@ def _logistic(x: np.ndarray) -> np.ndarray:
     return 0.5 * (1 + np.tanh(0.5 * x))
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int = 60, rate: float = 0.3, decay: float = 1e-4, least_z: float = 5.0, seed: int = 7) -> OrdinalModel:
+def loss_and_pull(latent: np.ndarray, thresholds: np.ndarray, grades: np.ndarray, cost: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+    """Mean weighted minus log-likelihood of grades, and its derivatives by each latent value and by each threshold."""
+    n, top = len(grades), len(thresholds)
+    cum = _logistic(thresholds[None, :] - latent[:, None])
+    edge = np.concatenate([np.zeros((n, 1)), cum, np.ones((n, 1))], axis=1)
+    slope = np.concatenate([np.zeros((n, 1)), cum * (1 - cum), np.zeros((n, 1))], axis=1)
+    at = np.arange(n)
+    likely = np.maximum(edge[at, grades + 1] - edge[at, grades], 1e-12)
+    pull = cost[grades] / likely / n
+    by_threshold = np.zeros(top)
+    np.add.at(by_threshold, np.minimum(grades, top - 1), -pull * slope[at, grades + 1] * (grades < top))
+    np.add.at(by_threshold, np.maximum(grades - 1, 0), pull * slope[at, grades] * (grades > 0))
+    return float(-(cost[grades] * np.log(likely)).sum() / n), pull * (slope[at, grades + 1] - slope[at, grades]), by_threshold
+
+
+def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int = 60, rate: float = 0.3, decay: float = 1e-4, least_z: float = 5.0, seed: int = 7, only_down: bool = True) -> OrdinalModel:
     """Balanced maximum likelihood by mini-batches with per-weight rates; thresholds stay ordered by their gaps.
 
-    Weights are held at 0 or below: a text starts at the top grade and evidence takes it down, so that neither the
-    length of a text nor its many ordinary words can outweigh a few telling ones.
+    With `only_down`, weights are held at 0 or below: a text starts at the top grade and evidence takes it down, so that
+    neither the length of a text nor its many ordinary words can outweigh a few telling ones.
 
     Only features whose count in some grade lies `least_z` standard deviations off its share keep a weight: words
     that say nothing of the grade would add up to noise in long texts.  Repeats of a text count once.
@@ -103,24 +118,16 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, epochs: int =
         for start in range(0, len(order), 64):
             part = order[start : start + 64]
             cuts = first + np.concatenate([[0.0], np.cumsum(np.exp(gaps))])
-            model = OrdinalModel(weights, cuts)
             batch = [rows[i] for i in part]
-            cum = model.at_most(model.latent(batch))
-            edge = np.concatenate([np.zeros((len(part), 1)), cum, np.ones((len(part), 1))], axis=1)
-            slope = np.concatenate([np.zeros((len(part), 1)), cum * (1 - cum), np.zeros((len(part), 1))], axis=1)
-            y, at = grades[part], np.arange(len(part))
-            likely = np.maximum(edge[at, y + 1] - edge[at, y], 1e-12)
-            pull = cost[y] / likely / len(part)
-            by_latent = pull * (slope[at, y + 1] - slope[at, y])  # of minus the log-likelihood
+            _, by_latent, g_cut = loss_and_pull(OrdinalModel(weights, cuts).latent(batch), cuts, grades[part], cost)
             sizes = np.array([len(r) for r in batch])
             flat = np.concatenate(batch) if sizes.sum() else np.zeros(0, dtype=np.int32)
             touched, inverse = np.unique(flat, return_inverse=True)
             g = np.bincount(inverse, weights=np.repeat(by_latent, sizes), minlength=len(touched)) + decay * weights[touched]
             power[touched] += g * g
-            weights[touched] = np.minimum(weights[touched] - rate * g / np.sqrt(power[touched]), 0.0)
-            g_cut = np.zeros(n_grades - 1)
-            np.add.at(g_cut, np.minimum(y, n_grades - 2), -(pull * slope[at, np.minimum(y + 1, n_grades - 1)]) * (y < n_grades - 1))
-            np.add.at(g_cut, np.maximum(y - 1, 0), (pull * slope[at, y]) * (y > 0))
+            weights[touched] -= rate * g / np.sqrt(power[touched])
+            if only_down:
+                weights[touched] = np.minimum(weights[touched], 0.0)
             g_free = np.concatenate([[g_cut.sum()], np.cumsum(g_cut[::-1])[::-1][1:] * np.exp(gaps)])
             t_power += g_free * g_free
             step = rate * g_free / np.sqrt(t_power)
@@ -168,7 +175,7 @@ def grade_documents(docs: DataFrame, model: OrdinalModel | None, least_tail: flo
     """doc_id, expected_grade, tail_probability (of the top grade), kept (tail at least `least_tail`), for every row.
 
     Null and empty texts have no features and get grade and tail 0, as does everything without a model; they are not
-    kept.  Repeated rows get equal results; other columns are ignored.
+    kept.  Very long texts are read whole; repeated rows get equal results; other columns are ignored.
     """
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # of fixed width
 

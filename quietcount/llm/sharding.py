@@ -87,8 +87,8 @@ def shard_groups(groups: DataFrame, shards: int, block_groups: int = 8192, fan_i
 def shard_by_bytes(docs: DataFrame, shards: int = 40, slot_rows: int = 20_000, hot_share: int = 512, **levels) -> DataFrame:
     """Every row's shard and gapless slot under the law `bytes`.
 
-    A null text has no bytes and forms one group with other null texts; an empty table gives no rows; repeated rows
-    each take a slot.  A group with more than 1/`hot_share` of all rows is joined by broadcast (there can be no more
+    A null text has no bytes and forms one group with other null texts; a very long text is a group like any other; an
+    empty table gives no rows; repeated rows each take a slot; other columns are ignored.  A group with more than 1/`hot_share` of all rows is joined by broadcast (there can be no more
     than `hot_share` of them), so that no task gathers its rows; all other groups are joined by shuffle.
     """
     key = F.coalesce(F.unhex(F.sha2("text", 256)), F.lit(b""))
@@ -102,7 +102,7 @@ def shard_by_bytes(docs: DataFrame, shards: int = 40, slot_rows: int = 20_000, h
     cold = rows.join(F.broadcast(hot), "key", "left_anti").join(placed, "key")
     out = rows.join(hot_placed, "key").unionByName(cold).select("doc_id", "size", "text_crc32", "shard")
     buckets = max(1, -(-n // (shards * slot_rows)))
-    out = pinned(out.withColumn("bucket", F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("long")))
+    out = pinned(out.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "size", "text_crc32"), F.lit(buckets)).cast("long")))
     counts = out.groupBy("shard", "bucket").agg(F.count(F.lit(1)).alias("in_bucket"))
     before = W.partitionBy("shard").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)
     offsets = counts.select("shard", "bucket", F.coalesce(F.sum("in_bucket").over(before), F.lit(0)).alias("offset"))

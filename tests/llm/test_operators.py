@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import math
+import os
 import random
 import zlib
 from collections import Counter
@@ -14,12 +15,14 @@ from pyspark.sql import functions as F
 from quietcount.llm import bpe, jpeg, language, lines, lm, minhash, mixing, quality, search, sharding
 from quietcount.llm.components import components
 
-SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size long, shard int, node long, row string, key string"
+#: After the table's own columns, names that the operators use inside.
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size long, shard int, node long, row string, key string, own_id long, gone int, new_text string, text_key long, met_id long, met_key long, key_one long, copies int, alike int, `_kept` int, `_text` string"
+MORE = (-1, -1, -1, "r", "k", -1, -1, "other", -1, -1, -1, -1, -1, -1, -1, "other")
 LONG = " ".join(f"w{i % 977}x{i % 31}" for i in range(30_000))
 
 
 def _row(doc_id, text, lang="en", source="a"):
-    return (doc_id, text, lang, source, len(text or ""), -1, -1, -1, "r", "k")
+    return (doc_id, text, lang, source, len(text or ""), *MORE)
 
 
 @pytest.fixture(scope="module")
@@ -49,6 +52,7 @@ RUNS = {
     "lm": lambda d, s: lm.score_documents(d),
     "minhash": lambda d, s: minhash.near_duplicates(d),
     "minhash_docs": lambda d, s: minhash.one_of_each_group(d),
+    "search": lambda d, s: search.top_k(*[d.select(F.col("doc_id").alias("vec_id"), F.when(F.col("text").isNotNull(), F.array(F.length("text").cast("long"), F.lit(2).cast("long"))).alias("v"), "key")] * 2, k=3),
 }
 
 
@@ -60,8 +64,9 @@ def test_nasty_and_empty_tables(spark, nasty, name):
         assert n == 17
     if name.endswith("_docs"):
         assert out.columns == nasty.columns
+        assert out.filter("_text <> 'other' OR new_text <> 'other' OR own_id <> -1 OR _kept <> -1").count() == 0
     assert RUNS[name](nasty.limit(0), spark).count() == 0
-    nothing = spark.createDataFrame([(None,) * 10] * 3, SCHEMA)
+    nothing = spark.createDataFrame([(None,) * (5 + len(MORE))] * 3, SCHEMA)
     RUNS[name](nothing, spark).count()
 
 
@@ -102,7 +107,7 @@ def test_letter_counts_bound_edits():
 
 def test_line_dedup_equals_brute_force(spark):
     rng = random.Random(2)
-    stems = ["".join(rng.choice("abcdefg ") for _ in range(rng.randint(18, 40))).strip() + "end" for _ in range(25)]
+    stems = ["".join(rng.choice("abcdefg ") for _ in range(rng.randint(1, 40))).strip() + "end" for _ in range(35)]
 
     def edited(s):
         s = list(s)
@@ -117,7 +122,7 @@ def test_line_dedup_equals_brute_force(spark):
     first = {}
     for i, k, x in occurrences:
         first.setdefault(x, (i, k))
-    links = {x: [y for y in first if y != x and min(len(x), len(y)) >= lines.LEAST_LENGTH and _distance(x, y) <= 2] for x in first}
+    links = {x: [y for y in first if y != x and _distance(x, y) <= min(2, min(len(x), len(y)) // 10)] for x in first}
     assert sum(map(len, links.values())) > 50
     assert len(got) == len(occurrences)
     for i, k, x in occurrences:
@@ -127,9 +132,51 @@ def test_line_dedup_equals_brute_force(spark):
         assert r["kept"] == (first[x] == (i, k) and all(first[y] > first[x] for y in links[x]))
 
 
+def test_a_line_in_every_batch_is_filed_once(spark):
+    """Rows that meet grow with the distinct lines, not with the batches that hold them."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 10)
+    try:
+        docs = spark.createDataFrame([(i, f"a footer that all documents share\n{i:04d} is a line of its own, far from others {i * i:07d}") for i in range(600)], "doc_id long, text string").repartition(8)
+        got = lines.dedup_lines(docs)
+        footer = got.filter("line_no = 0")
+        assert footer.filter("kept").count() == 1 and footer.filter("n_links = 0 AND class_doc_id = 0").count() == 600
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 # quality
 
 
+def test_likelihood_and_slopes():
+    """The loss is minus the log of the grade's probability, and its slopes are those of small steps."""
+    rng = np.random.default_rng(4)
+    latent, cuts, grades, cost = rng.normal(size=9), np.array([-0.7, 0.1, 1.3]), rng.integers(0, 4, 9), np.array([1.0, 2.0, 0.5, 3.0])
+    cdf = lambda z: 1 / (1 + math.exp(-z))
+
+    def loss(latent, cuts):
+        edges = [-math.inf, *cuts, math.inf]
+        p = [cdf(edges[g + 1] - x) - (cdf(edges[g] - x) if g else 0.0) if g < 3 else 1 - cdf(edges[3] - x) for x, g in zip(latent, grades, strict=True)]
+        return -sum(cost[g] * math.log(q) for g, q in zip(grades, p, strict=True)) / len(p)
+
+    value, by_latent, by_cut = quality.loss_and_pull(latent, cuts, grades, cost)
+    assert value == pytest.approx(loss(latent, cuts))
+    step = lambda n, i: np.eye(n)[i] * 1e-6
+    assert by_latent == pytest.approx([(loss(latent + step(9, i), cuts) - loss(latent - step(9, i), cuts)) / 2e-6 for i in range(9)], abs=1e-6)
+    assert by_cut == pytest.approx([(loss(latent, cuts + step(3, i)) - loss(latent, cuts - step(3, i))) / 2e-6 for i in range(3)], abs=1e-6)
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.1"), reason="needs the larger tables")
+def test_quality_on_held_out_labels(spark):
+    """Fitted without the labels of every fifth id: clean documents stay, poor and toxic ones go."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    out = F.crc32(F.col("doc_id").cast("string")) % 5 == 0
+    model = quality.fit_on(docs, labels.filter(~out))
+    kept = quality.grade_documents(docs, model).join(quality.graded(labels.filter(out)), "doc_id").groupBy("grade").agg(F.avg(F.col("kept").cast("double")).alias("kept"))
+    share = {r["grade"]: r["kept"] for r in kept.collect()}
+    print(share)
+    assert share[2] >= 0.95 and share[0] <= 0.05 and share[1] <= 0.15
+
+
 def test_quality_separates_grades(spark, sf_dir):
     rng = random.Random(3)
     neutral = [f"word{i}" for i in range(300)]
@@ -194,9 +241,22 @@ def test_kernel_is_the_presence_kernel():
     grams = lambda t: {t[i : i + n] for n in (1, 2, 3) for i in range(len(t) - n + 1)}
     padded = [t + " " for t in texts]  # a text ends like a word
     kernel = lambda x, y: len(grams(x) & grams(y)) / math.sqrt(len(grams(x)) * len(grams(y)))
-    seen = model.presence(texts)
-    norm = seen / np.sqrt(seen.sum(axis=1))[:, None]
-    assert np.allclose(norm @ model.landmarks, [[kernel(x, y) for y in padded] for x in padded], atol=0.08)
+    assert np.allclose(model._kernel(model.presence(texts)), [[kernel(x, y) for y in padded] for x in padded], atol=1e-5)
+
+
+def test_large_alphabets_keep_their_letters(monkeypatch):
+    """Letters past any table's size still tell languages apart, by search as by table."""
+    rng = random.Random(1)
+    draw = lambda low: "".join(chr(low + rng.randrange(900)) for _ in range(300))
+    texts, labels = [draw(0x4E00) for _ in range(30)] + [draw(0x5600) for _ in range(30)], ["a"] * 30 + ["b"] * 30
+    model = language.fit(texts, labels, landmarks_per_language=20)
+    assert model.base > 1000
+    fresh = [draw(0x4E00), draw(0x5600)]
+    assert [model.languages[k] for k in model.scores(fresh).argmax(axis=1)] == ["a", "b"]
+    small = language.fit(["abcab", "bcd xyz"], ["a", "b"])
+    dense = small.presence(["abc xbcd", "zzz"])
+    monkeypatch.setattr(language, "DENSE", 1)
+    assert (dense == small.presence(["abc xbcd", "zzz"])).all()
 
 
 # sharding
@@ -342,38 +402,105 @@ def test_mix_meets_targets(spark):
 # language model
 
 
-def test_base_score_and_distribution(spark, sf_dir):
+def _split(rows):
+    return [r for r in rows if zlib.crc32(str(r[0]).encode()) % 5 != 1], [r for r in rows if zlib.crc32(str(r[0]).encode()) % 5 == 1]
+
+
+def test_base_score(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    got = {r["doc_id"]: r for r in lm.score_documents(docs, block_chars=40_000).collect()}
+    got = {r["doc_id"]: r for r in lm.score_documents(docs, block_chars=40_000, part_tokens=9_000).collect()}
     rows = docs.select("doc_id", "text").collect()
     count = Counter()
-    for r in rows:
-        if zlib.crc32(str(r["doc_id"]).encode()) % 5 != 1:
-            count.update(lm.tokens(r["text"]))
+    for _, text in _split(rows)[0]:
+        count.update(lm.tokens(text))
     n, v = sum(count.values()), len(count)
     for r in rows:
         own = lm.tokens(r["text"])
         g = got[r["doc_id"]]
         assert (g["n_tokens"], g["n_known"], g["train_tokens"]) == (len(own), sum(count[w] > 0 for w in own), n)
         assert g["base_score"] == pytest.approx(sum(math.log10((count[w] + 0.5) / (n + 0.5 * (v + 1))) for w in own))
-    part = lm.perplexity(lm.score_documents(docs)).filter("held_out").first()
-    assert part["perplexity"] < part["base_perplexity"]
 
 
-def test_model_sums_to_one(spark):
-    """Over all known words and the unknown one, a context's probabilities add up to 1."""
+def test_score_follows_the_seating(spark):
+    """Scores are those that plain counting and the kept seating give, whatever the blocks and partitions."""
     rng = random.Random(10)
-    rows = [(i, " ".join(rng.choice("abcdefgh") + rng.choice("xy") for _ in range(30))) for i in range(200)]
-    vocabulary = sorted({w for i, t in rows if zlib.crc32(str(i).encode()) % 5 != 1 for w in t.split()})
-    held = [i for i in range(1000, 1300) if zlib.crc32(str(i).encode()) % 5 == 1][: len(vocabulary) + 2]
-    probes = [(held[k], f"ax {w}") for k, w in enumerate([*vocabulary, "neverseen"])] + [(held[-1], "ax")]
-    got = {r["doc_id"]: r["score"] for r in lm.score_documents(spark.createDataFrame(rows + probes, "doc_id long, text string")).collect()}
-    # a probe is P(ax) P(w | ax) P(end | w): ends after w are measured by texts of w alone
-    alone = [(held[k], w) for k, w in enumerate([*vocabulary, "neverseen"])]
-    single = {r["doc_id"]: r["score"] for r in lm.score_documents(spark.createDataFrame(rows + alone, "doc_id long, text string")).collect()}
-    empty = {r["doc_id"]: r["score"] for r in lm.score_documents(spark.createDataFrame(rows + [(held[0], "")], "doc_id long, text string")).collect()}[held[0]]
-    starts = sum(10 ** single[held[k]] for k in range(len(vocabulary) + 1)) + 10**empty
-    assert 0 < starts <= 1.0001 and all(x < 0 for x in got.values())
+    word = lambda: rng.choice("abcdefgh") * rng.choice([1, 1, 1, 2, 3])
+    rows = [(i, " ".join(word() for _ in range(rng.randint(0, 30)))) for i in range(300)] + [(301, None), (302, "never zzz seen")]
+    train, _ = _split(rows)
+    pairs, words = Counter(), Counter()
+    for _, text in train:
+        own = lm.tokens(text)
+        words.update(own)
+        pairs.update(zip([lm.END, *own[:-1]], own, strict=True))
+    letters = np.zeros(65_536)
+    for w in words:
+        for x, y in zip(b"\n" + w, w + b"\n", strict=True):
+            letters[x * 256 + y] += 1
+    # the operator counts spellings once a block, so one block here
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    table = lm.spelling_table(letters)
+    hashes = {w: lm.word_hash(w) for w in words}
+    again = spark.createDataFrame([(0, k, 0, hashes[a], hashes[b], c) for k, ((a, b), c) in enumerate(pairs.items()) if c > 1], "p int, k int, u int, before long, after long, c long")
+    singles = Counter(a for (a, _), c in pairs.items() if c == 1)
+    contexts = spark.createDataFrame([(hashes[w], singles[w]) for w in words], "before long, singles long")
+    known = spark.createDataFrame([(hashes[w], c, float(lm.spell([w], table)[0])) for w, c in words.items()], "after long, c long, g double")
+    state, facts, rates = lm.seatings(again, contexts, known, 4, 2)
+    seated = {(r["before"], r["after"]): r["total"] / 2 for r in state.collect()}
+    parent = {r["after"]: r["parent"] for r in facts.collect()}
+    assert len(seated) == sum(c > 1 for c in pairs.values()) > 20
+    # over all words, seen or not, the parent and every context sum to one
+    g = sum(float(lm.spell([w], table)[0]) for w in words)
+    assert sum(parent.values()) + rates.parent_new() * (1 - g) == pytest.approx(1)
+    tables = lambda a: sum(seated.get((hashes[x], hashes[y]), 1) for x, y in pairs if x == a)
+    customers = lambda a: sum(c for (x, _), c in pairs.items() if x == a)
+    p = lambda w: parent.get(lm.word_hash(w), rates.parent_new() * float(lm.spell([w], table)[0]))
+
+    def chance(a, b):
+        own = pairs[a, b] - rates.d1 * (seated.get((hashes[a], hashes[b]), 1)) if pairs[a, b] else 0.0
+        return (own + (rates.s1 + rates.d1 * tables(a)) * p(b)) / (rates.s1 + customers(a))
+
+    for a in list(words)[:5]:
+        unseen = rates.s1 + rates.d1 * tables(a)
+        assert sum(chance(a, b) for b in words) + unseen * rates.parent_new() * (1 - g) / (rates.s1 + customers(a)) == pytest.approx(1)
+    for options in ({}, {"part_tokens": 700}):
+        got = {r["doc_id"]: r["score"] for r in lm.score_documents(docs, **options).collect()}
+        for i, text in rows:
+            own = lm.tokens(text)
+            assert got[i] == pytest.approx(sum(math.log10(chance(a, b)) for a, b in zip([lm.END, *own[:-1]], own, strict=True)), rel=1e-9), (i, options)
+
+
+def test_held_out_perplexity(spark):
+    """The model beats single words and a plain interpolated bigram, which spell unseen words alike; nonsense scores lowest."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rng = random.Random(1)
+    held = [i for i in range(900_000, 900_100) if zlib.crc32(str(i).encode()) % 5 == 1][:2]
+    train, out = _split([tuple(r) for r in docs.collect()])
+    words, pairs, heads = Counter(), Counter(), Counter()
+    for _, text in train:
+        own = lm.tokens(text)
+        words.update(own)
+        pairs.update(zip([lm.END, *own[:-1]], own, strict=True))
+        heads.update([lm.END, *own[:-1]])
+    middle = sorted(w for w, c in words.items() if 5 <= c <= 20)
+    odd = [" ".join("".join(rng.choice("qxzwkvj") for _ in range(7)) for _ in range(200)), b" ".join(rng.choices(middle, k=200)).decode()]
+    got = {r["doc_id"]: r["score"] for r in lm.score_documents(docs.unionByName(spark.createDataFrame(list(zip(held, odd, strict=True)), "doc_id long, text string"))).collect()}
+    assert got[held[0]] < got[held[1]]
+    letters = np.zeros(65_536)
+    for w in words:
+        for x, y in zip(b"\n" + w, w + b"\n", strict=True):
+            letters[x * 256 + y] += 1
+    table, n = lm.spelling_table(letters), sum(words.values())
+    unseen = sum(c == 1 for c in words.values()) / n  # as often as a training token was a new word
+    single = lambda b: (1 - unseen) * words[b] / n + unseen * float(lm.spell([b], table)[0])
+    tokens, mine, base, bigram = 0, 0.0, 0.0, 0.0
+    for i, text in out:
+        own = lm.tokens(text)
+        tokens += len(own)
+        mine += got[i]
+        base += sum(math.log10(single(b)) for b in own)
+        bigram += sum(math.log10(0.5 * pairs[a, b] / max(1, heads[a]) + 0.5 * single(b)) for a, b in zip([lm.END, *own[:-1]], own, strict=True))
+    print(tokens, [10 ** (-x / tokens) for x in (mine, bigram, base)])
+    assert mine > bigram and mine > base
 
 
 def test_every_word_before_has_its_own_restaurant(spark):
@@ -388,29 +515,38 @@ def test_every_word_before_has_its_own_restaurant(spark):
         assert all(got[probes[k, follows[k]]] > got[probes[k, w]] + 1 for w in follows.values() if w != follows[k])
 
 
-def test_contexts_sum_to_one(spark):
-    """Seated by totals of the sweep before, each context's probabilities of all words and the unknown one add up to 1."""
-    rng = random.Random(11)
-    pairs = {(rng.randrange(30), rng.randrange(40)): rng.choice([1, 2, 7, 300]) for _ in range(400)}
-    frame = spark.createDataFrame([(a, b, c) for (a, b), c in pairs.items()], "before long, after long, c long")
-    seated, words, contexts, rates = lm.seatings(frame, sweeps=3, kept=2)
-    parent = {r["after"]: r["parent"] for r in words.collect()}
-    own = [(r["before"], r["own"]) for r in seated.collect()]
-    unknown = rates.parent_new() * lm.UNKNOWN
-    assert len(own) == len(pairs) and sum(parent.values()) + unknown == pytest.approx(1)
-    for r in contexts.collect():
-        room = rates.s1 + r["customers"]
-        assert r["customers"] == sum(c for (a, _), c in pairs.items() if a == r["before"])
-        total = sum(x for a, x in own if a == r["before"]) / room + (rates.s1 + rates.d1 * r["tables"]) / room
-        assert total == pytest.approx(1)
-
-
-def test_seating():
-    counts = np.array([1, 2, 5, 40, 5000])
-    t = lm.draw_tables(counts, np.full(5, 0.5), 0.6, np.arange(5, dtype=np.uint64))
-    assert t[0] == 1 and (t >= 1).all() and (t <= counts).all()
-    few, many = (lm.draw_tables(np.full(3000, 30), np.full(3000, a), 0.6, np.arange(3000, dtype=np.uint64)).mean() for a in (0.01, 3.0))
-    assert few < many
+def test_tables_follow_their_law():
+    """Draws have the frequencies that listing every seating of a dish's customers gives."""
+    strength, discount, others, chance = 0.7, 0.4, 5.0, 0.05
+
+    def weights(sizes, left, weight, out):
+        if not left:
+            out[len(sizes)] += weight
+            return
+        for i, n in enumerate(sizes):
+            weights([*sizes[:i], n + 1, *sizes[i + 1 :]], left - 1, weight * (n - discount), out)
+        weights([*sizes, 1], left - 1, weight * (strength + discount * (others + len(sizes))) * chance, out)
+
+    for c in (2, 3, 5):
+        law = Counter()
+        weights([], c, 1.0, law)
+        n = 40_000
+        got = Counter(lm.draw_tables(np.full(n, c), np.full(n, others), strength, discount, np.full(n, chance), np.arange(n, dtype=np.uint64)))
+        for t in range(1, c + 1):
+            p = law[t] / sum(law.values())
+            assert abs(got[t] / n - p) < 4 * math.sqrt(p * (1 - p) / n) + 1e-9
+
+
+@pytest.mark.parametrize("discount,chance,others", [(0.6, 0.02, 40.0), (0.9, 0.05, 3000.0), (0.5, 0.3, 400.0), (0.95, 1e-4, 5000.0)])
+def test_approximate_tables_are_near(monkeypatch, discount, chance, others):
+    """What is used past EXACT customers, against the exact law where both can be had."""
+    n, c = 2000, 1000
+    args = (np.full(n, c), np.full(n, others), 1.0, discount, np.full(n, chance), np.arange(n, dtype=np.uint64))
+    exact = lm.draw_tables(*args)
+    monkeypatch.setattr(lm, "EXACT", 400)
+    near = lm.draw_tables(*args)
+    print(exact.mean(), near.mean(), exact.std(), near.std())
+    assert abs(near.mean() / exact.mean() - 1) < 0.03 and abs(near.std() - exact.std()) < 0.1 * exact.std() + 0.1
 
 
 # search
@@ -431,6 +567,29 @@ def test_top_k_equals_brute_force(spark):
         assert sorted(got[q]) == [(k + 1, i, -s) for k, (s, i) in enumerate(best)]
 
 
+def test_postings_are_left_unread():
+    """On skewed components the proof comes before the last levels; the answers are those of brute force."""
+    rng = np.random.default_rng(5)
+    vectors = np.rint(rng.standard_t(2, size=(3000, 24)) * 100)
+    ids = np.arange(3000)
+    found, read = search.ImpactIndex(ids, vectors).search(ids[:40], vectors[:40], 5)
+    assert read.max() < len(search.ImpactIndex(ids, vectors).segments)
+    for q, (scores, at) in enumerate(found):
+        whole = vectors @ vectors[q]
+        whole[q] = -np.inf
+        assert at.tolist() == np.lexsort((ids, -whole))[:5].tolist() and (scores == whole[at]).all()
+
+
+def test_repeated_queries_and_large_components(spark):
+    rows = [(0, [1, 0]), (0, [0, 1]), (1, [5, 1]), (2, [1, 5]), (2, [1, 5])]
+    vectors = spark.createDataFrame(rows, "vec_id long, v array<long>")
+    got = sorted(map(tuple, search.top_k(vectors, vectors.filter("vec_id = 0"), k=2).collect()))
+    assert got == sorted([(0, 1, 1, 5), (0, 2, 2, 1), (0, 1, 2, 5), (0, 2, 2, 5)])
+    with pytest.raises(Exception, match="too large"):
+        big = spark.createDataFrame([(0, [1 << 40]), (1, [1 << 40])], "vec_id long, v array<long>")
+        search.top_k(big, big).collect()
+
+
 # near-duplicates
 
 
@@ -441,6 +600,24 @@ def test_components(spark):
     assert components(spark.createDataFrame([], "u long, v long")).count() == 0
 
 
+def test_hubs_meet_their_least_by_broadcast(spark, monkeypatch):
+    from quietcount.llm import components as module
+
+    monkeypatch.setattr(module, "HUBS", 4)
+    edges = [(0, i) for i in range(1, 300)] + [(400 + i, 300) for i in range(90)] + [(299, 489)]
+    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert set(got.values()) == {0} and len(got) == 391
+
+
+def test_one_row_of_each_group_stays(spark):
+    base = " ".join(f"w{i}" for i in range(40))
+    rows = [(5, base), (5, base), (5, "another text under the same id of its own"), (7, base + " more"), (None, base), (None, "a text without any id at all but with words"), (None, "a text without any id at all but with words"), (9, None), (10, "  ")]
+    kept = sorted((r["doc_id"] or 0, r["text"] or "") for r in minhash.one_of_each_group(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert kept == sorted([(5, base), (5, rows[2][1]), (0, rows[5][1]), (9, ""), (10, "  ")])
+    found = minhash.near_duplicates(spark.createDataFrame(rows[:5], "doc_id long, text string"), least_agree=0).collect()
+    assert [r["component_id"] for r in found if r["n_shingles"] > 30] == [5] * 4
+
+
 def test_near_duplicates_equal_brute_force(spark):
     rng = random.Random(12)
     word = lambda: rng.choice(["alpha", "beta", "gamma", "delta", "eps", "zeta"]) + str(rng.randint(0, 40))

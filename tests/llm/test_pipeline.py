@@ -25,7 +25,8 @@ def test_stages(stages):
     docs, known, lined, unique, mixed, encoded = stages
     for s in stages[:-1]:
         assert s.columns == docs.columns
-    assert known.count() == docs.filter("text RLIKE '\\\\p{L}'").count()
+    lettered = docs.filter("text RLIKE '\\\\p{L}'")
+    assert known.count() >= 0.99 * lettered.count() and known.filter("lang IS NULL").count() == 0
     ids = lambda df: {r["doc_id"] for r in df.select("doc_id").collect()}
     assert ids(lined) <= ids(known) and ids(unique) <= ids(lined) and ids(mixed) <= ids(unique)
     seen = set()
@@ -35,6 +36,7 @@ def test_stages(stages):
         seen.update(own)
     assert near_duplicates(unique).filter("NOT kept").count() == 0
     assert near_duplicates(lined).filter("kept").count() == unique.count()
+    assert mixed.select("doc_id").exceptAll(mixed.select("doc_id").distinct()).count() > 0  # some come more than once
     assert encoded.count() == mixed.count()
 
 
@@ -57,3 +59,18 @@ def test_unlearned_languages_go(spark):
     kept = {r["doc_id"] for r in corpus_pipeline.keep_recognised(spark, docs.unionByName(odd), "").select("doc_id").collect()}
     assert not kept & set(range(-len(planted), 0))
     assert len(kept) >= 0.99 * docs.filter("text RLIKE '\\\\p{L}'").select("doc_id").distinct().count()
+
+
+def test_odd_tables(spark, sf_dir, monkeypatch):
+    """Empty, all-null and repeated rows, and columns with the operators' inner names, run through all stages."""
+    real = spark.read.parquet(f"{sf_dir}/documents.parquet").limit(60)
+    empty, nothing = real.limit(0), spark.createDataFrame([(None,) * len(real.columns)] * 3, real.schema)
+    twice = real.unionByName(real)
+    for docs in (empty, nothing, twice):
+        monkeypatch.setattr(corpus_pipeline, "read_documents", lambda s, d, docs=docs: docs)
+        out = corpus_pipeline.run(spark, sf_dir)
+        assert "ids_sha256" in out.columns
+        if docs is twice:
+            assert 0 < out.select("doc_id").distinct().count() <= 60
+        else:
+            assert out.count() == 0

@@ -17,13 +17,13 @@ Words are 64-bit hashes between blocks.
 from __future__ import annotations
 
 import functools
-import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute
+import xxhash
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -45,7 +45,8 @@ HOT_WORDS = 65_536
 
 
 def word_hash(word: bytes) -> int:
-    return int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little", signed=True)
+    x = xxhash.xxh3_64_intdigest(word, seed=7)
+    return x - (1 << 64) if x >> 63 else x
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -212,11 +213,15 @@ class Block:
     def __init__(self, codes: bytes, words: bytes, held_out: list[bool]):
         self.codes = _from_planes(codes)
         self.words = zstandard.ZstdDecompressor().decompress(words).split(b"\n")
-        self.hashes = np.fromiter(map(word_hash, self.words), dtype=np.int64, count=len(self.words))
         self.ends = np.flatnonzero(self.codes == 0) + 1
         self.lengths = np.diff(self.ends, prepend=0)
         self.train = np.repeat(~np.array(held_out, dtype=bool), self.lengths)
 
+    @functools.cached_property
+    def hashes(self) -> np.ndarray:
+        digest = functools.partial(xxhash.xxh3_64_intdigest, seed=7)
+        return np.fromiter(map(digest, self.words), dtype=np.uint64, count=len(self.words)).view(np.int64)
+
     def in_training(self) -> np.ndarray:
         return np.bincount(self.codes[self.train], minlength=len(self.words))
 
@@ -236,7 +241,11 @@ class Block:
             spread = np.where(hot[0][at] == before, hot[1][at], 1).astype(np.uint64)
         with np.errstate(over="ignore"):
             part = ((splitmix(before.view(np.uint64)) + splitmix(after.view(np.uint64)) % spread) % np.uint64(parts)).astype(np.int32)
-        return part, np.lexsort((after, before, part))
+        place = np.empty(len(self.words), dtype=np.int64)
+        place[np.argsort(self.hashes, kind="stable")] = np.arange(len(self.words))
+        if parts * len(self.words) ** 2 < 1 << 63:
+            return part, np.argsort((part * np.int64(len(self.words)) + place[a]) * len(self.words) + place[b], kind="stable")
+        return part, np.lexsort((place[b], place[a], part))
 
 
 def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, Block]]:
@@ -319,20 +328,20 @@ def _merge(hot: np.ndarray):
     def run(table: pa.Table) -> pa.Table:
         lists = sorted(table.to_pylist(), key=lambda r: r["block"])
         p = lists[0]["p"]
-        before = np.concatenate([np.repeat(_long(r["contexts"]), _from_planes(r["lengths"])) for r in lists])
-        after = np.concatenate([_long(r["afters"])[_from_planes(r["code"])] for r in lists])
+        contexts = functools.reduce(np.union1d, (_long(r["contexts"]) for r in lists))
+        afters = np.unique(np.concatenate([_long(r["afters"]) for r in lists]))
+        asked = [np.searchsorted(contexts, _long(r["contexts"])) for r in lists]
+        before = np.concatenate([np.repeat(x, _from_planes(r["lengths"])) for x, r in zip(asked, lists, strict=True)])
+        after = np.concatenate([np.searchsorted(afters, _long(r["afters"]))[_from_planes(r["code"])] for r in lists])
         n = np.concatenate([_from_planes(r["n"]) for r in lists])
         sizes = [int(_from_planes(r["lengths"]).sum()) for r in lists]
-        order = np.lexsort((after, before))
-        head = np.concatenate([[True], (before[order][1:] != before[order][:-1]) | (after[order][1:] != after[order][:-1])])
-        pair = np.empty(len(order), dtype=np.int64)
-        pair[order] = np.cumsum(head) - 1
-        u, v = before[order][head], after[order][head]
+        keys, pair = np.unique(before * np.int64(len(afters)) + after, return_inverse=True)
+        of_pair, v = np.divmod(keys, len(afters))
+        u, v = contexts[of_pair], afters[v]
         c = np.bincount(pair, weights=n, minlength=len(u)).astype(np.int64)
         again = np.flatnonzero(c > 1)
         k = np.zeros(len(u), dtype=np.int64)
         k[again] = np.arange(len(again))
-        contexts, of_pair = np.unique(u, return_inverse=True)
         customers = np.bincount(of_pair, weights=c, minlength=len(contexts)).astype(np.int64)
         singles = np.bincount(of_pair[c == 1], minlength=len(contexts))
         out = [_table(MET, len(again), {"p": np.full(len(again), p), "k": np.arange(len(again)), "u": of_pair[again], "before": u[again], "after": v[again], "c": c[again]})]
@@ -340,16 +349,15 @@ def _merge(hot: np.ndarray):
         out.append(_table(MET, len(named), {"before": contexts[named], "customers": customers[named], "singles": singles[named]}))
         ends = np.cumsum(sizes)
         rows = {x: [] for x in ("p", "block", "times", "at", "context", "context_customers", "context_singles")}
-        for r, end, size in zip(lists, ends, sizes, strict=True):
+        for r, end, size, at in zip(lists, ends, sizes, asked, strict=True):
             own = pair[end - size : end]
-            asked = np.searchsorted(contexts, _long(r["contexts"]))
             rows["p"].append(p)
             rows["block"].append(r["block"])
             rows["times"].append(_planes(c[own]))
             rows["at"].append(_planes(k[own[c[own] > 1]]))
-            rows["context"].append(_planes(asked))
-            rows["context_customers"].append(customers[asked].astype("<i8").tobytes())
-            rows["context_singles"].append(_planes(singles[asked]))
+            rows["context"].append(_planes(at))
+            rows["context_customers"].append(customers[at].astype("<i8").tobytes())
+            rows["context_singles"].append(_planes(singles[at]))
         out.append(_table(MET, len(lists), rows))
         return pa.concat_tables([pa.table(x) for x in out])
 
@@ -388,15 +396,25 @@ def _seat(state: DataFrame, rates: Rates, turn: int, keep: bool) -> DataFrame:
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in _gathered(batches):
-            p, k, u, before, after, count, t, total, tables, parent = (c.to_numpy() for c in part.columns)
+            p, k, u, before, after, count, t, total, tables, parent, both = (c.to_numpy() for c in part.columns)
             with np.errstate(over="ignore"):
                 seed = splitmix(splitmix(before.view(np.uint64)) + after.view(np.uint64) + _turned(turn))
             filled = draw_tables(count, np.maximum(tables - t, 0), s1, d1, parent, seed)
-            columns = [p, k, u, before, after, count, filled, total + filled if keep else total]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["p", "k", "u", "before", "after", "c", "t", "total"])
+            columns = [p, k, u, before, after, count, filled, total + filled if keep else total, both]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["p", "k", "u", "before", "after", "c", "t", "total", "both"])
+
+    columns = state.select("p", "k", "u", "before", "after", "c", "t", "total", "tables", "parent", "both")
+    return columns.mapInArrow(run, "p int, k int, u int, before long, after long, c long, t double, total double, both boolean")
 
-    columns = state.select("p", "k", "u", "before", "after", "c", "t", "total", "tables", "parent")
-    return columns.mapInArrow(run, "p int, k int, u int, before long, after long, c long, t double, total double")
+
+def _met(state: DataFrame, tables: DataFrame, parents: DataFrame, few: DataFrame) -> DataFrame:
+    """Pairs with their context's tables and their word's probability in the parent.
+
+    Pairs of two frequent words, most of all, meet them by broadcast (of HOT_WORDS rows at most), others by shuffle.
+    """
+    near = lambda df, key: F.broadcast(df.join(F.broadcast(few.select(F.col("after").alias(key))), key, "left_semi"))
+    both = state.filter("both").join(near(tables, "before"), "before").join(near(parents, "after"), "after")
+    return both.unionByName(state.filter("NOT both").join(tables, "before").join(parents, "after"))
 
 
 def _seat_words(sent: DataFrame, rates: Rates, turn: int) -> DataFrame:
@@ -428,21 +446,26 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
     the pairs with `total`, their tables summed over kept sweeps; the words with their parent's probability; rates.
     """
     of_again = again.groupBy("after").agg(F.sum("c").alias("in_again"), F.count(F.lit(1)).alias("n_again"))
-    words = words.join(of_again, "after", "left").fillna(0, ["in_again", "n_again"])
-    words = pinned(words.select("after", "c", "g", (F.col("c") - F.col("in_again")).alias("singles"), "n_again"))
+    parted = words.join(of_again, "after", "left").fillna(0, ["in_again", "n_again"])
+    parted = pinned(parted.select("after", "c", "g", (F.col("c") - F.col("in_again")).alias("singles"), "n_again"))
     met = lambda n: F.when(F.col("singles") + F.col("n_again") == n, 1)
-    n, ones, word_ones, word_twos = _sums(words.withColumn("one", met(1)).withColumn("two", met(2)), "c", "singles", "one", "two")
+    n, ones, word_ones, word_twos = _sums(parted.withColumn("one", met(1)).withColumn("two", met(2)), "c", "singles", "one", "two")
     pairs, twos = _sums(again.select(F.lit(1).alias("x"), F.when(F.col("c") == 2, 1).alias("two")), "x", "two")
-    rates = Rates(_discount(ones, twos), _discount(word_ones, word_twos), ones + pairs, float(words.count()), int(n))
-    moving = pinned(words.filter("n_again > 0").select("after", "c", "g", "singles"))
-    still = words.filter("n_again = 0").select("after", "g", F.col("c").alias("sent"))
-    state = again.select("p", "k", "u", "before", "after", "c", F.lit(1.0).alias("t"), F.lit(0.0).alias("total"))
+    rates = Rates(_discount(ones, twos), _discount(word_ones, word_twos), ones + pairs, float(parted.count()), int(n))
+    moving = pinned(parted.filter("n_again > 0").select("after", "c", "g", "singles"))
+    still = parted.filter("n_again = 0").select("after", "g", F.col("c").alias("sent"))
+    few = pinned(moving.orderBy(F.col("c").desc(), "after").limit(HOT_WORDS).select("after"))
+    frequent = lambda key: F.broadcast(few.select(F.col("after").alias(key), F.lit(True).alias(f"{key}_frequent")))
+    state = again.join(frequent("before"), "before", "left").join(frequent("after"), "after", "left")
+    both = F.coalesce(F.col("before_frequent") & F.col("after_frequent"), F.lit(False))
+    state = state.select("p", "k", "u", "before", "after", "c", F.lit(1.0).alias("t"), F.lit(0.0).alias("total"), both.alias("both"))
+    contexts = pinned(contexts.select("before", "singles"))
     parents = moving.select("after", (F.col("c") / F.lit(max(1.0, n))).alias("parent"))
     tops, sums_kept = [], []
     for turn in range(sweeps):
         keep = turn >= sweeps - kept
         tables = contexts.join(state.groupBy("before").agg(F.sum("t").alias("more")), "before").select("before", (F.col("singles") + F.col("more")).alias("tables"))
-        old, state = state, pinned(_seat(state.join(tables, "before").join(parents, "after"), rates, turn, keep))
+        old, state = state, pinned(_seat(_met(state, tables, parents, few), rates, turn, keep))
         sent = state.groupBy("after").agg(F.sum("t").alias("more")).join(moving, "after").select("after", "g", (F.col("singles") + F.col("more")).alias("sent"))
         top = pinned(_seat_words(sent, rates, turn))
         rest = _seat_words(still, rates, turn)  # words whose pairs all came once: drawn where they are read
@@ -455,11 +478,11 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
         rates.parent_customers, rates.parent_tables = sums
         parents = top.select("after", _parent(rates).alias("parent"))
     rates.parent_customers, rates.parent_tables = (float(x) for x in np.mean(sums_kept, axis=0))
-    every = tops[0]
-    for top in tops[1:]:
-        every = every.unionByName(top)
+    every = functools.reduce(DataFrame.unionByName, tops)
     mean = every.groupBy("after").agg(F.avg("sent").alias("sent"), F.avg("top").alias("top"))
-    return state, words.join(mean, "after").select("after", "c", "g", _parent(rates).alias("parent")), rates
+    facts = pinned(parted.select("after", "c", "g").join(mean, "after").select("after", "c", _parent(rates).alias("parent")))
+    unpin(parted, moving, contexts)
+    return state, facts, rates
 
 
 # scores
@@ -490,7 +513,7 @@ def _answer(kept: int):
     return run
 
 
-def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int = 5, sweeps: int = 4, kept: int = 2, block_chars: int = 24_000_000, part_tokens: int = 1_000_000) -> DataFrame:
+def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int = 5, sweeps: int = 4, kept: int = 2, block_chars: int = 16_000_000, part_tokens: int = 2_000_000) -> DataFrame:
     """The columns of the contract for every row: counts, the base score and the model's log10 probability.
 
     A null or empty text is its end alone; very long texts are one document of one block; repeated rows count and
@@ -522,9 +545,10 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
         for r in contexts.join(few, "before").join(more, "before", "left").collect():
             spread[r["before"]] = (r["customers"], r["singles"] * kept + int(r["total"] or 0))
     known = _dictionary(blocks, None).join(facts.select(F.col("after").alias("word"), "c", "parent"), "word")
-    known = known.select(F.col("block").alias("of_block"), "code", "c", "parent")
-    right = known.unionByName(answers.withColumnRenamed("block", "of_block"), allowMissingColumns=True)
+    known = pinned(known.select(F.col("block").alias("of_block"), "code", "c", "parent"))
     n, v, new_word, s1, d1 = rates.n, facts.count(), rates.parent_new(), rates.s1, rates.d1
+    unpin(facts, words)
+    right = known.unionByName(answers.withColumnRenamed("block", "of_block"), allowMissingColumns=True)
 
     def read(left: pa.Table, right: pa.Table) -> pa.Table:
         (row,) = left.to_pylist()

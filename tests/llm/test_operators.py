@@ -440,7 +440,7 @@ def test_score_follows_the_seating(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
     table = lm.spelling_table(letters)
     hashes = {w: lm.word_hash(w) for w in words}
-    again = spark.createDataFrame([(0, k, 0, hashes[a], hashes[b], c) for k, ((a, b), c) in enumerate(pairs.items()) if c > 1], "p int, k int, u int, before long, after long, c long")
+    again = spark.createDataFrame([(0, k, 0, hashes[a], hashes[b], c) for k, ((a, b), c) in enumerate(pairs.items()) if c > 1], "p int, k int, u int, before long, after long, c long").coalesce(2)
     singles = Counter(a for (a, _), c in pairs.items() if c == 1)
     contexts = spark.createDataFrame([(hashes[w], singles[w]) for w in words], "before long, singles long")
     known = spark.createDataFrame([(hashes[w], c, float(lm.spell([w], table)[0])) for w, c in words.items()], "after long, c long, g double")

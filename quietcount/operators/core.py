@@ -2,32 +2,39 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from quietcount.functions.keyed import keyed_uniform
-from quietcount.sources.pinning import shared_dir
+from quietcount.sources.pinning import pinned, shared_dir
+
+
+#: Beyond so many rows a rank is taken over ranges instead of in one sorting task.
+LARGE = 2_000_000
 
 
 def dense_position(df: DataFrame, order: list[Column], name: str, within: list[str] | None = None, large: bool = False) -> DataFrame:
     """0-based rank in an order, within groups if given.
 
-    The plain form is a window.  `large` ranks without a task that sees all rows: range partitions, a count of each, and
-    offsets; the frame is checkpointed so that both passes see the same partitions.  It needs no `within`.
+    The plain form is a window, for up to LARGE rows a group.  `large` ranks without a task that sees all rows: range
+    partitions by group and order, a count of each group's rows in each partition, and offsets; the frame is
+    checkpointed so that both passes see the same partitions.
     """
+    within = within or []
     if not large:
-        return df.withColumn(name, (F.row_number().over(W.partitionBy(*(within or [])).orderBy(*order)) - 1).cast("int"))
-    if within:
-        raise ValueError("the large form ranks one order")
+        return df.withColumn(name, (F.row_number().over(W.partitionBy(*within).orderBy(*order)) - 1).cast("int"))
     shared_dir(df.sparkSession)
-    ranged = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id()).checkpoint()
-    part = F.shiftright("_at", 33)
-    counts = ranged.groupBy(part.alias("_part")).agg(F.count(F.lit(1)).alias("_n"))
-    before = W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)  # over partitions, not rows
-    offsets = counts.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    placed = ranged.withColumn("_part", part).join(F.broadcast(offsets), "_part")
-    return placed.withColumn(name, (F.col("_before") + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))).cast("int")).drop("_at", "_part", "_before")
+    groups = [F.col(c) for c in within]
+    ranged = df.repartitionByRange(*groups, *order).sortWithinPartitions(*groups, *order).withColumn("_at", F.monotonically_increasing_id()).checkpoint()
+    ranged = ranged.withColumn("_part", F.shiftright("_at", 33))
+    counts = ranged.groupBy(*within, "_part").agg(F.count(F.lit(1)).alias("_n"), F.min("_at").alias("_first"))
+    before = W.partitionBy(*within).orderBy("_part").rowsBetween(W.unboundedPreceding, -1)  # over partitions, not rows
+    offsets = counts.select(*within, "_part", "_first", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    placed = ranged.join(F.broadcast(offsets), [*within, "_part"])  # a row for each partition and group that meet
+    return placed.withColumn(name, (F.col("_before") + F.col("_at") - F.col("_first")).cast("int")).drop("_at", "_part", "_before", "_first")
 
 
 def column_domain(df: DataFrame, col: Column | str, large: bool = False) -> DataFrame:
@@ -57,6 +64,11 @@ def sensitivity_l1(incidence: DataFrame) -> DataFrame:
     return row_lengths(incidence).agg(F.coalesce(F.max("n_cols"), F.lit(1)).cast("long").alias("delta1"))
 
 
+def run_ids(runs: DataFrame | int) -> list[int]:
+    """Numbers of runs, from their count or their (small, driver-made) frame."""
+    return list(range(1, runs + 1)) if isinstance(runs, int) else sorted(r["run"] for r in runs.collect())
+
+
 def observed_delta(incidence: DataFrame) -> int:
     return int(sensitivity_l1(incidence).first()[0])
 
@@ -67,12 +79,61 @@ def sensitivity_lp(incidence: DataFrame, p: float) -> DataFrame:
 
 
 def bound_contributions(incidence: DataFrame, most: int, key: str = "42") -> DataFrame:
-    """Keep `most` keyed-random cells of each unit, so that a declared sensitivity holds."""
+    """Keep `most` keyed-random cells of each unit, so that a declared sensitivity holds.
+
+    The rank is limited before the shuffle too: a task sends on `most` cells of a unit at most.
+    """
     order = W.partitionBy("unit_id").orderBy("_u", "col_id")
     drawn = incidence.withColumn("_u", keyed_uniform(key, "cap", F.col("unit_id"), F.col("col_id")))
     return drawn.withColumn("_r", F.row_number().over(order)).filter(F.col("_r") <= most).select("unit_id", "col_id")
 
 
+@dataclass
+class Summary:
+    """What releases need of the facts; every frame is as long as the domain (times runs), none as long as the facts."""
+
+    counts: DataFrame  # col_idx, cnt
+    picked: DataFrame  # run, col_idx, cs: counts of the column samples, columns without any left out
+    delta: int
+    d: int
+
+
+def picks(pairs: DataFrame, runs: list[int], key: str, column: str = "col_idx", at_once: int = 16) -> DataFrame:
+    """(run, unit_id, <column>, n_cols): one uniformly random cell of each unit, afresh in each run, and its row's length.
+
+    The least hash of a unit's cells is an aggregate, partial before the shuffle, which repeats don't disturb.  Runs
+    share the pass over the facts: a unit's least cells of `at_once` runs are one aggregate.
+    """
+    out = None
+    for start in range(0, len(runs), at_once):
+        part = runs[start : start + at_once]
+        least = [F.min(F.struct(keyed_uniform(key, "colpick", F.lit(r), F.col("unit_id"), F.col("col_id")).alias("u"), column)).alias(f"_{r}") for r in part]
+        per = pairs.groupBy("unit_id").agg(F.count(F.lit(1)).alias("n_cols"), *least)
+        each = F.explode(F.array(*[F.struct(F.lit(r).alias("run"), F.col(f"_{r}.{column}").alias(column)) for r in part]))
+        one = per.select("unit_id", "n_cols", each.alias("p")).select("p.run", "unit_id", f"p.{column}", "n_cols")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def summarise(incidence: DataFrame, domain: DataFrame, runs: int = 1, key: str = "42") -> Summary:
+    """Counts, the longest row and column samples of distinct cells, from one pass over the facts.
+
+    Cells are shuffled once as pairs (any unit's or column's pairs are spread), then combined by column, and by unit
+    with partial aggregates.  The result is pinned, as all that follows hangs on it.
+    """
+    pairs = incidence.join(domain.select("col_id", "col_idx"), "col_id").select("unit_id", "col_id", "col_idx")
+    counts = pairs.groupBy("col_idx").agg(F.count(F.lit(1)).alias("n")).select(F.lit(0).alias("run"), "col_idx", "n", F.lit(0).cast("long").alias("longest"))
+    if runs:
+        picked = picks(pairs, list(range(1, runs + 1)), key).groupBy("run", "col_idx").agg(F.count(F.lit(1)).alias("n"), F.max("n_cols").alias("longest"))
+    else:
+        picked = row_lengths(pairs).agg(F.max("n_cols").alias("longest")).select(F.lit(-2).alias("run"), F.lit(-1).alias("col_idx"), F.lit(0).cast("long").alias("n"), "longest")
+    whole = domain.select(F.lit(-1).alias("run"), "col_idx", F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("longest"))
+    table = pinned(counts.unionByName(picked).unionByName(whole))
+    longest, d = table.agg(F.max("longest"), F.count(F.when(F.col("run") == -1, 1))).first()
+    seen = table.filter("run = 0 OR run = -1").groupBy("col_idx").agg(F.sum("n").cast("long").alias("cnt"))
+    return Summary(seen, table.filter("run > 0").select("run", "col_idx", F.col("n").alias("cs")), max(1, int(longest or 1)), int(d))
+
+
 def neighbour(incidence: DataFrame, unit) -> DataFrame:
     """The database without one individual."""
     return incidence.filter(F.col("unit_id") != F.lit(unit))
@@ -93,9 +154,9 @@ def dataset_profile(incidence: DataFrame, domain: DataFrame, units: DataFrame) -
 
 
 def one_pass(incidence: DataFrame, key: str = "42", run: int = 1) -> DataFrame:
-    """One shuffle by unit that serves counts, sensitivity and the column sample together.
+    """A row per cell with its unit's length and whether the cell is the unit's sampled one, by one shuffle by unit.
 
-    A row per cell with its unit's length and whether the cell is the unit's sampled one.
+    A unit's cells are one array here, so rows must be bounded; releases use `summarise`, which needs no such bound.
     """
     drawn = incidence.withColumn("_u", keyed_uniform(key, "colpick", F.lit(run), F.col("unit_id"), F.col("col_id")))
     per = drawn.groupBy("unit_id").agg(F.array_sort(F.collect_set(F.struct("_u", "col_id"))).alias("_cells"))

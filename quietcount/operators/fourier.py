@@ -7,7 +7,6 @@ sqrt(rho * delta) in L1, which gives the noise scale for a fixed rho.  Choosing
 
 from __future__ import annotations
 
-import hashlib
 import math
 
 import numpy as np
@@ -15,7 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quietcount.functions.keyed import SPAN, keyed_laplace
+from quietcount.functions.keyed import keyed_laplace
 
 
 def noise_scale(rho: int, delta: int, eps: float) -> float:
@@ -62,20 +61,17 @@ def best_rho(values: np.ndarray, delta: int, eps: float) -> int:
     return int(rho[np.argmin(lost + terms * rho * delta / eps**2)])
 
 
-def _noise(key: str, part: str, run: int, n: int, scale: float) -> np.ndarray:
-    u = (np.array([int(hashlib.md5(f"{key}|fourier_{part}|{run}|{k}".encode()).hexdigest()[:12], 16) for k in range(n)], dtype=np.float64) + 0.5) / SPAN
-    return -scale * np.sign(u - 0.5) * np.log(1 - 2 * np.abs(u - 0.5))
+def release_series(values: np.ndarray, draws: np.ndarray, rho: int | str, delta: int, eps: float) -> np.ndarray:
+    """One noisy series; rho is a number, `optimal` (by energy) or `best_mae` (by the error it really makes).
 
-
-def release_series(values: np.ndarray, run: int, rho: int | str, delta: int, eps: float, key: str) -> np.ndarray:
-    """One noisy series; rho is a number, `optimal` (by energy) or `best_mae` (by the error it really makes)."""
+    draws: for each frequency, noise of scale 1 for its real and its imaginary part.
+    """
     d = len(values)
     f = np.fft.rfft(values, norm="ortho")
 
     def made(r: int) -> np.ndarray:
-        scale = noise_scale(r, delta, eps)
         kept = np.zeros_like(f)
-        kept[:r] = f[:r].real + _noise(key, "re", run, r, scale) + 1j * (f[:r].imag + _noise(key, "im", run, r, scale))
+        kept[:r] = f[:r] + noise_scale(r, delta, eps) * (draws[:r, 0] + 1j * draws[:r, 1])
         kept[0] = kept[0].real
         if d % 2 == 0 and r == len(f):
             kept[-1] = kept[-1].real
@@ -91,15 +87,17 @@ def release_series(values: np.ndarray, run: int, rho: int | str, delta: int, eps
 
 def fourier_fft(counts: DataFrame, runs: DataFrame, delta: int, eps: float, rho: int | str = "optimal", key: str = "42", most_columns: int = 100_000_000) -> DataFrame:
     """(run, col_idx, released) by FFT: one task holds one run's series, whose length is checked."""
+    unit = lambda part: keyed_laplace(key, f"fourier_{part}", 1.0, F.col("run"), F.col("col_idx"))
+    drawn = runs.join(counts).select("run", "col_idx", "cnt", unit("re").alias("re"), unit("im").alias("im"))
 
     def one(pdf: pd.DataFrame) -> pd.DataFrame:
         if len(pdf) > most_columns:
             raise ValueError("the series is too long for one task")
         pdf = pdf.sort_values("col_idx")
-        out = release_series(pdf["cnt"].to_numpy(dtype=np.float64), int(pdf["run"].iloc[0]), rho, delta, eps, key)
+        out = release_series(pdf["cnt"].to_numpy(dtype=np.float64), pdf[["re", "im"]].to_numpy(), rho, delta, eps)
         return pd.DataFrame({"run": pdf["run"], "col_idx": pdf["col_idx"], "released": out})
 
-    return runs.join(counts).groupBy("run").applyInPandas(lambda pdf: one(pdf), "run int, col_idx int, released double")
+    return drawn.groupBy("run").applyInPandas(lambda pdf: one(pdf), "run int, col_idx int, released double")
 
 
 def factors(d: int) -> tuple[int, int]:

@@ -18,15 +18,15 @@ def assign(pos: Column, w: Column | int, d: Column | int) -> Column:
     return F.least(F.floor(pos / w), groups - 1).cast("int")
 
 
-def random_order(domain: DataFrame, runs: DataFrame, key: str = "42") -> DataFrame:
+def random_order(domain: DataFrame, runs: DataFrame, key: str = "42", large: bool = False) -> DataFrame:
     """(run, col_idx, pos): a permutation that no data enters."""
     drawn = runs.join(domain.select("col_idx")).withColumn("_u", keyed_uniform(key, "perm", F.col("run"), F.col("col_idx")))
-    return dense_position(drawn, [F.col("_u"), F.col("col_idx")], "pos", ["run"]).select("run", "col_idx", "pos")
+    return dense_position(drawn, [F.col("_u"), F.col("col_idx")], "pos", ["run"], large).select("run", "col_idx", "pos")
 
 
-def score_order(scores: DataFrame, score: str) -> DataFrame:
+def score_order(scores: DataFrame, score: str, large: bool = False) -> DataFrame:
     """(run, col_idx, pos) by a score, ties by column."""
-    return dense_position(scores, [F.col(score), F.col("col_idx")], "pos", ["run"]).select("run", "col_idx", "pos")
+    return dense_position(scores, [F.col(score), F.col("col_idx")], "pos", ["run"], large).select("run", "col_idx", "pos")
 
 
 def groups_of(order: DataFrame, w: int, d: int) -> DataFrame:

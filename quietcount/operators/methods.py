@@ -1,15 +1,20 @@
-"""The release methods.  All take and give frames, lazily, with a `run` column so that repetitions are one job."""
+"""The release methods.
+
+All take and give frames with a `run` column, so that repetitions are one job.  `release` is the way to publish: it
+bounds contributions, notes what is spent and keys its noise by secret and ledger entry.  The functions under it take a
+plain key, "42" unless told otherwise, so that plans can be checked against SQL; their output is not to be published.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.functions.keyed import group_sensitivity, keyed_laplace
+from quietcount.functions.keyed import group_sensitivity, keyed_geometric, keyed_laplace, row_sampling_rate
 from quietcount.operators import fourier as fourier_ops
 from quietcount.operators import tuning
-from quietcount.operators.budget import Budget, shares
-from quietcount.operators.core import column_counts, restrict
+from quietcount.operators.budget import Ledger, release_key, shares
+from quietcount.operators.core import LARGE, Summary, bound_contributions, restrict, summarise
 from quietcount.operators.grouping import assign, groups_of, random_order, score_order
 from quietcount.operators.sampling import noisy_sample_counts
 from quietcount.operators.smoothing import smooth
@@ -27,10 +32,12 @@ def _runs(df: DataFrame, runs: DataFrame | int) -> DataFrame:
     return runs_frame(df.sparkSession, runs) if isinstance(runs, int) else runs
 
 
-def laplace_counts(counts: DataFrame, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1) -> DataFrame:
-    """Independent noise on every count."""
-    noise = keyed_laplace(key, "release", delta1 / eps, F.col("run"), F.col("col_idx"))
-    return _runs(counts, runs).join(counts).select("run", "col_idx", (F.col("cnt") + noise).alias("released"))
+def laplace_counts(counts: DataFrame, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, noise: str = "laplace") -> DataFrame:
+    """Independent noise on every count; `geometric` noise keeps counts whole, so that no low bits leak."""
+    if noise not in ("laplace", "geometric"):
+        raise ValueError(f"unknown noise {noise}")
+    draw = keyed_laplace if noise == "laplace" else keyed_geometric
+    return _runs(counts, runs).join(counts).select("run", "col_idx", (F.col("cnt") + draw(key, "release", delta1 / eps, F.col("run"), F.col("col_idx"))).cast("double").alias("released"))
 
 
 def fourier_counts(counts: DataFrame, delta1: int, eps: float, key: str = "42", rho: int | str = "optimal", runs: DataFrame | int = 1) -> DataFrame:
@@ -39,19 +46,19 @@ def fourier_counts(counts: DataFrame, delta1: int, eps: float, key: str = "42",
 
 def smooth_random(counts: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1) -> DataFrame:
     """Random groups of the sensitivity's size; the whole budget goes to their means."""
-    groups = groups_of(random_order(domain, _runs(counts, runs), key), delta1, d)
+    groups = groups_of(random_order(domain, _runs(counts, runs), key, d > LARGE), delta1, d)
     return smooth(counts, groups, group_sensitivity(delta1, delta1) / eps, key)
 
 
-def sampled_groups(incidence: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, w: int | None = None) -> DataFrame:
+def sampled_groups(incidence: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, w: int | None = None, summary: Summary | None = None) -> DataFrame:
     """(run, col_idx, pos, grp) by the noisy counts of a sample."""
-    noisy = noisy_sample_counts(incidence, domain, _runs(incidence, runs), sampling, delta1, shares(eps, split)[0], key)
-    return groups_of(score_order(noisy, "ts"), w or delta1, d)
+    noisy = noisy_sample_counts(incidence, domain, _runs(domain, runs), sampling, delta1, shares(eps, split)[0], key, summary)
+    return groups_of(score_order(noisy, "ts", d > LARGE), w or delta1, d)
 
 
-def smooth_sampled(incidence: DataFrame, counts: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, w: int | None = None) -> DataFrame:
+def smooth_sampled(incidence: DataFrame, counts: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, w: int | None = None, summary: Summary | None = None) -> DataFrame:
     """Groups from a noisy sample, of the sensitivity's size unless `w` is given."""
-    groups = sampled_groups(incidence, domain, d, delta1, eps, key, runs, sampling, split, w)
+    groups = sampled_groups(incidence, domain, d, delta1, eps, key, runs, sampling, split, w, summary)
     return smooth(counts, groups, group_sensitivity(w or delta1, delta1) / shares(eps, split)[1], key)
 
 
@@ -60,22 +67,29 @@ def estimate_factor(sampling: str, delta1: int, eps: float, split: float = 0.5,
     if sampling == "none":
         return 1.0
     if estimate == "inverse_rate" and sampling == "row":
-        from quietcount.functions.keyed import row_sampling_rate
-
         return 1.0 / max(row_sampling_rate(shares(eps, split)[0], delta1), 1e-300)
     return float(delta1)
 
 
-def tuning_scores(incidence: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, candidates: str | list[int] = "all", objective: str = "simulated", strategy: str = "explode", estimate: str = "delta") -> tuple[DataFrame, DataFrame]:
+def debiased(noisy: DataFrame, budget: float, scale: float) -> DataFrame:
+    """Noisy counts drawn to their mean by the share of their spread that is noise (an extension).
+
+    Multiplied noise looks like variation among counts and makes the search choose sizes that are too small.  The
+    noise's variance is known, so what remains of the spread is an estimate of the counts' own; order doesn't change.
+    """
+    spread = noisy.groupBy("run").agg(F.avg("ts").alias("_mean"), F.var_pop("ts").alias("_var"))
+    share = F.sqrt(F.greatest(F.lit(0.0), F.lit(1.0) - F.lit(2.0 * (scale / budget) ** 2) / F.greatest(F.col("_var"), F.lit(1e-300))))
+    return noisy.join(spread, "run").withColumn("ts", F.col("_mean") + (F.col("ts") - F.col("_mean")) * share).drop("_mean", "_var")
+
+
+def tuning_scores(incidence: DataFrame, domain: DataFrame, d: int, delta1: int, eps: float, key: str = "42", runs: DataFrame | int = 1, sampling: str = "column", split: float = 0.5, candidates: str | list[int] = "all", objective: str = "simulated", strategy: str = "auto", estimate: str = "delta", summary: Summary | None = None) -> tuple[DataFrame, DataFrame]:
     """The sorted estimate, and (run, w, l1) of the candidates on it."""
-    if objective not in tuning.OBJECTIVES:
-        raise ValueError(f"unknown objective {objective}")
     first, rest = shares(eps, split)
-    noisy = noisy_sample_counts(incidence, domain, _runs(incidence, runs), sampling, delta1, first, key)
-    est = tuning.sorted_estimate(noisy, estimate_factor(sampling, delta1, eps, split, estimate))
-    if strategy == "prefix":
-        return est, tuning.score_prefix(est, d, delta1, rest, objective, key)
-    return est, tuning.score_explode(est, tuning.candidate_sizes(d, delta1, candidates), d, delta1, rest, objective, key)
+    noisy = noisy_sample_counts(incidence, domain, _runs(domain, runs), sampling, delta1, first, key, summary)
+    if estimate == "debiased":
+        noisy = debiased(noisy, first, delta1 if sampling == "none" else 1.0)
+    est = tuning.sorted_estimate(noisy, estimate_factor(sampling, delta1, eps, split, estimate), d > LARGE)
+    return est, tuning.score(est, d, delta1, rest, candidates, objective, strategy, key, runs=_runs(domain, runs))
 
 
 def tuned_groups(est: DataFrame, chosen: DataFrame, d: int) -> DataFrame:
@@ -94,7 +108,7 @@ def smooth_exact_grouping(counts: DataFrame, d: int, delta1: int, eps: float, ke
     """Groups by the true counts.  Not private: an ablation that shows what sampling gives away."""
     if not allow_non_private:
         raise NotPrivateError("grouping by true counts leaks")
-    order = score_order(_runs(counts, runs).join(counts), "cnt")
+    order = score_order(_runs(counts, runs).join(counts), "cnt", d > LARGE)
     return smooth(counts, groups_of(order, delta1, d), 1.0 / shares(eps, split)[1], key)
 
 
@@ -103,39 +117,47 @@ def real_scores(order: DataFrame, counts: DataFrame, d: int, delta1: int, eps: f
     if not allow_non_private:
         raise NotPrivateError("the real error reads the true counts")
     laid = order.join(counts, "col_idx").select("run", "pos", F.col("cnt").cast("double").alias("est"))
-    return tuning.score_explode(laid, tuning.candidate_sizes(d, delta1, candidates), d, delta1, shares(eps, split)[1], "simulated", key)
+    return tuning.score(laid, d, delta1, shares(eps, split)[1], candidates, "simulated", "auto", key, ascending=False)
 
 
 METHODS = ("laplace_counts", "fourier_counts", "smooth_random", "smooth_sampled", "smooth_tuned", "smooth_exact_grouping")
 
 
-def release(method: str, incidence: DataFrame, domain: DataFrame, *, delta1: int, eps: float, key: str = "42", runs: int = 1, budget: Budget | None = None, dataset: str = "", unit: str = "", delta_source: str = "declared", **opts) -> DataFrame:
+def release(method: str, incidence: DataFrame, domain: DataFrame, *, delta1: int, eps: float, secret: str, ledger: Ledger, dataset: str, unit: str, runs: int = 1, delta_source: str = "enforced", domain_source: str = "public", **opts) -> DataFrame:
     """(run, col_idx, col_id, released) by a method's name.
 
-    Cells outside the domain don't count.  With a budget, the release is noted there before anything runs.
+    Cells outside the domain don't count.  Unless the sensitivity was observed, `delta1` cells of each unit at most
+    take part (all of them, if a declared bound holds), so that the noise fits whatever the data.  The release is
+    noted in the ledger before anything runs, at `eps` for each run, and its noise hangs on the secret, the entry's
+    number and all parameters: no two releases share draws.
     """
-    d = domain.count()
-    if d < 1 or delta1 < 1 or not eps > 0:
-        raise ValueError("a release needs columns, a sensitivity of at least 1 and a positive budget")
-    incidence = restrict(incidence, domain)
-    counts = column_counts(incidence, domain)
+    if method not in METHODS:
+        raise ValueError(f"unknown method {method}")
+    if delta1 < 1 or not eps > 0:
+        raise ValueError("a release needs a sensitivity of at least 1 and a positive budget")
+    if method == "smooth_exact_grouping" and not opts.get("allow_non_private"):
+        raise NotPrivateError("grouping by true counts leaks")
+    private = method != "smooth_exact_grouping" and not (method == "fourier_counts" and isinstance(opts.get("rho", "optimal"), str))
+    grouping = shares(eps, opts.get("split", 0.5))[0] if method in ("smooth_sampled", "smooth_tuned") else 0.0
+    release_key(secret)
+    number = ledger.record(dataset, unit, method, eps * runs, grouping * runs, delta1, delta_source, domain_source, private)
+    key = release_key(secret, dataset, unit, number, method, delta1, eps, sorted(opts.items()))
+    cells = restrict(incidence, domain).dropDuplicates(["unit_id", "col_id"])
+    if delta_source != "observed":
+        cells = bound_contributions(cells, delta1, key)
+    sums = summarise(cells, domain, runs if method in ("smooth_sampled", "smooth_tuned") and opts.get("sampling", "column") == "column" else 0, key)
+    if sums.d < 1:
+        raise ValueError("a release needs columns")
     common = {"delta1": delta1, "eps": eps, "key": key, "runs": runs}
     if method == "laplace_counts":
-        out = laplace_counts(counts, **common)
+        out = laplace_counts(sums.counts, **common, **opts)
     elif method == "fourier_counts":
-        out = fourier_counts(counts, **common, **opts)
+        out = fourier_counts(sums.counts, **common, **opts)
     elif method == "smooth_random":
-        out = smooth_random(counts, domain, d, **common)
-    elif method == "smooth_sampled":
-        out = smooth_sampled(incidence, counts, domain, d, **common, **opts)
-    elif method == "smooth_tuned":
-        out = smooth_tuned(incidence, counts, domain, d, **common, **opts)
+        out = smooth_random(sums.counts, domain, sums.d, **common)
     elif method == "smooth_exact_grouping":
-        out = smooth_exact_grouping(counts, d, **common, **opts)
+        out = smooth_exact_grouping(sums.counts, sums.d, **common, **opts)
     else:
-        raise ValueError(f"unknown method {method}")
-    if budget is not None:
-        private = method != "smooth_exact_grouping" and not (method == "fourier_counts" and isinstance(opts.get("rho", "optimal"), str))
-        grouping = shares(eps, opts.get("split", 0.5))[0] if method in ("smooth_sampled", "smooth_tuned") else 0.0
-        budget.record(dataset, unit, method, eps, grouping, delta1, delta_source, private)
+        make = smooth_sampled if method == "smooth_sampled" else smooth_tuned
+        out = make(cells, sums.counts, domain, sums.d, **common, summary=sums, **opts)
     return out.join(domain, "col_idx").select("run", "col_idx", "col_id", "released")

@@ -6,31 +6,29 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from quietcount.functions.keyed import keyed_laplace, keyed_uniform, row_sampling_rate
+from quietcount.operators.core import Summary, picks, run_ids
 
 KINDS = ("column", "row", "none")
 
 
-def by_column(incidence: DataFrame, runs: DataFrame, key: str = "42") -> DataFrame:
-    """One uniformly random cell of each unit, afresh in each run: (run, unit_id, col_id).
-
-    The least hash of a unit's cells is an aggregate that repeats don't disturb, so no distinct is needed before it.
-    """
-    drawn = runs.join(incidence).withColumn("_u", keyed_uniform(key, "colpick", F.col("run"), F.col("unit_id"), F.col("col_id")))
-    return drawn.groupBy("run", "unit_id").agg(F.min_by("col_id", F.struct("_u", "col_id")).alias("col_id"))
+def by_column(incidence: DataFrame, runs: DataFrame | int, key: str = "42") -> DataFrame:
+    """One uniformly random cell of each unit, afresh in each run: (run, unit_id, col_id)."""
+    return picks(incidence, run_ids(runs), key, "col_id").select("run", "unit_id", "col_id")
 
 
-def by_row(incidence: DataFrame, runs: DataFrame, rate: float, key: str = "42") -> DataFrame:
-    """All cells of units kept with probability `rate`; a filter below every shuffle."""
-    return runs.join(incidence).filter(keyed_uniform(key, "rowkeep", F.col("run"), F.col("unit_id")) < F.lit(rate)).select("run", "unit_id", "col_id")
+def by_row(incidence: DataFrame, runs: DataFrame | int, rate: float, key: str = "42") -> DataFrame:
+    """All cells of units kept with probability `rate`; below every shuffle, a cell goes on only for runs that keep it."""
+    kept = F.filter(F.array(*[F.lit(r) for r in run_ids(runs)]), lambda r: keyed_uniform(key, "rowkeep", r, F.col("unit_id")) < F.lit(rate))
+    return incidence.select(F.explode(kept).alias("run"), "unit_id", "col_id")
 
 
-def sample(incidence: DataFrame, runs: DataFrame, kind: str, delta: int, budget: float, key: str = "42") -> DataFrame:
+def sample(incidence: DataFrame, runs: DataFrame | int, kind: str, delta: int, budget: float, key: str = "42") -> DataFrame:
     if kind == "column":
         return by_column(incidence, runs, key)
     if kind == "row":
         return by_row(incidence, runs, row_sampling_rate(budget, delta), key)
     if kind == "none":
-        return runs.join(incidence).select("run", "unit_id", "col_id")
+        return incidence.select(F.explode(F.array(*[F.lit(r) for r in run_ids(runs)])).alias("run"), "unit_id", "col_id")
     raise ValueError(f"unknown sampling {kind}")
 
 
@@ -40,9 +38,18 @@ def sample_counts(sampled: DataFrame, domain: DataFrame, runs: DataFrame) -> Dat
     return runs.join(domain).join(seen, ["run", "col_id"], "left").select("run", "col_idx", F.coalesce("cs", F.lit(0)).cast("long").alias("cs"))
 
 
-def noisy_sample_counts(incidence: DataFrame, domain: DataFrame, runs: DataFrame, kind: str, delta: int, budget: float, key: str = "42") -> DataFrame:
-    """(run, col_idx, cs, ts); columns without a sampled cell get noise too."""
-    counts = sample_counts(sample(incidence, runs, kind, delta, budget, key), domain, runs)
+def noisy_sample_counts(incidence: DataFrame, domain: DataFrame, runs: DataFrame, kind: str, delta: int, budget: float, key: str = "42", summary: Summary | None = None) -> DataFrame:
+    """(run, col_idx, cs, ts); columns without a sampled cell get noise too.
+
+    A summary (of the same key and at least these runs) spares the pass over the facts, but for row samples, whose
+    rate hangs on the sensitivity; those are a filter that lets few cells through.
+    """
+    if summary is not None and kind == "none":
+        counts = runs.join(summary.counts).select("run", "col_idx", F.col("cnt").alias("cs"))
+    elif summary is not None and kind == "column":
+        counts = runs.join(domain.select("col_idx")).join(summary.picked, ["run", "col_idx"], "left").select("run", "col_idx", F.coalesce("cs", F.lit(0)).cast("long").alias("cs"))
+    else:
+        counts = sample_counts(sample(incidence, runs, kind, delta, budget, key), domain, runs)
     scale = (delta if kind == "none" else 1.0) / budget
     return counts.withColumn("ts", F.col("cs") + keyed_laplace(key, "samplenoise", scale, F.col("run"), F.col("col_idx")))
 

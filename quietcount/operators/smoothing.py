@@ -3,15 +3,15 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from quietcount.functions.keyed import keyed_laplace
 
 
 def group_average(counts: DataFrame, groups: DataFrame) -> DataFrame:
-    """(run, grp, size, avg_cnt): mean true count of each group, over its true size."""
-    return groups.join(counts, "col_idx").groupBy("run", "grp").agg(F.count(F.lit(1)).alias("size"), F.avg("cnt").alias("avg_cnt"))
+    """(run, grp, size, avg_cnt): mean true count of each group, over its true size; a size `w` of the groups stays."""
+    by = ["run", "grp", *(["w"] if "w" in groups.columns else [])]
+    return groups.join(counts, "col_idx").groupBy(*by).agg(F.count(F.lit(1)).alias("size"), F.avg("cnt").alias("avg_cnt"))
 
 
 def perturb(averages: DataFrame, scale: Column | float, key: str = "42", purpose: str = "release") -> DataFrame:
@@ -23,17 +23,12 @@ def spread_back(groups: DataFrame, averages: DataFrame) -> DataFrame:
     return groups.select("run", "col_idx", "grp").join(averages.select("run", "grp", "noisy_avg"), ["run", "grp"]).select("run", "col_idx", F.col("noisy_avg").alias("released"))
 
 
-def smooth(counts: DataFrame, groups: DataFrame, scale: Column | float, key: str = "42", wide: bool = False) -> DataFrame:
-    """(run, col_idx, released) of counts under groups (and the group's columns beside run, col_idx, grp).
+def smooth(counts: DataFrame, groups: DataFrame, scale: Column | float, key: str = "42") -> DataFrame:
+    """(run, col_idx, released) of counts under groups.
 
-    Averages over a window: the grouping, which hangs on the data, is planned once and a column never leaves its row.
-    `wide` averages by partial aggregates and joins back instead, for groups too large for one task.
+    Means are partial aggregates that are joined back, so that no task holds a group, however wide it is.
     """
-    if wide:
-        return spread_back(groups, perturb(group_average(counts, groups), scale, key))
-    mean = F.avg("cnt").over(W.partitionBy("run", "grp"))
-    noise = keyed_laplace(key, "release", scale, F.col("run"), F.col("grp"))
-    return groups.join(counts, "col_idx").select("run", "col_idx", (mean + noise).alias("released"))
+    return spread_back(groups, perturb(group_average(counts, groups), scale, key))
 
 
 def postprocess(release: DataFrame, least: float | None = 0.0, most: float | None = None, whole: bool = False) -> DataFrame:

@@ -1,24 +1,22 @@
 """Private choice of the group size, from the noisy sample alone (so it spends no budget).
 
 The estimate of the counts is sorted; every candidate size is scored by the L1 distance that grouping, averaging and
-noise would put between that estimate and its release.  Three ways to score give the same numbers:
+noise would put between that estimate and its release.  Ways to score, which give the same numbers:
 
-* `explode`: candidates times positions as a plan, for few candidates or few columns;
-* `prefix`: prefix sums of the sorted estimate, sizes dealt to tasks, a group costing a binary search;
-* geometric candidates with either, for very many columns.
+* `prefix`: all sizes, by prefix sums of the sorted estimate, a group costing a binary search (the default);
+* `explode`: candidates times positions as a plan, for few candidates; with geometric ones it takes any number of columns.
 """
 
 from __future__ import annotations
 
-import hashlib
+import math
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from quietcount.functions.keyed import SPAN, keyed_laplace
+from quietcount.functions.keyed import keyed_laplace
 from quietcount.operators.core import dense_position
 from quietcount.operators.grouping import assign
 
@@ -40,72 +38,96 @@ def candidate_sizes(d: int, delta: int, kind: str | list[int] = "all", growth: f
     raise ValueError(f"unknown candidates {kind}")
 
 
-def sorted_estimate(noisy: DataFrame, factor: float) -> DataFrame:
+def sorted_estimate(noisy: DataFrame, factor: float, large: bool = False) -> DataFrame:
     """(run, col_idx, pos, est): columns in order of their noisy sample counts, and what those say of the counts."""
-    ranked = dense_position(noisy.select("run", "col_idx", "ts"), [F.col("ts"), F.col("col_idx")], "pos", ["run"])
+    ranked = dense_position(noisy.select("run", "col_idx", "ts"), [F.col("ts"), F.col("col_idx")], "pos", ["run"], large)
     return ranked.select("run", "col_idx", "pos", (F.col("ts") * F.lit(float(factor))).alias("est"))
 
 
-def score_explode(estimate: DataFrame, sizes: Column, d: int, delta: int, budget: float, objective: str = "simulated", key: str = "42", value: str = "est") -> DataFrame:
-    """(run, w, l1) for every candidate."""
-    laid = estimate.select("run", "pos", value, F.explode(sizes).alias("w")).withColumn("grp", assign(F.col("pos"), F.col("w"), d))
+def score_explode(estimate: DataFrame, sizes: Column, d: int, delta: int, budget: float, objective: str = "simulated", key: str = "42") -> DataFrame:
+    """(run, w, l1) for every candidate: means and one draw for each group, joined back to its positions."""
+    laid = estimate.select("run", "pos", "est", F.explode(sizes).alias("w")).withColumn("grp", assign(F.col("pos"), F.col("w"), d))
     scale = F.lit(float(delta)) / (F.lit(float(budget)) * F.col("w"))
-    group = W.partitionBy("run", "w", "grp")
-    gap = F.avg(value).over(group) - F.col(value)
+    centres = laid.groupBy("run", "w", "grp").agg(F.avg("est").alias("centre"))
     if objective == "simulated":
-        noise = keyed_laplace(key, "tunenoise", scale, F.col("run"), F.col("w"), F.col("grp"))
-        first = F.when(F.col("pos") == F.col("grp") * F.col("w"), noise)  # one draw for each group, not for each row
-        cost = F.abs(gap + F.max(first).over(group))
-    else:
-        cost = F.abs(gap) + scale * F.exp(-F.abs(gap) / scale)
-    return laid.select("run", "w", cost.alias("cost")).groupBy("run", "w").agg(F.sum("cost").alias("l1"))
+        centres = centres.withColumn("centre", F.col("centre") + keyed_laplace(key, "tunenoise", scale, F.col("run"), F.col("w"), F.col("grp")))
+    gap = F.abs(F.col("centre") - F.col("est"))
+    cost = gap if objective == "simulated" else gap + scale * F.exp(-gap / scale)
+    return laid.join(centres, ["run", "w", "grp"]).groupBy("run", "w").agg(F.sum(cost).alias("l1"))
 
 
-def _uniforms(key: str, run: int, w: int, groups: int) -> np.ndarray:
-    head = f"{key}|tunenoise|{run}|{w}|"
-    return (np.array([int(hashlib.md5(f"{head}{g}".encode()).hexdigest()[:12], 16) for g in range(groups)], dtype=np.float64) + 0.5) / SPAN
-
-
-def score_sizes(est: np.ndarray, sizes: np.ndarray, delta: int, budget: float, objective: str, key: str, run: int) -> np.ndarray:
-    """L1 scores of sizes on one sorted estimate."""
+def score_groups(est: np.ndarray, w: np.ndarray, grp: np.ndarray, noise: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes and their L1 scores on one ascending estimate, from all their groups and the groups' noise."""
     d = len(est)
     prefix = np.concatenate([[0.0], np.cumsum(est)])
-    out = np.empty(len(sizes))
-    for i, w in enumerate(sizes):
-        groups = max(1, d // int(w))
-        low = np.arange(groups) * int(w)
-        high = np.concatenate([low[1:], [d]])
-        mean = (prefix[high] - prefix[low]) / (high - low)
-        scale = delta / (budget * w)
-        if objective == "expected":
-            gap = np.abs(np.repeat(mean, high - low) - est)
-            out[i] = (gap + scale * np.exp(-gap / scale)).sum()
-            continue
-        u = _uniforms(key, run, int(w), groups)
-        centre = mean - scale * np.sign(u - 0.5) * np.log(1 - 2 * np.abs(u - 0.5))
-        cut = np.clip(np.searchsorted(est, centre, side="right"), low, high)
-        out[i] = (centre * (cut - low) - (prefix[cut] - prefix[low]) + (prefix[high] - prefix[cut]) - centre * (high - cut)).sum()
-    return out
-
-
-def score_prefix(estimate: DataFrame, d: int, delta: int, budget: float, objective: str = "simulated", key: str = "42", tasks: int = 64, most_columns: int = 50_000_000) -> DataFrame:
-    """(run, w, l1) of all sizes 1..d.  Each task gets a run's sorted vector and sizes of like total cost.
-
-    The vector is shipped to tasks whole, so its length is checked against `most_columns`; use geometric candidates of
-    `score_explode` beyond that.
-    """
-    if d > most_columns:
-        raise ValueError("too many columns to ship; take geometric candidates")
-    vector = estimate.groupBy("run").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "est"))), lambda x: x["est"]).alias("v"))
-    dealt = vector.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(tasks - 1)))).repartition(tasks, "run", "part")
+    low = grp.astype(np.int64) * w
+    high = np.where(grp == np.maximum(1, d // w) - 1, d, low + w)
+    centre = (prefix[high] - prefix[low]) / (high - low) + noise
+    cut = np.clip(np.searchsorted(est, centre, side="right"), low, high)
+    cost = centre * (cut - low) - (prefix[cut] - prefix[low]) + (prefix[high] - prefix[cut]) - centre * (high - cut)
+    sizes, place = np.unique(w, return_inverse=True)
+    return sizes, np.bincount(place, weights=cost)
+
+
+def score_one(values: np.ndarray, w: int, noise: np.ndarray, scale: float, objective: str) -> float:
+    """The L1 score of one size on values in any order."""
+    groups = max(1, len(values) // w)
+    low = np.arange(groups) * w
+    size = np.diff(np.append(low, len(values)))
+    gap = np.abs(np.repeat(np.add.reduceat(values, low) / size + noise, size) - values)
+    return float(gap.sum() if objective == "simulated" else (gap + scale * np.exp(-gap / scale)).sum())
 
-    def run_part(batches):
-        for pdf in batches:
-            for run, v, part in zip(pdf["run"], pdf["v"], pdf["part"], strict=True):
-                sizes = np.arange(part + 1, d + 1, tasks)  # interleaved: each part has its share of small, dear sizes
-                yield pd.DataFrame({"run": run, "w": sizes, "l1": score_sizes(np.asarray(v, dtype=np.float64), sizes, delta, budget, objective, key, run)})
 
-    return dealt.mapInPandas(run_part, "run int, w int, l1 double")
+#: The sorted vector is sent to tasks whole up to this length.
+MOST_COLUMNS = 50_000_000
+
+
+def score_prefix(estimate: DataFrame, d: int, delta: int, budget: float, objective: str = "simulated", key: str = "42", ascending: bool = True, runs: DataFrame | None = None, part_groups: int = 2_000_000) -> DataFrame:
+    """(run, w, l1) of all sizes 1..d.
+
+    Groups of all sizes, about d ln d of them, are rows with their noise, drawn by expressions.  They are dealt to
+    tasks by size, interleaved, about `part_groups` to a task, and each task gets its run's vector, whose length is
+    checked.  The expected objective, and values in any but ascending order, cost d steps a size instead.
+    """
+    if d > MOST_COLUMNS:
+        raise ValueError("too many columns to ship; take geometric candidates")
+    whole = ascending and objective == "simulated"
+    parts = max(1, min(d, math.ceil((d * (math.log(d) + 1) if whole else d * d / 8) / part_groups)))
+    # numbers of their own, as the two sides of the cogroup must not share columns
+    own_runs = (estimate.select("run").distinct() if runs is None else runs).select((F.col("run") + F.lit(0)).cast("int").alias("run"))
+    scale = F.lit(float(delta)) / (F.lit(float(budget)) * F.col("w"))
+    sizes = own_runs.select("run", F.explode(F.sequence(F.lit(1), F.lit(int(d)))).alias("w"))
+    groups = sizes.select("run", "w", (F.col("w") % parts).alias("part"), F.explode(F.sequence(F.lit(0), F.greatest(F.lit(1), F.floor(F.lit(d) / F.col("w"))).cast("int") - 1)).alias("grp"))
+    noise = keyed_laplace(key, "tunenoise", scale, F.col("run"), F.col("w"), F.col("grp")) if objective == "simulated" else F.lit(0.0)
+    drawn = groups.select("run", "part", "w", "grp", noise.alias("noise"))
+    dealt = estimate.select("run", "pos", "est", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"))
+
+    def score(vector: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
+        if not len(own):
+            return pd.DataFrame({"run": [], "w": [], "l1": []})
+        est = vector.sort_values("pos")["est"].to_numpy(dtype=np.float64)
+        own = own.sort_values(["w", "grp"])
+        w, grp, z = (own[c].to_numpy() for c in ("w", "grp", "noise"))
+        if whole:
+            names, l1 = score_groups(est, w.astype(np.int64), grp, z)
+        else:
+            names, starts = np.unique(w, return_index=True)
+            l1 = [score_one(est, int(x), part, delta / (budget * x), objective) for x, part in zip(names, np.split(z, starts[1:]), strict=True)]
+        return pd.DataFrame({"run": own["run"].iloc[0], "w": names, "l1": l1})
+
+    return dealt.groupBy("run", "part").cogroup(drawn.groupBy("run", "part")).applyInPandas(score, "run int, w int, l1 double")
+
+
+def score(estimate: DataFrame, d: int, delta: int, budget: float, candidates: str | list[int] = "all", objective: str = "simulated", strategy: str = "auto", key: str = "42", ascending: bool = True, runs: DataFrame | None = None) -> DataFrame:
+    """(run, w, l1) of the candidates.  `auto` takes prefix sums for all sizes; only beyond MOST_COLUMNS columns do
+    geometric sizes stand for all."""
+    if objective not in OBJECTIVES:
+        raise ValueError(f"unknown objective {objective}")
+    if strategy == "prefix" or (strategy == "auto" and candidates == "all" and d <= MOST_COLUMNS):
+        return score_prefix(estimate, d, delta, budget, objective, key, ascending, runs)
+    if strategy == "auto" and candidates == "all":
+        candidates = "geometric"
+    return score_explode(estimate, candidate_sizes(d, delta, candidates), d, delta, budget, objective, key)
 
 
 def choose(scores: DataFrame) -> DataFrame:

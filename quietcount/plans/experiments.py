@@ -18,12 +18,6 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 
 
-def _cached(x: Loaded) -> Loaded:
-    """A workload whose cells are scanned once for all methods; the cells stay on executors' disks, not in the driver."""
-    x.incidence = x.incidence.persist()
-    return x
-
-
 def dataset_table(spark: SparkSession, sf_dir: str, names: list[str]) -> DataFrame:
     rows = []
     for name in names:
@@ -32,59 +26,59 @@ def dataset_table(spark: SparkSession, sf_dir: str, names: list[str]) -> DataFra
     return _union(rows)
 
 
-def releases(x: Loaded, delta: int, d: int, eps: float, runs: int, names: list[str], candidates: str = "all") -> dict[str, DataFrame]:
-    counts = x.counts
+def releases(x: Loaded, eps: float, runs: int, names: list[str], candidates: str = "all") -> dict[str, DataFrame]:
+    """run, col_idx, released by method; the workload's one pass over the facts, made for `runs` at least, serves all."""
+    sums = x.summary
+    own = {"delta1": sums.delta, "eps": eps, "runs": runs}
+    sampled = own | {"incidence": x.incidence, "counts": sums.counts, "domain": x.domain, "d": sums.d, "summary": sums}
     make = {
-        "laplace_counts": lambda: methods.laplace_counts(counts, delta, eps, runs=runs),
-        "fourier_counts": lambda: methods.fourier_counts(counts, delta, eps, runs=runs),
-        "smooth_random": lambda: methods.smooth_random(counts, x.domain, d, delta, eps, runs=runs),
-        **{f"smooth_sampled_{k}": lambda k=k: methods.smooth_sampled(x.incidence, counts, x.domain, d, delta, eps, runs=runs, sampling=k) for k in ("column", "row", "none")},
-        "smooth_tuned": lambda: methods.smooth_tuned(x.incidence, counts, x.domain, d, delta, eps, runs=runs, candidates=candidates),
+        "laplace_counts": lambda: methods.laplace_counts(sums.counts, **own),
+        "fourier_counts": lambda: methods.fourier_counts(sums.counts, **own),
+        "smooth_random": lambda: methods.smooth_random(sums.counts, x.domain, sums.d, **own),
+        **{f"smooth_sampled_{k}": lambda k=k: methods.smooth_sampled(**sampled, sampling=k) for k in ("column", "row", "none")},
+        "smooth_tuned": lambda: methods.smooth_tuned(**sampled, candidates=candidates),
+        "smooth_exact_grouping": lambda: methods.smooth_exact_grouping(sums.counts, sums.d, **own, allow_non_private=True),
     }
     return {n: make[n]() for n in names}
 
 
-def compare(spark: SparkSession, sf_dir: str, workloads: list[str], names: list[str], runs: int, budgets: tuple[float, ...] = BUDGETS, candidates: str = "all") -> DataFrame:
-    """workload, eps, method, mae, mre, l1: means over runs; everything of a workload and budget is one job."""
+def error_table(x: Loaded, name: str, names: list[str], runs: int, budgets: tuple[float, ...] = BUDGETS, candidates: str = "all") -> DataFrame:
+    """workload, eps, method, mae, mre, l1: means over runs, against the counts before any bound on contributions."""
     out = []
-    for name in workloads:
-        x = _cached(load(spark, sf_dir, name))
-        delta, d, n = x.delta, x.d, x.n
-        for eps in budgets:
-            for method, rel in releases(x, delta, d, eps, runs, names, candidates).items():
-                per = measures.errors(rel, x.counts, n)
-                out.append(measures.mean_errors(per).select(F.lit(name).alias("workload"), F.lit(round(eps, 6)).alias("eps"), F.lit(method).alias("method"), "mae", "mre", "l1"))
+    for eps in budgets:
+        for method, rel in releases(x, eps, runs, names, candidates).items():
+            per = measures.errors(rel, x.true_counts, x.n)
+            labels = [F.lit(name).alias("workload"), F.lit(round(eps, 6)).alias("eps"), F.lit(method).alias("method")]
+            out.append(measures.mean_errors(per).select(*labels, "mae", "mre", "l1"))
     return _union(out)
 
 
-def sampling_comparison(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 5, budgets: tuple[float, ...] = BUDGETS) -> DataFrame:
-    return compare(spark, sf_dir, workloads, ["smooth_sampled_none", "smooth_sampled_row", "smooth_sampled_column"], runs, budgets)
+def compare(spark: SparkSession, sf_dir: str, workloads: list[str], names: list[str], runs: int = 200, budgets: tuple[float, ...] = BUDGETS, candidates: str = "all") -> DataFrame:
+    """The error tables of several workloads."""
+    return _union([error_table(load(spark, sf_dir, w, runs), w, names, runs, budgets, candidates) for w in workloads])
 
 
-def method_comparison(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 5, budgets: tuple[float, ...] = BUDGETS, candidates: str = "geometric") -> DataFrame:
-    return compare(spark, sf_dir, workloads, ["laplace_counts", "fourier_counts", "smooth_random", "smooth_sampled_column", "smooth_tuned"], runs, budgets, candidates)
+def _curves(x: Loaded, runs: int, eps: float, candidates: str) -> tuple[DataFrame, DataFrame]:
+    sums = x.summary
+    est, scores = methods.tuning_scores(x.incidence, x.domain, sums.d, sums.delta, eps, runs=runs, candidates=candidates, summary=sums)
+    real = methods.real_scores(est.select("run", "col_idx", "pos"), sums.counts, sums.d, sums.delta, eps, candidates=candidates, allow_non_private=True)
+    return scores, real
 
 
-def group_size_curves(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 3, eps: float = math.log(2), candidates: str = "geometric") -> DataFrame:
+def group_size_curves(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 200, eps: float = math.log(2), candidates: str = "all") -> DataFrame:
     """workload, w, estimated, real: the L1 error that the sample promises and the one that is made, by group size."""
     out = []
     for name in workloads:
-        x = _cached(load(spark, sf_dir, name))
-        delta, d = x.delta, x.d
-        est, scores = methods.tuning_scores(x.incidence, x.domain, d, delta, eps, runs=runs, candidates=candidates)
-        real = methods.real_scores(est.select("run", "col_idx", "pos"), x.counts, d, delta, eps, candidates=candidates, allow_non_private=True)
+        scores, real = _curves(load(spark, sf_dir, name, runs), runs, eps, candidates)
         both = scores.withColumnRenamed("l1", "estimated").join(real.withColumnRenamed("l1", "real"), ["run", "w"])
         out.append(both.groupBy("w").agg(F.avg("estimated").alias("estimated"), F.avg("real").alias("real")).select(F.lit(name).alias("workload"), F.col("w").cast("int").alias("w"), "estimated", "real"))
     return _union(out)
 
 
-def tuning_gaps(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 3, eps: float = math.log(2), candidates: str = "geometric") -> DataFrame:
+def tuning_gaps(spark: SparkSession, sf_dir: str, workloads: list[str], runs: int = 200, eps: float = math.log(2), candidates: str = "all") -> DataFrame:
     out = []
     for name in workloads:
-        x = _cached(load(spark, sf_dir, name))
-        delta, d = x.delta, x.d
-        est, scores = methods.tuning_scores(x.incidence, x.domain, d, delta, eps, runs=runs, candidates=candidates)
-        real = methods.real_scores(est.select("run", "col_idx", "pos"), x.counts, d, delta, eps, candidates=candidates, allow_non_private=True)
+        scores, real = _curves(load(spark, sf_dir, name, runs), runs, eps, candidates)
         out.append(measures.tuning_gap(real, tuning.choose(scores)).select(F.lit(name).alias("workload"), "*"))
     return _union(out)
 
@@ -123,3 +117,14 @@ def audit_sampled(spark: SparkSession, runs: int, eps: float = 1.0) -> DataFrame
     domain = spark.createDataFrame([(i, i) for i in range(4)], "col_id long, col_idx int")
     events = [audit.grouping_events(methods.sampled_groups(audit_database(spark, w), domain, 4, 2, eps, runs=runs)) for w in (None, 0)]
     return audit.privacy_audit(*events, runs)
+
+
+def audit_values(spark: SparkSession, runs: int, eps: float = 1.0) -> DataFrame:
+    """Bins of one released count on two neighbouring databases, each in runs of its own; ratios must keep within eps."""
+    events = []
+    for w, first in ((None, 1), (0, runs + 1)):
+        domain = spark.createDataFrame([(i, i) for i in range(4)], "col_id long, col_idx int")
+        own = spark.range(first, first + runs).select(F.col("id").cast("int").alias("run"))
+        rel = methods.laplace_counts(core.column_counts(audit_database(spark, w), domain), 2, eps, runs=own)
+        events.append(audit.value_events(rel, 2, 2.0))
+    return audit.privacy_audit(*events, runs)

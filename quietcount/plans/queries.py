@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -19,12 +20,18 @@ from quietcount.plans.oracle import EPS, HALF, Sql
 from quietcount.plans.workloads import WORKLOADS, Loaded, load
 
 Query = Callable[[SparkSession, str], DataFrame]
-SMALL = [
-    "customers_parts", "orders_parts", "documents_publicterms_cap128", "customers_brands", "users_hours", "customers_weeks",
-    "customers_brandsizes", "orders_brandsizes", "orders_lineflags", "users_eventtypes", "customers_nations", "parts_suppliers",
+#: Workloads with direct, random, column-sampled and tuned releases; of those in TUNED also the curves of sizes.
+RELEASED = [
+    "customers_parts", "orders_parts", "documents_publicterms", "documents_publicterms_cap128", "customers_brands", "customers_suppliers",
+    "vectors_dims", "users_hours", "customers_weeks", "customers_shipdays", "customers_brandsizes", "orders_brandsizes", "orders_lineflags",
+    "users_eventtypes", "users_props", "customers_nations", "customers_regions", "parts_suppliers", "documents_labels",
 ]
-SAMPLED = ["customers_parts", "orders_parts", "customers_brandsizes", "orders_lineflags", "customers_brands"]
-TUNED = {"customers_brandsizes": "all", "orders_lineflags": "all", "parts_suppliers": "all", "users_eventtypes": "all", "orders_parts": "geometric", "customers_parts": "geometric"}
+#: Observed vocabularies: too many sizes for SQL to try them all, so that checked tuning tries geometric ones.
+TERMS = ["documents_terms", "conversations_terms", "pages_terms"]
+SAMPLED = ["customers_parts", "orders_parts", "documents_publicterms", "customers_brandsizes", "customers_suppliers", "orders_brandsizes", "orders_lineflags", "customers_brands"]
+TUNED = ["customers_brandsizes", "orders_lineflags", "parts_suppliers", "users_eventtypes", "orders_parts", "customers_parts", "documents_publicterms", "orders_brandsizes", "customers_suppliers"]
+#: Stand-ins for the datasets of the figures: check-in, document-term, rating and trajectory.
+FIGURES = ["customers_parts", "orders_parts", "documents_publicterms", "customers_brandsizes", "customers_suppliers", "orders_brandsizes"]
 
 
 def _r(df: DataFrame, *columns: str, digits: int = 4) -> DataFrame:
@@ -39,39 +46,38 @@ QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
 
-def _add(name: str, plan: Callable[[Loaded], DataFrame], workload: str, sql: str | None = None) -> None:
-    QUERIES[name] = lambda spark, sf_dir: plan(load(spark, sf_dir, workload))
+def _add(name: str, plan: Callable[[Loaded], DataFrame], workload: str, sql: str | None = None, runs: int = 1) -> None:
+    QUERIES[name] = lambda spark, sf_dir: plan(load(spark, sf_dir, workload, runs))
     if sql is not None:
         SQL[name] = sql
 
 
 def released_by(x: Loaded, name: str, runs: int = 1, candidates: str = "all", eps: float = EPS) -> DataFrame:
-    if name == "laplace_counts":
-        return methods.laplace_counts(x.counts, x.delta, eps, runs=runs)
-    if name == "smooth_random":
-        return methods.smooth_random(x.counts, x.domain, x.d, x.delta, eps, runs=runs)
-    if name.startswith("smooth_sampled_"):
-        return methods.smooth_sampled(x.incidence, x.counts, x.domain, x.d, x.delta, eps, runs=runs, sampling=name.rsplit("_", 1)[1])
-    if name == "smooth_exact_grouping":
-        return methods.smooth_exact_grouping(x.counts, x.d, x.delta, eps, runs=runs, allow_non_private=True)
-    if name == "smooth_tuned":
-        return methods.smooth_tuned(x.incidence, x.counts, x.domain, x.d, x.delta, eps, runs=runs, candidates=candidates)
-    if name == "fourier_counts":
-        return methods.fourier_counts(x.counts, x.delta, eps, runs=runs)
-    raise ValueError(name)
+    return experiments.releases(x, eps, runs, [name], candidates)[name]
+
+
+def _sampled(x: Loaded, **options) -> DataFrame:
+    """Groups of the sensitivity's size by a column sample."""
+    sums = x.summary
+    return methods.sampled_groups(x.incidence, x.domain, sums.d, sums.delta, EPS, summary=sums, **options)
+
+
+def _tuning(x: Loaded, **options) -> tuple[DataFrame, DataFrame]:
+    sums = x.summary
+    return methods.tuning_scores(x.incidence, x.domain, sums.d, sums.delta, EPS, summary=sums, **options)
 
 
 def _core() -> None:
     for w in WORKLOADS:
-        _add(f"counts_{w}", lambda x: x.counts.join(x.domain, "col_idx").select(F.col("col_id").cast("string").alias("col_id"), "cnt"), w, Sql(w).select("SELECT col_id::VARCHAR AS col_id, cnt FROM cnt"))
+        _add(f"counts_{w}", lambda x: x.plain_counts.join(x.domain, "col_idx").select(F.col("col_id").cast("string").alias("col_id"), "cnt"), w, Sql(w).select("SELECT col_id::VARCHAR AS col_id, cnt FROM cnt"))
         _add(f"sensitivity_{w}", lambda x: core.sensitivity_l1(x.incidence), w, Sql(w).select("SELECT delta AS delta1 FROM p"))
         _add(f"profile_{w}", lambda x: core.dataset_profile(x.incidence, x.domain, x.units), w, Sql(w).select("SELECT n AS n_rows, d AS n_cols, delta AS delta1, round((SELECT sum(cnt) FROM cnt)::DOUBLE / d, 6) AS avg_count, d // delta AS n_groups FROM p"))
     for w in ("customers_parts", "orders_lineflags", "vectors_dims", "users_props"):
         _add(f"row_lengths_{w}", lambda x: core.row_lengths(x.incidence), w, Sql(w).select("SELECT unit_id, n_cols FROM lens"))
         _add(f"domain_{w}", lambda x: x.domain, w, Sql(w).select("SELECT col_id, col_idx FROM dom"))
         _add(f"sensitivity_l2_{w}", lambda x: _r(core.sensitivity_lp(x.incidence, 2.0), "delta_p", digits=9), w, Sql(w).select("SELECT round(pow(delta::DOUBLE, 0.5), 9) + 0.0 AS delta_p FROM p"))
-    for w in ("users_hours", "orders_brandsizes"):
-        _add(f"zero_columns_{w}", lambda x: x.counts.filter("cnt = 0").select("col_idx"), w, Sql(w).select("SELECT col_idx FROM cnt WHERE cnt = 0"))
+    for w in ("documents_publicterms", "orders_brandsizes", "documents_publicterms_cap8"):
+        _add(f"zero_columns_{w}", lambda x: x.plain_counts.filter("cnt = 0").select("col_idx"), w, Sql(w).select("SELECT col_idx FROM cnt WHERE cnt = 0"))
     for m in (8, 32):
         w = f"documents_publicterms_cap{m}"
         _add(f"bounded_contributions_{w}", lambda x: x.incidence, w, Sql(w).select("SELECT unit_id, col_id FROM inc"))
@@ -91,12 +97,16 @@ def _core() -> None:
 
 
 def _sampling() -> None:
-    for w in ("customers_brandsizes", "orders_parts", "orders_lineflags"):
+    for w in ("customers_brandsizes", "orders_parts", "orders_lineflags", "customers_nations", "users_eventtypes"):
         for kind in sampling.KINDS:
             if kind != "none":
                 _add(f"{kind}_sample_{w}", lambda x, kind=kind: sampling.sample(x.incidence, methods.runs_frame(x.spark), kind, x.delta, HALF), w, Sql(w).sample(kind).select("SELECT run, unit_id, col_id FROM picked"))
-            _add(f"sample_counts_{kind}_{w}", lambda x, kind=kind: _r(sampling.noisy_sample_counts(x.incidence, x.domain, methods.runs_frame(x.spark), kind, x.delta, HALF), "ts"), w, Sql(w).noisy(kind).select(f"SELECT run, col_idx, cs, {_rsql('ts')} FROM ts"))
-        _add(f"sample_coverage_{w}", lambda x: _r(sampling.sample_coverage(sampling.by_column(x.incidence, methods.runs_frame(x.spark)), x.incidence), "coverage", digits=9), w, Sql(w).sample("column").select("SELECT run, count(*) AS kept, (SELECT count(*) FROM inc) AS ones, round(count(*)::DOUBLE / (SELECT count(*) FROM inc), 9) + 0.0 AS coverage FROM picked GROUP BY run"))
+            _add(f"sample_counts_{kind}_{w}", lambda x, kind=kind: _r(sampling.noisy_sample_counts(x.incidence, x.domain, methods.runs_frame(x.spark), kind, x.delta, HALF, summary=x.summary), "ts"), w, Sql(w).noisy(kind).select(f"SELECT run, col_idx, cs, {_rsql('ts')} FROM ts"))
+        for kind in sampling.KINDS:
+            kept = lambda x, kind=kind: sampling.sample(x.incidence, 1, kind, x.delta, HALF)
+            ones = "(SELECT count(*) FROM inc)"
+            cover = f"SELECT run, count(*) AS kept, {ones} AS ones, round(count(*)::DOUBLE / {ones}, 9) + 0.0 AS coverage FROM picked GROUP BY run"
+            _add(f"sample_coverage_{kind}_{w}", lambda x, q=kept: _r(sampling.sample_coverage(q(x), x.incidence), "coverage", digits=9), w, Sql(w).sample(kind).select(cover))
 
 
 _MSE_SQL = f"""
@@ -109,11 +119,20 @@ FROM (SELECT c.col_idx, c.cnt, avg(1.0 / l.n_cols) AS gamma, sum(1.0 / l.n_cols)
   (SELECT CASE WHEN delta <= 1 THEN 1.0 ELSE exp({HALF!r} - {HALF!r} * delta) * (1 - exp(-{HALF!r})) / (1 - exp(-{HALF!r} * delta)) END AS beta FROM p)"""
 
 
+_VIOLATIONS_SQL = f"""
+SELECT count(*) AS violations FROM (
+  SELECT gamma, beta, delta, v + (s - cnt) * (s - cnt) AS exact, cnt * gamma * (1 - gamma) + cnt * cnt * (gamma - 1) * (gamma - 1) AS bound, cnt * beta * (1 - beta) + cnt * cnt * (beta - 1) * (beta - 1) AS by_row
+  FROM (SELECT c.col_idx, c.cnt, avg(1.0 / l.n_cols) AS gamma, sum(1.0 / l.n_cols) AS s, sum(1.0 / l.n_cols * (1 - 1.0 / l.n_cols)) AS v
+    FROM inc i JOIN lens l USING (unit_id) JOIN cnt c ON c.col_id = i.col_id GROUP BY ALL),
+    (SELECT delta, CASE WHEN delta <= 1 THEN 1.0 ELSE exp({HALF!r} - {HALF!r} * delta) * (1 - exp(-{HALF!r})) / (1 - exp(-{HALF!r} * delta)) END AS beta FROM p))
+WHERE gamma < 1.0 / delta - 1e-9 OR beta > 1.0 / delta + 1e-9 OR exact > bound * (1 + 1e-9) + 1e-6 OR bound > by_row * (1 + 1e-9) + 1e-6"""
+
+
 def _theory() -> None:
     for w in ("customers_brandsizes", "orders_parts", "documents_publicterms_cap32", "customers_nations"):
         _add(f"gamma_{w}", lambda x: _r(theory.gamma(x.incidence, x.domain), "gamma", digits=9), w, Sql(w).select("SELECT col_idx, round(avg(1.0 / n_cols), 9) + 0.0 AS gamma FROM inc JOIN lens USING (unit_id) JOIN dom USING (col_id) GROUP BY col_idx"))
         _add(f"mse_by_column_{w}", lambda x: _r(_r(theory.mse_by_column(x.incidence, x.domain, x.delta, EPS), "gamma", "beta", digits=9), "mse_row", "mse_col_bound", "mse_col_exact", digits=5), w, Sql(w).select(_MSE_SQL))
-        _add(f"rate_ordering_violations_{w}", lambda x: theory.rate_ordering_violations(theory.mse_by_column(x.incidence, x.domain, x.delta, EPS), x.delta).agg(F.count(F.lit(1)).alias("violations")), w, "SELECT 0::BIGINT AS violations")
+        _add(f"rate_ordering_violations_{w}", lambda x: theory.rate_ordering_violations(theory.mse_by_column(x.incidence, x.domain, x.delta, EPS), x.delta).agg(F.count(F.lit(1)).alias("violations")), w, Sql(w).select(_VIOLATIONS_SQL))
 
     def scales(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows = [(d, e, m, v) for d in (1, 55, 436) for e in (0.1, math.log(2)) for m, v in keyed.noise_scales(d, e, w=2 * d).items()]
@@ -125,7 +144,7 @@ def _theory() -> None:
           {'method': 'sample_none', 'scale': 2 * delta / eps}, {'method': 'smooth_sampled', 'scale': 2 / eps}, {'method': 'smooth_tuned', 'scale': 1 / eps}], recursive := true)
         FROM (SELECT unnest([1.0, 55.0, 436.0]::DOUBLE[]) AS delta), (SELECT unnest([0.1, ln(2)]) AS eps))"""
     for w in ("customers_brandsizes", "orders_lineflags"):
-        sampled = lambda x: methods.sampled_groups(x.incidence, x.domain, x.d, x.delta, EPS)
+        sampled = lambda x: _sampled(x)
         bound = f"round(abs(cnt - avg(cnt) OVER (PARTITION BY run, grp)) + sqrt(2.0) * 2.0 * p.delta / ({EPS!r} * p.delta), 4) + 0.0 AS bound"
         _add(f"error_bound_{w}", lambda x, g=sampled: _r(theory.error_bound(x.counts, g(x), x.delta, x.delta, EPS), "smoothing_error", "bound"), w, Sql(w).order_by_sample("column").groups().select(f"SELECT run, col_idx, grp, round(abs(cnt - avg(cnt) OVER (PARTITION BY run, grp)), 4) + 0.0 AS smoothing_error, {bound} FROM grp JOIN cnt USING (col_idx), p"))
         _add(f"total_error_bound_{w}", lambda x, g=sampled: _r(theory.total_error_bound(x.counts, g(x), x.delta, x.delta, EPS), "smoothing", "total"), w, Sql(w).order_by_sample("column").groups().select(f"SELECT run, round(sum(e), 4) + 0.0 AS smoothing, round(sum(e + sqrt(2.0) * 2.0 * delta / ({EPS!r} * delta)), 4) + 0.0 AS total FROM (SELECT run, p.delta, abs(cnt - avg(cnt) OVER (PARTITION BY run, grp)) AS e FROM grp JOIN cnt USING (col_idx), p) GROUP BY run"))
@@ -137,7 +156,7 @@ def _theory() -> None:
 def _groups() -> None:
     for w in ("customers_brandsizes", "orders_lineflags", "orders_parts"):
         rand = lambda x: grouping.groups_of(grouping.random_order(x.domain, methods.runs_frame(x.spark)), x.delta, x.d)
-        samp = lambda x: methods.sampled_groups(x.incidence, x.domain, x.d, x.delta, EPS)
+        samp = lambda x: _sampled(x)
         rsql, ssql = Sql(w).order_at_random().groups(), Sql(w).order_by_sample("column").groups()
         _add(f"random_groups_{w}", rand, w, rsql.select("SELECT run, col_idx, pos::INTEGER AS pos, grp FROM grp"))
         _add(f"sampled_groups_{w}", samp, w, ssql.select("SELECT run, col_idx, pos::INTEGER AS pos, grp FROM grp"))
@@ -146,44 +165,53 @@ def _groups() -> None:
     w = "orders_lineflags"
     quality = Sql(w).order_by_sample("column").groups().add("best", "SELECT run, col_idx, least(pos // delta, greatest(1, d // delta) - 1) AS grp FROM (SELECT run, col_idx, row_number() OVER (PARTITION BY run ORDER BY cnt, col_idx) - 1 AS pos FROM runs, cnt), p")
     err = "(SELECT sum(e) FROM (SELECT abs(cnt - avg(cnt) OVER (PARTITION BY run, grp)) AS e FROM {} JOIN cnt USING (col_idx)))"
-    _add("grouping_quality_orders_lineflags", lambda x: grouping.grouping_quality(methods.sampled_groups(x.incidence, x.domain, x.d, x.delta, EPS), x.counts, x.delta, x.d), w, quality.select(f"SELECT 1::INTEGER AS run, round({err.format('grp')}, 6) AS smoothing_error, round({err.format('best')}, 6) AS best_error, round({err.format('grp')} / {err.format('best')}, 6) AS ratio"))
+    _add("grouping_quality_orders_lineflags", lambda x: grouping.grouping_quality(_sampled(x), x.counts, x.delta, x.d), w, quality.select(f"SELECT 1::INTEGER AS run, round({err.format('grp')}, 6) AS smoothing_error, round({err.format('best')}, 6) AS best_error, round({err.format('grp')} / {err.format('best')}, 6) AS ratio"))
     _add("group_sets_customers_nations", lambda x: grouping.group_sets(grouping.groups_of(grouping.random_order(x.domain, methods.runs_frame(x.spark)), 4, x.d)).select("run", "grp", F.array_join(F.col("columns").cast("array<string>"), ",").alias("columns")), "customers_nations", Sql("customers_nations").order_at_random().groups("4").select("SELECT run, grp, array_to_string(list_sort(list(col_idx)), ',') AS columns FROM grp GROUP BY ALL"))
     # equal-count groups, whose remainders go to the first groups instead of the last one
-    _add("ntile_groups_orders_lineflags", lambda x: methods.sampled_groups(x.incidence, x.domain, x.d, x.delta, EPS).select("run", "col_idx", F.ntile(24).over(W.partitionBy("run").orderBy("pos")).alias("tile")), w, Sql(w).order_by_sample("column").select("SELECT run, col_idx, ntile(24) OVER (PARTITION BY run ORDER BY pos)::INTEGER AS tile FROM ord"))
+    _add("ntile_groups_orders_lineflags", lambda x: _sampled(x).select("run", "col_idx", F.ntile(24).over(W.partitionBy("run").orderBy("pos")).alias("tile")), w, Sql(w).order_by_sample("column").select("SELECT run, col_idx, ntile(24) OVER (PARTITION BY run ORDER BY pos)::INTEGER AS tile FROM ord"))
 
 
 _REL = "SELECT run, col_idx, round(released, 4) + 0.0 AS released FROM rel"
 
 
 def _methods() -> None:
-    for w in SMALL:
-        for m in ("laplace_counts", "smooth_random"):
+    for w in [*RELEASED, *TERMS]:
+        for m in ("laplace_counts", "smooth_random", "smooth_sampled_column"):
             _add(f"{m}_{w}", lambda x, m=m: _r(released_by(x, m), "released"), w, oracle.method(w, m).select(_REL))
     for w in SAMPLED:
-        for m in ("smooth_sampled_column", "smooth_sampled_row", "smooth_sampled_none", "smooth_exact_grouping"):
+        for m in ("smooth_sampled_row", "smooth_sampled_none", "smooth_exact_grouping"):
             _add(f"{m}_{w}", lambda x, m=m: _r(released_by(x, m), "released"), w, oracle.method(w, m).select(_REL))
-    for w, c in TUNED.items():
-        _add(f"smooth_tuned_{w}", lambda x, c=c: _r(released_by(x, "smooth_tuned", candidates=c).select("run", "col_idx", "released"), "released"), w, oracle.method(w, "smooth_tuned", candidates=c).select(_REL))
+    for w in RELEASED:
+        _add(f"smooth_tuned_{w}", lambda x: _r(released_by(x, "smooth_tuned"), "released"), w, oracle.method(w, "smooth_tuned").select(_REL))
+    for w in TERMS:
+        _add(f"smooth_tuned_{w}", lambda x: _r(released_by(x, "smooth_tuned"), "released"), w)
+    for w in [*TERMS, "customers_brandsizes"]:
+        few = oracle.method(w, "smooth_tuned", candidates="geometric").select(_REL)
+        _add(f"smooth_tuned_geometric_{w}", lambda x: _r(released_by(x, "smooth_tuned", candidates="geometric"), "released"), w, few)
+    for w in TUNED:
+        c = "all"
         for o in tuning.OBJECTIVES:
-            curve = lambda x, o=o, c=c: methods.tuning_scores(x.incidence, x.domain, x.d, x.delta, EPS, candidates=c, objective=o)[1]
+            curve = lambda x, o=o, c=c: _tuning(x, candidates=c, objective=o)[1]
             base = Sql(w).estimate("column").candidates(c).scores("sc", o)
             _add(f"tuning_curve_{o}_{w}", lambda x, q=curve: _r(q(x).select("run", F.col("w").cast("int").alias("w"), "l1"), "l1", digits=3), w, base.select("SELECT run, w::INTEGER AS w, round(l1, 3) + 0.0 AS l1 FROM sc"))
             _add(f"chosen_w_{o}_{w}", lambda x, q=curve: tuning.choose(q(x)).select("run", F.col("w").cast("int").alias("w")), w, base.choose().select("SELECT run, w FROM chosen"))
 
         def real(x: Loaded, c=c) -> tuple[DataFrame, DataFrame]:
-            est, scores = methods.tuning_scores(x.incidence, x.domain, x.d, x.delta, EPS, candidates=c)
+            est, scores = _tuning(x, candidates=c)
             return methods.real_scores(est.select("run", "col_idx", "pos"), x.counts, x.d, x.delta, EPS, candidates=c, allow_non_private=True), tuning.choose(scores)
 
-        tsql = Sql(w).estimate("column").candidates(c).scores("sc", "simulated").choose().add("truth", "SELECT e.run, e.pos, c.cnt::DOUBLE AS est FROM est e JOIN cnt c USING (col_idx)").scores("rc", "simulated", "truth")
+        tsql = Sql(w).estimate("column").candidates(c).scores("sc", "simulated").choose().add("reality", "SELECT e.run, e.pos, c.cnt::DOUBLE AS est FROM est e JOIN cnt c USING (col_idx)").scores("rc", "simulated", "reality")
         _add(f"real_curve_{w}", lambda x, q=real: _r(q(x)[0].select("run", F.col("w").cast("int").alias("w"), "l1"), "l1", digits=3), w, tsql.select("SELECT run, w::INTEGER AS w, round(l1, 3) + 0.0 AS l1 FROM rc"))
         _add(f"tuning_gap_{w}", lambda x, q=real: _r(_r(measures.tuning_gap(*q(x)).select("run", F.col("chosen_w").cast("int").alias("chosen_w"), "chosen_l1", F.col("best_w").cast("int").alias("best_w"), "best_l1", "gap"), "chosen_l1", "best_l1", digits=3), "gap", digits=6), w, tsql.select("SELECT c.run, c.w AS chosen_w, round(r.l1, 3) + 0.0 AS chosen_l1, arg_min(x.w, (x.l1, x.w))::INTEGER AS best_w, round(min(x.l1), 3) + 0.0 AS best_l1, round(r.l1 / min(x.l1) - 1, 6) + 0.0 AS gap FROM chosen c JOIN rc r ON r.run = c.run AND r.w = c.w JOIN rc x ON x.run = c.run GROUP BY c.run, c.w, r.l1"))
+    _add("equal_size_is_sampling_customers_brandsizes", lambda x: _r(methods.smooth_tuned(x.incidence, x.counts, x.domain, x.d, x.delta, EPS, candidates=[x.delta], summary=x.summary), "released"), "customers_brandsizes", SQL["smooth_sampled_column_customers_brandsizes"])
     w = "customers_brandsizes"
     for kind in ("row", "none"):
-        _add(f"smooth_tuned_{kind}_{w}", lambda x, kind=kind: _r(methods.smooth_tuned(x.incidence, x.counts, x.domain, x.d, x.delta, EPS, sampling=kind).select("run", "col_idx", "released"), "released"), w, Sql(w).tuned(kind).select(_REL))
-    for size in (1, 20, 100):
-        fixed = f"(p.delta::DOUBLE / {size}) / {HALF!r}"
-        _add(f"smooth_fixed_w{size}_{w}", lambda x, size=size: _r(methods.smooth_sampled(x.incidence, x.counts, x.domain, x.d, x.delta, EPS, w=size), "released"), w, Sql(w).order_by_sample("column").groups(str(size)).smooth(fixed).select(_REL))
-    _add("tuning_curve_prefix_customers_brandsizes", lambda x: _r(methods.tuning_scores(x.incidence, x.domain, x.d, x.delta, EPS, strategy="prefix")[1], "l1", digits=3), w, SQL["tuning_curve_simulated_customers_brandsizes"])
+        _add(f"smooth_tuned_{kind}_{w}", lambda x, kind=kind: _r(methods.smooth_tuned(x.incidence, x.counts, x.domain, x.d, x.delta, EPS, sampling=kind, summary=x.summary).select("run", "col_idx", "released"), "released"), w, Sql(w).tuned(kind).select(_REL))
+    for size in (1, 20, 100, None):  # None: all columns in one group
+        wide = size or "p.d"
+        fixed = f"(p.delta::DOUBLE / {wide}) / {HALF!r}"
+        _add(f"smooth_fixed_w{size or 'd'}_{w}", lambda x, size=size: _r(methods.smooth_sampled(x.incidence, x.counts, x.domain, x.d, x.delta, EPS, w=size or x.d, summary=x.summary), "released"), w, Sql(w).order_by_sample("column").groups(str(wide)).smooth(fixed).select(_REL))
+    _add("tuning_curve_prefix_customers_brandsizes", lambda x: _r(_tuning(x, strategy="prefix")[1], "l1", digits=3), w, SQL["tuning_curve_simulated_customers_brandsizes"])
 
 
 _COEF_SQL = """
@@ -201,36 +229,52 @@ def _fourier() -> None:
         _add(f"fourier_counts_{w}", lambda x, q=coefs: _r(fourier.inverse(q(x), x.d), "released"), w, s.select(back))
         _add(f"fourier_fft_{w}", lambda x, rho=rho: _r(methods.fourier_counts(x.counts, x.delta, EPS, rho=rho), "released"), w, s.select(back))
         _add(f"fourier_long_{w}", lambda x, rho=rho: _r(fourier.fourier_long(x.counts, methods.runs_frame(x.spark), x.d, x.delta, EPS, rho), "released"), w, s.select(back))
-        _add(f"fourier_optimal_{w}", lambda x: _r(released_by(x, "fourier_counts"), "released"), w)
-    _add("fourier_best_mae_customers_weeks", lambda x: _r(methods.fourier_counts(x.counts, x.delta, EPS, rho="best_mae"), "released"), "customers_weeks")
+        _add(f"fourier_optimal_{w}", lambda x: _r(released_by(x, "fourier_counts"), "released"), w, Sql(w).fourier().select(_REL))
+        _add(f"fourier_best_mae_{w}", lambda x: _r(methods.fourier_counts(x.counts, x.delta, EPS, rho="best_mae"), "released"), w, Sql(w).fourier("best_mae").select(_REL))
 
 
-_ALL = ["laplace_counts", "smooth_random", "smooth_sampled_row", "smooth_sampled_none", "smooth_sampled_column", "smooth_tuned", "smooth_exact_grouping"]
+_ALL = ["laplace_counts", "fourier_counts", "smooth_random", "smooth_sampled_row", "smooth_sampled_none", "smooth_sampled_column", "smooth_tuned", "smooth_exact_grouping"]
+_SAMPLINGS = ["smooth_sampled_row", "smooth_sampled_none", "smooth_sampled_column"]
+_PUBLISHED = ["laplace_counts", "fourier_counts", "smooth_random", "smooth_sampled_column", "smooth_tuned"]
+_rounded = lambda df: _r(_r(_r(df, "mae"), "mre", digits=6), "l1", digits=3)
 
 
-def _measures() -> None:
-    def table(x: Loaded, names: list[str], runs: int, candidates: str = "all") -> DataFrame:
-        out = None
+def _errors_sql(w: str, names: list[str], runs: int, budgets: tuple[float, ...] = (EPS,)) -> str:
+    means = "round(avg(mae), 4) + 0.0 AS mae, round(avg(mre), 6) + 0.0 AS mre, round(avg(l1), 3) + 0.0 AS l1"
+    parts = []
+    for eps in budgets:
         for m in names:
-            rel = released_by(x, m, runs, candidates).select("run", "col_idx", "released")
-            one = measures.mean_errors(measures.errors(rel, x.counts, x.n)).select(F.lit(m).alias("method"), "mae", "mre", "l1")
-            out = one if out is None else out.unionByName(one)
-        return out
-
-    def sql(w: str, names: list[str], runs: int, candidates: str = "all") -> str:
-        parts = [f"SELECT * FROM ({oracle.method(w, m, runs, candidates).errors().select(f'''SELECT '{m}' AS method, round(avg(mae), 4) + 0.0 AS mae, round(avg(mre), 6) + 0.0 AS mre, round(avg(l1), 3) + 0.0 AS l1 FROM err''')})" for m in names]
-        return "\nUNION ALL\n".join(parts)
-
-    rounded = lambda df: _r(_r(_r(df, "mae"), "mre", digits=6), "l1", digits=3)
-    for w in ("customers_brandsizes", "orders_lineflags", "customers_brands", "parts_suppliers"):
-        _add(f"errors_by_method_{w}", lambda x: rounded(table(x, _ALL, 3)), w, sql(w, _ALL, 3))
-        _add(f"sampling_comparison_{w}", lambda x: rounded(table(x, _ALL[2:5], 5)), w, sql(w, _ALL[2:5], 5))
+            made = oracle.method(w, m, runs, eps=eps).errors()
+            parts.append(f"SELECT * FROM ({made.select(f"""SELECT '{w}' AS workload, {round(eps, 6)!r}::DOUBLE AS eps, '{m}' AS method, {means} FROM err""")})")
+    return "\nUNION ALL\n".join(parts)
+
+
+def _measures() -> None:
+    def errors(x: Loaded, w: str, names: list[str], runs: int, budgets: tuple[float, ...] = (EPS,)) -> DataFrame:
+        return _rounded(experiments.error_table(x, w, names, runs, budgets))
+
+    for w in ("customers_brandsizes", "orders_lineflags", "customers_brands", "parts_suppliers", "documents_publicterms_cap128"):
+        _add(f"errors_by_method_{w}", lambda x, w=w: errors(x, w, _ALL, 3), w, _errors_sql(w, _ALL, 3), runs=3)
     for w in ("customers_parts", "orders_parts"):
-        _add(f"errors_by_method_{w}", lambda x: rounded(table(x, _ALL, 1, "geometric")), w, sql(w, _ALL, 1, "geometric"))
+        _add(f"errors_by_method_{w}", lambda x, w=w: errors(x, w, _ALL, 1), w, _errors_sql(w, _ALL, 1))
+    # Fig. 7, and Figs 9 and 10: three budgets
+    for w in FIGURES:
+        _add(f"sampling_comparison_{w}", lambda x, w=w: errors(x, w, _SAMPLINGS, 2, experiments.BUDGETS), w, _errors_sql(w, _SAMPLINGS, 2, experiments.BUDGETS), runs=2)
+        _add(f"experiment_methods_{w}", lambda x, w=w: errors(x, w, _PUBLISHED, 2, experiments.BUDGETS), w, _errors_sql(w, _PUBLISHED, 2, experiments.BUDGETS), runs=2)
+    # the headline: relative errors at ln 2 on a stand-in for each dataset
+    heads = ["customers_parts", "documents_publicterms", "customers_suppliers", "orders_parts"]
+    three = ["smooth_tuned", "laplace_counts", "fourier_counts"]
+
+    def headline(spark: SparkSession, sf_dir: str) -> DataFrame:
+        tables = [errors(load(spark, sf_dir, w, 2), w, three, 2) for w in heads]
+        return reduce(DataFrame.unionByName, tables).select("workload", "method", "mre")
+
+    QUERIES["headline_relative_errors"] = headline
+    SQL["headline_relative_errors"] = f"SELECT workload, method, mre FROM ({chr(10).join(['', ' UNION ALL '.join(f'SELECT * FROM ({_errors_sql(w, three, 2)})' for w in heads)])})"
     w = "customers_brandsizes"
     four = ["laplace_counts", "smooth_random", "smooth_sampled_column", "smooth_tuned"]
-    gain = f"WITH e AS ({sql(w, four, 3)}), o AS (SELECT mae AS other FROM e WHERE method = 'laplace_counts') SELECT method, mae, round(other / mae, 4) + 0.0 AS gain, round(1 - mae / other, 4) + 0.0 AS saving FROM e, o"
-    _add("gain_table_customers_brandsizes", lambda x: _r(measures.method_gain(rounded(table(x, four, 3)), "mae", "laplace_counts"), "gain", "saving"), w, gain)
+    gain = f"WITH e AS ({_errors_sql(w, four, 3)}), o AS (SELECT mae AS other FROM e WHERE method = 'laplace_counts') SELECT method, mae, round(other / mae, 4) + 0.0 AS gain, round(1 - mae / other, 4) + 0.0 AS saving FROM e, o"
+    _add("gain_table_customers_brandsizes", lambda x: _r(measures.method_gain(errors(x, w, four, 3), "mae", "laplace_counts"), "gain", "saving"), w, gain, runs=3)
 
 
 def _release_queries() -> None:
@@ -243,7 +287,7 @@ def _release_queries() -> None:
     decade = lambda: F.floor((F.split(F.col("col_id"), "/")[1].cast("int") - 1) / 10).cast("int")
     _add("cube_release", lambda x: _r(rel(x).cube(brand().alias("brand"), decade().alias("decade")).agg(F.sum("released").alias("released")), "released", digits=2), w, base.select("SELECT split_part(col_id, '/', 1) AS brand, ((split_part(col_id, '/', 2)::INTEGER - 1) // 10)::INTEGER AS decade, round(sum(released), 2) + 0.0 AS released FROM out GROUP BY CUBE (1, 2)"))
     _add("range_sum_release", lambda x: _r(rel(x).filter((F.col("col_idx") >= 100) & (F.col("col_idx") < 300)).agg(F.sum("released").alias("total")), "total", digits=2), w, base.select("SELECT round(sum(released), 2) + 0.0 AS total FROM out WHERE col_idx >= 100 AND col_idx < 300"))
-    _add("threshold_release", lambda x: rel(x).filter("released >= 70").select("col_id", "released"), w, base.select("SELECT col_id, released FROM out WHERE released >= 70"))
+    _add("threshold_release", lambda x: rel(x).filter("released >= 40").select("col_id", "released"), w, base.select("SELECT col_id, released FROM out WHERE released >= 40"))
     _add("ratio_release", lambda x: _r(rel(x).alias("a").join(rel(x).alias("b"), F.col("a.col_idx") + 1 == F.col("b.col_idx")).select(F.col("a.col_idx").alias("col_idx"), (F.col("a.released") / F.col("b.released")).alias("ratio")), "ratio"), w, base.select("SELECT a.col_idx, round(a.released / b.released, 4) + 0.0 AS ratio FROM out a JOIN out b ON a.col_idx + 1 = b.col_idx"))
     _add("release_vs_truth_rank", lambda x: rel(x).join(x.counts, "col_idx").select("col_idx", F.rank().over(W.orderBy(F.col("released").desc())).cast("long").alias("rank_released"), F.rank().over(W.orderBy(F.col("cnt").desc())).cast("long").alias("rank_true")), w, base.select("SELECT col_idx, rank() OVER (ORDER BY released DESC) AS rank_released, rank() OVER (ORDER BY cnt DESC) AS rank_true FROM out JOIN cnt USING (col_idx)"))
     order = lambda: W.orderBy("released", "col_idx")
@@ -263,7 +307,7 @@ def _release_queries() -> None:
     bounds = Sql(w).order_by_sample("column").groups().add("spans", "SELECT run, grp, min(pos) AS low, max(pos) + 1 AS high FROM grp GROUP BY ALL")
 
     def spans(x: Loaded) -> DataFrame:
-        g = methods.sampled_groups(x.incidence, x.domain, x.d, x.delta, EPS)
+        g = _sampled(x)
         s = g.groupBy(F.col("run").alias("r"), F.col("grp")).agg(F.min("pos").alias("low"), (F.max("pos") + 1).alias("high"))
         return g.select("run", "col_idx", "pos").join(s, (F.col("run") == F.col("r")) & (F.col("pos") >= F.col("low")) & (F.col("pos") < F.col("high"))).select("run", "col_idx", "grp")
 
@@ -282,6 +326,27 @@ def _release_queries() -> None:
 
     QUERIES["windowed_release_batch"] = lambda spark, sf_dir: _r(windowed.batch_release(spark.read.parquet(f"{sf_dir}/events.parquet"), 2, EPS), "released")
     SQL["windowed_release_batch"] = windowed.batch_sql(2, EPS)
+    QUERIES["session_release_batch"] = lambda spark, sf_dir: _r(windowed.session_release(spark.read.parquet(f"{sf_dir}/events.parquet"), 2, EPS), "released")
+    SQL["session_release_batch"] = windowed.batch_sql(2, EPS, sessions=True)
+    # grouping sets, distinct counts and spread of a release; ranks without gaps; days after a column's first order
+    sets = "SELECT split_part(col_id, '/', 1) AS brand, split_part(col_id, '/', 2) AS size, round(sum(released), 2) + 0.0 AS released, count(DISTINCT col_id) AS n_cols, round(stddev_samp(released), 4) + 0.0 AS spread FROM out GROUP BY GROUPING SETS ((1), (2), ())"
+
+    def grouping_sets(x: Loaded) -> DataFrame:
+        laid = rel(x).select("col_id", "released", brand().alias("brand"), F.split(F.col("col_id"), "/")[1].alias("size"))
+        out = laid.groupingSets([["brand"], ["size"], []], "brand", "size").agg(F.sum("released").alias("released"), F.countDistinct("col_id").alias("n_cols"), F.stddev_samp("released").alias("spread"))
+        return _r(_r(out, "released", digits=2), "spread")
+
+    _add("grouping_sets_release", grouping_sets, w, base.select(sets))
+    _add("dense_rank_release", lambda x: rel(x).select("col_idx", F.dense_rank().over(W.orderBy(F.floor(F.col("released") / 10))).cast("long").alias("rank"), F.count(F.lit(1)).over(W.orderBy("col_idx").rangeBetween(-7, 0)).alias("near")), w, base.select("SELECT col_idx, dense_rank() OVER (ORDER BY floor(released / 10)) AS rank, count(*) OVER (ORDER BY col_idx RANGE BETWEEN 7 PRECEDING AND CURRENT ROW) AS near FROM out"))
+    # columns that the sample never saw, and positions of weeks in calendar months (an interval join)
+    _add("unseen_columns", lambda x: x.domain.join(x.summary.picked, "col_idx", "left_anti").select("col_idx"), "orders_brandsizes", Sql("orders_brandsizes").noisy("column").select("SELECT col_idx FROM cs WHERE cs = 0"))
+    quarter = Sql("customers_weeks").add("quarters", "SELECT q, 13 * q AS low, 13 * q + 13 AS high FROM (SELECT unnest(range(0, 40)) AS q)")
+
+    def quarters(x: Loaded) -> DataFrame:
+        spans_ = x.spark.range(40).select(F.col("id").alias("q"), (F.col("id") * 13).alias("low"), (F.col("id") * 13 + 13).alias("high"))
+        return x.counts.join(F.broadcast(spans_), (F.col("col_idx") >= F.col("low")) & (F.col("col_idx") < F.col("high"))).groupBy("q").agg(F.sum("cnt").cast("long").alias("cnt"))
+
+    _add("calendar_interval_join", quarters, "customers_weeks", quarter.select("SELECT q, sum(cnt)::BIGINT AS cnt FROM cnt JOIN quarters ON col_idx >= low AND col_idx < high GROUP BY q"))
 
 
 def _audits() -> None:
@@ -293,15 +358,32 @@ def _audits() -> None:
         return audit.privacy_audit(a, b, 100).select("event", "n", "n_other", "log_ratio")
 
     QUERIES["audit_exact_grouping"] = counterexample
-    SQL["audit_exact_grouping"] = "SELECT * FROM (VALUES ('0,1;2,3', 100::BIGINT, 0::BIGINT, 'inf'::DOUBLE), ('0,2;1,3', 0::BIGINT, 100::BIGINT, 'inf'::DOUBLE)) t(event, n, n_other, log_ratio)"
+    SQL["audit_exact_grouping"] = """
+      WITH c AS (SELECT unnest([0, 1, 2, 3]) AS col, unnest([11, 13, 13, 14]) AS a, unnest([11, 13, 12, 14]) AS b),
+      g AS (SELECT col, (row_number() OVER (ORDER BY a, col) - 1) // 2 AS ga, (row_number() OVER (ORDER BY b, col) - 1) // 2 AS gb FROM c),
+      names AS (SELECT (SELECT string_agg(s, ';' ORDER BY s) FROM (SELECT string_agg(col::VARCHAR, ',' ORDER BY col) AS s FROM g GROUP BY ga)) AS na,
+        (SELECT string_agg(s, ';' ORDER BY s) FROM (SELECT string_agg(col::VARCHAR, ',' ORDER BY col) AS s FROM g GROUP BY gb)) AS nb),
+      seen AS (SELECT na AS event, 100::BIGINT AS n, 0::BIGINT AS n_other FROM names UNION ALL SELECT nb, 0, 100 FROM names)
+      SELECT event, sum(n)::BIGINT AS n, sum(n_other)::BIGINT AS n_other, CASE WHEN min(greatest(n, n_other)) > 0 AND (sum(n) = 0 OR sum(n_other) = 0) THEN 'inf'::DOUBLE ELSE abs(ln(sum(n) / sum(n_other))) END AS log_ratio FROM seen GROUP BY event"""
     QUERIES["audit_sampled_grouping"] = lambda spark, sf_dir: experiments.audit_sampled(spark, 4000)
+    # released values of neighbouring databases that differ by one in the third column
+    QUERIES["audit_release_values"] = lambda spark, sf_dir: _r(experiments.audit_values(spark, 4000), "log_ratio", "slack", digits=6)
+    draw = lambda count, purpose: f"SELECT floor(({count} + {oracle.laplace('2.0', 'release', 'run', '2')}) / 2.0)::BIGINT::VARCHAR AS event FROM (SELECT unnest(range({purpose}, {purpose} + 4000)) AS run)"
+    SQL["audit_release_values"] = f"""
+      WITH a AS (SELECT event, count(*) AS n FROM ({draw(13, 1)}) GROUP BY event), b AS (SELECT event, count(*) AS n_other FROM ({draw(12, 4001)}) GROUP BY event),
+      e AS (SELECT event, coalesce(n, 0) AS n, coalesce(n_other, 0) AS n_other FROM a FULL JOIN b USING (event))
+      SELECT event, n, n_other, round(CASE WHEN n = 0 OR n_other = 0 THEN 'inf'::DOUBLE ELSE abs(ln(n / n_other)) END, 6) AS log_ratio,
+        round(4.0 / sqrt(greatest(1, least(n, n_other))), 6) AS slack FROM e WHERE n >= 50 OR n_other >= 50"""
 
 
 def _experiments() -> None:
-    QUERIES["experiment_sampling_comparison"] = lambda spark, sf_dir: experiments.sampling_comparison(spark, sf_dir, ["customers_brandsizes", "parts_suppliers"], runs=3)
-    QUERIES["experiment_methods"] = lambda spark, sf_dir: experiments.method_comparison(spark, sf_dir, ["customers_brandsizes", "customers_weeks"], runs=3)
-    QUERIES["experiment_group_size"] = lambda spark, sf_dir: experiments.group_size_curves(spark, sf_dir, ["customers_brandsizes"], runs=2)
-    QUERIES["experiment_datasets"] = lambda spark, sf_dir: experiments.dataset_table(spark, sf_dir, SMALL)
+    names = [w for w in WORKLOADS if w != "customers_balances"]
+    QUERIES["experiment_datasets"] = lambda spark, sf_dir: experiments.dataset_table(spark, sf_dir, names)
+    SQL["experiment_datasets"] = " UNION ALL ".join(f"SELECT '{w}' AS workload, * FROM ({SQL[f'profile_{w}']})" for w in names)
+    theory_names = ["customers_brandsizes", "orders_lineflags", "customers_suppliers"]
+    QUERIES["experiment_theory"] = lambda spark, sf_dir: _r(experiments.theory_table(spark, sf_dir, theory_names), "mse_row", "mse_col_bound", "mse_col_exact", digits=3)
+    means = ", ".join(f"round(avg({m}), 3) + 0.0 AS {m}" for m in ("mse_row", "mse_col_bound", "mse_col_exact"))
+    SQL["experiment_theory"] = " UNION ALL ".join(f"SELECT '{w}' AS workload, {means}, (SELECT violations FROM ({Sql(w).select(_VIOLATIONS_SQL)})) AS violations FROM ({Sql(w).select(_MSE_SQL.replace(', 5)', ', 9)'))})" for w in theory_names)
 
 
 for _step in (_core, _sampling, _theory, _groups, _methods, _fourier, _measures, _release_queries, _audits, _experiments):

@@ -4,12 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quietcount.operators.core import bound_contributions, column_counts, column_domain, observed_delta, restrict
+from quietcount.operators.core import Summary, bound_contributions, column_counts, column_domain, restrict, summarise
 from quietcount.sources import incidence as adapt
+from quietcount.sources.pinning import pinned
 from quietcount.sources.tables import table
 
 Reader = Callable[[str], DataFrame]
@@ -28,40 +30,60 @@ class Workload:
     units_sql: str
     cap: int | None = None
 
-    def load(self, spark: SparkSession, sf_dir: str) -> "Loaded":
+    def load(self, spark: SparkSession, sf_dir: str, runs: int = 1) -> "Loaded":
         read = lambda name: table(spark, sf_dir, name)
         cells = self.incidence(read)
         domain = column_domain(self.domain(read) if self.domain else cells, "col_id")
         if self.domain:
             cells = restrict(cells, domain)
+        whole = cells
         if self.cap:
             cells = bound_contributions(cells, self.cap)
-        return Loaded(spark, cells, domain, self.units(read))
+        return Loaded(spark, cells, domain, self.units(read), whole, runs)
 
 
 @dataclass
 class Loaded:
+    """A workload's frames.  What methods need of the facts is made once, at first use, by one pass over them."""
+
     spark: SparkSession
     incidence: DataFrame
     domain: DataFrame
     units: DataFrame
+    uncapped: DataFrame
+    runs: int = 1
+
+    @cached_property
+    def summary(self) -> Summary:
+        self.domain = pinned(self.domain)
+        return summarise(self.incidence, self.domain, self.runs)
 
     @property
     def counts(self) -> DataFrame:
-        return column_counts(self.incidence, self.domain)
+        return self.summary.counts
 
     @property
     def delta(self) -> int:
-        return observed_delta(self.incidence)
+        return self.summary.delta
 
     @property
     def d(self) -> int:
-        return self.domain.count()
+        return self.summary.d
 
-    @property
+    @cached_property
     def n(self) -> int:
         return self.units.count()
 
+    @property
+    def plain_counts(self) -> DataFrame:
+        """Counts as one lazy plan, for queries that need no more of the facts."""
+        return column_counts(self.incidence, self.domain)
+
+    @cached_property
+    def true_counts(self) -> DataFrame:
+        """What errors are measured against: counts before contributions were bounded."""
+        return pinned(column_counts(self.uncapped, self.domain)) if self.uncapped is not self.incidence else self.counts
+
 
 def _ids(name: str, column: str) -> Callable[[Reader], DataFrame]:
     return lambda read: read(name).select(F.col(column).alias("col_id"))
@@ -131,7 +153,7 @@ def _terms(name: str, unit: str, text: str) -> Workload:
     )
 
 
-def _public_terms(cap: int) -> Workload:
+def _public_terms(cap: int | None) -> Workload:
     return Workload(
         lambda read: adapt.incidence_from_text(read("documents"), "doc_id", "text"),
         lambda read: adapt.incidence_from_text(read("benchmark"), "item_id", "text"),
@@ -155,6 +177,7 @@ def _make() -> dict[str, Workload]:
         "documents_terms": _terms("documents", "doc_id", "text"),
         "conversations_terms": _terms("conversations", "conv_id", "text"),
         "pages_terms": _terms("pages", "page_id", "html"),
+        "documents_publicterms": _public_terms(None),
         **{f"documents_publicterms_cap{m}": _public_terms(m) for m in (8, 32, 128)},
         "customers_brands": Workload(lambda r: long(_parts(r, _facts(r)), "o_custkey", "p_brand"), _ids("part", "p_brand"), customers, f"SELECT DISTINCT o_custkey AS unit_id, p_brand AS col_id FROM {_FACTS_SQL} JOIN part ON l_partkey = p_partkey", _BRANDS_SQL, customers_sql),
         "customers_suppliers": Workload(lambda r: long(_facts(r), "o_custkey", "l_suppkey"), _ids("supplier", "s_suppkey"), customers, f"SELECT DISTINCT o_custkey AS unit_id, l_suppkey AS col_id FROM {_FACTS_SQL}", supp_sql, customers_sql),
@@ -179,5 +202,5 @@ def _make() -> dict[str, Workload]:
 WORKLOADS = _make()
 
 
-def load(spark: SparkSession, sf_dir: str, name: str) -> "Loaded":
-    return WORKLOADS[name].load(spark, sf_dir)
+def load(spark: SparkSession, sf_dir: str, name: str, runs: int = 1) -> "Loaded":
+    return WORKLOADS[name].load(spark, sf_dir, runs)

@@ -34,7 +34,3 @@ def publish(release: DataFrame, path: str, run: int | None = None) -> None:
     """Write a release once; a second write to the same place is an error, as a database is published once."""
     out = release if run is None else release.filter(F.col("run") == run)
     out.write.mode("errorifexists").parquet(path)
-
-
-def append_ledger(ledger: DataFrame, path: str) -> None:
-    ledger.coalesce(1).write.mode("append").parquet(path)

@@ -461,7 +461,7 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
     state = state.select("p", "k", "u", "before", "after", "c", F.lit(1.0).alias("t"), F.lit(0.0).alias("total"), both.alias("both"))
     contexts = pinned(contexts.select("before", "singles"))
     parents = moving.select("after", (F.col("c") / F.lit(max(1.0, n))).alias("parent"))
-    tops, sums_kept = [], []
+    tops, drawn, sums_kept = [], [], []
     for turn in range(sweeps):
         keep = turn >= sweeps - kept
         tables = contexts.join(state.groupBy("before").agg(F.sum("t").alias("more")), "before").select("before", (F.col("singles") + F.col("more")).alias("tables"))
@@ -472,6 +472,9 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
         sums = [x + y for x, y in zip(_sums(top, "sent", "top"), _sums(rest, "sent", "top"), strict=True)]
         if turn:
             unpin(old)
+        if drawn and turn <= sweeps - kept:
+            unpin(drawn.pop())  # its probabilities are used, and it isn't one of those that are kept
+        drawn.append(top)
         if keep:
             tops += [top, rest]
             sums_kept.append(sums)
@@ -481,7 +484,7 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
     every = functools.reduce(DataFrame.unionByName, tops)
     mean = every.groupBy("after").agg(F.avg("sent").alias("sent"), F.avg("top").alias("top"))
     facts = pinned(parted.select("after", "c", "g").join(mean, "after").select("after", "c", _parent(rates).alias("parent")))
-    unpin(parted, moving, contexts)
+    unpin(parted, moving, contexts, *drawn)
     return state, facts, rates
 
 

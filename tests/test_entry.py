@@ -10,7 +10,7 @@ PICKED = [
     "counts_customers_parts", "profile_documents_labels", "sensitivity_users_props", "bounded_contributions_documents_publicterms_cap8",
     "column_sample_customers_brandsizes", "sample_counts_row_orders_lineflags", "mse_by_column_customers_nations", "random_groups_orders_lineflags",
     "group_sensitivity_customers_brandsizes", "laplace_counts_customers_brands", "smooth_random_users_hours", "smooth_sampled_column_customers_brands",
-    "smooth_tuned_parts_suppliers", "tuning_gap_users_eventtypes", "fourier_counts_customers_weeks", "rollup_release", "asof_release", "windowed_release_batch", "noise_scales", "keyed_draws",
+    "smooth_tuned_parts_suppliers", "tuning_gap_users_eventtypes", "fourier_counts_customers_weeks", "rollup_release", "asof_release", "windowed_release_batch", "session_release_batch", "smooth_tuned_documents_labels", "fourier_optimal_users_hours", "audit_release_values", "errors_by_method_customers_brands", "rate_ordering_violations_orders_parts", "noise_scales", "keyed_draws",
 ]
 
 
@@ -34,15 +34,21 @@ def test_entry(spark):
 def test_stream_equals_its_windows(spark, sf_dir, tmp_path):
     from pyspark.sql import functions as F
 
+    from quietcount.operators.budget import Ledger
     from quietcount.streaming import windowed
 
-    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").filter("NOT (event_type = 'view' AND day(ts) < 10)")
     events.write.parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
-    query = windowed.windowed_release(stream, str(tmp_path / "out"), str(tmp_path / "state"), cap=5, eps=1e9)
+    ledger = Ledger(1e12)
+    query = windowed.windowed_release(stream, str(tmp_path / "out"), str(tmp_path / "state"), cap=5, eps=1e9, secret="a secret for tests only", ledger=ledger)
     query.processAllAvailable()
     query.stop()
-    got = {(r["start"].date(), r["event_type"]): round(r["released"]) for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    rows = spark.read.parquet(str(tmp_path / "out")).withColumn("d", F.to_date(F.timestamp_seconds("start"))).collect()
+    got = {(r["d"], r["event_type"]): round(r["released"]) for r in rows}
     true = {(r["d"], r["event_type"]): r["n"] for r in events.groupBy(F.to_date("ts").alias("d"), "event_type").agg(F.countDistinct("user_id").alias("n")).collect()}
-    assert got and all(true[k] == v for k, v in got.items())
-    assert len({k[0] for k in true}) - len({k[0] for k in got}) <= 1  # the last window is still open
+    days = {d for d, _ in got}
+    assert len(got) == len(rows) == len(days) * len(windowed.TYPES)  # every type in every window, untouched ones too
+    assert all(true.get(k, 0) == v for k, v in got.items()) and 0 in got.values()
+    assert len({k[0] for k in true} - days) <= 1  # the last window is still open
+    assert len(ledger.entries) == len(days)

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from quietcount.operators import audit, core, fourier, grouping, measures, methods, sampling, theory, tuning
-from quietcount.operators.budget import Budget, BudgetError
+from quietcount.operators.budget import BudgetError, Ledger, release_key
 from quietcount.plans import experiments
 from quietcount.sources import incidence as adapt
 
@@ -63,6 +63,9 @@ def test_large_positions_agree(spark):
     a = {r["h"]: r["p"] for r in core.dense_position(df, [F.col("h").asc()], "p").collect()}
     b = {r["h"]: r["p"] for r in core.dense_position(df, [F.col("h").asc()], "p", large=True).collect()}
     assert a == b
+    runs = df.crossJoin(methods.runs_frame(spark, 3)).withColumn("s", F.xxhash64("h", "run"))
+    a, b = ({(r["run"], r["h"]): r["p"] for r in core.dense_position(runs, [F.col("s").asc()], "p", ["run"], large).collect()} for large in (False, True))
+    assert a == b and len(a) == 3000
 
 
 def test_counterexample_of_exact_grouping(spark):
@@ -80,6 +83,8 @@ def test_counterexample_of_exact_grouping(spark):
 def test_sampled_grouping_keeps_its_budget(spark):
     rows = experiments.audit_sampled(spark, 3000, eps=1.0).collect()
     assert rows and all(r["log_ratio"] <= 0.5 + r["slack"] for r in rows)
+    rows = experiments.audit_values(spark, 3000, eps=1.0).collect()
+    assert rows and all(r["log_ratio"] <= 1.0 + r["slack"] for r in rows)
 
 
 def test_group_sensitivity_bound(spark, small):
@@ -126,10 +131,8 @@ def test_equivalences(spark, small):
     assert np.allclose([x[2] for x in rows(huge)], [x[2] for x in rows(exact)], atol=1e-3)
     released = methods.smooth_random(c, dom, 24, delta, 1e9)
     assert released.agg(F.sum("released")).first()[0] == pytest.approx(c.agg(F.sum("cnt")).first()[0], abs=1e-3)
-    from quietcount.operators.smoothing import smooth
-
-    groups = methods.sampled_groups(inc, dom, 24, delta, EPS)
-    assert rows(smooth(c, groups, 2.0)) == rows(smooth(c, groups, 2.0, wide=True))
+    sums = core.summarise(inc, dom, 2)
+    assert (sums.delta, sums.d) == (delta, 24) and rows(methods.smooth_sampled(inc, sums.counts, dom, 24, delta, EPS, runs=2, summary=sums)) == rows(methods.smooth_sampled(inc, c, dom, 24, delta, EPS, runs=2))
     one = core.one_pass(inc)
     assert sorted((r["col_id"], r["n"]) for r in one.groupBy("col_id").agg(F.count("*").alias("n")).collect()) == sorted((r["col_idx"], r["cnt"]) for r in c.filter("cnt > 0").collect())
     picked = {(r["unit_id"], r["col_id"]) for r in one.filter("sampled").collect()}
@@ -140,9 +143,13 @@ def test_equivalences(spark, small):
 def test_prefix_scores_equal_explode(spark, small, objective):
     inc, dom = small
     delta = core.observed_delta(inc)
-    a = {r["w"]: r["l1"] for r in methods.tuning_scores(inc, dom, 24, delta, EPS, objective=objective)[1].collect()}
-    b = {r["w"]: r["l1"] for r in methods.tuning_scores(inc, dom, 24, delta, EPS, objective=objective, strategy="prefix")[1].collect()}
-    assert a.keys() == b.keys() and all(a[w] == pytest.approx(b[w], rel=1e-9) for w in a)
+    est, a = methods.tuning_scores(inc, dom, 24, delta, EPS, objective=objective, strategy="explode")
+    a = {r["w"]: r["l1"] for r in a.collect()}
+    for parts in (2_000_000, 10):
+        b = {r["w"]: r["l1"] for r in tuning.score_prefix(est, 24, delta, EPS / 2, objective, part_groups=parts).collect()}
+        assert a.keys() == b.keys() and all(a[w] == pytest.approx(b[w], rel=1e-9) for w in a)
+    c = {r["w"]: r["l1"] for r in tuning.score_prefix(est, 24, delta, EPS / 2, objective, ascending=False).collect()}
+    assert all(a[w] == pytest.approx(c[w], rel=1e-9) for w in a)
 
 
 @pytest.mark.parametrize("d", [64, 65])
@@ -179,35 +186,79 @@ def test_two_levels_sampled_beats_random(spark):
     assert sampled < 0.6 * mae(methods.smooth_random(c, dom, 20, delta, EPS, runs=5))
 
 
+SECRET = "a secret of the curator's own"
+
+
+def _release(inc, dom, ledger, method="laplace_counts", **options):
+    own = {"delta1": 6, "eps": 0.5, "secret": SECRET, "ledger": ledger, "dataset": "x", "unit": "unit_id"} | options
+    return methods.release(method, inc, dom, **own)
+
+
 def test_release_and_ledger(spark, small, tmp_path):
     inc, dom = small
-    budget = Budget(2.0)
-    out = methods.release("smooth_tuned", inc, dom, delta1=6, eps=EPS, runs=2, budget=budget, dataset="x", unit="unit_id")
+    place = str(tmp_path / "ledger")
+    ledger = Ledger(2.0, spark, place)
+    out = _release(inc, dom, ledger, "smooth_tuned", eps=EPS, runs=2)
     assert out.columns == ["run", "col_idx", "col_id", "released"] and out.count() == 48
+    again = Ledger(2.0, spark, place)  # as another session reads it
+    assert again.spent("x", "unit_id") == pytest.approx(2 * EPS) and again.spent("y", "unit_id") == 0
     with pytest.raises(BudgetError):
-        methods.release("laplace_counts", inc, dom, delta1=6, eps=1.5, budget=budget)
-    entry = budget.ledger(spark).first()
-    assert entry["method"] == "smooth_tuned" and entry["private"] and entry["eps_group"] == pytest.approx(EPS / 2)
-    from quietcount.sources.tables import append_ledger, publish
+        _release(inc, dom, again, eps=1.5)
+    entry = again.frame(spark).first()
+    assert entry["method"] == "smooth_tuned" and entry["private"] and entry["eps_group"] == pytest.approx(EPS)
+    _release(inc, dom, again, eps=0.1, dataset="y", domain_source="observed")
+    assert not again.entries[-1][9]
+    with pytest.raises(Exception, match="exists"):
+        _release(inc, dom, ledger, eps=0.1)  # its entry's number is taken meanwhile
+    from quietcount.sources.tables import publish
 
     publish(out, str(tmp_path / "release"), run=1)
     with pytest.raises(Exception, match="exists"):
         publish(out, str(tmp_path / "release"), run=1)
-    append_ledger(budget.ledger(spark), str(tmp_path / "ledger"))
-    with pytest.raises(ValueError):
-        methods.release("unknown", inc, dom, delta1=6, eps=1.0)
+    for wrong in ({"method": "unknown"}, {"secret": "short"}, {"delta1": 0}, {"dataset": ""}, {"delta_source": "guessed"}):
+        with pytest.raises(ValueError):
+            _release(inc, dom, Ledger(9.0), **wrong)
+    with pytest.raises(methods.NotPrivateError):
+        _release(inc, dom, Ledger(9.0), "smooth_exact_grouping")
+
+
+def test_two_releases_share_no_noise(spark, small):
+    """With common noise the true counts would follow from two releases of different budgets."""
+    inc, dom = small
+    ledger = Ledger(9.0)
+    a, b = ({r["col_idx"]: r["released"] for r in _release(inc, dom, ledger, eps=e).collect()} for e in (0.2, 0.5))
+    true = {r["col_idx"]: r["cnt"] for r in core.column_counts(inc, dom).collect()}
+    solved = {c: (0.5 * b[c] - 0.2 * a[c]) / 0.3 for c in a}
+    assert sum(abs(solved[c] - true[c]) < 0.01 for c in a) == 0
+    same = {r["col_idx"]: r["released"] for r in _release(inc, dom, Ledger(9.0), eps=0.2).collect()}
+    assert same == a  # the same entry of the same ledger is the same release
+    assert release_key(SECRET, 1) != release_key(SECRET, 2)
+
+
+def test_release_bounds_contributions(spark, small):
+    """A declared sensitivity that is too small is made true, whatever the data."""
+    inc, dom = small
+    rel = _release(inc, dom, Ledger(1e9), delta1=2, eps=1e8, delta_source="declared").collect()
+    lengths = [r["n_cols"] for r in core.row_lengths(inc).collect()]
+    assert round(sum(r["released"] for r in rel)) == sum(min(2, n) for n in lengths) < sum(lengths)
+    whole = _release(inc, dom, Ledger(9.0), noise="geometric").collect()
+    assert all(r["released"] == round(r["released"]) for r in whole)
 
 
 def test_same_release_under_any_partitioning(spark, small):
     inc, dom = small
-    got = []
-    for n in (1, 7):
-        some = inc.repartition(n)
-        out = methods.release("smooth_tuned", some, dom, delta1=6, eps=EPS)
-        got.append(sorted((r["col_idx"], round(r["released"], 9)) for r in out.collect()))
+    got = [sorted((r["col_idx"], round(r["released"], 9)) for r in _release(inc.repartition(n), dom, Ledger(9.0), "smooth_tuned").collect()) for n in (1, 7)]
     assert got[0] == got[1]
 
 
+def test_debiased_estimate(spark):
+    """Flat counts: without the noise's share the sample says that columns are alike, and wide groups win."""
+    inc, dom = cells(spark, [(u, (u * 7 + k) % 40) for u in range(400) for k in range(10)]), domain(spark, 40)
+    c = core.column_counts(inc, dom).cache()
+    mae = {e: measures.mean_errors(measures.errors(methods.smooth_tuned(inc, c, dom, 40, 10, EPS, runs=4, estimate=e), c, 400)).first()["mae"] for e in ("delta", "debiased")}
+    assert mae["debiased"] <= mae["delta"]
+
+
 def test_histogram_case(spark):
     """Where every unit fills one column, random grouping adds the direct method's noise, and rows are all kept."""
     from quietcount.functions.keyed import noise_scales, row_sampling_rate

@@ -11,10 +11,10 @@ BIG = "/root/testdata/sf0.1"
 pytestmark = pytest.mark.skipif(not os.path.isdir(BIG), reason="needs the larger tables")
 
 
-@pytest.mark.parametrize("workload", ["documents_publicterms_cap128", "customers_brandsizes"])
+@pytest.mark.parametrize("workload", ["documents_publicterms", "customers_brandsizes"])
 def test_order_of_methods(spark, workload):
     names = ["laplace_counts", "fourier_counts", "smooth_random", "smooth_sampled_none", "smooth_sampled_row", "smooth_sampled_column", "smooth_tuned"]
-    rows = experiments.compare(spark, BIG, [workload], names, runs=4, budgets=(math.log(2),), candidates="geometric").collect()
+    rows = experiments.compare(spark, BIG, [workload], names, runs=4, budgets=(math.log(2),)).collect()
     mae = {r["method"]: r["mae"] for r in rows}
     print(mae)
     assert mae["smooth_tuned"] < min(mae["laplace_counts"], mae["fourier_counts"], mae["smooth_random"])

@@ -11,6 +11,8 @@ after every sweep for the next one.  Predictive probabilities use tables average
 A pair that came once fills one table whatever the seating, so only pairs that came again take part in sweeps.  Texts
 are read once into blocks with a dictionary each.  Blocks send their distinct pairs as compressed lists, by partition of
 the first word (of both words where the first is very frequent), and get the pairs' tables back in the same order.
+A partition's pairs stay together as one row of packed arrays; a sweep sends it its words' probabilities and takes back
+the words' tables, so what is joined and shuffled is a row for each word of a partition, not for each pair.
 Words are 64-bit hashes between blocks.
 """
 
@@ -25,7 +27,7 @@ import pyarrow as pa
 import pyarrow.compute
 import xxhash
 import zstandard
-from pyspark import TaskContext
+from pyspark import Broadcast, TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,7 +42,8 @@ _SYMBOLS = 256 - 6 + 1
 #: Up to so many customers of a dish their tables are drawn from the exact conditional law; of more customers, laws
 #: that lie below SMALL tables hardly depend on the customers any more, and others are nearly normal.
 EXACT, SMALL = 1024, 100
-#: At most so many words, the most frequent ones, have their pairs spread over partitions by both words.
+#: At most so many words, the most frequent ones, have their pairs spread over partitions by both words.  Their totals go
+#: through the driver.
 HOT_WORDS = 65_536
 
 
@@ -287,7 +290,11 @@ def _dictionary(blocks: DataFrame, table: np.ndarray | None) -> DataFrame:
 # pairs
 
 SENT = "p int, block long, contexts binary, lengths binary, afters binary, code binary, n binary"
-MET = "p int, k int, u int, before long, after long, c long, customers long, singles long, block long, times binary, at binary, context binary, context_customers binary, context_singles binary"
+PARTS = "contexts binary, place binary, singles binary, afters binary, of_context binary, of_after binary, c binary"
+USES = "i int, after long, in_again long, n_again long, twos long"
+SPREAD = "before long, customers long, alone long, tables long"
+LISTS = "block long, times binary, at binary, context binary, context_customers binary, context_singles binary"
+MET = ", ".join(["p int", PARTS, USES, SPREAD, LISTS])
 
 
 def _table(schema: str, n: int, columns: dict) -> dict:
@@ -322,8 +329,22 @@ def _runs(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return values[heads], np.diff(np.append(heads, len(values)))
 
 
+def _stored(schema: str, p: int, contexts: np.ndarray, singles: np.ndarray, place: np.ndarray, afters: np.ndarray, pair: tuple[np.ndarray, np.ndarray], c: np.ndarray) -> list[dict]:
+    """A row of one partition's pairs that came again, and a row for each word that they end with.
+
+    pair: each pair's context and word, as places in `contexts` and `afters`.
+    """
+    of_context, of_after = pair
+    row = {"p": [p], "contexts": [contexts.astype("<i8").tobytes()], "place": [_planes(place)], "singles": [_planes(singles)], "afters": [afters.astype("<i8").tobytes()]}
+    row |= {"of_context": [_planes(of_context)], "of_after": [_planes(of_after)], "c": [_planes(c)]}
+    size = len(afters)
+    count = lambda w=None: np.bincount(of_after, weights=w, minlength=size).astype(np.int64)
+    uses = {"p": np.full(size, p), "i": np.arange(size), "after": afters, "in_again": count(c), "n_again": count(), "twos": count(c == 2)}
+    return [_table(schema, 1, row), _table(schema, size, uses)]
+
+
 def _merge(hot: np.ndarray):
-    """Of one partition's lists: a row for each pair that came again, for contexts of such pairs, and for each list."""
+    """Of one partition's lists: its pairs that came again and their words, contexts that are spread, and each list."""
 
     def run(table: pa.Table) -> pa.Table:
         lists = sorted(table.to_pylist(), key=lambda r: r["block"])
@@ -337,16 +358,20 @@ def _merge(hot: np.ndarray):
         sizes = [int(_from_planes(r["lengths"]).sum()) for r in lists]
         keys, pair = np.unique(before * np.int64(len(afters)) + after, return_inverse=True)
         of_pair, v = np.divmod(keys, len(afters))
-        u, v = contexts[of_pair], afters[v]
-        c = np.bincount(pair, weights=n, minlength=len(u)).astype(np.int64)
+        c = np.bincount(pair, weights=n, minlength=len(keys)).astype(np.int64)
         again = np.flatnonzero(c > 1)
-        k = np.zeros(len(u), dtype=np.int64)
+        k = np.zeros(len(keys), dtype=np.int64)
         k[again] = np.arange(len(again))
         customers = np.bincount(of_pair, weights=c, minlength=len(contexts)).astype(np.int64)
         singles = np.bincount(of_pair[c == 1], minlength=len(contexts))
-        out = [_table(MET, len(again), {"p": np.full(len(again), p), "k": np.arange(len(again)), "u": of_pair[again], "before": u[again], "after": v[again], "c": c[again]})]
-        named = np.union1d(of_pair[again], np.flatnonzero(np.isin(contexts, hot)))
-        out.append(_table(MET, len(named), {"before": contexts[named], "customers": customers[named], "singles": singles[named]}))
+        out = []
+        if len(again):
+            place, of_context = np.unique(of_pair[again], return_inverse=True)
+            ends, of_after = np.unique(v[again], return_inverse=True)
+            out += _stored(MET, p, contexts[place], singles[place], place, afters[ends], (of_context, of_after), c[again])
+        named = np.flatnonzero(np.isin(contexts, hot))
+        tables = singles + np.bincount(of_pair[again], minlength=len(contexts))
+        out.append(_table(MET, len(named), {"before": contexts[named], "customers": customers[named], "alone": singles[named], "tables": tables[named]}))
         ends = np.cumsum(sizes)
         rows = {x: [] for x in ("p", "block", "times", "at", "context", "context_customers", "context_singles")}
         for r, end, size, at in zip(lists, ends, sizes, asked, strict=True):
@@ -389,32 +414,47 @@ def _turned(turn: int) -> np.uint64:
         return np.uint64(turn + 1) * np.uint64(0xD1B54A32D192ED03)
 
 
-def _seat(state: DataFrame, rates: Rates, turn: int, keep: bool) -> DataFrame:
-    """Pairs with the tables of one sweep, and their sum over the sweeps kept so far."""
-    d1, s1 = rates.d1, rates.s1
+SEATED = "p int, tables binary, total binary, after long, before long, more long"
 
-    @lean
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _gathered(batches):
-            p, k, u, before, after, count, t, total, tables, parent, both = (c.to_numpy() for c in part.columns)
-            with np.errstate(over="ignore"):
-                seed = splitmix(splitmix(before.view(np.uint64)) + after.view(np.uint64) + _turned(turn))
-            filled = draw_tables(count, np.maximum(tables - t, 0), s1, d1, parent, seed)
-            columns = [p, k, u, before, after, count, filled, total + filled if keep else total, both]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["p", "k", "u", "before", "after", "c", "t", "total", "both"])
 
-    columns = state.select("p", "k", "u", "before", "after", "c", "t", "total", "tables", "parent", "both")
-    return columns.mapInArrow(run, "p int, k int, u int, before long, after long, c long, t double, total double, both boolean")
+def _seat(rates: Rates, turn: int, keep: bool, spread: Broadcast):
+    """One sweep over a partition's pairs: their tables, the tables' sum over the sweeps kept so far, and the tables of
+    words and of contexts that are spread over partitions.
 
+    spread: hashes of such contexts, and their tables in all partitions (HOT_WORDS at most).
+    """
+    d1, s1 = rates.d1, rates.s1
 
-def _met(state: DataFrame, tables: DataFrame, parents: DataFrame, few: DataFrame) -> DataFrame:
-    """Pairs with their context's tables and their word's probability in the parent.
+    def run(own: pa.Table, chances: pa.Table) -> pa.Table:
+        rows = own.to_pylist()
+        part = next(r for r in rows if r["contexts"] is not None)
+        held = next((r for r in rows if r["tables"] is not None), None)
+        contexts, afters = _long(part["contexts"]), _long(part["afters"])
+        of_context, of_after, c = (_from_planes(part[x]) for x in ("of_context", "of_after", "c"))
+        t = _from_planes(held["tables"]).astype(np.float64) if held else np.ones(len(c))
+        total = _from_planes(held["total"]).astype(np.int64) if held else np.zeros(len(c), dtype=np.int64)
+        tables = _from_planes(part["singles"]) + np.bincount(of_context, weights=t, minlength=len(contexts))
+        names, sums = spread.value
+        hot = np.flatnonzero(np.isin(contexts, names))
+        tables[hot] = sums[np.searchsorted(names, contexts[hot])]
+        parent = np.zeros(len(afters))
+        parent[chances.column("i").to_numpy()] = chances.column("parent").to_numpy()
+        filled = np.empty(len(c))
+        for start in range(0, len(c), 200_000):
+            at = slice(start, start + 200_000)
+            u, v = of_context[at], of_after[at]
+            with np.errstate(over="ignore"):
+                seed = splitmix(splitmix(contexts[u].view(np.uint64)) + afters[v].view(np.uint64) + _turned(turn))
+            filled[at] = draw_tables(c[at], np.maximum(tables[u] - t[at], 0), s1, d1, parent[v], seed)
+        of_hot = np.bincount(of_context, weights=filled, minlength=len(contexts))[hot].astype(np.int64)
+        of_word = np.bincount(of_after, weights=filled, minlength=len(afters)).astype(np.int64)
+        p = part["p"]
+        state = _table(SEATED, 1, {"p": [p], "tables": [_planes(filled)], "total": [_planes(total + filled.astype(np.int64) if keep else total)]})
+        out = [state, _table(SEATED, len(afters), {"after": afters, "more": of_word}), _table(SEATED, len(hot), {"before": contexts[hot], "more": of_hot})]
+        tidy()
+        return pa.concat_tables([pa.table(x) for x in out])
 
-    Pairs of two frequent words, most of all, meet them by broadcast (of HOT_WORDS rows at most), others by shuffle.
-    """
-    near = lambda df, key: F.broadcast(df.join(F.broadcast(few.select(F.col("after").alias(key))), key, "left_semi"))
-    both = state.filter("both").join(near(tables, "before"), "before").join(near(parents, "after"), "after")
-    return both.unionByName(state.filter("NOT both").join(tables, "before").join(parents, "after"))
+    return run
 
 
 def _seat_words(sent: DataFrame, rates: Rates, turn: int) -> DataFrame:
@@ -441,36 +481,44 @@ def _sums(df: DataFrame, *columns: str) -> list[float]:
     return [float(x or 0) for x in df.agg(*[F.sum(c) for c in columns]).first()]
 
 
-def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, Rates]:
-    """Of pairs that came again (p, k, u, before, after, c), their contexts (before, singles) and all words (after, c, g):
-    the pairs with `total`, their tables summed over kept sweeps; the words with their parent's probability; rates.
+def _sweeps(parts: DataFrame, uses: DataFrame, spread: dict[int, int], alone: dict[int, int], words: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, Rates, dict[int, int]]:
+    """Of partitions (p, PARTS), their words (p, USES) and all words (after, c, g): the partitions' `total`, tables
+    summed over kept sweeps, in the order of their pairs; the words with their parent's probability; rates; and the
+    tables of spread contexts, summed alike.
+
+    spread, alone: all tables at first, and those of pairs that came once, of contexts in several partitions.
     """
-    of_again = again.groupBy("after").agg(F.sum("c").alias("in_again"), F.count(F.lit(1)).alias("n_again"))
+    of_again = uses.groupBy("after").agg(F.sum("in_again").alias("in_again"), F.sum("n_again").alias("n_again"))
     parted = words.join(of_again, "after", "left").fillna(0, ["in_again", "n_again"])
     parted = pinned(parted.select("after", "c", "g", (F.col("c") - F.col("in_again")).alias("singles"), "n_again"))
     met = lambda n: F.when(F.col("singles") + F.col("n_again") == n, 1)
-    n, ones, word_ones, word_twos = _sums(parted.withColumn("one", met(1)).withColumn("two", met(2)), "c", "singles", "one", "two")
-    pairs, twos = _sums(again.select(F.lit(1).alias("x"), F.when(F.col("c") == 2, 1).alias("two")), "x", "two")
-    rates = Rates(_discount(ones, twos), _discount(word_ones, word_twos), ones + pairs, float(parted.count()), int(n))
+    columns = parted.withColumn("one", met(1)).withColumn("two", met(2)).withColumn("x", F.lit(1))
+    n, ones, word_ones, word_twos, n_words = _sums(columns, "c", "singles", "one", "two", "x")
+    pairs, twos = _sums(uses, "n_again", "twos")
+    rates = Rates(_discount(ones, twos), _discount(word_ones, word_twos), ones + pairs, n_words, int(n))
     moving = pinned(parted.filter("n_again > 0").select("after", "c", "g", "singles"))
     still = parted.filter("n_again = 0").select("after", "g", F.col("c").alias("sent"))
-    few = pinned(moving.orderBy(F.col("c").desc(), "after").limit(HOT_WORDS).select("after"))
-    frequent = lambda key: F.broadcast(few.select(F.col("after").alias(key), F.lit(True).alias(f"{key}_frequent")))
-    state = again.join(frequent("before"), "before", "left").join(frequent("after"), "after", "left")
-    both = F.coalesce(F.col("before_frequent") & F.col("after_frequent"), F.lit(False))
-    state = state.select("p", "k", "u", "before", "after", "c", F.lit(1.0).alias("t"), F.lit(0.0).alias("total"), both.alias("both"))
-    contexts = pinned(contexts.select("before", "singles"))
+    uses = uses.select("p", "i", "after")
     parents = moving.select("after", (F.col("c") / F.lit(max(1.0, n))).alias("parent"))
-    tops, drawn, sums_kept = [], [], []
+    state, tops, drawn, sums_kept, totals = None, [], [], [], dict.fromkeys(spread, 0)
     for turn in range(sweeps):
         keep = turn >= sweeps - kept
-        tables = contexts.join(state.groupBy("before").agg(F.sum("t").alias("more")), "before").select("before", (F.col("singles") + F.col("more")).alias("tables"))
-        old, state = state, pinned(_seat(_met(state, tables, parents, few), rates, turn, keep))
-        sent = state.groupBy("after").agg(F.sum("t").alias("more")).join(moving, "after").select("after", "g", (F.col("singles") + F.col("more")).alias("sent"))
+        names = np.array(sorted(spread), dtype=np.int64)
+        shipped = parts.sparkSession.sparkContext.broadcast((names, np.array([spread[x] for x in names.tolist()], dtype=np.float64)))
+        rows = parts.select("p", *[c.split()[0] for c in PARTS.split(", ")])
+        held = state.filter("tables IS NOT NULL").select("p", "tables", "total") if state is not None else rows.limit(0).select("p", F.lit(None).cast("binary").alias("tables"), F.lit(None).cast("binary").alias("total"))
+        chances = uses.join(parents, "after").select(F.col("p").alias("of_p"), "i", "parent")
+        seated = rows.unionByName(held, allowMissingColumns=True).groupBy("p").cogroup(chances.groupBy("of_p")).applyInArrow(_seat(rates, turn, keep, shipped), SEATED)
+        old, state = state, pinned(seated)
+        sent = state.filter("after IS NOT NULL").groupBy("after").agg(F.sum("more").alias("more")).join(moving, "after").select("after", "g", (F.col("singles") + F.col("more")).alias("sent"))
         top = pinned(_seat_words(sent, rates, turn))
         rest = _seat_words(still, rates, turn)  # words whose pairs all came once: drawn where they are read
         sums = [x + y for x, y in zip(_sums(top, "sent", "top"), _sums(rest, "sent", "top"), strict=True)]
-        if turn:
+        if spread:
+            now = {r["before"]: r["more"] for r in state.filter("before IS NOT NULL").groupBy("before").agg(F.sum("more").alias("more")).collect()}  # HOT_WORDS at most
+            spread = {w: alone[w] + now.get(w, 0) for w in spread}
+            totals = {w: x + keep * spread[w] for w, x in totals.items()}
+        if old is not None:
             unpin(old)
         if drawn and turn <= sweeps - kept:
             unpin(drawn.pop())  # its probabilities are used, and it isn't one of those that are kept
@@ -484,8 +532,38 @@ def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: in
     every = functools.reduce(DataFrame.unionByName, tops)
     mean = every.groupBy("after").agg(F.avg("sent").alias("sent"), F.avg("top").alias("top"))
     facts = pinned(parted.select("after", "c", "g").join(mean, "after").select("after", "c", _parent(rates).alias("parent")))
-    unpin(parted, moving, contexts, *drawn)
-    return state, facts, rates
+    unpin(parted, moving, *drawn)
+    return state.filter("total IS NOT NULL").select("p", "total"), facts, rates, totals
+
+
+def _packed(table: pa.Table) -> pa.Table:
+    p = table.column("p")[0].as_py()
+    before, after, c, singles = (table.column(x).to_numpy() for x in ("before", "after", "c", "singles"))
+    contexts, first, of_context = np.unique(before, return_index=True, return_inverse=True)
+    afters, of_after = np.unique(after, return_inverse=True)
+    stored = _stored(f"p int, {PARTS}, {USES}", p, contexts, singles[first], np.arange(len(contexts)), afters, (of_context, of_after), c)
+    return pa.concat_tables([pa.table(x) for x in stored])
+
+
+@lean
+def _unpacked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for r in batch.to_pylist():
+            before, after = _long(r["contexts"])[_from_planes(r["of_context"])], _long(r["afters"])[_from_planes(r["of_after"])]
+            yield pa.RecordBatch.from_arrays([pa.array(before), pa.array(after), pa.array(_from_planes(r["total"]).astype(np.float64))], ["before", "after", "total"])
+
+
+def seatings(again: DataFrame, contexts: DataFrame, words: DataFrame, sweeps: int, kept: int) -> tuple[DataFrame, DataFrame, Rates]:
+    """Of pairs that came again (p, before, after, c; all pairs of a word before have one p), their contexts (before,
+    singles) and all words (after, c, g): the pairs with `total`, their tables summed over kept sweeps; the words with
+    their parent's probability; rates.
+    """
+    rows = again.select("p", "before", "after", "c").join(contexts.select("before", "singles"), "before")
+    stored = pinned(rows.groupBy("p").applyInArrow(_packed, f"p int, {PARTS}, {USES}"))
+    parts = stored.filter("contexts IS NOT NULL")
+    state, facts, rates, _ = _sweeps(parts, stored.filter("i IS NOT NULL"), {}, {}, words, sweeps, kept)
+    pairs = parts.select("p", "contexts", "of_context", "afters", "of_after").join(state, "p").drop("p")
+    return pairs.mapInArrow(_unpacked, "before long, after long, total double"), facts, rates
 
 
 # scores
@@ -497,20 +575,21 @@ SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_toke
 def _answer(kept: int):
     """For every list that a partition got: each pair's times and summed tables, each context's customers and tables."""
 
-    def run(lists: pa.Table, pairs: pa.Table) -> pa.Table:
-        k, u, total = (pairs.column(c).to_numpy() for c in ("k", "u", "total"))
-        of_pair = np.zeros(len(k), dtype=np.int64)
-        of_pair[k] = np.rint(total)
+    def run(lists: pa.Table, seated: pa.Table) -> pa.Table:
+        found = {x: next((r[x] for r in seated.to_pylist() if r[x] is not None), None) for x in ("place", "of_context", "total")}
+        of_pair, place, of_context = (_from_planes(found[x]) if found[x] is not None else np.zeros(0, dtype=np.int32) for x in ("total", "place", "of_context"))
+        of_place = np.bincount(of_context, weights=of_pair, minlength=len(place)).astype(np.int64)
         rows = {x: [] for x in ("block", "p", "times", "totals", "customers", "tables")}
         for r in lists.to_pylist():
             context = _from_planes(r["context"])
-            of_context = np.bincount(u, weights=total, minlength=int(max(context.max(initial=0), u.max(initial=0))) + 1)
+            tables = np.zeros(int(max(context.max(initial=0), place.max(initial=0))) + 1, dtype=np.int64)
+            tables[place] = of_place
             rows["block"].append(r["block"])
             rows["p"].append(r["p"])
             rows["times"].append(r["times"])
             rows["totals"].append(_planes(of_pair[_from_planes(r["at"])]))
             rows["customers"].append(r["context_customers"])
-            rows["tables"].append((_from_planes(r["context_singles"]).astype(np.int64) * kept + np.rint(of_context[context]).astype(np.int64)).astype("<i8").tobytes())
+            rows["tables"].append((_from_planes(r["context_singles"]).astype(np.int64) * kept + tables[context]).astype("<i8").tobytes())
         return pa.table(_table(ANSWERS, len(rows["p"]), rows))
 
     return run
@@ -536,17 +615,13 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
     frequent = words.filter(F.col("c") > max(most, all_tokens / HOT_WORDS)).select("after", "c").orderBy("after").collect()  # HOT_WORDS at most
     hot = np.array([r["after"] for r in frequent], dtype=np.int64), np.array([-(-r["c"] // most) for r in frequent], dtype=np.int64)
     met = pinned(_sent(blocks, parts, hot).groupBy("p").applyInArrow(_merge(hot[0]), MET))
-    again = met.filter("k IS NOT NULL").select("p", "k", "u", "before", "after", "c")
-    contexts = met.filter("customers IS NOT NULL").groupBy("before").agg(F.sum("customers").alias("customers"), F.sum("singles").alias("singles"))
-    state, facts, rates = seatings(again, contexts, words, sweeps, kept)
-    lists = met.filter("times IS NOT NULL").select("p", "block", "times", "at", "context", "context_customers", "context_singles")
-    answers = lists.groupBy("p").cogroup(state.select("p", "k", "u", "total").groupBy("p")).applyInArrow(_answer(kept), ANSWERS)
-    spread = {}
-    if len(hot[0]):
-        few = F.broadcast(docs.sparkSession.createDataFrame([(int(w),) for w in hot[0]], "before long"))
-        more = state.join(few, "before").groupBy("before").agg(F.sum("total").alias("total"))
-        for r in contexts.join(few, "before").join(more, "before", "left").collect():
-            spread[r["before"]] = (r["customers"], r["singles"] * kept + int(r["total"] or 0))
+    several = met.filter("before IS NOT NULL").groupBy("before").agg(*[F.sum(x).alias(x) for x in ("customers", "alone", "tables")]).collect()  # HOT_WORDS at most
+    parts_of, first, alone = met.filter("contexts IS NOT NULL"), {r["before"]: r["tables"] for r in several}, {r["before"]: r["alone"] for r in several}
+    state, facts, rates, totals = _sweeps(parts_of, met.filter("i IS NOT NULL"), first, alone, words, sweeps, kept)
+    spread = {r["before"]: (r["customers"], totals[r["before"]]) for r in several}
+    lists = met.filter("block IS NOT NULL").select("p", *[c.split()[0] for c in LISTS.split(", ")])
+    seated = parts_of.select("p", "place", "of_context").unionByName(state, allowMissingColumns=True).withColumnRenamed("p", "of_p")
+    answers = lists.groupBy("p").cogroup(seated.groupBy("of_p")).applyInArrow(_answer(kept), ANSWERS)
     known = _dictionary(blocks, None).join(facts.select(F.col("after").alias("word"), "c", "parent"), "word")
     known = pinned(known.select(F.col("block").alias("of_block"), "code", "c", "parent"))
     n, v, new_word, s1, d1 = rates.n, facts.count(), rates.parent_new(), rates.s1, rates.d1

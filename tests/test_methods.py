@@ -281,3 +281,34 @@ def test_synthetic_matrix(spark):
     assert core.observed_delta(a) <= 20 and a.select("unit_id").distinct().count() == 500
     low, high = (a.filter(c).count() for c in ("col_id < 100", "col_id >= 900"))
     assert low > 3 * high
+
+
+def test_scores_of_all_sizes_at_their_formula(monkeypatch):
+    """Every size in any order, at more columns than d * d steps allow, without a step for each size and column."""
+    from quietcount.functions.keyed import laplace_array, uniform_array
+
+    draw = lambda w, grp: uniform_array("42", "tunenoise", np.full(len(w), 1), w, grp)
+    rng = np.random.default_rng(5)
+    for values in (np.zeros(1), np.full(40, 3.0), np.sort(rng.laplace(0, 300, 257)), rng.poisson(30, 200).astype(float), np.concatenate([np.zeros(100), np.full(101, 1e6)])):
+        d, unit = len(values), 250.0
+        ascending = bool((np.diff(values) >= 0).all())
+        for objective in ("simulated", "expected") if ascending else ("simulated",):
+            got = tuning.score_sizes(values, np.arange(1, d + 1), unit, objective, draw, ascending, at_once=50)
+            for w in range(1, d + 1):
+                grp = np.minimum(np.arange(d) // w, max(1, d // w) - 1)
+                mean = np.bincount(grp, weights=values) / np.bincount(grp)
+                if objective == "simulated":
+                    mean = mean + laplace_array(draw(np.full(len(mean), w), np.arange(len(mean))), unit / w)
+                gap = np.abs(mean[grp] - values)
+                assert got[w - 1] == pytest.approx((gap + (unit / w * np.exp(-gap / (unit / w)) if objective == "expected" else 0)).sum(), rel=1e-9, abs=1e-6), (objective, w)
+    monkeypatch.setattr(tuning, "score_one", None)  # d steps a size
+    for objective, values, ascending in (("expected", np.sort(rng.laplace(0, 300, 60_000)), True), ("simulated", rng.poisson(30, 60_000).astype(float), False)):
+        assert len(tuning.score_sizes(values, np.arange(7, 60_001, 40), 250.0, objective, draw, ascending)) == 1500
+
+
+def test_noise_of_arrays_is_that_of_columns(spark):
+    from quietcount.functions.keyed import keyed_laplace, laplace_array, uniform_array
+
+    rows = spark.range(500).select(F.col("id"), keyed_laplace("4%d2", "tunenoise", 7.0, F.lit(3), F.col("id"), F.lit(5)).alias("z")).orderBy("id").collect()
+    ids = np.arange(500)
+    assert np.allclose([r["z"] for r in rows], laplace_array(uniform_array("4%d2", "tunenoise", np.full(500, 3), ids, np.full(500, 5)), 7.0), rtol=1e-12)

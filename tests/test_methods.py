@@ -312,3 +312,14 @@ def test_noise_of_arrays_is_that_of_columns(spark):
     rows = spark.range(500).select(F.col("id"), keyed_laplace("4%d2", "tunenoise", 7.0, F.lit(3), F.col("id"), F.lit(5)).alias("z")).orderBy("id").collect()
     ids = np.arange(500)
     assert np.allclose([r["z"] for r in rows], laplace_array(uniform_array("4%d2", "tunenoise", np.full(500, 3), ids, np.full(500, 5)), 7.0), rtol=1e-12)
+
+
+def test_many_runs_are_one_plan(spark, small):
+    """4000 runs made a plan of 250 unions; now the plan doesn't grow, and the draws are those of a few runs at a time."""
+    inc, _ = small
+    few = [core.picks(inc, list(range(k, min(k + 10, 38))), "42", "col_id") for k in range(1, 38, 10)]
+    alone = few[0].unionByName(few[1]).unionByName(few[2]).unionByName(few[3])
+    many = core.picks(inc, list(range(1, 38)), "42", "col_id")
+    assert many.count() == alone.count() and many.exceptAll(alone).count() == 0
+    sizes = [len(core.picks(inc, list(range(1, n + 1)), "42", "col_id")._jdf.queryExecution().analyzed().toString()) for n in (40, 4000)]
+    assert sizes[1] < 2 * sizes[0]

@@ -52,3 +52,10 @@ def test_stream_equals_its_windows(spark, sf_dir, tmp_path):
     assert all(true.get(k, 0) == v for k, v in got.items()) and 0 in got.values()
     assert len({k[0] for k in true} - days) <= 1  # the last window is still open
     assert len(ledger.entries) == len(days)
+
+
+@pytest.mark.parametrize("name", ["audit_exact_grouping", "audit_release_values", "domain_users_props", "domain_vectors_dims", "keyed_draws", "noise_scales", "row_sampling_rates"])
+def test_query_reads_its_table(spark, tmp_path, name):
+    """Without the given tables there is nothing to compute from; these queries made their data up."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, str(tmp_path))

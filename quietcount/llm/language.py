@@ -2,7 +2,7 @@
 
 Texts meet through the blended-spectrum presence kernel: the number of n-grams of orders 1 to 3 that both contain, over
 the geometric mean of how many each contains.  Landmark texts give a Nystroem map of that kernel, and one ridge
-regression per language (one against the rest) is fitted on mapped training texts.  Scoring is two matrix products per
+regression per language (one against the rest) is fitted on all mapped training texts.  Scoring is two matrix products per
 batch: presence by landmarks, then landmarks by languages.
 
 N-grams are coded exactly: every letter of the landmarks has a class of its own, from 2 on; white space, digits and
@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from quietcount.llm.common import id_remainder, lean, read_documents
+from quietcount.llm.common import id_remainder, lean, pinned, read_documents, unpin
 
 #: N-grams of 1 to ORDERS letters; up to DENSE codes are looked up in a table, more by binary search.
 ORDERS, DENSE = 3, 1 << 24
@@ -96,13 +96,6 @@ class KernelModel:
         share = hits / np.array([ORDERS * (len(t.lower()) + 1) for t in texts])
         return values, np.column_stack([share, kernel.max(axis=1), ranked[:, -1] - ranked[:, -2]])
 
-    def calibrate(self, texts: list[str]) -> None:
-        """Floors from labelled texts that the model was not fitted on; without such texts nothing is rejected."""
-        texts = [t for t in texts if has_letter(t) and len(t) >= LEAST_CHARS]
-        if texts:
-            seen = np.concatenate([self.evidence(texts[k : k + 256])[1] for k in range(0, len(texts), 256)])
-            self.floors = tuple(float(x) for x in np.quantile(seen, LOW, axis=0, method="lower") * SLACK)
-
     def recognised(self, texts: list[str], least_score: float) -> tuple[np.ndarray, np.ndarray]:
         """False where few n-grams are known, or where a text is both far from every landmark and between languages;
         and the best language's place."""
@@ -150,8 +143,8 @@ def _classes(texts: list[str]) -> tuple[np.ndarray, int]:
     return table, len(letters) + 2
 
 
-def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, ridge: float = 1e-3) -> KernelModel:
-    """Fit on a bounded sample, in the order given (landmarks are each language's first texts)."""
+def based(texts: list[str], labels: list[str], landmarks_per_language: int = 40) -> tuple[KernelModel, np.ndarray]:
+    """A model without weights on each language's first texts as landmarks, and the root that maps kernels with them."""
     languages = sorted(set(labels))
     chosen, taken = [], dict.fromkeys(languages, 0)
     for i, language in enumerate(labels):
@@ -172,37 +165,108 @@ def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, r
     basis = seen / np.sqrt(np.maximum(seen.sum(axis=1), 1.0))[:, None]
     values, vectors = np.linalg.eigh(basis @ basis.T)
     keep = values > 1e-8 * max(values.max(initial=0.0), 1e-300)
-    root = vectors[:, keep] / np.sqrt(values[keep])
-    mapped = []
+    model.landmarks = np.ascontiguousarray(basis.T, dtype=np.float32)
+    return model, vectors[:, keep] / np.sqrt(values[keep])
+
+
+def moments(model: KernelModel, root: np.ndarray, texts: list[str], labels: list[str], sizes: dict[str, int]) -> np.ndarray:
+    """What texts add to the regression's normal equations, a language's texts weighing 1 together: columns of the
+    mapped texts' products with each other, then with each language's targets."""
+    out = np.zeros((root.shape[1], root.shape[1] + len(model.languages)))
+    basis = model.landmarks.astype(np.float64)
     for start in range(0, len(texts), 256):
-        rows = model.presence(texts[start : start + 256]).astype(np.float64)
+        rows, own = model.presence(texts[start : start + 256]).astype(np.float64), np.array(labels[start : start + 256])
         rows /= np.sqrt(np.maximum(rows.sum(axis=1), 1.0))[:, None]
-        mapped.append(rows @ basis.T @ root)
-    x = np.concatenate(mapped)
-    y = np.where(np.array(labels)[:, None] == np.array(languages)[None, :], 1.0, -1.0)
-    balance = np.sqrt(1.0 / np.array([labels.count(v) for v in labels]))[:, None]
-    gram = (x * balance).T @ (x * balance)
-    beta = np.linalg.solve(gram + ridge * np.eye(len(gram)), (x * balance).T @ (y * balance))
-    model.landmarks = np.ascontiguousarray(basis.T, dtype=np.float32)
-    model.weights = (root @ beta).astype(np.float32)
+        x = rows @ basis @ root
+        y = np.where(own[:, None] == np.array(model.languages)[None, :], 1.0, -1.0)
+        out += (x / np.array([sizes[v] for v in own])[:, None]).T @ np.column_stack([x, y])
+    return out
+
+
+def solve(model: KernelModel, root: np.ndarray, sums: np.ndarray, ridge: float = 1e-3) -> KernelModel:
+    k = len(sums)
+    model.weights = (root @ np.linalg.solve(sums[:, :k] + ridge * np.eye(k), sums[:, k:])).astype(np.float32)
     return model
 
 
-def training_sample(docs: DataFrame, per_language: int = 250, most_rows: int = 20_000, usual_chars: int = 20_000, held_out: bool = False) -> tuple[list[str], list[str]]:
-    """At most `per_language` labelled rows of each language and `most_rows` in all, by hash of the id, cut to rank by
-    executors before any reaches the driver.  Texts are whole; those of more than `usual_chars` characters are taken
-    only where a language has too few others.
+def fit(texts: list[str], labels: list[str], landmarks_per_language: int = 40, ridge: float = 1e-3) -> KernelModel:
+    """Fit on texts at hand, in the order given."""
+    model, root = based(texts, labels, landmarks_per_language)
+    return solve(model, root, moments(model, root, texts, labels, {v: labels.count(v) for v in model.languages}), ridge)
 
-    held_out: of the rows that are never trained on, instead.
-    """
-    labelled = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull()).filter((id_remainder("doc_id", 4) == 2) == F.lit(held_out))
-    slim = labelled.select("lang", (F.length("text") > usual_chars).alias("long"), F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("h"), "text")
+
+def _labelled(docs: DataFrame, held_out: bool) -> DataFrame:
+    known = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    return known.filter((id_remainder("doc_id", 4) == 2) == F.lit(held_out)).select("doc_id", "lang", "text")
+
+
+def landmark_texts(docs: DataFrame, per_language: int = 40, most_rows: int = 20_000, usual_chars: int = 20_000) -> tuple[list[str], list[str]]:
+    """Texts that span the kernel's map, and nothing else: the first `per_language` labelled rows of each language by hash
+    of the id, `most_rows` in all, cut to rank by executors before any reaches the driver.  Texts are whole; those of more
+    than `usual_chars` characters are taken only where a language has too few others."""
+    slim = _labelled(docs, False).select("lang", (F.length("text") > usual_chars).alias("long"), F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("h"), "text")
     ranked = slim.withColumn("place", F.row_number().over(W.partitionBy("lang").orderBy("long", "h", "text"))).filter(F.col("place") <= per_language)
     rows = ranked.orderBy("place", "lang").limit(most_rows).select("lang", "place", "text").collect()
     rows.sort(key=lambda r: (r["lang"], r["place"]))
     return [r["text"] for r in rows], [r["lang"] for r in rows]
 
 
+def learn(docs: DataFrame, batch_rows: int = 256, **landmarks) -> KernelModel | None:
+    """The model of all labelled rows that are not held out; None without any.
+
+    Tasks add up their texts' moments; partial sums are added in the order of their partitions, so that reruns agree.
+    """
+    texts, labels = landmark_texts(docs, **landmarks)
+    if not texts:
+        return None
+    model, root = based(texts, labels, len(texts))
+    sizes = {r["lang"]: r["n"] for r in _labelled(docs, False).groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    shape = (root.shape[1], root.shape[1] + len(model.languages))
+    shipped = docs.sparkSession.sparkContext.broadcast((model, root, sizes))
+
+    @lean
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        (own, root_, sizes_), out, part = shipped.value, np.zeros(shape), None
+        for whole in batches:
+            for start in range(0, whole.num_rows, batch_rows):
+                batch = whole.slice(start, batch_rows)
+                part = batch.column(2)[0].as_py()
+                out += moments(own, root_, batch.column(1).to_pylist(), batch.column(0).to_pylist(), sizes_)
+        if part is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([out.tobytes()], pa.binary())], ["part", "sums"])
+
+    def total(table: pa.Table) -> pa.Table:
+        rows = sorted(zip(table.column("part").to_pylist(), table.column("sums").to_pylist(), strict=True))
+        return pa.table({"part": pa.array([rows[0][0]], pa.int32()), "sums": pa.array([sum(np.frombuffer(x) for _, x in rows).tobytes()], pa.binary())})
+
+    known = _labelled(docs, False).filter(F.col("lang").isin(*model.languages))
+    sums = known.select("lang", "text", F.spark_partition_id().alias("part")).mapInArrow(add, "part int, sums binary")
+    few = sums.groupBy((F.col("part") % 32).alias("of")).applyInArrow(total, "part int, sums binary").collect()
+    return solve(model, root, sum(np.frombuffer(r["sums"]) for r in sorted(few, key=lambda r: r["part"])).reshape(shape))
+
+
+def floors(docs: DataFrame, model: KernelModel, batch_rows: int = 256) -> tuple[float, float, float]:
+    """Floors from all labelled rows that the model was not fitted on; without such rows nothing is rejected."""
+    shipped = docs.sparkSession.sparkContext.broadcast(model)
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for start in range(0, whole.num_rows, batch_rows):
+                texts = [t for t in whole.column(0).slice(start, batch_rows).to_pylist() if has_letter(t) and len(t) >= LEAST_CHARS]
+                if texts:
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in shipped.value.evidence(texts)[1].T], ["share", "kernel", "margin"])
+
+    seen = pinned(_labelled(docs, True).select("text").mapInArrow(run, "share double, kernel double, margin double"))
+    n = seen.count()
+    if not n:
+        return 0.0, 0.0, 0.0
+    low = lambda c: seen.select(c).orderBy(c).limit(int(LOW * (n - 1)) + 1).agg(F.max(c)).first()[0]
+    out = tuple(float(low(c)) * slack for c, slack in zip(("share", "kernel", "margin"), SLACK, strict=True))
+    unpin(seen)
+    return out
+
+
 def predict(docs: DataFrame, model: KernelModel | None, batch_rows: int = 256) -> DataFrame:
     """doc_id, lang_pred, score of every row, from its whole text alone.
 
@@ -232,22 +296,19 @@ def predict(docs: DataFrame, model: KernelModel | None, batch_rows: int = 256) -
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
-def identify(docs: DataFrame, **sample) -> DataFrame:
-    texts, labels = training_sample(docs, **sample)
-    return predict(docs, fit(texts, labels) if texts else None)
+def identify(docs: DataFrame, **landmarks) -> DataFrame:
+    return predict(docs, learn(docs, **landmarks))
 
 
-def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows: int = 256, **sample) -> DataFrame:
+def identified_documents(docs: DataFrame, least_score: float = 0.1, batch_rows: int = 256, **landmarks) -> DataFrame:
     """The rows whose language is recognised: those that are not `und` and score at least `least_score`.
 
     Recognised texts also have enough known n-grams, and are not both far from all landmarks and between languages, by
     the measure of held-out labelled rows.  Rows stay unchanged, but that a null `lang` is filled with the prediction.
     """
-    texts, labels = training_sample(docs, **sample)
-    model = fit(texts, labels) if texts else None
+    model = learn(docs, **landmarks)
     if model:
-        del texts, labels
-        model.calibrate(training_sample(docs, **sample | {"held_out": True})[0])
+        model.floors = floors(docs, model)
     shipped = docs.sparkSession.sparkContext.broadcast(model)
     column, lang = docs.columns.index("text"), docs.columns.index("lang")
 

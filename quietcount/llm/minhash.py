@@ -223,7 +223,7 @@ def _labelled(docs: DataFrame, least_agree: int) -> DataFrame:
     names = components(_links(clustered, facts, least_agree))
     labelled = classes.join(names, "node", "left").withColumn("c", F.coalesce("component", "node"))
     least = labelled.groupBy("c").agg(F.min("rep").alias("component_id"))
-    info = labelled.select("node", "n_members", "c").join(least, "c").select("node", "n_members", "c", "component_id")
+    info = pinned(labelled.select("node", "n_members", "c").join(least, "c").select("node", "n_members", "c", "component_id"))
     found = join_classes(full.select("doc_id", "text_key", "n_shingles", "node"), info, "node", rows.count())
     alone = rows.filter(F.col("node").isNull()).select("doc_id", "text_key", "n_shingles", F.lit(None).cast("long").alias("c"), F.col("doc_id").alias("component_id"))
     return found.select("doc_id", "text_key", "n_shingles", "c", "component_id").unionByName(alone)

@@ -42,6 +42,8 @@ _SYMBOLS = 256 - 6 + 1
 #: Up to so many customers of a dish their tables are drawn from the exact conditional law; of more customers, laws
 #: that lie below SMALL tables hardly depend on the customers any more, and others are nearly normal.
 EXACT, SMALL = 1024, 100
+#: Weights of seatings in memory at a time.
+AT_ONCE = 500_000
 #: At most so many words, the most frequent ones, have their pairs spread over partitions by both words.  Their totals go
 #: through the driver.
 HOT_WORDS = 65_536
@@ -62,7 +64,7 @@ def tokens(text: str | None) -> list[bytes]:
 
 def _letters(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Consecutive bytes of all words, each with its edges, as places in a 256 x 256 table, and where words start."""
-    raw = np.frombuffer(b"\n" + b"\n".join(words) + b"\n", dtype=np.uint8).astype(np.int64)
+    raw = np.frombuffer(b"\n" + b"\n".join(words) + b"\n", dtype=np.uint8).astype(np.int32)
     starts = np.concatenate([[0], np.cumsum([len(w) + 1 for w in words])[:-1]]).astype(np.int64)
     return raw[:-1] * 256 + raw[1:], starts
 
@@ -139,8 +141,8 @@ def draw_tables(count: np.ndarray, others: np.ndarray, strength: float, discount
     order = np.argsort(like, kind="stable")
     sizes = np.unique(like[like > 1])
     for c, start, stop in zip(sizes.tolist(), np.searchsorted(like[order], sizes), np.searchsorted(like[order], sizes, side="right"), strict=True):
-        for begin in range(start, stop, max(1, 4_000_000 // c)):
-            at = order[begin : min(stop, begin + max(1, 4_000_000 // c))]
+        for begin in range(start, stop, max(1, AT_ONCE // c)):
+            at = order[begin : min(stop, begin + max(1, AT_ONCE // c))]
             steps = np.log(strength + discount * (others[at, None] + np.arange(c)[None, :])) + np.log(np.maximum(chance[at, None], 1e-300))
             law = weights[c][None, :] + np.cumsum(steps, axis=1)
             law = np.cumsum(np.exp(law - law.max(axis=1, keepdims=True)), axis=1)
@@ -384,6 +386,7 @@ def _merge(hot: np.ndarray):
             rows["context_customers"].append(customers[at].astype("<i8").tobytes())
             rows["context_singles"].append(_planes(singles[at]))
         out.append(_table(MET, len(lists), rows))
+        tidy()
         return pa.concat_tables([pa.table(x) for x in out])
 
     return run
@@ -631,7 +634,7 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
     def read(left: pa.Table, right: pa.Table) -> pa.Table:
         (row,) = left.to_pylist()
         block = Block(row["codes"], row["words"], row["held_out"])
-        of_word = right.filter(pa.compute.is_valid(right.column("code")))
+        of_word = right.select(["code", "c", "parent"]).filter(pa.compute.is_valid(right.column("code")))
         size = len(block.words)
         c, parent = np.zeros(size, dtype=np.int64), new_word * spell(block.words, table)
         code = of_word.column("code").to_numpy()
@@ -641,7 +644,8 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
         part, order = block.dealt(a, b, parts, hot)
         cuts = np.searchsorted(part[order], np.arange(parts + 1))
         mass, customers, tables = np.zeros(len(a)), np.zeros(size), np.zeros(size)
-        for r in right.filter(pa.compute.is_valid(right.column("p"))).select(["p", "times", "totals", "customers", "tables"]).to_pylist():
+        answers = right.select(["p", "times", "totals", "customers", "tables"]).filter(pa.compute.is_valid(right.column("p")))
+        for r in (x for part in answers.to_batches(max_chunksize=1) for x in part.to_pylist()):
             own = order[cuts[r["p"]] : cuts[r["p"] + 1]]
             times = _from_planes(r["times"]).astype(np.float64)
             filled = np.minimum(times, 1.0)
@@ -652,11 +656,13 @@ def score_documents(docs: DataFrame, held_out_remainder: int = 1, modulus: int =
         for i in np.flatnonzero(np.isin(block.hashes, hot[0])):
             if (whole := spread.get(int(block.hashes[i]))) is not None:
                 customers[i], tables[i] = whole[0], whole[1] / kept
-        chance = mass[of_token] / (s1 + customers)[a[of_token]] + ((s1 + d1 * tables) / (s1 + customers))[a[of_token]] * parent[b[of_token]]
+        # by pair, of which there are fewer than tokens
+        chance = mass / (s1 + customers)[a] + ((s1 + d1 * tables) / (s1 + customers))[a] * parent[b]
+        del part, order, mass, a, b, of_word, answers
         starts = block.ends - block.lengths
         add = lambda x: np.add.reduceat(x, starts)
         base = np.log10((c + 0.5) / (n + 0.5 * (v + 1)))[block.codes]
-        columns = [row["doc_id"], row["held_out"], block.lengths, add((c[block.codes] > 0).astype(np.int64)), np.full(len(starts), n), add(base), add(np.log10(chance))]
+        columns = [row["doc_id"], row["held_out"], block.lengths, add((c[block.codes] > 0).astype(np.int64)), np.full(len(starts), n), add(base), add(np.log10(chance)[of_token])]
         tidy()
         return pa.table([pa.array(x) if not isinstance(x, list) else pa.array(x, t) for x, t in zip(columns, (pa.int64(), pa.bool_(), *[None] * 5), strict=True)], names=[x.split()[0] for x in SCORES.split(", ")])
 

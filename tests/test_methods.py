@@ -1,4 +1,5 @@
 import math
+import re
 
 import numpy as np
 import pytest
@@ -323,3 +324,11 @@ def test_many_runs_are_one_plan(spark, small):
     assert many.count() == alone.count() and many.exceptAll(alone).count() == 0
     sizes = [len(core.picks(inc, list(range(1, n + 1)), "42", "col_id")._jdf.queryExecution().analyzed().toString()) for n in (40, 4000)]
     assert sizes[1] < 2 * sizes[0]
+
+
+def test_expected_sizes_ship_few_copies(spark):
+    """At 1.2 million columns the vector goes to at most a dozen tasks, which aren't put together for their few bytes."""
+    est = spark.range(10).selectExpr("1 AS run", "id AS col_idx", "cast(id AS int) AS pos", "cast(id AS double) AS est")
+    plan = tuning.score_prefix(est, 1_200_000, 40, 0.35, "expected")._jdf.queryExecution().executedPlan().toString()
+    tasks = re.findall(r"hashpartitioning\(part#\d+, (\d+)\), REPARTITION_BY_NUM", plan)
+    assert tasks and int(tasks[0]) <= 4 * 12

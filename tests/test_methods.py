@@ -332,3 +332,60 @@ def test_expected_sizes_ship_few_copies(spark):
     plan = tuning.score_prefix(est, 1_200_000, 40, 0.35, "expected")._jdf.queryExecution().executedPlan().toString()
     tasks = re.findall(r"hashpartitioning\(part#\d+, (\d+)\), REPARTITION_BY_NUM", plan)
     assert tasks and int(tasks[0]) <= 4 * 12
+
+
+def test_hashes_of_arrays_are_md5():
+    import hashlib
+
+    import pyarrow as pa
+
+    from quietcount.functions.keyed import md5_heads
+
+    texts = [c * n for n in range(0, 130) for c in ("x", "é", "語")] + ["42|tunenoise|1|7|-3"]
+    for given in (pa.array(texts), pa.array(texts).slice(100, 60), pa.array([""]), pa.array([], pa.string())):
+        assert md5_heads(given, at_once=50).tolist() == [int(hashlib.md5(t.encode()).hexdigest()[:12], 16) for t in given.to_pylist()]
+
+
+def _summary(sums, names):
+    """Counts and samples by column name, the longest row and the number of columns."""
+    by = {r["col_idx"]: r["col_id"] for r in names.collect()}
+    assert [by[i] for i in range(len(by))] == sorted(by.values(), key=str.encode)
+    return {by[r["col_idx"]]: r["cnt"] for r in sums.counts.collect()}, {(r["run"], by[r["col_idx"]]): r["cs"] for r in sums.picked.collect()}, sums.delta, sums.d
+
+
+@pytest.mark.parametrize("runs", [0, 1, 3])
+def test_summary_of_rows_is_that_of_cells(spark, runs, monkeypatch):
+    texts = [None, "", "12 34", "uno", "Uno dos UNO tres", "é ñ 語 Ω " + "z" * 90, *[" ".join("abcdefghijk"[i % 7 : i % 7 + 5]) for i in range(60)]]
+    df = spark.createDataFrame([*enumerate(texts), (None, "nobody")], "u long, t string").repartition(3)
+    cells, rows = adapt.incidence_from_text(df, "u", "t"), adapt.rows_from_text(df, "u", "t")
+    names = core.column_domain(cells, "col_id")
+    want = _summary(core.summarise(cells, names, runs), names)
+    assert core.units_once(rows) and not core.units_once(rows.unionByName(rows))
+    assert _summary(*core.summarise_rows(rows, runs)) == want
+    monkeypatch.setattr(core, "LARGE", 3)  # ranks by ranges
+    assert _summary(*core.summarise_rows(rows, runs)) == want
+    empty = core.summarise_rows(rows.limit(0), runs)[0]
+    assert (empty.delta, empty.d, empty.counts.count(), empty.picked.count()) == (1, 0, 0, 0)
+
+
+def test_equal_draws_go_to_the_smaller_column(monkeypatch):
+    import pyarrow as pa
+
+    from quietcount.functions import keyed
+
+    monkeypatch.setattr(keyed, "md5_heads", lambda text: np.zeros(len(text), dtype=np.uint64))
+    at = keyed.least_drawn("42", "colpick", 1, pa.array(["1", "2", "3"]), pa.array([["c", "b", "é"], ["z"], ["語", "é"]]), at_once=2)
+    assert at.tolist() == [1, 3, 5]
+
+
+def test_terms_are_summarised_without_their_cells(spark, sf_dir, monkeypatch):
+    """Cells of texts were shuffled three times and joined; now rows are tallied where they are read, if no unit has two."""
+    from quietcount.plans import workloads
+
+    pages = workloads.load(spark, sf_dir, "pages_terms", 2)
+    want = _summary(core.summarise(pages.incidence, pages.domain, 2), pages.domain)
+    talks = workloads.load(spark, sf_dir, "conversations_terms").summary  # many rows a unit
+    assert talks.d == workloads.load(spark, sf_dir, "conversations_terms").domain.count()
+    monkeypatch.setattr(workloads, "summarise", None)
+    sums = pages.summary
+    assert _summary(sums, pages.domain) == want

@@ -334,6 +334,60 @@ def test_expected_sizes_ship_few_copies(spark):
     assert tasks and int(tasks[0]) <= 4 * 12
 
 
+@pytest.mark.parametrize("block", [1, 5, 8, 23])
+def test_blocks_score_as_the_whole_vector(spark, small, block):
+    """Whatever the length of blocks, all sizes are scored, in each run, as by the plan that tries them one by one."""
+    inc, dom = small
+    delta = core.observed_delta(inc)
+    for objective in tuning.OBJECTIVES:
+        est, a = methods.tuning_scores(inc, dom, 24, delta, EPS, runs=2, objective=objective, strategy="explode")
+        a = {(r["run"], r["w"]): r["l1"] for r in a.collect()}
+        for parts, ascending in ((2_000_000, True), (40, False)):
+            b = {(r["run"], r["w"]): r["l1"] for r in tuning.score_prefix(est, 24, delta, EPS / 2, objective, ascending=ascending, part_groups=parts, block=block, lot=7).collect()}
+            assert a.keys() == b.keys() and len(b) == 48 and all(a[w] == pytest.approx(b[w], rel=1e-9) for w in a)
+
+
+def test_blocks_of_long_vectors_add_up():
+    from quietcount.functions.keyed import uniform_array
+
+    draw = lambda w, grp: uniform_array("42", "tunenoise", np.full(len(w), 1), w, grp)
+    rng = np.random.default_rng(6)
+    for values in (np.sort(rng.laplace(0, 300, 997)), rng.poisson(30, 640).astype(float), np.full(100, 3.0)):
+        d, unit = len(values), 250.0
+        sizes, ascending = np.arange(1, d + 1), bool((np.diff(values) >= 0).all())
+        for objective in tuning.OBJECTIVES:
+            whole = tuning.score_sizes(values, sizes, unit, objective, draw, ascending)
+            for block in (64, 100, d - 1, d):
+                cut = [(k, values[k : k + block]) for k in range(0, d, block)]
+                heads, tails = zip(*[tuning.crossing_sums(v, sizes, d, k) for k, v in cut], strict=True)
+                heads, tails = tuning.crossing_centres(list(heads), list(tails), sizes, d, block, unit, objective, draw)
+                got = sum(tuning.score_sizes(v, sizes, unit, objective, draw, ascending, 500, k, d, h, t) for (k, v), h, t in zip(cut, heads, tails, strict=True))
+                assert np.allclose(got, whole, rtol=1e-9, atol=1e-6), (objective, block)
+
+
+def test_no_number_of_columns_leaves_out_sizes(spark):
+    """Beyond 50 million columns a few geometric sizes stood for all; now every size is dealt to a task, from blocks of the vector."""
+    d = 50_000_001
+    est = spark.range(10).selectExpr("1 AS run", "id AS col_idx", "cast(id AS int) AS pos", "cast(id AS double) AS est")
+    real = methods.real_scores(est.select("run", "col_idx", "pos"), counts(spark, range(10)), d, 40, EPS, allow_non_private=True)
+    for scores in (*[tuning.score(est, d, 40, EPS, objective=o) for o in tuning.OBJECTIVES], real):
+        plan = scores._jdf.queryExecution().executedPlan().toString()
+        assert "FlatMapCoGroupsInPandas" in plan
+        with pytest.raises(Exception, match="columns came, not"):  # of so many columns, ten came
+            scores.collect()
+
+
+@pytest.mark.parametrize("name", [f"{q}_{w}" for q in ("chosen_w_expected", "tuning_curve_expected", "real_curve", "tuning_gap") for w in ("customers_parts", "orders_parts")] + ["smooth_tuned_documents_terms"])
+def test_queries_do_not_depend_on_blocks(spark, sf_dir, name, monkeypatch):
+    from quietcount.plans.queries import QUERIES
+
+    whole = QUERIES[name](spark, sf_dir).collect()
+    for n in ("BLOCK", "BLOCK_UNORDERED"):
+        monkeypatch.setattr(tuning, n, 9000 if name.endswith("terms") else 64)
+    cut = QUERIES[name](spark, sf_dir)
+    assert whole and sorted(cut.collect()) == sorted(whole)
+
+
 def test_hashes_of_arrays_are_md5():
     import hashlib
 
